@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mergewise.llm import language_id, mixing, ngram_join, quality, secrets, url_filter
+from mergewise.llm import decontaminate, language_id, lattice_dedup, mixing, ngram_join, quality, secrets, url_filter
 from mergewise.llm.common import held_out
 
 SITE_RULES = (
@@ -35,10 +35,18 @@ def op3_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(_read(spark, sf_dir, "documents"), "doc_id", "source", "text").select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op5_lattice_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice_dedup.near_duplicates(_read(spark, sf_dir, "embeddings"), "vec_id", "embedding", "label")
+
+
 def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similar_components(_read(spark, sf_dir, "documents"), "doc_id", "text")
 
 
+def op8_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"), "doc_id", "text")
+
+
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents").withColumn("held_out", held_out("doc_id", 4, 2))
     model = language_id.train(docs.where(~F.col("held_out")), "doc_id", "text", "lang")
@@ -51,7 +59,7 @@ def op10_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op7_ngram_jaccard_join, op9_language_id, op10_quality_gam)}
+    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op5_lattice_dedup, op7_ngram_jaccard_join, op8_benchmark_decontamination, op9_language_id, op10_quality_gam)}
 
 
 _URL_SQL = rf"""
