@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mergewise.llm import decontaminate, language_id, lattice_dedup, mixing, ngram_join, quality, secrets, url_filter
+from mergewise.llm import decontaminate, katz, language_id, lattice_dedup, mixing, ngram_join, quality, secrets, url_filter
 from mergewise.llm.common import held_out
 
 SITE_RULES = (
@@ -35,6 +35,11 @@ def op3_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(_read(spark, sf_dir, "documents"), "doc_id", "source", "text").select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op4_katz_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scored = katz.score_texts(_read(spark, sf_dir, "documents"), "doc_id", "text", train=~held_out("doc_id", 7, 2))
+    return scored.select("doc_id", (~F.col("trained")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op5_lattice_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lattice_dedup.near_duplicates(_read(spark, sf_dir, "embeddings"), "vec_id", "embedding", "label")
 
@@ -59,7 +64,7 @@ def op10_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op5_lattice_dedup, op7_ngram_jaccard_join, op8_benchmark_decontamination, op9_language_id, op10_quality_gam)}
+    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op4_katz_scoring, op5_lattice_dedup, op7_ngram_jaccard_join, op8_benchmark_decontamination, op9_language_id, op10_quality_gam)}
 
 
 _URL_SQL = rf"""
