@@ -26,7 +26,7 @@ from mergewise.llm.common import U64, binary, buckets_for, fold, mix, shingle_se
 from mergewise.llm.components import components
 
 #: Slots of the frequency sketch, and bits of the id filter: both fixed, whatever the input.
-SKETCH = 1 << 20
+SKETCH = 1 << 18
 FILTER_BITS = 1 << 22
 _PERCENT = 80
 
@@ -42,22 +42,39 @@ def sketch_counts(df: DataFrame, text: str, width: int) -> np.ndarray:
                 out += np.bincount((np.concatenate(sets) & U64(SKETCH - 1)).astype(np.int64), minlength=SKETCH)
         return out
 
-    return sum_arrays(df.select(text), count, SKETCH, slice_len=1 << 16)
+    return sum_arrays(df.select(text), count, SKETCH, np.int32, 1 << 15)
 
 
 def prefix_length(n: int, percent: int) -> int:
     return n - (n * percent + 99) // 100 + 1
 
 
+def bitmap(s: np.ndarray) -> np.ndarray:
+    """One bit for each of at least 2n bins (a power of two), set where the set has a member."""
+    size = max(64, 1 << int(2 * len(s) - 1).bit_length()) if len(s) else 64
+    used = np.zeros(size, np.uint8)
+    used[((s >> U64(24)) & U64(size - 1)).astype(np.int64)] = 1
+    return np.packbits(used, bitorder="little")
+
+
+def overlap_bound(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
+    """The most members that sets with these bitmaps and sizes can share: a bin used by one set only holds a member that the other lacks."""
+    while len(x) > len(y):
+        x = x[: len(x) // 2] | x[len(x) // 2 :]
+    while len(y) > len(x):
+        y = y[: len(y) // 2] | y[len(y) // 2 :]
+    return min(nx - int(np.bitwise_count(x & ~y).sum()), ny - int(np.bitwise_count(y & ~x).sum()))
+
+
 def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order)."""
+    """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses)."""
     src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     order = src.sparkSession.sparkContext.broadcast(np.minimum(sketch_counts(src, "_text", width), np.iinfo(np.int32).max).astype(np.int32))
 
     def run(batches):
         rank = order.value
         for b in text_slices(batches, "_text"):
-            n, fps, pfps, prefixes = [], [], [], []
+            n, fps, pfps, prefixes, bins = [], [], [], [], []
             for s in shingle_sets(b.column("_text"), width):
                 k = prefix_length(len(s), percent) if len(s) else 0
                 first = s[np.argsort(rank[(s & U64(SKETCH - 1)).astype(np.int64)], kind="stable")[:k]]
@@ -65,10 +82,11 @@ def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent:
                 with np.errstate(over="ignore"):
                     fps.append(np.array([mix(s).sum(dtype=U64), mix(s ^ U64(0xABCDEF)).sum(dtype=U64)]))
                     pfps.append(np.array([mix(first).sum(dtype=U64), mix(first ^ U64(0xFEDCBA)).sum(dtype=U64)]))
+                bins.append(bitmap(s))
                 prefixes.append(np.ascontiguousarray((first >> U64(16)).view(np.uint8).reshape(-1, 8)[:, :6]))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes)], names=["_id", "n", "fp", "prefix_fp", "prefix"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes), binary(bins)], names=["_id", "n", "fp", "prefix_fp", "prefix", "bits"])
 
-    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, n int, fp binary, prefix_fp binary, prefix binary"), "prefixes")
+    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, n int, fp binary, prefix_fp binary, prefix binary, bits binary"), "prefixes")
 
 
 def shared_postings(groups: DataFrame, n_buckets: int) -> DataFrame:
@@ -152,29 +170,48 @@ def _id_filter(ids: DataFrame):
     return lambda c: F.getbit(byte(c), (at(c) % 8).cast("int")) == 1
 
 
-def verify(pairs: DataFrame, df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """The pairs (a, b) whose whole sets have Jaccard >= percent / 100."""
+def _near(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The rows (with an _id) that some pair names: most others fail a fixed-size filter before anything is shuffled."""
     ids = stage(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "needed")
     passes = _id_filter(ids)
-    src = df.where(passes(F.col(id_col))).select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(ids, F.col("_id") == F.col("id"), "left_semi")
+    return rows.where(passes(F.col("_id"))).join(ids, F.col("_id") == F.col("id"), "left_semi")
+
+
+def _compared(pairs: DataFrame, table: DataFrame, cols: list[str], keep) -> DataFrame:
+    """pairs whose two rows of table (by _id) pass keep(values of a, values of b)."""
+    side = lambda e: table.select(F.col("_id").alias(e), *(F.col(c).alias(c + e) for c in cols))
+    two = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", *(c + e for e in "ab" for c in cols))
+
+    def run(batches):
+        for batch in batches:
+            values = [[batch.column(c + e) for c in cols] for e in "ab"]
+            ok = [keep(x, y) for x, y in zip(zip(*values[0]), zip(*values[1]))]
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
+
+    return two.mapInArrow(run, "a long, b long")
+
+
+def verify(pairs: DataFrame, table: DataFrame, df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+    """The pairs (a, b) whose whole sets have Jaccard >= percent / 100; bitmaps rule most others out before whole sets are moved."""
+
+    def possible(x, y):
+        nx, ny = x[0].as_py(), y[0].as_py()
+        return overlap_bound(np.frombuffer(x[1].as_buffer(), np.uint8), nx, np.frombuffer(y[1].as_buffer(), np.uint8), ny) * (100 + percent) >= percent * (nx + ny)
+
+    def similar(x, y):
+        p, q = np.frombuffer(x[0].as_buffer(), U64), np.frombuffer(y[0].as_buffer(), U64)
+        both = len(np.intersect1d(p, q, assume_unique=True))
+        return 100 * both >= percent * (len(p) + len(q) - both)
 
     def sets(batches):
         for b in text_slices(batches, "_text"):
             yield pa.RecordBatch.from_arrays([b.column(0), binary(shingle_sets(b.column("_text"), width))], names=["_id", "s"])
 
-    def compare(batches):
-        for b in batches:
-            keep = []
-            for x, y in zip(b.column("sa"), b.column("sb")):
-                p, q = np.frombuffer(x.as_buffer(), U64), np.frombuffer(y.as_buffer(), U64)
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                keep.append(100 * both >= percent * (len(p) + len(q) - both))
-            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-    table = stage(src.mapInArrow(sets, "_id long, s binary").dropDuplicates(["_id"]), "sets")
-    one = pairs.join(table.select(F.col("_id").alias("a"), F.col("s").alias("sa")), "a")
-    two = one.join(table.select(F.col("_id").alias("b"), F.col("s").alias("sb")), "b").select("a", "b", "sa", "sb")
-    return stage(two.mapInArrow(compare, "a long, b long"), "links")
+    marks = _near(table.select("_id", "n", "bits"), pairs).dropDuplicates(["_id"])
+    close = stage(_compared(pairs, marks, ["n", "bits"], possible), "close")
+    src = _near(df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")), close)
+    whole = stage(src.mapInArrow(sets, "_id long, s binary").dropDuplicates(["_id"]), "sets")
+    return stage(_compared(close, whole, ["s"], similar), "links")
 
 
 def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
@@ -195,7 +232,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     star = posts.join(pivot, "token").where((F.col("gid") != F.col("pg")) & close("n", "pn", "pos", "pp"))
     best = star.groupBy("gid", "pg").count().groupBy("gid").agg(F.max_by("pg", F.struct("count", -F.col("pg"))).alias("b"))
     tried = stage(best.select(F.col("gid").alias("a"), "b").unionByName(members.where("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))), "pairs")
-    links = verify(tried, df, id_col, text_col, width, percent)
+    links = verify(tried, table, df, id_col, text_col, width, percent)
     # round 2: candidates across components
     comps = stage(components(links), "comps")
     labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", F.coalesce("comp", "rep").alias("comp")), "labelled")
@@ -210,7 +247,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     left, right = labelled.select(F.col("gid").alias("g"), F.col("rep").alias("x"), F.col("comp").alias("cx")), labelled.select(F.col("gid").alias("h"), F.col("rep").alias("y"), F.col("comp").alias("cy"))
     rest = across.unionByName(inside).join(left, "g").join(right, "h").where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     rest = stage(rest.join(tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "pairs")
-    more = verify(rest, df, id_col, text_col, width, percent)
+    more = verify(rest, table, df, id_col, text_col, width, percent)
     final = components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(more))
     by_set = stage(classes.join(final, F.col("rep") == F.col("id"), "left").select(F.col("fp").alias("_cfp"), F.coalesce("comp", "rep").alias("component_id")), "sets")
     out = table.select("_id", "n", "fp").join(by_set, F.col("fp") == F.col("_cfp"), "left")
