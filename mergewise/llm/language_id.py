@@ -169,3 +169,25 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
     src = df.select(*cols)
     kind = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in src.schema.fields[:-1]), "lang_pred string", "score double"])
     return src.mapInArrow(run, kind)
+
+
+def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = 0.5) -> DataFrame:
+    """df without the rows whose language is undetermined or predicted with less than least_score; all columns stay."""
+    sent = df.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        m = sent.value
+        for b in text_slices(batches, text_col):
+            texts = b.column(text_col)
+            lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
+            keep = []
+            for has, (used, count) in zip(lettered, gram_counts(texts.to_pylist())):
+                if not has or not m["langs"]:
+                    keep.append(False)
+                    continue
+                s = (features(used, count, m["idf"]) @ m["w"][used] + m["w"][DIMS]) / m["temperature"]
+                p = np.exp(s - s.max())
+                keep.append(bool(p.max() >= least_score * p.sum()))
+            yield b.filter(pa.array(keep, pa.bool_()))
+
+    return df.mapInArrow(run, df.schema)

@@ -252,3 +252,11 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     by_set = stage(classes.join(final, F.col("rep") == F.col("id"), "left").select(F.col("fp").alias("_cfp"), F.coalesce("comp", "rep").alias("component_id")), "sets")
     out = table.select("_id", "n", "fp").join(by_set, F.col("fp") == F.col("_cfp"), "left")
     return out.select(F.col("_id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.coalesce("component_id", "_id").alias("component_id"))
+
+
+def keep_one_of_each(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
+    """df with the row of the least id of each component; rows that repeat an id are one document. All columns stay; rows with a null id stay."""
+    found = similar_components(df, id_col, text_col, width, percent)
+    kept = stage(found.where(F.col("component_id") == F.col(id_col)).select(F.col(id_col).alias("_kept")).distinct(), "kept")
+    rows = df.where(F.col(id_col).isNotNull()).join(kept, F.col(id_col) == F.col("_kept"), "left_semi").dropDuplicates([id_col])
+    return rows.unionByName(df.where(F.col(id_col).isNull()))
