@@ -11,27 +11,30 @@ buckets evaluates every bigram once and returns sums by document. Histories that
 are spread over buckets by their next word, and pairs of two such words over chunks; their totals are summed and sent to all
 tasks, at most HOT squared numbers. Only counts of counts and those totals reach the driver.
 
-Words are compared as 64-bit hashes. The input must be a stored table (its scan must give the same rows again). Defined cases: a
+Words are compared as 48-bit hashes (a word shares its hash with one of n others with probability n / 2^48). The input must be a stored table (its scan must give the same rows again). Defined cases: a
 null text is empty and has one token, the end; without training rows all tokens are unknown; ids may repeat, each row has its own
 result; tables without rows give no rows.
 """
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, buckets_for, fold, mix, shared_dir, text_slices, word_hashes, words_of
+from mergewise.llm.common import U64, buckets_for, fold, mix, shared_dir, stage, text_slices, word_hashes, words_of
 
 #: Largest count that is discounted.
 DISCOUNTED = 5
 #: Most common words that are spread over buckets, and documents of the sample that names them (this changes routing only).
 HOT, HOT_DOCS = 256, 2000
-CHUNK_TEXT = 10 << 20
-_START, _END = U64(0x53544152542D3E00), U64(0x454E442D3E000000)
+CHUNK_TEXT = 20 << 20
+_MASK = U64((1 << 48) - 1)
+_START, _END = U64(0x53544152542D), U64(0x454E442D3E00)
 _DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64]
 
 
@@ -41,23 +44,38 @@ def _small(a: np.ndarray) -> np.ndarray:
 
 
 def pack(*arrays: np.ndarray) -> bytes:
-    head = np.array([len(arrays), *(x for a in arrays for x in (_DT.index(a.dtype.type), len(a)))], np.int64)
-    raw = head.tobytes() + b"".join(a.tobytes() for a in arrays)
-    return len(raw).to_bytes(8, "little") + pa.compress(raw, codec="lz4", asbytes=True)
+    """Arrays as one compressed value; wide integers are stored byte plane by byte plane, and planes of zeros are left out."""
+    head, body = [len(arrays)], []
+    for a in arrays:
+        planes = np.ascontiguousarray(a).view(np.uint8).reshape(-1, a.itemsize).T
+        used = [bool(x.any()) for x in planes] if a.itemsize > 1 else [True]
+        head += [_DT.index(a.dtype.type), len(a), sum(1 << i for i, u in enumerate(used) if u)]
+        body += [planes[i].tobytes() for i, u in enumerate(used) if u]
+    raw = np.array(head, np.int64).tobytes() + b"".join(body)
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
 
 
 def unpack(data) -> list[np.ndarray]:
-    raw = pa.decompress(data[8:], decompressed_size=int.from_bytes(data[:8], "little"), codec="lz4", asbytes=True)
+    raw = pa.decompress(data[8:], decompressed_size=int.from_bytes(data[:8], "little"), codec="zstd", asbytes=True)
     n = int(np.frombuffer(raw, np.int64, 1)[0])
-    head = np.frombuffer(raw, np.int64, 1 + 2 * n)
+    head = np.frombuffer(raw, np.int64, 1 + 3 * n)
     at, out = head.nbytes, []
     for i in range(n):
-        dt = np.dtype(_DT[head[1 + 2 * i]])
-        out.append(np.frombuffer(raw, dt, int(head[2 + 2 * i]), at))
-        at += out[-1].nbytes
+        dt, size, used = np.dtype(_DT[head[1 + 3 * i]]), int(head[2 + 3 * i]), int(head[3 + 3 * i])
+        planes = np.zeros((dt.itemsize, size), np.uint8)
+        for j in range(dt.itemsize):
+            if used >> j & 1:
+                planes[j] = np.frombuffer(raw, np.uint8, size, at)
+                at += size
+        out.append(np.ascontiguousarray(planes.T).reshape(-1).view(dt))
     return out
 
 
+def _hashes(flat: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    codes, _, h = word_hashes(flat)
+    return codes, h & _MASK
+
+
 def discounts(n: np.ndarray, k: int = DISCOUNTED) -> np.ndarray:
     """Good-Turing factors for counts 0..k from counts of counts n[1..k+1]; 1 where the estimate is not usable."""
     d = np.ones(k + 1)
@@ -82,7 +100,7 @@ def _hot_words(src: DataFrame) -> np.ndarray:
     def count(batches):
         for b in text_slices(batches, "_text"):
             flat, _ = words_of(b.column("_text"))
-            codes, _, hashes = word_hashes(flat)
+            codes, hashes = _hashes(flat)
             n = np.bincount(codes, minlength=len(hashes))
             top = np.argsort(-n, kind="stable")[: 4 * HOT]
             yield pa.RecordBatch.from_arrays([pa.array(hashes[top].view(np.int64)), pa.array(n[top].astype(np.int64))], names=["w", "n"])
@@ -98,15 +116,16 @@ def _is_hot(hot: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return hot[at] == x, at
 
 
-def _blocks(batches, n_buckets: int, hot: np.ndarray):
-    """Rows (bucket, chunk, kind, data): kind 0 a chunk's bigrams of a bucket, kind 1 a chunk's directory of documents."""
+def _blocks(batches, names: np.ndarray, hot: np.ndarray):
+    """Rows (bucket, chunk, kind, data): kind 0 a chunk's bigrams of a bucket, kind 1 a chunk's directory of documents. names: the buckets' ids."""
+    n_buckets = len(names)
     part, seq = TaskContext.get().partitionId(), 0
     for b in text_slices(batches, "_text", CHUNK_TEXT):
         for a in range(0, b.num_rows, 65536):
             s = b.slice(a, 65536)
             chunk, seq = (part << 24) + seq, seq + 1
             flat, off = words_of(s.column("_text"))
-            codes, _, hashes = word_hashes(flat)
+            codes, hashes = _hashes(flat)
             docs = len(off) - 1
             size = np.diff(off)
             name = np.append(hashes, [_START, _END])
@@ -134,17 +153,33 @@ def _blocks(batches, n_buckets: int, hot: np.ndarray):
             for k in np.flatnonzero(np.diff(cuts)):
                 at = by[cuts[k] : cuts[k + 1]]
                 uh, ih = np.unique(kh[at], return_inverse=True)
-                uw, iw = np.unique(kw[at], return_inverse=True)
+                uw, iw = _frequent_first(kw[at])
                 m = many[at]
                 pick = np.repeat(head[at] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
                 d, t = doc[pick], tf[pick]
                 seen = np.bincount(np.repeat(np.arange(len(at)), m), t * train[d], len(at)).astype(np.int64)
-                rows.append((int(k), chunk, 0, pack(uh, _small(ih), uw, _small(iw), _small(m), _small(d), _small(t), _small(seen))))
+                rows.append((int(names[k]), chunk, 0, pack(uh, _small(ih), uw, _small(iw), _small(m), _small(d), _small(t), _small(seen))))
             ids = np.asarray(s.column("_id").fill_null(0), np.int64)
-            rows.append((int(mix(np.array([chunk], np.uint64))[0] % U64(n_buckets)), chunk, 1, pack(ids, train.astype(np.uint8), _small(size + 1), np.asarray(s.column("_id").is_null(), np.uint8))))
+            rows.append((int(names[int(mix(np.array([chunk], np.uint64))[0] % U64(n_buckets))]), chunk, 1, pack(ids, train.astype(np.uint8), _small(size + 1), np.asarray(s.column("_id").is_null(), np.uint8))))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.int64(), pa.int32(), pa.binary()))], names=["bucket", "chunk", "kind", "data"])
 
 
+def _frequent_first(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values, most frequent first, and each element's place among them (small numbers compress)."""
+    values, inv, n = np.unique(x, return_inverse=True, return_counts=True)
+    by = np.argsort(-n, kind="stable")
+    rank = np.empty_like(by)
+    rank[by] = np.arange(len(by))
+    return values[by], rank[inv]
+
+
+def _bucket_names(spark, parts: int) -> np.ndarray:
+    """Bucket ids that Spark's hash deals to parts different partitions."""
+    ids = spark.range(40 * parts + 200).select(F.col("id").cast("int").alias("i"))
+    rows = ids.groupBy(F.pmod(F.hash("i"), F.lit(parts)).alias("slot")).agg(F.min("i").alias("i")).collect()
+    return np.array(sorted(r["i"] for r in rows), np.int64)
+
+
 class _Bucket:
     """A bucket's chunk blocks, merged: distinct bigrams with training counts."""
 
@@ -321,13 +356,17 @@ def _evaluate(blobs: list, counts: list[tuple], m: Model, n_buckets: int) -> lis
 def score_texts(df: DataFrame, id_col: str, text_col: str, train) -> DataFrame:
     """id, trained, n_tokens, n_known, train_tokens, base_score and score (log10) of every row. train: the rows that are learnt from."""
     spark = df.sparkSession
-    shared_dir(spark)
     src = df.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"), train.alias("_train"))
     parts = buckets_for(df, 16 << 20)
-    n_buckets = 4 * parts
+    names = _bucket_names(spark, parts)
+    n_buckets = len(names)
     hot = _hot_words(src)
-    kinds = "bucket int, chunk long, kind int, data binary"
-    stored = src.mapInArrow(lambda it: _blocks(it, n_buckets, hot), kinds).repartition(parts, "bucket").checkpoint()
+    blocks = src.mapInArrow(lambda it: _blocks(it, names, hot), "bucket int, chunk long, kind int, data binary")
+    table = f"mergewise_bigrams_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark).rstrip('/')}/{table}"
+    blocks.repartition(parts, "bucket").write.bucketBy(parts, "bucket").option("path", path).option("compression", "none").saveAsTable(table)
+    stored = spark.table(table).select("bucket", "chunk", "kind", "data")
+    spark.sql(f"DROP TABLE {table}")  # the name only: the files stay in the shared folder
 
     def ask(key, table):
         blobs = [x.as_buffer().to_pybytes() for x, k in zip(table.column("data"), table.column("kind").to_pylist()) if k == 0]
@@ -341,7 +380,8 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train) -> DataFrame:
         return pa.table([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int32(), pa.int32(), pa.binary()))], names=["bucket", "source", "kind", "data"])
 
     asked = stored.groupBy("bucket").applyInArrow(ask, "dest int, src int, kind int, data binary")
-    replies = asked.groupBy("dest").applyInArrow(reply, "bucket int, source int, kind int, data binary").checkpoint()
+    replies = asked.groupBy("dest").applyInArrow(reply, "bucket int, source int, kind int, data binary")
+    replies = stage(replies, "replies")
     model = Model([bytes(r["data"]) for r in replies.where("kind = 2").select("data").collect()], hot)
     sent = spark.sparkContext.broadcast(model)
 
