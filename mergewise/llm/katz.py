@@ -26,13 +26,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, buckets_for, fold, mix, shared_dir, stage, text_slices, word_hashes, words_of
+from mergewise.llm.common import U64, buckets_for, fold, mix, release, shared_dir, stage, text_slices, word_hashes, words_of
 
 #: Largest count that is discounted.
 DISCOUNTED = 5
 #: Most common words that are spread over buckets, and documents of the sample that names them (this changes routing only).
 HOT, HOT_DOCS = 256, 2000
-CHUNK_TEXT = 20 << 20
+CHUNK_TEXT = 12 << 20
 _MASK = U64((1 << 48) - 1)
 _START, _END = U64(0x53544152542D), U64(0x454E442D3E00)
 _DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64]
@@ -136,8 +136,15 @@ def _blocks(batches, names: np.ndarray, hot: np.ndarray):
             h[1:] = w[:-1]
             h[off[:-1] + np.arange(docs)] = v - 2
             doc = np.repeat(np.arange(docs), size + 1)
-            each, tf = np.unique((h * v + w) * docs + doc, return_counts=True)
+            h *= v
+            h += w
+            h *= docs
+            h += doc
+            del w, doc, codes, flat
+            each, tf = np.unique(h, return_counts=True)
+            del h
             key, doc = each // docs, each % docs
+            del each
             head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
             many = np.diff(np.append(head, len(key)))
             kh, kw = name[key[head] // v], name[key[head] % v]
@@ -366,6 +373,8 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train) -> DataFrame:
     path = f"{shared_dir(spark).rstrip('/')}/{table}"
     blocks.repartition(parts, "bucket").write.bucketBy(parts, "bucket").option("path", path).option("compression", "none").saveAsTable(table)
     stored = spark.table(table).select("bucket", "chunk", "kind", "data")
+    del blocks
+    release(spark)
     spark.sql(f"DROP TABLE {table}")  # the name only: the files stay in the shared folder
 
     def ask(key, table):
