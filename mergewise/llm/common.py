@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -36,6 +37,12 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Collect garbage on the driver, so that Spark's cleaner drops the shuffle files of finished writes now rather than at some later collection."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def plan_bytes(df: DataFrame) -> int:
     """The optimiser's size estimate of df; file sizes for plain scans."""
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))

@@ -18,11 +18,12 @@ are expected to name one text; an empty table gives an empty result; only the id
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, binary, buckets_for, fold, mix, shingle_sets, stage, sum_arrays, text_slices
+from mergewise.llm.common import U64, binary, buckets_for, fold, mix, release, shingle_sets, stage, sum_arrays, text_slices
 from mergewise.llm.components import components
 
 #: Slots of the frequency sketch, and bits of the id filter: both fixed, whatever the input.
@@ -159,15 +160,19 @@ def shared_postings(groups: DataFrame, n_buckets: int) -> DataFrame:
 
 
 def _id_filter(ids: DataFrame):
-    """A condition on _id that all of ids pass and few others do: a fixed-size bitmap."""
+    """A condition on _id that all of ids pass and few others do: a fixed-size bitmap, looked up on the ids alone."""
     at = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
     rows = ids.select(at(F.col("id")).alias("h")).groupBy(F.floor(F.col("h") / 64).cast("int").alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("h") % 64).cast("int"))).alias("bits")).collect()
     table = np.zeros(FILTER_BITS // 64, np.int64)
     for r in rows:
         table[r["w"]] = r["bits"]
-    bits = F.lit(bytearray(table.astype("<i8").tobytes()))
-    byte = lambda c: F.conv(F.hex(F.substring(bits, F.floor(at(c) / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    return lambda c: F.getbit(byte(c), (at(c) % 8).cast("int")) == 1
+    sent = ids.sparkSession.sparkContext.broadcast(np.unpackbits(table.view(np.uint8), bitorder="little").astype(bool))
+
+    @F.pandas_udf("boolean")
+    def passes(h: pd.Series) -> pd.Series:
+        return pd.Series(sent.value[h.to_numpy()])
+
+    return lambda c: passes(at(c))
 
 
 def _near(rows: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -221,6 +226,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     classes = stage(full.groupBy("fp").agg(F.min("_id").alias("rep"), F.first("n").alias("n"), F.first("prefix_fp").alias("prefix_fp")), "classes")
     groups = full.groupBy("prefix_fp", "n").agg(F.min("_id").alias("gid"), F.first("prefix").alias("prefix"))
     posts = shared_postings(groups.select("gid", "n", "prefix"), buckets_for(df, 16 << 20))
+    release(df.sparkSession)
     named = classes.groupBy("prefix_fp", "n").agg(F.min("rep").alias("gid"))
     members = stage(classes.join(named, ["prefix_fp", "n"]).select("rep", "gid", "n"), "members")
     close = lambda x, y, i, j: (  # noqa: E731  size and position bounds of the overlap that the threshold asks for
@@ -233,6 +239,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     best = star.groupBy("gid", "pg").count().groupBy("gid").agg(F.max_by("pg", F.struct("count", -F.col("pg"))).alias("b"))
     tried = stage(best.select(F.col("gid").alias("a"), "b").unionByName(members.where("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))), "pairs")
     links = verify(tried, table, df, id_col, text_col, width, percent)
+    release(df.sparkSession)
     # round 2: candidates across components
     comps = stage(components(links), "comps")
     labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", F.coalesce("comp", "rep").alias("comp")), "labelled")
