@@ -33,6 +33,8 @@ DISCOUNTED = 5
 #: Most common words that are spread over buckets, and documents of the sample that names them (this changes routing only).
 HOT, HOT_DOCS = 256, 2000
 CHUNK_TEXT = 12 << 20
+#: Fixed-point units of a partial sum of logarithms.
+UNIT = 1e8
 _MASK = U64((1 << 48) - 1)
 _START, _END = U64(0x53544152542D), U64(0x454E442D3E00)
 _DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64]
@@ -326,6 +328,11 @@ def backoff(count: np.ndarray, used: np.ndarray, low: np.ndarray) -> tuple[np.nd
     return keep, alpha
 
 
+def _fixed(x: np.ndarray) -> np.ndarray:
+    """Sums of logarithms (never positive) in fixed point: a few bytes each instead of eight."""
+    return np.rint(-x * UNIT).astype(np.uint64)
+
+
 def _evaluate(blobs: list, counts: list[tuple], m: Model, n_buckets: int) -> list[bytes]:
     """For each chunk block: documents touched, and their sums of log10 p, base log10 and known tokens."""
     b = _Bucket(blobs)
@@ -356,7 +363,7 @@ def _evaluate(blobs: list, counts: list[tuple], m: Model, n_buckets: int) -> lis
         at += len(ih)
         used_docs, k = np.unique(d, return_inverse=True)
         t = t.astype(float)
-        out.append(pack(_small(used_docs.astype(np.int64)), np.bincount(k, t * logp[own], len(used_docs)), np.bincount(k, t * base[own], len(used_docs)), _small(np.bincount(k, t * known[own], len(used_docs)).astype(np.int64))))
+        out.append(pack(_small(used_docs.astype(np.int64)), _fixed(np.bincount(k, t * logp[own], len(used_docs))), _fixed(np.bincount(k, t * base[own], len(used_docs))), _small(np.bincount(k, t * known[own], len(used_docs)).astype(np.int64))))
     return out
 
 
@@ -417,8 +424,8 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train) -> DataFrame:
         for k, x in sorted(zip(kind, blobs)):
             if k == 0:
                 d, s, b, c = unpack(x)
-                score[d] += s
-                base[d] += b
+                score[d] -= s / UNIT
+                base[d] -= b / UNIT
                 known[d] += c.astype(np.int64)
         made = [pa.array(ids, mask=null.astype(bool)), pa.array(train_.astype(bool)), pa.array(n.astype(np.int64)), pa.array(known), pa.array(np.full(len(ids), sent.value.tokens)), pa.array(base), pa.array(score)]
         return pa.table(made, names=["_id", "trained", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
