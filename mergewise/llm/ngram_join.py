@@ -6,9 +6,9 @@ n - ceil(t n) + 1. Documents with identical prefix and size form a group; groups
 shingles that only one group posts drop out in a streamed merge. Group pairs pass the size and position bounds, then are
 expanded to members, and whole sets are compared exactly.
 
-Links are only needed up to components, so verification runs in two rounds: first each group against one pivot (the one
-with which it shares most prefix shingles), then every remaining candidate pair whose ends are still in different
-components. Nothing is capped, and copies of one set are a single node throughout, so no group of copies is paired.
+Links are only needed up to components, so verification runs in rounds: first each group against one pivot (the one with
+which it shares most prefix shingles), then against other pivots, and last every remaining candidate pair whose ends are still in
+different components. Nothing is capped, and copies of one set are a single node throughout, so no group of copies is paired.
 
 Shingles are compared as 64-bit hashes (48 bits for candidates only). Defined cases: null or wordless texts have an empty
 set and link with nothing; fewer words than the width make one shingle; rows that repeat a text share a component; ids
@@ -17,6 +17,8 @@ are expected to name one text; an empty table gives an empty result; only the id
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -30,6 +32,12 @@ from mergewise.llm.components import components
 SKETCH = 1 << 18
 FILTER_BITS = 1 << 22
 _PERCENT = 80
+SIGNATURE = tuple(f"s{i}" for i in range(8))
+#: Rounds of one pivot for each shingle before all remaining candidates are compared; more rounds only save comparisons.
+PIVOT_ROUNDS = 2
+#: Two groups (c0, c1 and c0_, c1_: least and largest component of their members) are not wholly in one component.
+PLACED = ("gid", "n", "pos", "c0", "c1", *SIGNATURE)
+APART_SQL = "c0 <> c1_ OR c1 <> c0_"
 
 
 def sketch_counts(df: DataFrame, text: str, width: int) -> np.ndarray:
@@ -58,6 +66,13 @@ def bitmap(s: np.ndarray) -> np.ndarray:
     return np.packbits(used, bitorder="little")
 
 
+def signature(s: np.ndarray) -> np.ndarray:
+    """512 bins as eight longs: a coarser bitmap that join conditions can use."""
+    used = np.zeros(512, np.uint8)
+    used[((s >> U64(24)) & U64(511)).astype(np.int64)] = 1
+    return np.packbits(used, bitorder="little").view(np.int64)
+
+
 def overlap_bound(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
     """The most members that sets with these bitmaps and sizes can share: a bin used by one set only holds a member that the other lacks."""
     while len(x) > len(y):
@@ -68,14 +83,14 @@ def overlap_bound(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
 
 
 def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses)."""
+    """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses), s0..s7 (the same for 512 bins)."""
     src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     order = src.sparkSession.sparkContext.broadcast(np.minimum(sketch_counts(src, "_text", width), np.iinfo(np.int32).max).astype(np.int32))
 
     def run(batches):
         rank = order.value
         for b in text_slices(batches, "_text"):
-            n, fps, pfps, prefixes, bins = [], [], [], [], []
+            n, fps, pfps, prefixes, bins, sigs = [], [], [], [], [], []
             for s in shingle_sets(b.column("_text"), width):
                 k = prefix_length(len(s), percent) if len(s) else 0
                 first = s[np.argsort(rank[(s & U64(SKETCH - 1)).astype(np.int64)], kind="stable")[:k]]
@@ -84,10 +99,11 @@ def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent:
                     fps.append(np.array([mix(s).sum(dtype=U64), mix(s ^ U64(0xABCDEF)).sum(dtype=U64)]))
                     pfps.append(np.array([mix(first).sum(dtype=U64), mix(first ^ U64(0xFEDCBA)).sum(dtype=U64)]))
                 bins.append(bitmap(s))
+                sigs.append(signature(s))
                 prefixes.append(np.ascontiguousarray((first >> U64(16)).view(np.uint8).reshape(-1, 8)[:, :6]))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes), binary(bins)], names=["_id", "n", "fp", "prefix_fp", "prefix", "bits"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes), binary(bins), *(pa.array(c) for c in np.array(sigs).reshape(-1, 8).T)], names=["_id", "n", "fp", "prefix_fp", "prefix", "bits", *SIGNATURE])
 
-    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, n int, fp binary, prefix_fp binary, prefix binary, bits binary"), "prefixes")
+    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, n int, fp binary, prefix_fp binary, prefix binary, bits binary, {', '.join(c + ' long' for c in SIGNATURE)}"), "prefixes")
 
 
 def shared_postings(groups: DataFrame, n_buckets: int) -> DataFrame:
@@ -219,41 +235,65 @@ def verify(pairs: DataFrame, table: DataFrame, df: DataFrame, id_col: str, text_
     return stage(_compared(close, whole, ["s"], similar), "links")
 
 
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def _place(posts: DataFrame, members: DataFrame, comps: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(members with their component, each group's least and largest component, postings with these)."""
+    labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", F.coalesce("comp", "rep").alias("comp")), "labelled")
+    spread = labelled.groupBy("gid").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"))
+    marks = members.where("rep = gid").select("gid", *SIGNATURE)
+    return labelled, spread, stage(posts.join(spread.join(marks, "gid"), "gid"), "placed")
+
+
 def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
     """id, n_shingles and component_id (the least id reachable by links) of every row."""
     table = prefix_table(df, id_col, text_col, width, percent)
     full = table.where("n > 0")
-    classes = stage(full.groupBy("fp").agg(F.min("_id").alias("rep"), F.first("n").alias("n"), F.first("prefix_fp").alias("prefix_fp")), "classes")
+    classes = stage(full.groupBy("fp").agg(F.min("_id").alias("rep"), F.first("n").alias("n"), F.first("prefix_fp").alias("prefix_fp"), *(F.first(c).alias(c) for c in SIGNATURE)), "classes")
     groups = full.groupBy("prefix_fp", "n").agg(F.min("_id").alias("gid"), F.first("prefix").alias("prefix"))
     posts = shared_postings(groups.select("gid", "n", "prefix"), buckets_for(df, 16 << 20))
     release(df.sparkSession)
     named = classes.groupBy("prefix_fp", "n").agg(F.min("rep").alias("gid"))
-    members = stage(classes.join(named, ["prefix_fp", "n"]).select("rep", "gid", "n"), "members")
-    close = lambda x, y, i, j: (  # noqa: E731  size and position bounds of the overlap that the threshold asks for
+    members = stage(classes.join(named, ["prefix_fp", "n"]).select("rep", "gid", "n", *SIGNATURE), "members")
+    # size bound, and what can still follow the first shared shingle, against the overlap that the threshold asks for
+    close = lambda x, y, i, j: (
         (F.col(x) * 100 >= F.col(y) * percent) & (F.col(y) * 100 >= F.col(x) * percent)
-        & ((F.least(i, j) + 1 + F.least(F.col(x) - F.col(i) - 1, F.col(y) - F.col(j) - 1)) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
+        & ((F.least(F.col(x) - F.col(i), F.col(y) - F.col(j))) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
     )
+    # members that a bin shows to be missing on the other side cannot be shared
+    lacking = lambda a, b: reduce(lambda p, q: p + q, [F.bit_count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}")))) for c in SIGNATURE])
+    able = lambda x, y: (F.least(F.col(x) - lacking("", "_"), F.col(y) - lacking("_", "")) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
     # round 1: one pivot for each group, and each group's members against the group's first
     pivot = stage(posts.groupBy("token").agg(F.min(F.struct("gid", "n", "pos")).alias("p")).select("token", F.col("p.gid").alias("pg"), F.col("p.n").alias("pn"), F.col("p.pos").alias("pp")), "pivots")
     star = posts.join(pivot, "token").where((F.col("gid") != F.col("pg")) & close("n", "pn", "pos", "pp"))
     best = star.groupBy("gid", "pg").count().groupBy("gid").agg(F.max_by("pg", F.struct("count", -F.col("pg"))).alias("b"))
     tried = stage(best.select(F.col("gid").alias("a"), "b").unionByName(members.where("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))), "pairs")
     links = verify(tried, table, df, id_col, text_col, width, percent)
-    release(df.sparkSession)
-    # round 2: candidates across components
     comps = stage(components(links), "comps")
-    labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", F.coalesce("comp", "rep").alias("comp")), "labelled")
-    spread = labelled.groupBy("gid").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"))
-    placed = stage(posts.join(spread, "gid"), "placed")
+    # further rounds: every posting against another pivot of its shingle, where the two are still apart; linear in the postings
+    for seed in range(1, PIVOT_ROUNDS):
+        release(df.sparkSession)
+        labelled, spread, placed = _place(posts, members, comps)
+        chosen = placed.groupBy("token").agg(F.max_by(F.struct(*PLACED), F.xxhash64("gid", F.lit(seed))).alias("p"))
+        chosen = stage(chosen.select("token", *(F.col(f"p.{c}").alias(f"{c}_") for c in PLACED)), "pivots")
+        star = placed.join(chosen, "token").where((F.col("gid") != F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_"))
+        fresh = star.select(F.least("gid", "gid_").alias("a"), F.greatest("gid", "gid_").alias("b")).distinct().join(_ordered(tried), ["a", "b"], "left_anti")
+        fresh = stage(fresh, "pairs")
+        tried = stage(tried.unionByName(fresh), "tried")
+        comps = stage(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(verify(fresh, table, df, id_col, text_col, width, percent))), "comps")
+    release(df.sparkSession)
+    # last round: all candidates across components
+    labelled, spread, placed = _place(posts, members, comps)
     open_tokens = placed.groupBy("token").agg(F.min("c0").alias("t0"), F.max("c1").alias("t1")).where("t0 <> t1").select("token")
     placed = stage(placed.join(open_tokens, "token", "left_semi"), "open")
-    other = placed.select("token", *(F.col(c).alias(f"{c}_") for c in ("gid", "n", "pos", "c0", "c1")))
-    apart = (F.col("c0") != F.col("c1_")) | (F.col("c1") != F.col("c0_"))
-    across = placed.join(other, "token").where((F.col("gid") < F.col("gid_")) & apart & close("n", "n_", "pos", "pos_")).select(F.col("gid").alias("g"), F.col("gid_").alias("h")).distinct()
+    other = placed.select("token", *(F.col(c).alias(f"{c}_") for c in PLACED))
+    across = placed.join(other, "token").where((F.col("gid") < F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_")).select(F.col("gid").alias("g"), F.col("gid_").alias("h")).distinct()
     inside = spread.where("c0 <> c1").select(F.col("gid").alias("g"), F.col("gid").alias("h"))
     left, right = labelled.select(F.col("gid").alias("g"), F.col("rep").alias("x"), F.col("comp").alias("cx")), labelled.select(F.col("gid").alias("h"), F.col("rep").alias("y"), F.col("comp").alias("cy"))
     rest = across.unionByName(inside).join(left, "g").join(right, "h").where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    rest = stage(rest.join(tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "pairs")
+    rest = stage(rest.join(_ordered(tried), ["a", "b"], "left_anti"), "pairs")
     more = verify(rest, table, df, id_col, text_col, width, percent)
     final = components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(more))
     by_set = stage(classes.join(final, F.col("rep") == F.col("id"), "left").select(F.col("fp").alias("_cfp"), F.coalesce("comp", "rep").alias("component_id")), "sets")
