@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Text bytes that one vectorised step handles; longer documents form a step of their own.
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 2 << 20
 U64 = np.uint64
 _POLY = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
@@ -86,6 +86,7 @@ def text_slices(batches: Iterator[pa.RecordBatch], text: str, limit: int = CHUNK
         cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
         for a, b in zip(cuts, cuts[1:]):
             yield batch.slice(a, b - a)
+        pa.default_memory_pool().release_unused()
 
 
 def words_of(texts: pa.Array, lower: bool = True) -> tuple[pa.Array, np.ndarray]:

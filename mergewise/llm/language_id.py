@@ -24,6 +24,8 @@ DIMS = 1 << 15
 ORDERS = (1, 2, 3)
 #: Bound on the documents that the weights are fitted on.
 FIT_DOCS = 3000
+#: Bytes of text taken at a time (their code points and n-gram slots are held at once).
+SLICE = 1 << 20
 _SEEDS = np.array([0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35, 0x27D4EB2F], np.uint32)
 
 
@@ -59,7 +61,7 @@ def document_frequencies(df: DataFrame, text: str) -> np.ndarray:
 
     def count(batches):
         out = np.zeros(DIMS + 1, np.int64)
-        for b in text_slices(batches, text):
+        for b in text_slices(batches, text, SLICE):
             for used, _ in gram_counts(b.column(text).to_pylist()):
                 out[used] += 1
                 out[DIMS] += 1
@@ -124,7 +126,7 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
     picked = rows.where(F.shiftrightunsigned(F.xxhash64("_id", "_text"), 11) < rate * float(1 << 53)).drop("_id")
 
     def sparse(batches):
-        for b in text_slices(batches, "_text"):
+        for b in text_slices(batches, "_text", SLICE):
             got = list(gram_counts(b.column("_text").to_pylist()))
             yield pa.RecordBatch.from_arrays([b.column("_lang"), binary([u.astype(np.int32) for u, _ in got]), binary([c.astype(np.int32) for _, c in got])], names=["lang", "used", "count"])
 
@@ -150,7 +152,7 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
 
     def run(batches):
         m = sent.value
-        for b in text_slices(batches, "_text"):
+        for b in text_slices(batches, "_text", SLICE):
             texts = b.column("_text")
             lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
             pred, score = [], []
@@ -177,7 +179,7 @@ def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: floa
 
     def run(batches):
         m = sent.value
-        for b in text_slices(batches, text_col):
+        for b in text_slices(batches, text_col, SLICE):
             texts = b.column(text_col)
             lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
             keep = []
