@@ -1,3 +1,3 @@
 """All registered queries outside the corpus operators."""
 
-from mergewise.queries import QUERIES, SQL, entity, neighborhood  # noqa: F401
+from mergewise.queries import QUERIES, SQL, entity, neighborhood, relational, streams  # noqa: F401

@@ -40,8 +40,13 @@ def read_site(spark: SparkSession, url: str, name: str, partition_column: str, l
 
 
 def stream_parquet(spark: SparkSession, path: str, schema: T.StructType, files_per_batch: int | None = None) -> DataFrame:
+    """Files of a folder as they arrive; a single file is taken from its folder by name, whatever the store."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
     r = spark.readStream.schema(schema)
-    return (r.option("maxFilesPerTrigger", files_per_batch) if files_per_batch else r).parquet(path)
+    r = r.option("maxFilesPerTrigger", files_per_batch) if files_per_batch else r
+    if p.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(p).isDirectory():
+        return r.parquet(path)
+    return r.option("pathGlobFilter", p.getName()).parquet(p.getParent().toString())
 
 
 def write_parquet(df: DataFrame, path: str, partition_by: list[str] | None = None, mode: str = "error") -> None:
