@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 
 #: Text bytes that one vectorised step handles; longer documents form a step of their own.
 CHUNK_BYTES = 2 << 20
+#: Rows of text in one Arrow batch.
+BATCH_ROWS = 2000
 U64 = np.uint64
 _POLY = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
@@ -37,6 +39,14 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """name, with underscores in front until no column of df has it (case does not matter to Spark)."""
+    used = {c.lower() for c in df.columns}
+    while name.lower() in used:
+        name = "_" + name
+    return name
+
+
 def release(spark: SparkSession) -> None:
     """Collect garbage on the driver, so that Spark's cleaner drops the shuffle files of finished writes now rather than at some later collection."""
     gc.collect()
@@ -44,8 +54,18 @@ def release(spark: SparkSession) -> None:
 
 
 def plan_bytes(df: DataFrame) -> int:
-    """The optimiser's size estimate of df; file sizes for plain scans."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """The optimiser's size estimate of df (file sizes for plain scans); where it has none, the bytes of the string columns, counted."""
+    known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if known < 1 << 50:
+        return known
+    texts = [F.coalesce(F.sum(F.octet_length(c)), F.lit(0)) for c, t in df.dtypes if t == "string"]
+    return int(sum(df.agg(*texts).first())) if texts else 0
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Rows of text go to Python in smaller batches than the default: long texts make ten thousand rows large on both sides."""
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
 
 
 def buckets_for(df: DataFrame, bucket_bytes: int) -> int:

@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import binary, sum_arrays, text_slices
+from mergewise.llm.common import binary, bounded_batches, sum_arrays, text_slices
 
 DIMS = 1 << 15
 ORDERS = (1, 2, 3)
@@ -114,6 +114,7 @@ def fit_temperature(scores: np.ndarray, labels: np.ndarray) -> float:
 
 def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: int = FIT_DOCS) -> dict:
     """Model from the rows of df with a language: document frequencies over all of them, weights from a bounded sample."""
+    bounded_batches(df.sparkSession)
     rows = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.col(lang_col).alias("_lang")).where("_lang is not null and _text is not null")
     counts = {r["_lang"]: r["count"] for r in rows.groupBy("_lang").count().collect()}
     langs = sorted(counts)
@@ -147,6 +148,7 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
 def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[str, ...] = ()) -> DataFrame:
     """id, the keep columns, lang_pred and score of every row of df."""
     spark = df.sparkSession
+    bounded_batches(spark)
     sent = spark.sparkContext.broadcast(model)  # its size is fixed: DIMS times the languages
     cols = [F.col(id_col), *(F.col(k) for k in keep), F.col(text_col).alias("_text")]
 
@@ -175,6 +177,7 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
 
 def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = 0.5) -> DataFrame:
     """df without the rows whose language is undetermined or predicted with less than least_score; all columns stay."""
+    bounded_batches(df.sparkSession)
     sent = df.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, binary, buckets_for, fold, mix, release, shingle_sets, stage, sum_arrays, text_slices
+from mergewise.llm.common import U64, binary, bounded_batches, buckets_for, fold, free_name, mix, release, shingle_sets, stage, sum_arrays, text_slices
 from mergewise.llm.components import components
 
 #: Slots of the frequency sketch, and bits of the id filter: both fixed, whatever the input.
@@ -84,6 +84,7 @@ def overlap_bound(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
 
 def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
     """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses), s0..s7 (the same for 512 bins)."""
+    bounded_batches(df.sparkSession)
     src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     order = src.sparkSession.sparkContext.broadcast(np.minimum(sketch_counts(src, "_text", width), np.iinfo(np.int32).max).astype(np.int32))
 
@@ -304,6 +305,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
 def keep_one_of_each(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
     """df with the row of the least id of each component; rows that repeat an id are one document. All columns stay; rows with a null id stay."""
     found = similar_components(df, id_col, text_col, width, percent)
-    kept = stage(found.where(F.col("component_id") == F.col(id_col)).select(F.col(id_col).alias("_kept")).distinct(), "kept")
-    rows = df.where(F.col(id_col).isNotNull()).join(kept, F.col(id_col) == F.col("_kept"), "left_semi").dropDuplicates([id_col])
+    key = free_name(df, "_kept")
+    kept = stage(found.where(F.col("component_id") == F.col(id_col)).select(F.col(id_col).alias(key)).distinct(), "kept")
+    rows = df.where(F.col(id_col).isNotNull()).join(kept, F.col(id_col) == F.col(key), "left_semi").dropDuplicates([id_col])
     return rows.unionByName(df.where(F.col(id_col).isNull()))

@@ -17,7 +17,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import binary, stage, text_slices, words_of
+from mergewise.llm.common import binary, bounded_batches, stage, text_slices, words_of
 
 FIT_ROWS = 20_000
 FEATURES = (
@@ -150,6 +150,7 @@ def feature_table(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
         for b in text_slices(batches, "_text"):
             yield pa.RecordBatch.from_arrays([b.column(0), binary(list(text_features(b.column("_text"))))], names=["_id", "features"])
 
+    bounded_batches(df.sparkSession)
     src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     return src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, features binary")
 

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.column import Column
 
-from mergewise.llm.common import stage
+from mergewise.llm.common import free_name, stage
 
 # The base kinds (kind, pattern, group that is measured, least length of that group).
 BASE = (
@@ -119,16 +119,16 @@ def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo
     owned = stage(ownership(found), "owned")
     rows = found.select("_id", "_fp", F.explode(F.concat("base", "wide")).alias("s")).distinct().withColumn("value_hash", F.sha2(F.col("s.value"), 256))
     kept = rows.join(owned, "value_hash").where((F.col("s.rank") < len(BASE)) | ((F.col("owners") < example_owners) & ~F.col("s.value").rlike(PLACEHOLDERS)))
-    by_doc = kept.groupBy("_id", "_fp").agg(F.array_sort(F.collect_list("s"), _order).alias("_cut"))
     names = df.columns
-    body = df.withColumn("_fp0", F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))))
-    joined = body.join(by_doc, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_fp0") == F.col("_fp")), "left")
+    key, print_, cut, own = (free_name(df, n) for n in ("_jid", "_jfp", "_cut", "_own"))
+    by_doc = kept.groupBy("_id", "_fp").agg(F.array_sort(F.collect_list("s"), _order).alias("all")).select(F.col("_id").alias(key), F.col("_fp").alias(print_), F.col("all").alias(cut))
+    joined = df.withColumn(own, F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))).join(by_doc, F.col(id_col).eqNullSafe(F.col(key)) & (F.col(own) == F.col(print_)), "left")
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     text = F.col(text_col)
     masked = F.aggregate(
-        F.col("_cut"), start,
+        F.col(cut), start,
         lambda acc, s: F.when(s["start"] < acc["at"], F.struct(F.greatest(acc["at"], s["stop"]).alias("at"), acc["out"].alias("out"))).otherwise(
             F.struct(s["stop"].alias("at"), F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), F.lit("<SECRET>")).alias("out"))),
         lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))),
     )
-    return joined.withColumn(text_col, F.when(F.col("_cut").isNotNull(), masked).otherwise(text)).select(*names)
+    return joined.withColumn(text_col, F.when(F.col(cut).isNotNull(), masked).otherwise(text)).select(*names)
