@@ -91,5 +91,26 @@ SELECT page_id, host, path, rule, CASE
 FROM ruled"""
 
 
+_REACH = """u AS (SELECT x, y FROM l UNION SELECT y, x FROM l), r(id, m) AS (SELECT x, x FROM u UNION SELECT u.y, r.m FROM r JOIN u ON u.x = r.id), c AS (SELECT id, min(m) AS m FROM r GROUP BY id)"""
+
+_LATTICE_SQL = f"""
+WITH RECURSIVE e AS (SELECT DISTINCT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings WHERE embedding IS NOT NULL AND label IS NOT NULL AND len(embedding) > 0
+  AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l AS (SELECT a.vec_id AS x, b.vec_id AS y FROM e a JOIN e b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.v) = len(b.v)
+  WHERE list_dot_product(a.v, b.v) >= 0.93 * sqrt(list_dot_product(a.v, a.v) * list_dot_product(b.v, b.v))),
+{_REACH}
+SELECT vec_id, (SELECT count(*) FROM l WHERE x = vec_id) AS n_links, coalesce((SELECT m FROM c WHERE id = vec_id), vec_id) AS component_id, coalesce((SELECT m FROM c WHERE id = vec_id), vec_id) = vec_id AS kept FROM embeddings"""
+
+_JACCARD_SQL = rf"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^ 	-]+') AS w FROM documents),
+i AS (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM d WHERE len(w) > 0),
+s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS g FROM i),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS k FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+l AS (SELECT x, y FROM p JOIN n na ON x = na.doc_id JOIN n nb ON y = nb.doc_id WHERE 100 * k >= 80 * (na.n + nb.n - k)),
+{_REACH}
+SELECT doc_id, coalesce(n.n, 0) AS n_shingles, coalesce(c.m, doc_id) AS component_id FROM d LEFT JOIN n USING (doc_id) LEFT JOIN c ON c.id = doc_id"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filters": _URL_SQL}
+    return {"op1_url_filters": _URL_SQL, "op5_lattice_dedup": _LATTICE_SQL, "op7_ngram_jaccard_join": _JACCARD_SQL}
