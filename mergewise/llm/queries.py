@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mergewise.llm import decontaminate, katz, language_id, lattice_dedup, mixing, ngram_join, quality, secrets, url_filter
+from mergewise.llm import decontaminate, katz, language_id, lattice_dedup, mixing, ngram_join, quality, secrets, url_filter, warc
 from mergewise.llm.common import held_out
 
 SITE_RULES = (
@@ -44,6 +44,10 @@ def op5_lattice_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lattice_dedup.near_duplicates(_read(spark, sf_dir, "embeddings"), "vec_id", "embedding", "label")
 
 
+def op6_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.derive(_read(spark, sf_dir, "pages"), "page_id", "url", "html")
+
+
 def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similar_components(_read(spark, sf_dir, "documents"), "doc_id", "text")
 
@@ -64,7 +68,7 @@ def op10_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op4_katz_scoring, op5_lattice_dedup, op7_ngram_jaccard_join, op8_benchmark_decontamination, op9_language_id, op10_quality_gam)}
+    return {f.__name__: f for f in (op1_url_filters, op2_secret_scans, op3_source_mixing, op4_katz_scoring, op5_lattice_dedup, op6_warc_derivatives, op7_ngram_jaccard_join, op8_benchmark_decontamination, op9_language_id, op10_quality_gam)}
 
 
 _URL_SQL = rf"""
@@ -102,7 +106,8 @@ l AS (SELECT a.vec_id AS x, b.vec_id AS y FROM e a JOIN e b ON a.label = b.label
 SELECT vec_id, (SELECT count(*) FROM l WHERE x = vec_id) AS n_links, coalesce((SELECT m FROM c WHERE id = vec_id), vec_id) AS component_id, coalesce((SELECT m FROM c WHERE id = vec_id), vec_id) = vec_id AS kept FROM embeddings"""
 
 _JACCARD_SQL = rf"""
-WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^ 	-]+') AS w FROM documents),
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^ 	-
+]+') AS w FROM documents),
 i AS (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM d WHERE len(w) > 0),
 s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS g FROM i),
 n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
