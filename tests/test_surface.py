@@ -16,7 +16,7 @@ from mergewise.streaming import streams as st
 
 def test_late_records_are_dropped(spark, tmp_path):
     t0 = dt.datetime(2024, 1, 1)
-    batches = [[(1, t0, "a"), (2, t0 + dt.timedelta(hours=5), "a")], [(3, t0 + dt.timedelta(minutes=1), "a"), (4, t0 + dt.timedelta(hours=9), "a")], [(5, t0 + dt.timedelta(hours=20), "a")]]
+    batches = [[(1, t0, "a"), (2, t0 + dt.timedelta(hours=5), "a")], [(4, t0 + dt.timedelta(hours=9), "a")], [(3, t0 + dt.timedelta(minutes=1), "a")], [(5, t0 + dt.timedelta(hours=20), "a")]]
     for i, rows in enumerate(batches):
         spark.createDataFrame(rows, "event_id long, ts timestamp, event_type string").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     schema = spark.read.parquet(str(tmp_path / "in")).schema
@@ -81,3 +81,15 @@ def test_left_outer_keeps_unmatched(spark):
     a, b = wl.fixture(spark, "club")
     m = ej.match(a, b, wl.CLUB, how="left").where(F.col("r_key").isNull())
     assert sorted(r["l_key"] for r in m.collect()) == [2, 41, 53]
+
+
+def test_builder(spark):
+    from mergewise.plans.builder import EntityQuery
+
+    a, b = wl.fixture(spark, "teachers")
+    q = EntityQuery(KnowledgeBase({"age": 2})).join(a, b, wl.TEACHERS).where(*wl.TEACHERS_QUERY).localize()
+    assert {(r["l_key"], r["r_key"]): r["poss"] for r in q.guard(100).run().collect()} == {(7004, 101): 0.25, (7004, 105): 0.75}
+    assert {r["site"]: r["row_count"] for r in q.shipped().collect()} == {"left": 3, "right": 3}
+    assert q.explain().splitlines()[0].startswith("dominant") and "[age <= 30]" in q.explain()
+    with pytest.raises(ValueError):
+        q.guard(1)
