@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 #: Text bytes that one vectorised step handles; longer documents form a step of their own.
 CHUNK_BYTES = 2 << 20
 #: Rows of text in one Arrow batch.
-BATCH_ROWS = 2000
+BATCH_ROWS = 500
 U64 = np.uint64
 _POLY = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)

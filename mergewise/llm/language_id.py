@@ -25,7 +25,7 @@ ORDERS = (1, 2, 3)
 #: Bound on the documents that the weights are fitted on.
 FIT_DOCS = 3000
 #: Bytes of text taken at a time (their code points and n-gram slots are held at once).
-SLICE = 1 << 20
+SLICE = 1 << 19
 _SEEDS = np.array([0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35, 0x27D4EB2F], np.uint32)
 
 
