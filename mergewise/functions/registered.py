@@ -5,9 +5,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.udtf(returnType="value string, prob double")
+@F.udtf(returnType=T.StructType().add("value", T.StringType()).add("prob", T.DoubleType()))
 class ExpandPartialValue:
     """Rows (value, prob) of a partial value given as atoms and rest; rest comes as a null value."""
 
@@ -18,7 +19,7 @@ class ExpandPartialValue:
             yield None, float(rest)
 
 
-@F.udtf(returnType="node string, leaf string, n_leaves int")
+@F.udtf(returnType=T.StructType().add("node", T.StringType()).add("leaf", T.StringType()).add("n_leaves", T.IntegerType()))
 class HierarchyClosure:
     """Every (inner node, leaf) of a tree given as an array of child/parent structs."""
 
@@ -36,14 +37,14 @@ class HierarchyClosure:
                 yield n, x, len(under)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def majority(values: pd.Series) -> str:
     """Most frequent value of many sources; the smallest of equals."""
     counts = values.dropna().value_counts()
     return None if counts.empty else sorted(counts[counts == counts.max()].index)[0]
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def shared_prefix(a: pd.Series, b: pd.Series) -> pd.Series:
     """Share of the longer string that both begin with: an example of a user's similarity."""
 
