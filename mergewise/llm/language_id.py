@@ -175,7 +175,7 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
     return src.mapInArrow(run, kind)
 
 
-def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = 0.5) -> DataFrame:
+def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = 0.3) -> DataFrame:
     """df without the rows whose language is undetermined or predicted with less than least_score; all columns stay."""
     bounded_batches(df.sparkSession)
     sent = df.sparkSession.sparkContext.broadcast(model)
