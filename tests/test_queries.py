@@ -19,15 +19,16 @@ def duck():
     return con
 
 
-def canon(df):
-    df = df[sorted(df.columns)]
-    show = lambda v: None if v is None or v != v else f"{float(v):.6f}" if isinstance(v, float) else str(v)
-    return sorted(tuple(str(show(v)) for v in row) for row in df.itertuples(index=False)), list(df.columns)
+def canon(columns, rows):
+    order = sorted(range(len(columns)), key=lambda i: columns[i])
+    show = lambda v: "null" if v is None else f"{v:.6f}" if isinstance(v, float) else str(v)
+    return sorted(columns), sorted(tuple(show(r[i]) for i in order) for r in rows)
 
 
 @pytest.mark.parametrize("name", sorted(SQL))
 def test_matches_sql(spark, duck, name):
-    assert canon(QUERIES[name](spark, SF).toPandas()) == canon(duck.sql(SQL[name]).df())
+    got, want = QUERIES[name](spark, SF), duck.sql(SQL[name])
+    assert canon(got.columns, got.collect()) == canon(want.columns, want.fetchall())
 
 
 def test_entry(spark):
