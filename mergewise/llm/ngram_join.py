@@ -8,7 +8,9 @@ expanded to members, and whole sets are compared exactly.
 
 Links are only needed up to components, so verification runs in rounds: first each group against one pivot (the one with
 which it shares most prefix shingles), then against other pivots, and last every remaining candidate pair whose ends are still in
-different components. Nothing is capped, and copies of one set are a single node throughout, so no group of copies is paired.
+different components. There, bins rule a group pair out only by what all members of one group use and no member of the other
+does, and a pair of members by its own bins. Nothing is capped, and copies of one set are a single node throughout, so no group of
+copies is paired.
 
 Shingles are compared as 64-bit hashes (48 bits for candidates only). Defined cases: null or wordless texts have an empty
 set and link with nothing; fewer words than the width make one shingle; rows that repeat a text share a component; ids
@@ -35,8 +37,10 @@ _PERCENT = 80
 SIGNATURE = tuple(f"s{i}" for i in range(8))
 #: Rounds of one pivot for each shingle before all remaining candidates are compared; more rounds only save comparisons.
 PIVOT_ROUNDS = 2
+#: Bins that only some members of a group use (all zero for most groups, which have one member).
+VARYING = tuple(f"v{i}" for i in range(8))
 #: Two groups (c0, c1 and c0_, c1_: least and largest component of their members) are not wholly in one component.
-PLACED = ("gid", "n", "pos", "c0", "c1", *SIGNATURE)
+PLACED = ("gid", "n", "pos", "c0", "c1", *SIGNATURE, *VARYING)
 APART_SQL = "c0 <> c1_ OR c1 <> c0_"
 
 
@@ -241,11 +245,11 @@ def _ordered(pairs: DataFrame) -> DataFrame:
 
 
 def _place(posts: DataFrame, members: DataFrame, comps: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(members with their component, each group's least and largest component, postings with these)."""
-    labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", F.coalesce("comp", "rep").alias("comp")), "labelled")
-    spread = labelled.groupBy("gid").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"))
-    marks = members.where("rep = gid").select("gid", *SIGNATURE)
-    return labelled, spread, stage(posts.join(spread.join(marks, "gid"), "gid"), "placed")
+    """(members with their component, each group's least and largest component, postings with these and the bins that all and only some members use)."""
+    labelled = stage(members.join(comps, F.col("rep") == F.col("id"), "left").select("rep", "gid", "n", F.coalesce("comp", "rep").alias("comp"), *SIGNATURE), "labelled")
+    marks = [f(c).alias(a) for c, v in zip(SIGNATURE, VARYING) for f, a in ((F.bit_and, c), (lambda x: F.bit_or(x).bitwiseXOR(F.bit_and(x)), v))]
+    spread = labelled.groupBy("gid").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), *marks)
+    return labelled, spread, stage(posts.join(spread, "gid"), "placed")
 
 
 def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
@@ -263,9 +267,11 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
         (F.col(x) * 100 >= F.col(y) * percent) & (F.col(y) * 100 >= F.col(x) * percent)
         & ((F.least(F.col(x) - F.col(i), F.col(y) - F.col(j))) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
     )
-    # members that a bin shows to be missing on the other side cannot be shared
-    lacking = lambda a, b: reduce(lambda p, q: p + q, [F.bit_count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}")))) for c in SIGNATURE])
-    able = lambda x, y: (F.least(F.col(x) - lacking("", "_"), F.col(y) - lacking("_", "")) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
+    # members that a bin shows to be missing on the other side cannot be shared; of groups, bins of all members on one side and of none on the other
+    count = lambda bins: reduce(lambda p, q: p + q, [F.bit_count(b) for b in bins])
+    lacking = lambda a, b: count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}"))) for c in SIGNATURE)
+    lacked = lambda a, b: count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}").bitwiseOR(F.col(f"{v}{b}")))) for c, v in zip(SIGNATURE, VARYING))
+    able = lambda x, y, less: (F.least(F.col(x) - less("", "_"), F.col(y) - less("_", "")) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
     # round 1: one pivot for each group, and each group's members against the group's first
     pivot = stage(posts.groupBy("token").agg(F.min(F.struct("gid", "n", "pos")).alias("p")).select("token", F.col("p.gid").alias("pg"), F.col("p.n").alias("pn"), F.col("p.pos").alias("pp")), "pivots")
     star = posts.join(pivot, "token").where((F.col("gid") != F.col("pg")) & close("n", "pn", "pos", "pp"))
@@ -279,7 +285,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
         labelled, spread, placed = _place(posts, members, comps)
         chosen = placed.groupBy("token").agg(F.max_by(F.struct(*PLACED), F.xxhash64("gid", F.lit(seed))).alias("p"))
         chosen = stage(chosen.select("token", *(F.col(f"p.{c}").alias(f"{c}_") for c in PLACED)), "pivots")
-        star = placed.join(chosen, "token").where((F.col("gid") != F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_"))
+        star = placed.join(chosen, "token").where((F.col("gid") != F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_", lacked))
         fresh = star.select(F.least("gid", "gid_").alias("a"), F.greatest("gid", "gid_").alias("b")).distinct().join(_ordered(tried), ["a", "b"], "left_anti")
         fresh = stage(fresh, "pairs")
         tried = stage(tried.unionByName(fresh), "tried")
@@ -290,10 +296,11 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     open_tokens = placed.groupBy("token").agg(F.min("c0").alias("t0"), F.max("c1").alias("t1")).where("t0 <> t1").select("token")
     placed = stage(placed.join(open_tokens, "token", "left_semi"), "open")
     other = placed.select("token", *(F.col(c).alias(f"{c}_") for c in PLACED))
-    across = placed.join(other, "token").where((F.col("gid") < F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_")).select(F.col("gid").alias("g"), F.col("gid_").alias("h")).distinct()
+    across = placed.join(other, "token").where((F.col("gid") < F.col("gid_")) & F.expr(APART_SQL) & close("n", "n_", "pos", "pos_") & able("n", "n_", lacked)).select(F.col("gid").alias("g"), F.col("gid_").alias("h")).distinct()
     inside = spread.where("c0 <> c1").select(F.col("gid").alias("g"), F.col("gid").alias("h"))
-    left, right = labelled.select(F.col("gid").alias("g"), F.col("rep").alias("x"), F.col("comp").alias("cx")), labelled.select(F.col("gid").alias("h"), F.col("rep").alias("y"), F.col("comp").alias("cy"))
-    rest = across.unionByName(inside).join(left, "g").join(right, "h").where("cx <> cy").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    left = labelled.select(F.col("gid").alias("g"), F.col("rep").alias("x"), F.col("comp").alias("cx"), "n", *SIGNATURE)
+    right = labelled.select(F.col("gid").alias("h"), F.col("rep").alias("y"), F.col("comp").alias("cy"), F.col("n").alias("n_"), *(F.col(c).alias(f"{c}_") for c in SIGNATURE))
+    rest = across.unionByName(inside).join(left, "g").join(right, "h").where((F.col("cx") != F.col("cy")) & able("n", "n_", lacking)).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     rest = stage(rest.join(_ordered(tried), ["a", "b"], "left_anti"), "pairs")
     more = verify(rest, table, df, id_col, text_col, width, percent)
     final = components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(more))

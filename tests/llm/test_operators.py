@@ -320,6 +320,22 @@ def test_near_duplicates_equal_brute_force(spark):
     assert ngram_join.similar_components(df.limit(0), "doc_id", "text").count() == 0
 
 
+def test_links_of_other_members_of_a_group_are_found(spark):
+    """Different texts with equal prefix and size are one group; only a member that does not stand for it has the link."""
+    text = lambda name, a, b: " ".join(f"{name}{i}" for i in range(a, b))
+    rare, shared, ends = text("p", 0, 100), text("c", 0, 60), (text("a", 0, 140), text("b", 0, 140))
+    rows = [(1, f"{rare} {shared} {ends[0]}"), (2, f"{rare} {shared} {ends[1]}"), (3, f"{text('p', 10, 100)} {shared} {ends[1]}")]
+    rows += [(10 + k, f"{text(f'own{k}x', 0, 300)} {shared} {ends[k % 2]}") for k in range(10)]
+    rows = [(i, t, "en", "s") for i, t in rows]
+    root = {i: c for i, (_, c) in jaccard_truth(rows).items()}
+    assert (root[1], root[2], root[3]) == (1, 2, 2)
+    df = documents(spark, rows)
+    table = {r["_id"]: (bytes(r["prefix_fp"]), r["n"]) for r in ngram_join.prefix_table(df, "doc_id", "text", 5, 80).collect()}
+    assert table[1] == table[2] != table[3]
+    got = ngram_join.similar_components(df, "doc_id", "text").collect()
+    assert {r["doc_id"]: r["component_id"] for r in got} == root
+
+
 def test_overlap_bound_holds():
     r = np.random.default_rng(2)
     for _ in range(200):
