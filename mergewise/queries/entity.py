@@ -59,6 +59,15 @@ def pv_null_expand(spark, d):
     return pv.pv_explode(x, "x", ["p_partkey"]).select(F.col("p_partkey").alias("id"), F.col("v").alias("value"), R6("p").alias("prob"))
 
 
+@query("""WITH s AS (SELECT p_partkey AS k, CASE WHEN p_partkey % 26 = 0 THEN NULL ELSE p_size END AS s FROM part)
+SELECT k AS id, CAST(v AS INTEGER) AS value, round(CASE WHEN s IS NULL THEN 1 / 50.0 ELSE 1.0 END, 6)::DOUBLE AS prob FROM s, range(1, 51) t(v) WHERE s IS NULL OR s = v""")
+def pv_null_expand_whole(spark, d):
+    """Unknown sizes of all parts spread over the declared domain."""
+    p = wl.table(spark, d, "part").select("p_partkey", F.when(F.col("p_partkey") % 26 != 0, F.col("p_size")).alias("s"))
+    x = p.select("p_partkey", pv.pv_expand(pv.pv_of(F.col("s")), F.array(*(F.lit(v) for v in wl.SIZES.values))).alias("x"))
+    return pv.pv_explode(x, "x", ["p_partkey"]).select(F.col("p_partkey").alias("id"), F.col("v").alias("value"), R6("p").alias("prob"))
+
+
 @query("""SELECT s_suppkey AS id, n2.n_name AS value, round(1.0 / count(*) OVER (PARTITION BY s_suppkey), 6)::DOUBLE AS prob
 FROM supplier JOIN nation n1 ON s_nationkey = n1.n_nationkey JOIN nation n2 ON n1.n_regionkey = n2.n_regionkey""")
 def pv_specialize_rows(spark, d):

@@ -153,3 +153,80 @@ def nj_theta(spark, d):
     """The definition with a user's similarity, all pairs compared: ground truth on a small side."""
     sim = lambda: F.lit(1.0) - F.abs(F.col("s_nationkey") - F.col("c_nationkey")) / 24.0
     return nj.theta_join(_sup(spark, d), _cus(spark, d).where("c_custkey % 50 = 0"), sim, 0.9).select("s_suppkey", "c_custkey", R6("sim").alias("sim"))
+
+
+# The queries below join whole sites (or the halves that make the sites); large outputs are counted by row or by value.
+
+
+@query(f"""WITH {_PRI}, n AS (SELECT o_orderpriority AS v, count(*) AS n FROM orders GROUP BY ALL)
+SELECT a.v AS lp, b.v AS rp, CAST(a.n * b.n AS BIGINT) AS pairs, round(1 - abs(p.x - q.x) / 10.0, 6)::DOUBLE AS sim FROM n a JOIN p ON a.v = p.v, n b JOIN p q ON b.v = q.v WHERE abs(p.x - q.x) <= 1.5 + 1e-9""")
+def nj_priority_gaps_whole(spark, d):
+    """Uneven gaps, all orders with all orders: values are joined, their rows counted."""
+    n = wl.table(spark, d, "orders").groupBy("o_orderpriority").count()
+    side = lambda v, c: n.select(F.col("o_orderpriority").alias(v), F.col("count").alias(c))
+    return nj.neighborhood_join(side("lp", "ln"), side("rp", "rn"), "lp", "rp", nj.Ordered(wl.PRIORITIES), 0.85).select("lp", "rp", (F.col("ln") * F.col("rn")).alias("pairs"), R6("sim").alias("sim"))
+
+
+_HALVES = "a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0), b AS (SELECT p_partkey AS bk, split_part(p_name, ' ', 2) AS bn FROM part WHERE p_partkey % 2 = 1)"
+_PARTNERS = f"WITH {_HALVES} SELECT ak, count(*) AS partners, CAST(sum(bk) AS BIGINT) AS total, round(SIM, 6)::DOUBLE AS sim FROM a, b WHERE noun = bn GROUP BY ak"
+
+
+def _partners(pairs):
+    return pairs.groupBy("ak").agg(F.count(F.lit(1)).alias("partners"), F.sum("bk").cast("long").alias("total"), R6(F.min("sim")).alias("sim"))
+
+
+def _halves(spark, d):
+    p = wl.table(spark, d, "part")
+    a = p.where("p_partkey % 2 = 0").select(F.col("p_partkey").alias("ak"), F.split_part("p_name", F.lit(" "), F.lit(2)).alias("noun"))
+    return a, p.where("p_partkey % 2 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("name"))
+
+
+@query(_PARTNERS.replace("SIM", "(1 + 1 / 8.0) / 2"))
+def nj_hier_fine_whole(spark, d):
+    """Fine reference, both halves of part whole: partners of each left row."""
+    return _partners(nj.neighborhood_join(*_halves(spark, d), "noun", "name", nj.Hierarchical(wl.PARTS, "fine"), 0.5))
+
+
+@query(_PARTNERS.replace("SIM", "1.0"))
+def nj_hier_coarse_whole(spark, d):
+    """Coarse reference, both halves of part whole: partners of each left row."""
+    return _partners(nj.neighborhood_join(*_halves(spark, d), "noun", "name", nj.Hierarchical(wl.PARTS, "coarse"), 1.0))
+
+
+@query(_PARTNERS.replace("SIM", "(1 + 1 / 8.0) / 2"))
+def nj_overlap_whole(spark, d):
+    """The hierarchy similarity in full, both halves of part whole: partners of each left row."""
+    a, b = _halves(spark, d)
+    a = pv.pv_explode(a.select("ak", pv.pv_uniform(wl.PARTS.leaves_of(F.col("noun"))).alias("x")), "x", ["ak"], "lv", "lp")
+    return _partners(nj.overlap_similarity(a, b.select("bk", F.col("name").alias("rv"), F.lit(1.0).alias("rp")), "ak", "bk", 0.5))
+
+
+@query(f"""WITH {CUST}, l AS (SELECT ck, v, count(*) / 2.0 AS p FROM (SELECT ck, lnat AS v FROM cust UNION ALL SELECT ck, rnat FROM cust) GROUP BY ck, v)
+SELECT ck, s_suppkey AS sk, round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 6)::DOUBLE AS sim FROM l, supplier GROUP BY ck, s_suppkey HAVING round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 9) >= 0.9 - 1e-9""")
+def nj_partial_values_whole(spark, d):
+    """Expected similarity of every integrated customer with every supplier."""
+    left = pv.pv_explode(ej.entity_join(*wl.customers(spark, d)), "nat", ["key"], "lv", "lp").withColumnRenamed("key", "ck")
+    right = wl.table(spark, d, "supplier").select(F.col("s_suppkey").alias("sk"), F.col("s_nationkey").alias("rv"), F.lit(1.0).alias("rp"))
+    return nj.expected_similarity(left, right, "ck", "sk", nj.Ordered(NATION_LINE), 0.9).select("ck", "sk", R6("sim").alias("sim"))
+
+
+@query("""WITH n AS (SELECT p_name AS v, count(*) AS n FROM part GROUP BY ALL)
+SELECT a.v AS an, b.v AS bn, CAST(a.n * b.n AS BIGINT) AS pairs, round(1 - levenshtein(a.v, b.v) / 12.0, 6)::DOUBLE AS sim FROM n a, n b WHERE levenshtein(a.v, b.v) <= (1 - 0.75::DOUBLE) * 12 + 1e-9""")
+def nj_levenshtein_whole(spark, d):
+    """Edit distance, all parts with all parts: values are joined, their rows counted."""
+    n = wl.table(spark, d, "part").groupBy("p_name").count()
+    side = lambda v, c: n.select(F.col("p_name").alias(v), F.col("count").alias(c))
+    return nj.value_join(side("an", "ac"), side("bn", "bc"), "an", "bn", lambda x, y: F.levenshtein(x, y), 12.0, 0.75).select("an", "bn", (F.col("ac") * F.col("bc")).alias("pairs"), R6("sim").alias("sim"))
+
+
+@query("SELECT s_suppkey, c_custkey FROM supplier, customer WHERE s_nationkey = c_nationkey")
+def nj_alpha_one_whole(spark, d):
+    """Threshold one on whole sites."""
+    return nj.neighborhood_join(_sup(spark, d), _cus(spark, d), "s_nationkey", "c_nationkey", nj.Numeric(24.0), 1.0).select("s_suppkey", "c_custkey")
+
+
+@query("SELECT s_nationkey, c_nationkey, count(*) AS pairs, round(1 - abs(s_nationkey - c_nationkey) / 24.0, 6)::DOUBLE AS sim FROM supplier, customer WHERE abs(s_nationkey - c_nationkey) <= 2.4 + 1e-9 GROUP BY ALL")
+def nj_theta_whole(spark, d):
+    """The definition, all pairs of the whole sites compared; pairs are counted by values."""
+    sim = lambda: F.lit(1.0) - F.abs(F.col("s_nationkey") - F.col("c_nationkey")) / 24.0
+    return nj.theta_join(_sup(spark, d), _cus(spark, d), sim, 0.9).groupBy("s_nationkey", "c_nationkey").agg(F.count(F.lit(1)).alias("pairs"), R6(F.min("sim")).alias("sim"))

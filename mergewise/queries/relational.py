@@ -122,6 +122,19 @@ def join_null_safe(spark, d):
     return a.join(b, F.col("a.n").eqNullSafe(F.col("b.n")) & (F.col("a.k") < F.col("b.k")) & (F.col("b.k") - F.col("a.k") < 50)).select(F.col("a.k").alias("a"), F.col("b.k").alias("b"))
 
 
+@query("SELECT s_suppkey, c_custkey FROM supplier FULL JOIN customer ON s_suppkey = c_custkey")
+def join_full_outer_whole(spark, d):
+    return T(spark, d, "supplier").join(T(spark, d, "customer"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
+
+
+@query("WITH x AS (SELECT c_custkey AS k, CASE WHEN c_custkey % 5 > 0 THEN c_nationkey END AS n FROM customer) SELECT a.k AS a, b.k AS b FROM x a, x b WHERE a.n IS NOT DISTINCT FROM b.n AND a.k < b.k AND b.k - a.k < 50")
+def join_null_safe_whole(spark, d):
+    """Self-join of all customers in which unknown equals unknown."""
+    x = T(spark, d, "customer").select(F.col("c_custkey").alias("k"), F.when(F.col("c_custkey") % 5 > 0, F.col("c_nationkey")).alias("n"))
+    a, b = x.alias("a"), x.alias("b")
+    return a.join(b, F.col("a.n").eqNullSafe(F.col("b.n")) & (F.col("a.k") < F.col("b.k")) & (F.col("b.k") - F.col("a.k") < 50)).select(F.col("a.k").alias("a"), F.col("b.k").alias("b"))
+
+
 @query("SELECT o_orderstatus, n_name, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY ALL")
 def join_broadcast_chain(spark, d):
     o = T(spark, d, "orders").join(T(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(T(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
@@ -235,6 +248,11 @@ def set_union_all(spark, d):
     return T(spark, d, "supplier").select(F.col("s_nationkey").alias("n")).unionByName(T(spark, d, "customer").where("c_custkey % 100 = 0").select(F.col("c_nationkey").alias("n")))
 
 
+@query("SELECT s_nationkey AS n FROM supplier UNION ALL SELECT c_nationkey FROM customer")
+def set_union_all_whole(spark, d):
+    return T(spark, d, "supplier").select(F.col("s_nationkey").alias("n")).unionByName(T(spark, d, "customer").select(F.col("c_nationkey").alias("n")))
+
+
 @query("""SELECT p_partkey, upper(p_name) AS up, split_part(p_name, ' ', 1) AS adj, substr(p_brand, 7) AS brand_no, lpad(CAST(p_size AS VARCHAR), 4, '0') AS padded, concat_ws('/', p_type, p_brand) AS both_, CAST(levenshtein(p_name, 'red ring') AS INTEGER) AS lev, regexp_extract(p_brand, '([0-9]+)', 1) AS digits FROM part""")
 def scalar_strings(spark, d):
     return T(spark, d, "part").select(
