@@ -5,6 +5,8 @@ code-point positions, so everything stays in JVM expressions. Besides the fixed
 prefixes, web tokens, key blocks, long mixed words) give candidates. All candidates are hashed and aggregated over the
 corpus by distinct owners and repositories: a value that many owners hold is a copied example, one that few owners
 hold and that looks random is live. The method adds the live candidates' spans to the base spans; base spans stay.
+Key blocks and web tokens are long and hold runs and short words by chance or by format, so they are placeholders only if
+such parts are half of the value or more.
 
 Hot values are de-duplicated by (value, owner, repository) before they are counted, with map-side combination.
 Defined cases: a null text counts as empty; a null owner or repository is an owner or repository of its own; repeated
@@ -36,6 +38,16 @@ WIDER = (
 _SPAN = "array<struct<kind:string,rank:int,start:int,stop:int,value:string>>"
 #: Words that mark a value as a placeholder.
 PLACEHOLDERS = r"(?i)(example|sample|dummy|changeme|your[_-]?|xxxx|placeholder|test|(.)\2{5,})"
+#: Kinds too long for one placeholder word to tell, and the frame around key blocks.
+LONG_KINDS = ("jwt", "keyblock")
+_FRAME = r"-----[A-Z ]+-----"
+
+
+def looks_random(s: Column) -> Column:
+    """Whether a span's value is no placeholder."""
+    body = F.regexp_replace(s["value"], _FRAME, "")
+    left = F.regexp_replace(body, PLACEHOLDERS, "")
+    return F.when(s["kind"].isin(*LONG_KINDS), 2 * F.length(left) > F.length(body)).otherwise(~s["value"].rlike(PLACEHOLDERS))
 
 
 def spans(text: Column, kind: str, rank: int, pattern: str, group: int, least: int) -> Column:
@@ -89,7 +101,7 @@ def scan_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo
     owned = stage(ownership(found), "owned")
     placed = with_any.join(owned, "value_hash").select(
         "_id", "_fp", "s",
-        ((F.col("owners") < example_owners) & ~F.col("s.value").rlike(PLACEHOLDERS)).alias("live"),
+        ((F.col("owners") < example_owners) & looks_random(F.col("s"))).alias("live"),
         (F.col("owners") >= example_owners).alias("example"),
     )
     by_doc = placed.groupBy("_id", "_fp").agg(
@@ -118,7 +130,7 @@ def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo
     found = stage(scanned.where((F.size("base") > 0) | (F.size("wide") > 0)), "secrets")
     owned = stage(ownership(found), "owned")
     rows = found.select("_id", "_fp", F.explode(F.concat("base", "wide")).alias("s")).distinct().withColumn("value_hash", F.sha2(F.col("s.value"), 256))
-    kept = rows.join(owned, "value_hash").where((F.col("s.rank") < len(BASE)) | ((F.col("owners") < example_owners) & ~F.col("s.value").rlike(PLACEHOLDERS)))
+    kept = rows.join(owned, "value_hash").where((F.col("s.rank") < len(BASE)) | ((F.col("owners") < example_owners) & looks_random(F.col("s"))))
     names = df.columns
     key, print_, cut, own = (free_name(df, n) for n in ("_jid", "_jfp", "_cut", "_own"))
     by_doc = kept.groupBy("_id", "_fp").agg(F.array_sort(F.collect_list("s"), _order).alias("all")).select(F.col("_id").alias(key), F.col("_fp").alias(print_), F.col("all").alias(cut))

@@ -115,6 +115,21 @@ def test_secret_ownership_splits_examples_from_live(spark):
     assert masked[9] == "mine <SECRET> here" and masked[0] == rows[0][1]
 
 
+def test_long_keys_with_runs_are_no_placeholders(spark):
+    r = random.Random(8)
+    line = lambda n: "".join(r.choice("ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz0123456789") for _ in range(n))
+    block = lambda body: f"-----BEGIN OPENSSH PRIVATE KEY-----\n{body}\n-----END OPENSSH PRIVATE KEY-----"
+    key = block(f"{line(30)}uZQAAAAAAAAAB{line(27)}\n{line(33)}test{line(33)}\n{line(9)}")
+    token = f"eyJ{line(20)}.{line(20)}test{line(16)}.{line(43)}"
+    rows = [(i, f"see {v} there", "en", f"s{i}") for i, v in enumerate([key, token, block("x" * 60)])]
+    out = {r["doc_id"]: r for r in secrets.scan_secrets(documents(spark, rows), "doc_id", "text", "source", "doc_id").collect()}
+    for i, kind, v in ((0, "keyblock", key), (1, "jwt", token)):
+        assert [(s["start"], s["stop"]) for s in out[i]["spans"] if s["kind"] == kind] == [(4, 4 + len(v))] and out[i]["n_live"] >= 1
+    assert not out[2]["spans"] and out[2]["n_live"] == 0
+    masked = {r["doc_id"]: r["text"] for r in secrets.mask_secrets(documents(spark, rows), "doc_id", "text", "source", "doc_id").collect()}
+    assert masked == {0: "see <SECRET> there", 1: "see <SECRET> there", 2: rows[2][1]}
+
+
 def test_secret_digest_query(spark):
     got = {r["doc_id"]: r["base_sha256"] for r in queries.op2_secret_scans(spark, SF).collect()}
     for r in spark.read.parquet(f"{SF}/documents.parquet").collect():
