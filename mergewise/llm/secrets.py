@@ -3,8 +3,8 @@ r"""Secret scanning with corpus-wide ownership frequency.
 Pattern spans are found by splitting each whole text at the matches: the lengths of the gaps and matches add up to
 code-point positions, so everything stays in JVM expressions. Besides the fixed base kinds, wider kinds (provider
 prefixes, web tokens, key blocks, long mixed words) give candidates. All candidates are hashed and aggregated over the
-corpus by distinct owners and repositories: a value that many owners hold is a copied example, one that few owners
-hold and that looks random is live. The method adds the live candidates' spans to the base spans; base spans stay.
+corpus by distinct owners and repositories: a value that many owners hold, or many repositories of few owners, is a
+copied example; one that few of both hold and that looks random is live. The method adds the live candidates' spans to the base spans; base spans stay.
 Key blocks and web tokens are long and hold runs and short words by chance or by format, so they are placeholders only if
 such parts are half of the value or more.
 
@@ -38,6 +38,8 @@ WIDER = (
 _SPAN = "array<struct<kind:string,rank:int,start:int,stop:int,value:string>>"
 #: Words that mark a value as a placeholder.
 PLACEHOLDERS = r"(?i)(example|sample|dummy|changeme|your[_-]?|xxxx|placeholder|test|(.)\2{5,})"
+#: Distinct repositories from which a value is a copied example however few owners hold it.
+EXAMPLE_REPOS = 20
 #: Kinds too long for one placeholder word to tell, and the frame around key blocks.
 LONG_KINDS = ("jwt", "keyblock")
 _FRAME = r"-----[A-Z ]+-----"
@@ -91,18 +93,23 @@ def ownership(candidates: DataFrame) -> DataFrame:
     return first.groupBy("value_hash").agg(F.count(F.lit(1)).alias("owners"), F.sum("repos").alias("repos"))
 
 
-def scan_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo_col: str, example_owners: int = 3) -> DataFrame:
+def copied(example_owners: int, example_repos: int) -> Column:
+    """Whether ownership marks a value as a copied example."""
+    return (F.col("owners") >= example_owners) | (F.col("repos") >= example_repos)
+
+
+def scan_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo_col: str, example_owners: int = 3, example_repos: int = EXAMPLE_REPOS) -> DataFrame:
     """id, base spans, live wider spans, all spans in order, and the numbers of copied examples and live values among all candidates.
 
-    example_owners: distinct owners from which a value counts as a widely copied example.
+    example_owners, example_repos: distinct owners, or distinct repositories over all owners, from which a value counts as a widely copied example.
     """
     found = stage(find_candidates(df, id_col, text_col, owner_col, repo_col), "secrets")
     with_any = found.where((F.size("base") > 0) | (F.size("wide") > 0)).select("_id", "_fp", F.explode(F.concat("base", "wide")).alias("s")).distinct().withColumn("value_hash", F.sha2(F.col("s.value"), 256))
     owned = stage(ownership(found), "owned")
     placed = with_any.join(owned, "value_hash").select(
         "_id", "_fp", "s",
-        ((F.col("owners") < example_owners) & looks_random(F.col("s"))).alias("live"),
-        (F.col("owners") >= example_owners).alias("example"),
+        (~copied(example_owners, example_repos) & looks_random(F.col("s"))).alias("live"),
+        copied(example_owners, example_repos).alias("example"),
     )
     by_doc = placed.groupBy("_id", "_fp").agg(
         F.collect_list(F.when(F.col("live") & (F.col("s.rank") >= len(BASE)), F.col("s"))).alias("added"),
@@ -121,7 +128,7 @@ def span_text(spans_col: str) -> Column:
     return F.concat_ws(",", F.transform(spans_col, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["stop"].cast("string"))))
 
 
-def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo_col: str, example_owners: int = 3) -> DataFrame:
+def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo_col: str, example_owners: int = 3, example_repos: int = EXAMPLE_REPOS) -> DataFrame:
     """df with base and live secrets in text_col replaced by <SECRET>; widely copied examples among the wider kinds stay.
 
     Decisions join back by id and text fingerprint; rows without secrets keep their text, nulls stay null.
@@ -130,7 +137,7 @@ def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo
     found = stage(scanned.where((F.size("base") > 0) | (F.size("wide") > 0)), "secrets")
     owned = stage(ownership(found), "owned")
     rows = found.select("_id", "_fp", F.explode(F.concat("base", "wide")).alias("s")).distinct().withColumn("value_hash", F.sha2(F.col("s.value"), 256))
-    kept = rows.join(owned, "value_hash").where((F.col("s.rank") < len(BASE)) | ((F.col("owners") < example_owners) & looks_random(F.col("s"))))
+    kept = rows.join(owned, "value_hash").where((F.col("s.rank") < len(BASE)) | (~copied(example_owners, example_repos) & looks_random(F.col("s"))))
     names = df.columns
     key, print_, cut, own = (free_name(df, n) for n in ("_jid", "_jfp", "_cut", "_own"))
     by_doc = kept.groupBy("_id", "_fp").agg(F.array_sort(F.collect_list("s"), _order).alias("all")).select(F.col("_id").alias(key), F.col("_fp").alias(print_), F.col("all").alias(cut))

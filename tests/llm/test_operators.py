@@ -130,6 +130,17 @@ def test_long_keys_with_runs_are_no_placeholders(spark):
     assert masked == {0: "see <SECRET> there", 1: "see <SECRET> there", 2: rows[2][1]}
 
 
+def test_many_repositories_of_one_owner_make_an_example(spark):
+    values = {n: f"ghp_{'Qw8Er7Ty6Ui5Op4As3Df2' if n == 20 else 'Lk1Jh2Gf3Ds4Aq5Wz6Xe7'}" for n in (19, 20)}
+    rows = [(100 * n + i, f"use {v} now", "en", "big") for n, v in values.items() for i in range(n)]
+    df = documents(spark, rows + rows[-1:] * 5 + rows[:1] * 5)
+    out = {r["doc_id"]: r for r in secrets.scan_secrets(df, "doc_id", "text", "source", "doc_id").collect()}
+    assert (out[1900]["n_live"], out[1900]["n_example"], len(out[1900]["spans"])) == (1, 0, 1)
+    assert (out[2000]["n_live"], out[2000]["n_example"], len(out[2000]["spans"])) == (0, 1, 0)
+    masked = {r["doc_id"]: r["text"] for r in secrets.mask_secrets(df, "doc_id", "text", "source", "doc_id").collect()}
+    assert masked[1900] == "use <SECRET> now" and masked[2000] == f"use {values[20]} now"
+
+
 def test_secret_digest_query(spark):
     got = {r["doc_id"]: r["base_sha256"] for r in queries.op2_secret_scans(spark, SF).collect()}
     for r in spark.read.parquet(f"{SF}/documents.parquet").collect():
