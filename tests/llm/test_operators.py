@@ -401,6 +401,16 @@ def test_leaks_are_found_and_clean_texts_left(spark):
     assert decontaminate.find_leaks(docs.limit(0), bench, "doc_id", "text").count() == 0
 
 
+def test_basis_sample_ignores_copies_and_order(spark):
+    texts = [f"text {i}" for i in range(3000)]
+    copied = spark.createDataFrame([(t,) for t in texts], "text string").orderBy(F.xxhash64("text")).first()["text"]
+    df = spark.createDataFrame([(t,) for t in texts + [copied] * 6000 + [None]], "text string")
+    got = [sorted(r["text"] for r in decontaminate.fit_sample(df.repartition(n), "text").collect()) for n in (3, 8)]
+    want = sorted(r["text"] for r in df.where("text is not null").distinct().orderBy(F.xxhash64("text")).limit(decontaminate.FIT_DOCS).collect())
+    assert got == [want, want] and len(want) == decontaminate.FIT_DOCS
+    assert decontaminate.fit_sample(df.limit(0), "text").count() == 0
+
+
 def test_bit_parallel_lcs():
     r = random.Random(8)
     for _ in range(100):
