@@ -411,6 +411,19 @@ def test_basis_sample_ignores_copies_and_order(spark):
     assert decontaminate.fit_sample(df.limit(0), "text").count() == 0
 
 
+def test_long_quotes_of_longer_items_are_found(spark):
+    r = random.Random(6)
+    word = lambda: "".join(r.choice("bdfgklmnprstv") + r.choice("aeiou") for _ in range(r.randrange(1, 5)))
+    items = [(0, " ".join(word() for _ in range(59))), (1, " ".join(word() for _ in range(300)))]
+    filler = lambda n: " ".join(word() for _ in range(n))
+    quotes = [(0, 0, 30), (0, 29, 59), (1, 0, 100), (1, 83, 183), (1, 200, 300)]
+    rows = [(i, filler(r.randrange(20, 400)), "en", "s") for i in range(40)]
+    rows += [(100 + k, f"{filler(41)} {' '.join(items[i][1].split()[a:b])} {filler(60)}", "en", "s") for k, (i, a, b) in enumerate(quotes)]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = sorted((x["doc_id"], x["item_id"]) for x in decontaminate.find_leaks(documents(spark, rows), bench, "doc_id", "text").collect())
+    assert got == [(100 + k, i) for k, (i, _, _) in enumerate(quotes)]
+
+
 def test_bit_parallel_lcs():
     r = random.Random(8)
     for _ in range(100):
