@@ -7,6 +7,7 @@ unknown split the join into disjoint branches by the first unknown attribute; a
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterable
 from functools import reduce
 
@@ -259,17 +260,21 @@ def entity_join_many(relations: list[tuple[DataFrame, str]], attrs: list[str], w
     return out.select("key", *attrs)
 
 
-def resolve_entities(pairs: DataFrame, a: str, b: str, rounds: int = 30) -> DataFrame:
-    """Pairs clustered into entities: (id, entity), the least id reachable. Labels spread and halve; checkpointed each round."""
+def resolve_entities(pairs: DataFrame, a: str, b: str, rounds: int | None = None) -> DataFrame:
+    """Pairs clustered into entities: (id, entity), the least id reachable. Labels spread and halve until nothing changes; checkpointed each round.
+
+    rounds: raises if labels still change in the last of these; no bound by default.
+    """
     edges = pairs.select(F.col(a).alias("x"), F.col(b).alias("y"))
     edges = edges.union(edges.select("y", "x")).distinct().checkpoint()
     labels = edges.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("entity")).withColumnRenamed("x", "id").checkpoint()
-    for _ in range(rounds):
+    for done in itertools.count(1):
         near = edges.join(labels.select(F.col("id").alias("y"), "entity"), "y").groupBy(F.col("x").alias("id")).agg(F.min("entity").alias("m"))
         step = labels.join(near, "id").select("id", F.least("entity", "m").alias("entity"))
         jump = step.join(step.select(F.col("id").alias("entity"), F.col("entity").alias("e2")), "entity", "left").select("id", F.least("entity", F.coalesce("e2", "entity")).alias("entity")).checkpoint()
-        changed = jump.join(labels.withColumnRenamed("entity", "old"), "id").where("entity <> old").isEmpty()
+        settled = jump.join(labels.withColumnRenamed("entity", "old"), "id").where("entity <> old").isEmpty()
         labels = jump
-        if changed:
-            break
-    return labels
+        if settled:
+            return labels
+        if done == rounds:
+            raise RuntimeError(f"entities still change after {rounds} rounds")

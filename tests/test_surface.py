@@ -93,3 +93,11 @@ def test_builder(spark):
     assert q.explain().splitlines()[0].startswith("dominant") and "[age <= 30]" in q.explain()
     with pytest.raises(ValueError):
         q.guard(1)
+
+
+def test_entities_are_whole_or_refused(spark):
+    spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir"))
+    chain = spark.createDataFrame([(i, i + 1) for i in range(40)], "a long, b long")
+    assert {r["entity"] for r in ej.resolve_entities(chain, "a", "b").collect()} == {0}
+    with pytest.raises(RuntimeError, match="2 rounds"):
+        ej.resolve_entities(chain, "a", "b", rounds=2)
