@@ -1,13 +1,20 @@
 """Language identification: sparse multinomial logistic regression on TF-IDF character n-grams.
 
-Lower-cased texts give code-point n-grams of orders ORDERS, hashed into DIMS slots; sublinear term frequency times
-inverse document frequency, L2-normalised. Document frequencies are summed over all training documents. Weights are
-fitted on a bounded sample (FIT_DOCS documents, the same number at most from each language, chosen by a stable hash) with
-follow-the-regularised-leader and elastic-net penalties, then a temperature is fitted on a fifth of the sample.
-
-Defined cases: a null text, or one without any letter, gives "und" with score 0; without training rows every prediction is
-"und" with score 0; with one language only that language is predicted; texts of any length are read whole; repeated rows
-each keep a result; only id, text and language columns are read.
+Words that hold a digit (numbers, keys, addresses) tell nothing of a language and are left out. What remains, lower-cased, gives
+code-point n-grams of orders ORDERS, hashed into DIMS slots; sublinear term frequency times inverse document frequency,
+L2-normalised. Document frequencies are summed over all training documents. Weights are fitted on a bounded sample (FIT_DOCS
+documents, the same number at most from each language, chosen by a stable hash) with follow-the-regularised-leader and
+elastic-net penalties, then a temperature is fitted on a fifth of the sample.
+
+As a filter (keep_recognised) a text stays if its language is one of those wanted, its calibrated probability is at least
+LEAST_SCORE, and it is typical of that language: a classifier of known languages is sure of unknown ones too, so the mean
+log-probability of a text's letter trigrams in the predicted language, standardised for its length, is ranked among the
+calibration texts. Texts whose rank has a conformal p-value below RARE go; of texts like the training rows at most that share.
+
+Defined cases: a null text, or one without any letter, gives "und" with score 0; letters in words with digits only leave every
+language equally likely; without training rows every prediction is "und" with score 0; with one language only that language is
+predicted; texts of any length are read whole; ties go to the first language in order; repeated rows each keep a result; only
+id, text and language columns are read, and the filter returns the columns it was given, whatever their names.
 """
 
 from __future__ import annotations
@@ -26,12 +33,22 @@ ORDERS = (1, 2, 3)
 FIT_DOCS = 3000
 #: Bytes of text taken at a time (their code points and n-gram slots are held at once).
 SLICE = 1 << 19
+#: Least calibrated probability of the predicted language, and share of texts like the training rows that may be given up as untypical.
+LEAST_SCORE = 0.5
+RARE = 0.002
+_WITH_DIGIT = r"[^\s]*\d[^\s]*"
+#: Which code points are letters; the last place stands for those beyond the basic plane.
+_LETTERS = np.array([chr(i).isalpha() for i in range(1 << 16)] + [True], bool)
 _SEEDS = np.array([0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35, 0x27D4EB2F], np.uint32)
 
 
-def gram_counts(texts: list[str | None]):
-    """For each text the used slots and their counts."""
-    lowered = [(t or "").lower() for t in texts]
+def plain(texts: pa.Array) -> list[str]:
+    """Texts in lower case without the words that hold a digit."""
+    return pc.utf8_lower(pc.replace_substring_regex(pc.fill_null(texts, ""), _WITH_DIGIT, " ")).to_pylist()
+
+
+def gram_counts(lowered: list[str]):
+    """For each text the used slots, their counts, and the slots of its trigrams of letters one by one."""
     ends = np.cumsum([len(t) for t in lowered])
     cp = np.frombuffer("".join(lowered).encode("utf-32-le", "surrogatepass"), np.uint32)
     slots = []
@@ -42,12 +59,14 @@ def gram_counts(texts: list[str | None]):
             acc = (acc ^ cp[j : n + j]) * _SEEDS[j]
             acc ^= acc >> np.uint32(15)
         slots.append((acc & np.uint32(DIMS - 1)).astype(np.int32))
+    letter = _LETTERS[np.minimum(cp, 1 << 16)]
+    whole = letter[:-2] & letter[1:-1] & letter[2:]
     start = 0
     for end in ends:
         parts = [s[start : max(start, end - order + 1)] for order, s in zip(ORDERS, slots)]
         count = np.bincount(np.concatenate(parts), minlength=DIMS)
         used = np.flatnonzero(count)
-        yield used, count[used]
+        yield used, count[used], parts[-1][whole[start : start + len(parts[-1])]]
         start = end
 
 
@@ -62,7 +81,7 @@ def document_frequencies(df: DataFrame, text: str) -> np.ndarray:
     def count(batches):
         out = np.zeros(DIMS + 1, np.int64)
         for b in text_slices(batches, text, SLICE):
-            for used, _ in gram_counts(b.column(text).to_pylist()):
+            for used, _, _ in gram_counts(plain(b.column(text))):
                 out[used] += 1
                 out[DIMS] += 1
         return out
@@ -112,6 +131,40 @@ def fit_temperature(scores: np.ndarray, labels: np.ndarray) -> float:
     return float(np.exp((lo + hi) / 2))
 
 
+def typical(tri: list[np.ndarray], labels: np.ndarray, fit: np.ndarray, right: np.ndarray, n_classes: int) -> dict:
+    """What trigrams of each language look like: log-probabilities by slot from the fit rows; mean, spread within and between texts, and the deviations of
+    the other rows whose language was predicted right (a wrong label would make anything typical)."""
+    total = np.zeros((n_classes, DIMS))
+    for t, y, f in zip(tri, labels, fit):
+        if f:
+            total[y] += np.bincount(t, minlength=DIMS)
+    logp = np.log((total + 0.5) / (total.sum(axis=1, keepdims=True) + 0.5 * DIMS))
+    rest = [(logp[y][t], y) for t, y, f, ok in zip(tri, labels, fit, right) if not f and ok and len(t)]
+    mean, within, between = np.zeros(n_classes), np.ones(n_classes), np.ones(n_classes)
+    for k in range(n_classes):
+        mine = [v for v, y in rest if y == k]
+        if mine:
+            each = np.array([v.mean() for v in mine])
+            mean[k], within[k] = np.median(each), np.concatenate(mine).var() + 1e-9
+            between[k] = max(np.median(np.abs(each - mean[k])) * 1.4826, 1e-3) ** 2
+    model = {"logp": logp.astype(np.float32), "mean": mean, "within": within, "between": between}
+    return model | {"seen": np.sort([deviation(model, v, y) for v, y in rest])}
+
+
+def deviation(m: dict, values: np.ndarray, lang: int) -> float:
+    """How far a text's mean trigram log-probability lies below its language's, in standard deviations for its length."""
+    return float((m["mean"][lang] - values.mean()) / np.sqrt(m["between"][lang] + m["within"][lang] / len(values)))
+
+
+def is_rare(m: dict, tri: np.ndarray, lang: int, rare: float) -> bool:
+    """Whether the conformal p-value of a text of this language is below rare. Texts without trigrams of letters, and models with too few calibration texts, give no evidence."""
+    seen = m["seen"]
+    if not len(tri) or 1 / (len(seen) + 1) >= rare:
+        return False
+    as_far = len(seen) - np.searchsorted(seen, deviation(m, m["logp"][lang][tri], lang), side="left")
+    return (1 + as_far) / (len(seen) + 1) < rare
+
+
 def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: int = FIT_DOCS) -> dict:
     """Model from the rows of df with a language: document frequencies over all of them, weights from a bounded sample."""
     bounded_batches(df.sparkSession)
@@ -128,11 +181,11 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
 
     def sparse(batches):
         for b in text_slices(batches, "_text", SLICE):
-            got = list(gram_counts(b.column("_text").to_pylist()))
-            yield pa.RecordBatch.from_arrays([b.column("_lang"), binary([u.astype(np.int32) for u, _ in got]), binary([c.astype(np.int32) for _, c in got])], names=["lang", "used", "count"])
+            got = list(gram_counts(plain(b.column("_text"))))
+            yield pa.RecordBatch.from_arrays([b.column("_lang"), *(binary([g[i].astype(np.int32) for g in got]) for i in range(3))], names=["lang", "used", "count", "tri"])
 
     # the order of collection must not matter
-    sample = sorted(picked.mapInArrow(sparse, "lang string, used binary, count binary").orderBy(F.xxhash64("used", "count"), "used").limit(2 * fit_docs).collect(), key=lambda r: (bytes(r["used"]), bytes(r["count"]), r["lang"]))
+    sample = sorted(picked.mapInArrow(sparse, "lang string, used binary, count binary, tri binary").orderBy(F.xxhash64("used", "count"), "used").limit(2 * fit_docs).collect(), key=lambda r: (bytes(r["used"]), bytes(r["count"]), r["lang"]))
     y = np.array([langs.index(r["lang"]) for r in sample])
     xs = []
     for r in sample:
@@ -142,7 +195,25 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
     w = fit_ftrl([x for x, k in zip(xs, keep) if k], y[keep], len(langs))
     rest = [i for i in range(len(xs)) if not keep[i]]
     scores = np.array([x @ w[u] + w[DIMS] for u, x in (xs[i] for i in rest)]).reshape(len(rest), len(langs))
-    return {"langs": langs, "idf": idf.astype(np.float32), "w": w.astype(np.float32), "temperature": fit_temperature(scores, y[rest])}
+    right = keep.copy()
+    right[rest] = scores.argmax(axis=1) == y[rest] if rest else False
+    known = typical([np.frombuffer(r["tri"], np.int32) for r in sample], y, keep, right, len(langs))
+    return {"langs": langs, "idf": idf.astype(np.float32), "w": w.astype(np.float32), "temperature": fit_temperature(scores, y[rest]), "typical": known}
+
+
+def _judge(texts: pa.Array, m: dict):
+    """For each text the place of its language (None: undetermined), its probability and its trigrams of letters."""
+    lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
+    lowered = plain(texts)
+    for has, left, (used, count, tri) in zip(lettered, lowered, gram_counts(lowered)):
+        if not has or not m["langs"]:
+            yield None, 0.0, tri
+            continue
+        told = len(tri) or any(map(str.isalpha, left))
+        s = (features(used, count, m["idf"]) @ m["w"][used] + m["w"][DIMS]) / m["temperature"] if told else np.zeros(len(m["langs"]))
+        p = np.exp(s - s.max())
+        best = int(p.argmax())
+        yield best, float(p[best] / p.sum()), tri
 
 
 def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -155,19 +226,10 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
     def run(batches):
         m = sent.value
         for b in text_slices(batches, "_text", SLICE):
-            texts = b.column("_text")
-            lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
             pred, score = [], []
-            for has, (used, count) in zip(lettered, gram_counts(texts.to_pylist())):
-                if not has or not m["langs"]:
-                    pred.append("und")
-                    score.append(0.0)
-                    continue
-                s = (features(used, count, m["idf"]) @ m["w"][used] + m["w"][DIMS]) / m["temperature"]
-                p = np.exp(s - s.max())
-                best = int(p.argmax())
-                pred.append(m["langs"][best])
-                score.append(float(p[best] / p.sum()))
+            for lang, p, _ in _judge(b.column("_text"), m):
+                pred.append("und" if lang is None else m["langs"][lang])
+                score.append(p)
             yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(b.num_columns - 1)), pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*b.schema.names[:-1], "lang_pred", "score"])
 
     src = df.select(*cols)
@@ -175,24 +237,18 @@ def predict(df: DataFrame, id_col: str, text_col: str, model: dict, keep: tuple[
     return src.mapInArrow(run, kind)
 
 
-def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = 0.3) -> DataFrame:
-    """df without the rows whose language is undetermined or predicted with less than least_score; all columns stay."""
+def keep_recognised(df: DataFrame, text_col: str, model: dict, least_score: float = LEAST_SCORE, rare: float = RARE, wanted: tuple[str, ...] | None = None) -> DataFrame:
+    """df without the rows whose language is undetermined, unwanted (wanted: all learned languages if None), unsure, or whose text is untypical of it; all columns stay."""
     bounded_batches(df.sparkSession)
     sent = df.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
         m = sent.value
         for b in text_slices(batches, text_col, SLICE):
-            texts = b.column(text_col)
-            lettered = pc.fill_null(pc.match_substring_regex(texts, r"\p{L}"), False).to_pylist()
-            keep = []
-            for has, (used, count) in zip(lettered, gram_counts(texts.to_pylist())):
-                if not has or not m["langs"]:
-                    keep.append(False)
-                    continue
-                s = (features(used, count, m["idf"]) @ m["w"][used] + m["w"][DIMS]) / m["temperature"]
-                p = np.exp(s - s.max())
-                keep.append(bool(p.max() >= least_score * p.sum()))
+            keep = [
+                lang is not None and p >= least_score and (wanted is None or m["langs"][lang] in wanted) and not is_rare(m["typical"], tri, lang, rare)
+                for lang, p, tri in _judge(b.column(text_col), m)
+            ]
             yield b.filter(pa.array(keep, pa.bool_()))
 
     return df.mapInArrow(run, df.schema)

@@ -453,11 +453,42 @@ def test_language_held_out(spark):
     assert sum(by[r[0]]["lang_pred"] == r[2] for r in told) >= 0.97 * len(told)
     kept = {r["doc_id"] for r in language_id.keep_recognised(docs, "text", model).collect()}
     assert not kept & {100, 101, 102, 103} and len(kept) >= 58
+    english = {r["doc_id"] for r in language_id.keep_recognised(docs, "text", model, wanted=("en",)).collect()}
+    assert english == {i for i in kept if by[i]["lang_pred"] == "en"} and 0 < len(english) < len(kept)
     assert language_id.predict(docs.limit(0), "doc_id", "text", model).count() == 0
     none = language_id.train(docs.limit(0), "doc_id", "text", "lang")
     assert {r["lang_pred"] for r in language_id.predict(docs, "doc_id", "text", none).collect()} == {"und"}
 
 
+@pytest.fixture(scope="module")
+def wide_model(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    return docs, language_id.train(docs.where(~held_out("doc_id", 4, 2)), "doc_id", "text", "lang")
+
+
+def test_language_filter_drops_foreign_and_undetermined_texts_and_keeps_clean_ones(spark, wide_model):
+    docs, model = wide_model
+    r = random.Random(1)
+    foreign = ["hän on talo vesi jossa kaikki ihmiset menivät järvelle kesällä mutta eivät tulleet takaisin", "это дом и вода где все люди пошли на озеро летом но не вернулись", "wszyscy ludzie poszli nad jezioro latem ale nie wrócili ponieważ pogoda była zła"]
+    rows = [(10_000_000 + 10 * i + j, " ".join(r.choice(t.split()) for _ in range(r.randrange(20, 60)))) for i in range(40) for j, t in enumerate(foreign)]
+    rows += [(20_000_000 + i, "".join(r.choice("bcdfghjklmnpqrstvwxz   ") for _ in range(300))) for i in range(40)]
+    rows += [(30_000_000 + i, " ".join(f"{r.randrange(10**9):x}9" for _ in range(30))) for i in range(40)] + [(40_000_000, None), (40_000_001, "4711 ...")]
+    clean = docs.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2).select("doc_id", "text")
+    n = clean.count()
+    kept = {x["doc_id"] for x in language_id.keep_recognised(clean.unionByName(spark.createDataFrame(rows, clean.schema)), "text", model).select("doc_id").collect()}
+    assert sum(i < 10_000_000 for i in kept) >= 0.995 * n
+    assert sum(i >= 10_000_000 for i in kept) <= 0.02 * len(rows)
+
+
+def test_numbers_and_keys_do_not_tell_the_language(spark, wide_model):
+    _, model = wide_model
+    text = "Thnd in the reing of thti anher and the ation was hand."
+    rows = [(1, text), (2, text + ' token = "2abc3ff2ca8fb1e4c565a0eb63815530a948bdde" 4734663219866878 126.57.31.34'), (3, "a1 b2 c3")]
+    out = {x["doc_id"]: x for x in language_id.predict(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text", model).collect()}
+    assert out[1]["lang_pred"] == out[2]["lang_pred"] == "en" and out[2]["score"] == pytest.approx(out[1]["score"], abs=0.05)
+    assert out[3]["score"] == pytest.approx(1 / len(model["langs"]))
+
+
 def test_quality_held_out(spark):
     r = random.Random(6)
     good = lambda: " ".join(r.choice(["reading", "the", "house", "of", "water"]) for _ in range(40)) + "."
@@ -479,3 +510,16 @@ def test_pair_tables_learn_an_interaction():
     y = ((x[:, 0] > 0) ^ (x[:, 1] > 0)).astype(float)
     m = quality.fit(x[:1500], y[:1500])
     assert (0, 1) in m["pairs"] and ((quality.score_features(m, x[1500:]) > 0.5) == y[1500:]).mean() > 0.9
+
+
+def test_near_duplicates_with_string_and_null_ids(spark):
+    rows = near_rows()
+    want = jaccard_truth(rows)
+    df = documents(spark, rows).withColumn("doc_id", F.format_string("d%04d", "doc_id"))
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.similar_components(df, "doc_id", "text").collect()}
+    assert got == {f"d{i:04d}": f"d{c:04d}" for i, (_, c) in want.items()}
+    null = documents(spark, [(None, rows[0][1], "en", "s"), (None, "a text of its own without any id at all", "en", "s"), (None, "a text of its own without any id at all", "fr", "s"), (None, None, "en", "s"), (None, None, "en", "s"), (0, rows[0][1], "en", "s")])
+    out = ngram_join.similar_components(null, "doc_id", "text").collect()
+    assert sorted(((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out), key=str) == sorted([(None, want[0][0], 0), (0, want[0][0], 0), (None, 6, None), (None, 6, None), (None, 0, None), (None, 0, None)], key=str)
+    kept = ngram_join.keep_one_of_each(null, "doc_id", "text").collect()
+    assert sorted(((r["doc_id"], r["text"], r["lang"]) for r in kept), key=str) == sorted([(0, rows[0][1], "en"), (None, "a text of its own without any id at all", "en"), (None, None, "en"), (None, None, "en")], key=str)
