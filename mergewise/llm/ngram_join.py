@@ -12,9 +12,11 @@ different components. There, bins rule a group pair out only by what all members
 does, and a pair of members by its own bins. Nothing is capped, and copies of one set are a single node throughout, so no group of
 copies is paired.
 
-Shingles are compared as 64-bit hashes (48 bits for candidates only). Defined cases: null or wordless texts have an empty
-set and link with nothing; fewer words than the width make one shingle; rows that repeat a text share a component; ids
-are expected to name one text; an empty table gives an empty result; only the id and text columns are read.
+Sets are nodes with numbers of their own, so ids may have any ordered type, be null or repeat. Shingles are compared as 64-bit
+hashes (48 bits for candidates only). Defined cases: null or wordless texts have an empty set and link with nothing; fewer words
+than the width make one shingle; rows that repeat a text share a component; a component's id is the least id in it that is not
+null, and null if it has none; whole texts of any length are read; an empty table gives an empty result; only the id and text
+columns are read, whatever the other columns are called.
 """
 
 from __future__ import annotations
@@ -58,6 +60,10 @@ def sketch_counts(df: DataFrame, text: str, width: int) -> np.ndarray:
     return sum_arrays(df.select(text), count, SKETCH, np.int32, 1 << 15)
 
 
+def _text_hash(text_col: str):
+    return F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
+
+
 def prefix_length(n: int, percent: int) -> int:
     return n - (n * percent + 99) // 100 + 1
 
@@ -86,10 +92,16 @@ def overlap_bound(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
     return min(nx - int(np.bitwise_count(x & ~y).sum()), ny - int(np.bitwise_count(y & ~x).sum()))
 
 
+def _fingerprint(s: np.ndarray) -> np.ndarray:
+    """128 bits of a whole set."""
+    with np.errstate(over="ignore"):
+        return np.array([mix(s).sum(dtype=U64), mix(s ^ U64(0xABCDEF)).sum(dtype=U64)])
+
+
 def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """_id, n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses), s0..s7 (the same for 512 bins)."""
+    """_id, tfp (hash of the text), n, fp (of the whole set), prefix_fp, prefix (48-bit shingles in global order), bits (which of 2n or more bins the set uses), s0..s7 (the same for 512 bins)."""
     bounded_batches(df.sparkSession)
-    src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
+    src = df.select(F.col(id_col).alias("_id"), _text_hash(text_col).alias("tfp"), F.col(text_col).alias("_text"))
     order = src.sparkSession.sparkContext.broadcast(np.minimum(sketch_counts(src, "_text", width), np.iinfo(np.int32).max).astype(np.int32))
 
     def run(batches):
@@ -100,15 +112,15 @@ def prefix_table(df: DataFrame, id_col: str, text_col: str, width: int, percent:
                 k = prefix_length(len(s), percent) if len(s) else 0
                 first = s[np.argsort(rank[(s & U64(SKETCH - 1)).astype(np.int64)], kind="stable")[:k]]
                 n.append(len(s))
+                fps.append(_fingerprint(s))
                 with np.errstate(over="ignore"):
-                    fps.append(np.array([mix(s).sum(dtype=U64), mix(s ^ U64(0xABCDEF)).sum(dtype=U64)]))
                     pfps.append(np.array([mix(first).sum(dtype=U64), mix(first ^ U64(0xFEDCBA)).sum(dtype=U64)]))
                 bins.append(bitmap(s))
                 sigs.append(signature(s))
                 prefixes.append(np.ascontiguousarray((first >> U64(16)).view(np.uint8).reshape(-1, 8)[:, :6]))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes), binary(bins), *(pa.array(c) for c in np.array(sigs).reshape(-1, 8).T)], names=["_id", "n", "fp", "prefix_fp", "prefix", "bits", *SIGNATURE])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int32()), binary(fps), binary(pfps), binary(prefixes), binary(bins), *(pa.array(c) for c in np.array(sigs).reshape(-1, 8).T)], names=["_id", "tfp", "n", "fp", "prefix_fp", "prefix", "bits", *SIGNATURE])
 
-    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, n int, fp binary, prefix_fp binary, prefix binary, bits binary, {', '.join(c + ' long' for c in SIGNATURE)}"), "prefixes")
+    return stage(src.mapInArrow(run, f"_id {src.schema['_id'].dataType.simpleString()}, tfp long, n int, fp binary, prefix_fp binary, prefix binary, bits binary, {', '.join(c + ' long' for c in SIGNATURE)}"), "prefixes")
 
 
 def shared_postings(groups: DataFrame, n_buckets: int) -> DataFrame:
@@ -180,14 +192,14 @@ def shared_postings(groups: DataFrame, n_buckets: int) -> DataFrame:
     return stage(packed.repartitionById(n_buckets, F.col("bucket")).mapInArrow(merge, "token long, gid long, n int, pos int"), "postings")
 
 
-def _id_filter(ids: DataFrame):
-    """A condition on _id that all of ids pass and few others do: a fixed-size bitmap, looked up on the ids alone."""
-    at = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
-    rows = ids.select(at(F.col("id")).alias("h")).groupBy(F.floor(F.col("h") / 64).cast("int").alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("h") % 64).cast("int"))).alias("bits")).collect()
+def _hash_filter(hashes: DataFrame, name: str):
+    """A condition on a hash column that all of hashes pass and few others do: a fixed-size bitmap, looked up on the hashes alone."""
+    at = lambda c: F.pmod(c, F.lit(FILTER_BITS))
+    rows = hashes.select(at(F.col(name)).alias("h")).groupBy(F.floor(F.col("h") / 64).cast("int").alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("h") % 64).cast("int"))).alias("bits")).collect()
     table = np.zeros(FILTER_BITS // 64, np.int64)
     for r in rows:
         table[r["w"]] = r["bits"]
-    sent = ids.sparkSession.sparkContext.broadcast(np.unpackbits(table.view(np.uint8), bitorder="little").astype(bool))
+    sent = hashes.sparkSession.sparkContext.broadcast(np.unpackbits(table.view(np.uint8), bitorder="little").astype(bool))
 
     @F.pandas_udf("boolean")
     def passes(h: pd.Series) -> pd.Series:
@@ -196,16 +208,15 @@ def _id_filter(ids: DataFrame):
     return lambda c: passes(at(c))
 
 
-def _near(rows: DataFrame, pairs: DataFrame) -> DataFrame:
-    """The rows (with an _id) that some pair names: most others fail a fixed-size filter before anything is shuffled."""
-    ids = stage(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "needed")
-    passes = _id_filter(ids)
-    return rows.where(passes(F.col("_id"))).join(ids, F.col("_id") == F.col("id"), "left_semi")
+def _needed(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """(rep, tfp, fp) of the nodes that some pair names."""
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
+    return stage(classes.select("rep", "tfp", "fp").join(ids, "rep"), "needed")
 
 
 def _compared(pairs: DataFrame, table: DataFrame, cols: list[str], keep) -> DataFrame:
-    """pairs whose two rows of table (by _id) pass keep(values of a, values of b)."""
-    side = lambda e: table.select(F.col("_id").alias(e), *(F.col(c).alias(c + e) for c in cols))
+    """pairs whose two rows of table (by rep) pass keep(values of a, values of b)."""
+    side = lambda e: table.select(F.col("rep").alias(e), *(F.col(c).alias(c + e) for c in cols))
     two = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", *(c + e for e in "ab" for c in cols))
 
     def run(batches):
@@ -217,8 +228,11 @@ def _compared(pairs: DataFrame, table: DataFrame, cols: list[str], keep) -> Data
     return two.mapInArrow(run, "a long, b long")
 
 
-def verify(pairs: DataFrame, table: DataFrame, df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """The pairs (a, b) whose whole sets have Jaccard >= percent / 100; bitmaps rule most others out before whole sets are moved."""
+def verify(pairs: DataFrame, classes: DataFrame, table: DataFrame, df: DataFrame, text_col: str, width: int, percent: int) -> DataFrame:
+    """The pairs (a, b) of nodes whose whole sets have Jaccard >= percent / 100; bitmaps rule most others out before whole sets are moved.
+
+    Rows that no pair names mostly fail a fixed-size filter before anything is shuffled; copies of a text become one row in each task.
+    """
 
     def possible(x, y):
         nx, ny = x[0].as_py(), y[0].as_py()
@@ -231,12 +245,15 @@ def verify(pairs: DataFrame, table: DataFrame, df: DataFrame, id_col: str, text_
 
     def sets(batches):
         for b in text_slices(batches, "_text"):
-            yield pa.RecordBatch.from_arrays([b.column(0), binary(shingle_sets(b.column("_text"), width))], names=["_id", "s"])
+            found = shingle_sets(b.column("_text"), width)
+            yield pa.RecordBatch.from_arrays([b.column(0), binary([_fingerprint(x) for x in found]), binary(found)], names=["tfp", "fp", "s"])
 
-    marks = _near(table.select("_id", "n", "bits"), pairs).dropDuplicates(["_id"])
+    needed = _needed(pairs, classes)
+    marks = table.select("tfp", "fp", "n", "bits").where(_hash_filter(needed, "tfp")(F.col("tfp"))).dropDuplicates(["tfp", "fp"]).join(needed, ["tfp", "fp"])
     close = stage(_compared(pairs, marks, ["n", "bits"], possible), "close")
-    src = _near(df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")), close)
-    whole = stage(src.mapInArrow(sets, "_id long, s binary").dropDuplicates(["_id"]), "sets")
+    needed = _needed(close, classes)
+    src = df.select(_text_hash(text_col).alias("tfp"), F.col(text_col).alias("_text")).where(_hash_filter(needed, "tfp")(F.col("tfp"))).dropDuplicates(["tfp", "_text"])
+    whole = stage(src.mapInArrow(sets, "tfp long, fp binary, s binary").join(needed, ["tfp", "fp"]).select("rep", "s").dropDuplicates(["rep"]), "sets")
     return stage(_compared(close, whole, ["s"], similar), "links")
 
 
@@ -252,15 +269,17 @@ def _place(posts: DataFrame, members: DataFrame, comps: DataFrame) -> tuple[Data
     return labelled, spread, stage(posts.join(spread, "gid"), "placed")
 
 
-def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
-    """id, n_shingles and component_id (the least id reachable by links) of every row."""
+def classified(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+    """_id, tfp, n, comp (number of the component; null without words) and least (its least id) of every row."""
     table = prefix_table(df, id_col, text_col, width, percent)
     full = table.where("n > 0")
-    classes = stage(full.groupBy("fp").agg(F.min("_id").alias("rep"), F.first("n").alias("n"), F.first("prefix_fp").alias("prefix_fp"), *(F.first(c).alias(c) for c in SIGNATURE)), "classes")
-    groups = full.groupBy("prefix_fp", "n").agg(F.min("_id").alias("gid"), F.first("prefix").alias("prefix"))
+    # nodes are numbered as they are written, so that every later reader sees the same numbers
+    classes = full.groupBy("fp").agg(F.min("_id").alias("least"), F.min("tfp").alias("tfp"), F.first("n").alias("n"), F.first("prefix_fp").alias("prefix_fp"), *(F.first(c).alias(c) for c in SIGNATURE))
+    classes = stage(classes.withColumn("rep", F.monotonically_increasing_id()), "classes")
+    named = stage(classes.groupBy("prefix_fp", "n").agg(F.min("rep").alias("gid")), "groups")
+    groups = full.groupBy("prefix_fp", "n").agg(F.first("prefix").alias("prefix")).join(named, ["prefix_fp", "n"])
     posts = shared_postings(groups.select("gid", "n", "prefix"), buckets_for(df, 16 << 20))
     release(df.sparkSession)
-    named = classes.groupBy("prefix_fp", "n").agg(F.min("rep").alias("gid"))
     members = stage(classes.join(named, ["prefix_fp", "n"]).select("rep", "gid", "n", *SIGNATURE), "members")
     # size bound, and what can still follow the first shared shingle, against the overlap that the threshold asks for
     close = lambda x, y, i, j: (
@@ -277,7 +296,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     star = posts.join(pivot, "token").where((F.col("gid") != F.col("pg")) & close("n", "pn", "pos", "pp"))
     best = star.groupBy("gid", "pg").count().groupBy("gid").agg(F.max_by("pg", F.struct("count", -F.col("pg"))).alias("b"))
     tried = stage(best.select(F.col("gid").alias("a"), "b").unionByName(members.where("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))), "pairs")
-    links = verify(tried, table, df, id_col, text_col, width, percent)
+    links = verify(tried, classes, table, df, text_col, width, percent)
     comps = stage(components(links), "comps")
     # further rounds: every posting against another pivot of its shingle, where the two are still apart; linear in the postings
     for seed in range(1, PIVOT_ROUNDS):
@@ -289,7 +308,7 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
         fresh = star.select(F.least("gid", "gid_").alias("a"), F.greatest("gid", "gid_").alias("b")).distinct().join(_ordered(tried), ["a", "b"], "left_anti")
         fresh = stage(fresh, "pairs")
         tried = stage(tried.unionByName(fresh), "tried")
-        comps = stage(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(verify(fresh, table, df, id_col, text_col, width, percent))), "comps")
+        comps = stage(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(verify(fresh, classes, table, df, text_col, width, percent))), "comps")
     release(df.sparkSession)
     # last round: all candidates across components
     labelled, spread, placed = _place(posts, members, comps)
@@ -302,17 +321,34 @@ def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5
     right = labelled.select(F.col("gid").alias("h"), F.col("rep").alias("y"), F.col("comp").alias("cy"), F.col("n").alias("n_"), *(F.col(c).alias(f"{c}_") for c in SIGNATURE))
     rest = across.unionByName(inside).join(left, "g").join(right, "h").where((F.col("cx") != F.col("cy")) & able("n", "n_", lacking)).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     rest = stage(rest.join(_ordered(tried), ["a", "b"], "left_anti"), "pairs")
-    more = verify(rest, table, df, id_col, text_col, width, percent)
+    more = verify(rest, classes, table, df, text_col, width, percent)
     final = components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(more))
-    by_set = stage(classes.join(final, F.col("rep") == F.col("id"), "left").select(F.col("fp").alias("_cfp"), F.coalesce("comp", "rep").alias("component_id")), "sets")
-    out = table.select("_id", "n", "fp").join(by_set, F.col("fp") == F.col("_cfp"), "left")
-    return out.select(F.col("_id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.coalesce("component_id", "_id").alias("component_id"))
+    placed = classes.join(final, F.col("rep") == F.col("id"), "left").select("fp", F.coalesce("comp", "rep").alias("comp"), "least")
+    least = placed.groupBy("comp").agg(F.min("least").alias("least"))
+    by_set = stage(placed.select(F.col("fp").alias("_cfp"), "comp").join(least, "comp"), "sets")
+    return table.select("_id", "tfp", "n", "fp").join(by_set, F.col("fp") == F.col("_cfp"), "left").select("_id", "tfp", "n", "comp", F.when(F.col("comp").isNull(), F.col("_id")).otherwise(F.col("least")).alias("least"))
+
+
+def similar_components(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
+    """id, n_shingles and component_id (the least id reachable by links) of every row."""
+    out = classified(df, id_col, text_col, width, percent)
+    return out.select(F.col("_id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.col("least").alias("component_id"))
 
 
 def keep_one_of_each(df: DataFrame, id_col: str, text_col: str, width: int = 5, percent: int = _PERCENT) -> DataFrame:
-    """df with the row of the least id of each component; rows that repeat an id are one document. All columns stay; rows with a null id stay."""
-    found = similar_components(df, id_col, text_col, width, percent)
-    key = free_name(df, "_kept")
-    kept = stage(found.where(F.col("component_id") == F.col(id_col)).select(F.col(id_col).alias(key)).distinct(), "kept")
-    rows = df.where(F.col(id_col).isNotNull()).join(kept, F.col(id_col) == F.col(key), "left_semi").dropDuplicates([id_col])
-    return rows.unionByName(df.where(F.col(id_col).isNull()))
+    """df with one row of each component: the least id (null ids come last), then the least hash of the text; of rows equal in both, the least in all
+    columns. Rows without words link with nothing and all stay. All columns stay; they must have an order."""
+    found = classified(df, id_col, text_col, width, percent).where("comp is not null")
+    same = found.groupBy("comp", "_id", "tfp").agg(F.count(F.lit(1)).alias("same"))
+    first = same.groupBy("comp").agg(F.min(F.struct(F.col("_id").isNull().alias("null"), "_id", "tfp", "same")).alias("f"))
+    key, own, many = (free_name(df, c) for c in ("_kept", "_kept_hash", "_kept_rows"))
+    kept = stage(first.select(F.col("f._id").alias(key), F.col("f.tfp").alias(own), F.col("f.same").alias(many)), "kept")
+    wordless = F.col(text_col).isNull() | ~F.col(text_col).rlike(r"[^\x20\x09-\x0D]")
+    on = F.col(id_col).eqNullSafe(F.col(key)) & (_text_hash(text_col) == F.col(own))
+    rows = df.where(~wordless)
+    out = df.where(wordless).unionByName(rows.join(kept.where(F.col(many) == 1), on, "left_semi"))
+    repeated = kept.where(F.col(many) > 1)
+    if repeated.isEmpty():
+        return out
+    again = rows.join(repeated, on).groupBy(key, own).agg(F.min(F.struct(*(F.col(c) for c in df.columns))).alias("r"))
+    return out.unionByName(again.select(*(F.col("r").getField(c).alias(c) for c in df.columns)))
