@@ -41,6 +41,12 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(spark: SparkSession, path: str) -> None:
+    """Delete a staged table that nothing reads any more."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def free_name(df: DataFrame, name: str) -> str:
     """name, with underscores in front until no column of df has it (case does not matter to Spark)."""
     used = {c.lower() for c in df.columns}

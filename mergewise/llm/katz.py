@@ -1,19 +1,25 @@
-"""Katz backoff language model over word bigrams, counted, normalised and evaluated in partitioned tables.
-
-Tokens are words (lower-cased A-Z) and one end per text; a text's first token has a start marker as its history. Counts up to
-DISCOUNTED are Good-Turing discounted at both levels; p(w | h) is the discounted bigram estimate where (h, w) was seen and
-alpha(h) p(w) elsewhere, with alpha(h) computed from h's own continuations so that every distribution sums to one. Mass that
-discounting frees at the unigram level goes to one class of unknown words.
-
-Texts are handled in chunks. A chunk sends each of its distinct bigrams once, with the documents that hold it, to the bucket of
-its history; that table is checkpointed. Buckets then ask the word tables for unigram counts, and a second pass over the stored
-buckets evaluates every bigram once and returns sums by document. Histories that a bounded sample shows to be very common (HOT)
-are spread over buckets by their next word, and pairs of two such words over chunks; their totals are summed and sent to all
-tasks, at most HOT squared numbers. Only counts of counts and those totals reach the driver.
-
-Words are compared as 48-bit hashes (a word shares its hash with one of n others with probability n / 2^48). The input must be a stored table (its scan must give the same rows again). Defined cases: a
-null text is empty and has one token, the end; without training rows all tokens are unknown; ids may repeat, each row has its own
-result; tables without rows give no rows.
+"""Katz backoff language model over word trigrams, stored in partitioned tables and evaluated from the longest context down.
+
+Tokens are words (lower-cased A-Z) and one end per text; the two tokens before a text's first are start markers. Counts up to
+DISCOUNTED are Good-Turing discounted at each of the three orders. p(w | u v) is the discounted trigram estimate where (u, v, w) was
+seen and alpha(u v) p(w | v) elsewhere, p(w | v) likewise from bigrams and single words; every alpha is computed from all of its
+context's own continuations, so that every distribution sums to one. Mass that discounting frees among single words goes to one
+class of unknown words.
+
+1. Counting. A chunk of texts sends each of its distinct trigrams once, with its training count, to the bucket of its middle word: there
+   the trigrams, their bigrams (v, w) and both contexts meet. Buckets merge their chunks and store the counts.
+2. Word totals. Buckets send partial word counts to the words' own buckets, which answer with totals.
+3. Tables. Each bucket stores, for its middle words, single words, bigrams and trigrams with their counts and each context's alpha.
+4. Scoring, WAVES times over a share of the documents so that less waits on disk: chunks ask each bucket for their distinct trigrams, buckets look
+   them up in the stored table and answer, and chunks add the answers up for their documents.
+
+Nothing meets in one task in proportion to its frequency: a trigram is sent once by a chunk, however often it occurs there. Middle words
+with more than a quarter of a bucket's share of a sample's tokens (at most HOT of them) are spread by their left neighbour, and pairs of words that
+are so common by the whole trigram; their sums are made over all buckets (a fixed number of sums reaches the driver and all tasks).
+
+Words are compared as 64-bit hashes. The input must give the same rows each time that it is read. Defined cases: a null text is empty and has one
+token, the end; texts of any length are read whole; a null training mark counts as not trained; without training rows all tokens are unknown;
+ids of any type may be null or repeat, each row has its own result; tables without rows give no rows; other columns are not read.
 """
 
 from __future__ import annotations
@@ -26,18 +32,18 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, buckets_for, fold, mix, release, shared_dir, stage, text_slices, word_hashes, words_of
+from mergewise.llm.common import U64, buckets_for, discard, fold, mix, release, shared_dir, stage, sum_arrays, text_slices, word_hashes, words_of
 
 #: Largest count that is discounted.
 DISCOUNTED = 5
-#: Most common words that are spread over buckets, and documents of the sample that names them (this changes routing only).
-HOT, HOT_DOCS = 256, 2000
-CHUNK_TEXT = 12 << 20
-#: Fixed-point units of a partial sum of logarithms.
-UNIT = 1e8
-_MASK = U64((1 << 48) - 1)
-_START, _END = U64(0x53544152542D), U64(0x454E442D3E00)
-_DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64]
+#: Most middle words, and most pairs, that are spread over buckets, and documents of the sample that names them (this changes routing only).
+HOT, HOT_DOCS = 1024, 4000
+CHUNK_TEXT = 8 << 20
+#: Passes of the scoring step, each over the documents of one share of a hash.
+WAVES = 2
+_START, _END = U64(0x9AE16A3B2F90404F), U64(0xC3A5C85C97CB3127)
+_DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64, np.float32]
+_K = DISCOUNTED + 1
 
 
 def _small(a: np.ndarray) -> np.ndarray:
@@ -73,11 +79,6 @@ def unpack(data) -> list[np.ndarray]:
     return out
 
 
-def _hashes(flat: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    codes, _, h = word_hashes(flat)
-    return codes, h & _MASK
-
-
 def discounts(n: np.ndarray, k: int = DISCOUNTED) -> np.ndarray:
     """Good-Turing factors for counts 0..k from counts of counts n[1..k+1]; 1 where the estimate is not usable."""
     d = np.ones(k + 1)
@@ -96,338 +97,563 @@ def _discounted(c: np.ndarray, d: np.ndarray) -> np.ndarray:
     return c * d[np.where(c <= DISCOUNTED, c, 0).astype(np.int64)]
 
 
-def _hot_words(src: DataFrame) -> np.ndarray:
-    """Hashes of the sample's most common words, with the start and end markers, sorted."""
+def _among(table: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(whether x is in the sorted table, its place)."""
+    if not len(table):
+        return np.zeros(len(x), bool), np.zeros(len(x), np.int64)
+    at = np.minimum(np.searchsorted(table, x), len(table) - 1)
+    return table[at] == x, at
+
+
+def _runs(x: np.ndarray) -> np.ndarray:
+    """Where equal neighbours of x begin."""
+    return np.flatnonzero(np.concatenate([[True], x[1:] != x[:-1]])) if len(x) else np.zeros(0, np.int64)
+
+
+def _lengths(heads: np.ndarray, n: int) -> np.ndarray:
+    return np.diff(np.append(heads, n))
+
+
+def _add(x: np.ndarray, heads: np.ndarray) -> np.ndarray:
+    return np.add.reduceat(x, heads) if len(heads) else np.zeros(0, x.dtype)
+
+
+def _keys(v: np.ndarray, u: np.ndarray, w: np.ndarray, n: int):
+    """(numbers that order triples below n by v, u, w, and a function that takes the numbers apart)."""
+    if n < 1 << 21:
+        m = U64(n)
+        key = (v.astype(np.uint64) * m + u.astype(np.uint64)) * m + w.astype(np.uint64)
+        return key, lambda k: ((k // (m * m)).astype(np.int64), (k // m % m).astype(np.int64), (k % m).astype(np.int64))
+    pairs, at = np.unique(v * n + u, return_inverse=True)
+    key = at.astype(np.uint64) * U64(n) + w.astype(np.uint64)
+    return key, lambda k: (pairs[k // U64(n)] // n, pairs[k // U64(n)] % n, (k % U64(n)).astype(np.int64))
+
+
+def _sample_hot(src: DataFrame, share: float) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes of the middle words, and of the pairs, that have at least this share of a sample's tokens; the start marker and its pair are always among them."""
 
     def count(batches):
         for b in text_slices(batches, "_text"):
-            flat, _ = words_of(b.column("_text"))
-            codes, hashes = _hashes(flat)
+            flat, off = words_of(b.column("_text"))
+            codes, _, hashes = word_hashes(flat)
             n = np.bincount(codes, minlength=len(hashes))
-            top = np.argsort(-n, kind="stable")[: 4 * HOT]
-            yield pa.RecordBatch.from_arrays([pa.array(hashes[top].view(np.int64)), pa.array(n[top].astype(np.int64))], names=["w", "n"])
+            inside = np.ones(max(len(codes) - 1, 0), bool)
+            inside[off[1:-1][(off[1:-1] > 0) & (off[1:-1] < len(codes))] - 1] = False
+            h = hashes[codes]
+            pairs, m = np.unique(fold([h[:-1][inside], h[1:][inside]], 2), return_counts=True) if len(h) > 1 else (np.zeros(0, U64), np.zeros(0, np.int64))
+            for kind, x, c in ((0, hashes, n), (1, pairs, m)):
+                top = np.argsort(-c, kind="stable")[: 4 * HOT]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(top), kind, np.int32)), pa.array(x[top].view(np.int64)), pa.array(c[top].astype(np.int64))], names=["kind", "h", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([2], pa.int32()), pa.array([0], pa.int64()), pa.array([len(codes) + b.num_rows], pa.int64())], names=["kind", "h", "n"])
 
     total = max(1, src.count())
     picked = src.where(F.shiftrightunsigned(F.xxhash64("_id"), 11) < float(1 << 53) * min(1.0, HOT_DOCS / total))
-    top = picked.mapInArrow(count, "w long, n long").groupBy("w").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "w").limit(HOT).collect()
-    return np.unique(np.array([r["w"] for r in top] + [int(_START.view(np.int64)), int(_END.view(np.int64))], np.int64).view(np.uint64))
-
-
-def _is_hot(hot: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    at = np.minimum(np.searchsorted(hot, x), len(hot) - 1)
-    return hot[at] == x, at
-
-
-def _blocks(batches, names: np.ndarray, hot: np.ndarray):
-    """Rows (bucket, chunk, kind, data): kind 0 a chunk's bigrams of a bucket, kind 1 a chunk's directory of documents. names: the buckets' ids."""
-    n_buckets = len(names)
+    sums = picked.mapInArrow(count, "kind int, h long, n long").groupBy("kind", "h").agg(F.sum("n").alias("n"))
+    sums = stage(sums, "hot")
+    tokens = sums.where("kind = 2").agg(F.sum("n")).first()[0] or 0
+    out = []
+    for kind, own in ((0, [_START]), (1, [fold([np.array([_START]), np.array([_START])], 2)[0]])):
+        rows = sums.where(f"kind = {kind}").where(F.col("n") >= max(2.0, share * tokens)).orderBy(F.desc("n"), "h").limit(HOT).collect()
+        out.append(np.unique(np.concatenate([np.array([r["h"] for r in rows], np.int64).view(np.uint64), np.array(own, np.uint64)])))
+    return out[0], out[1]
+
+
+class _Listed:
+    """A chunk's distinct trigrams (v, u, w: places among its words), ordered by bucket and then by v, u, w, with the documents that hold them."""
+
+    def __init__(self, texts: pa.Array, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray):
+        flat, off = words_of(texts)
+        codes, _, hashes = word_hashes(flat)
+        docs, self.size = len(off) - 1, np.diff(off) + 1
+        name = np.append(hashes, [_START, _END])
+        home = (mix(name ^ U64(0x77)) % U64(n_buckets)).astype(np.int64)
+        home[_among(hot, name)[0]] = n_buckets
+        by = np.lexsort((name, home))
+        rank = np.empty_like(by)
+        rank[by] = np.arange(len(by))
+        self.name, home = name[by], home[by]
+        n, ends = len(name), np.cumsum(self.size) - 1
+        w = np.full(int(self.size.sum()), rank[-1], np.int64)
+        inner = np.ones(len(w), bool)
+        inner[ends] = False
+        w[inner] = rank[:-2][codes]
+        first = ends - self.size + 1
+        v = np.empty_like(w)
+        v[1:] = w[:-1]
+        v[first] = rank[-2]
+        u = np.empty_like(w)
+        u[1:] = v[:-1]
+        u[first] = rank[-2]
+        doc = np.repeat(np.arange(docs), self.size)
+        key, apart = _keys(v, u, w, n)
+        if n**3 * docs < 1 << 64 and n < 1 << 21:
+            both = np.sort(key * U64(docs) + doc.astype(np.uint64))
+            heads = _runs(both)
+            tri, self.doc = both[heads] // U64(docs), (both[heads] % U64(docs)).astype(np.int64)
+        else:
+            keys, at = np.unique(key, return_inverse=True)
+            both = np.sort(at * docs + doc)
+            heads = _runs(both)
+            tri, self.doc = keys[both[heads] // docs], both[heads] % docs
+        self.times = _lengths(heads, len(both))
+        self.head = _runs(tri)
+        self.many = _lengths(self.head, len(tri))
+        self.v, self.u, self.w = apart(tri[self.head])
+        bucket = home[self.v]
+        t = np.flatnonzero(bucket == n_buckets)
+        if len(t):
+            uh, vh, wh = self.name[self.u[t]], self.name[self.v[t]], self.name[self.w[t]]
+            pair = fold([uh, vh], 2)
+            bucket[t] = (np.where(_among(hot_pairs, pair)[0], fold([uh, vh, wh], 3), mix(pair)) % U64(n_buckets)).astype(np.int64)
+        self.order = np.argsort(bucket.astype(np.uint16) if n_buckets < 1 << 16 else bucket, kind="stable")
+        self.cuts = np.searchsorted(bucket[self.order], np.arange(n_buckets + 1))
+
+    def postings(self) -> list[np.ndarray]:
+        """Documents and times of all trigrams in message order."""
+        m = self.many[self.order]
+        pick = np.repeat(self.head[self.order] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
+        return [_small(m), _small(self.doc[pick]), _small(self.times[pick])]
+
+    def messages(self):
+        """(bucket, places in the chunk's list, packed trigrams) of every bucket that has some."""
+        mark = np.zeros(len(self.name), bool)
+        for k in np.flatnonzero(np.diff(self.cuts)):
+            at = self.order[self.cuts[k] : self.cuts[k + 1]]
+            v, u, w = self.v[at], self.u[at], self.w[at]
+            if 24 * len(at) > len(mark):
+                mark[:] = False
+                mark[v] = mark[u] = mark[w] = True
+                used = np.flatnonzero(mark)
+            else:
+                used = np.unique(np.concatenate([v, u, w]))
+            by = np.argsort(self.name[used])
+            rank = np.empty_like(by)
+            rank[by] = np.arange(len(by))
+            place = lambda x: rank[np.searchsorted(used, x)]  # noqa: E731, B023
+            yield int(k), at, trigram_arrays(self.name[used][by], place(v), place(u), place(w))
+
+
+def trigram_arrays(words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> list[np.ndarray]:
+    """Sorted words as differences, and trigrams (grouped by v, then u) as nested runs."""
+    with np.errstate(over="ignore"):
+        steps = np.diff(words, prepend=U64(0))
+    heads = _runs(v * (len(words) + 1) + u)
+    top = _runs(v[heads])
+    return [steps, _small(v[heads][top]), _small(_lengths(top, len(heads))), _small(u[heads]), _small(_lengths(heads, len(v))), _small(w)]
+
+
+def trigrams_of(arrays: list[np.ndarray]) -> tuple[np.ndarray, ...]:
+    """words, v, u, w, and where contexts begin, from trigram_arrays."""
+    steps, v, vn, u, un, w = arrays
+    with np.errstate(over="ignore"):
+        words = np.cumsum(steps, dtype=np.uint64)
+    un = un.astype(np.int64)
+    return words, np.repeat(np.repeat(v.astype(np.int64), vn), un), np.repeat(u.astype(np.int64), un), w.astype(np.int64), np.cumsum(un) - un
+
+
+def _chunks(batches, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray):
+    """(number, rows, their trigrams) of each chunk of this task."""
     part, seq = TaskContext.get().partitionId(), 0
     for b in text_slices(batches, "_text", CHUNK_TEXT):
         for a in range(0, b.num_rows, 65536):
             s = b.slice(a, 65536)
-            chunk, seq = (part << 24) + seq, seq + 1
-            flat, off = words_of(s.column("_text"))
-            codes, hashes = _hashes(flat)
-            docs = len(off) - 1
-            size = np.diff(off)
-            name = np.append(hashes, [_START, _END])
-            v = len(name)
-            w = np.full(len(codes) + docs, v - 1, np.int64)
-            w[np.arange(len(codes)) + np.repeat(np.arange(docs), size)] = codes
-            h = np.empty_like(w)
-            h[1:] = w[:-1]
-            h[off[:-1] + np.arange(docs)] = v - 2
-            doc = np.repeat(np.arange(docs), size + 1)
-            h *= v
-            h += w
-            h *= docs
-            h += doc
-            del w, doc, codes, flat
-            each, tf = np.unique(h, return_counts=True)
-            del h
-            key, doc = each // docs, each % docs
-            del each
-            head = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-            many = np.diff(np.append(head, len(key)))
-            kh, kw = name[key[head] // v], name[key[head] % v]
-            hh, _ = _is_hot(hot, kh)
-            hw, _ = _is_hot(hot, kw)
-            both = fold([kh, kw], 3)
-            route = np.where(hh, np.where(hw, mix(both ^ U64(chunk)), both), mix(kh))
-            bucket = (route % U64(n_buckets)).astype(np.int64)
-            by = np.argsort(bucket, kind="stable")
-            cuts = np.searchsorted(bucket[by], np.arange(n_buckets + 1))
-            train = np.asarray(s.column("_train"), bool)
-            rows = []
-            for k in np.flatnonzero(np.diff(cuts)):
-                at = by[cuts[k] : cuts[k + 1]]
-                uh, ih = np.unique(kh[at], return_inverse=True)
-                uw, iw = _frequent_first(kw[at])
-                m = many[at]
-                pick = np.repeat(head[at] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
-                d, t = doc[pick], tf[pick]
-                seen = np.bincount(np.repeat(np.arange(len(at)), m), t * train[d], len(at)).astype(np.int64)
-                rows.append((int(names[k]), chunk, 0, pack(uh, _small(ih), uw, _small(iw), _small(m), _small(d), _small(t), _small(seen))))
-            ids = np.asarray(s.column("_id").fill_null(0), np.int64)
-            rows.append((int(names[int(mix(np.array([chunk], np.uint64))[0] % U64(n_buckets))]), chunk, 1, pack(ids, train.astype(np.uint8), _small(size + 1), np.asarray(s.column("_id").is_null(), np.uint8))))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.int64(), pa.int32(), pa.binary()))], names=["bucket", "chunk", "kind", "data"])
-
-
-def _frequent_first(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct values, most frequent first, and each element's place among them (small numbers compress)."""
-    values, inv, n = np.unique(x, return_inverse=True, return_counts=True)
-    by = np.argsort(-n, kind="stable")
-    rank = np.empty_like(by)
-    rank[by] = np.arange(len(by))
-    return values[by], rank[inv]
+            yield (part << 24) + seq, s, _Listed(s.column("_text"), n_buckets, hot, hot_pairs)
+            seq += 1
 
 
-def _bucket_names(spark, parts: int) -> np.ndarray:
-    """Bucket ids that Spark's hash deals to parts different partitions."""
-    ids = spark.range(40 * parts + 200).select(F.col("id").cast("int").alias("i"))
-    rows = ids.groupBy(F.pmod(F.hash("i"), F.lit(parts)).alias("slot")).agg(F.min("i").alias("i")).collect()
-    return np.array(sorted(r["i"] for r in rows), np.int64)
+def _rows(rows: list, *kinds) -> list[pa.Array]:
+    return [pa.array(c, t) for c, t in zip(zip(*rows) if rows else [[]] * len(kinds), kinds)]
 
 
-class _Bucket:
-    """A bucket's chunk blocks, merged: distinct bigrams with training counts."""
+_COUNTED = ("bucket", "data")
+_ASKED = ("bucket", "kind", "dest", "data")
 
-    def __init__(self, blobs: list):
-        self.parts = [unpack(x) for x in blobs]
-        self.h = np.concatenate([p[0][p[1]] for p in self.parts])
-        self.w = np.concatenate([p[2][p[3]] for p in self.parts])
-        seen = np.concatenate([p[7] for p in self.parts]).astype(np.int64)
-        _, self.first, self.inv = np.unique(fold([self.h, self.w], 3), return_index=True, return_inverse=True)
-        self.count = np.bincount(self.inv, seen, len(self.first)).astype(np.int64)
-        self.uh, self.uw = self.h[self.first], self.w[self.first]
-        self.words, self.word_at = np.unique(self.uw, return_inverse=True)
 
+def _counted(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray):
+    """Rows (bucket, data): a chunk's trigrams of a bucket with their training counts."""
+    for _, s, listed in _chunks(batches, len(names), hot, hot_pairs):
+        train = np.asarray(s.column("_train"), bool)
+        seen = _add(listed.times * train[listed.doc], listed.head)
+        rows = [(int(names[k]), pack(*x, _small(seen[at]))) for k, at, x in listed.messages()]
+        yield pa.RecordBatch.from_arrays(_rows(rows, pa.int32(), pa.binary()), names=list(_COUNTED))
 
-def _split_words(words: np.ndarray, n_buckets: int):
+
+def _dealt(words: np.ndarray, n_buckets: int):
+    """(bucket, places) of words by the bucket that holds their totals."""
     dest = (mix(words ^ U64(0x5555)) % U64(n_buckets)).astype(np.int64)
     by = np.argsort(dest, kind="stable")
     cuts = np.searchsorted(dest[by], np.arange(n_buckets + 1))
     return [(int(k), by[cuts[k] : cuts[k + 1]]) for k in np.flatnonzero(np.diff(cuts))]
 
 
-def _requests(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray) -> list[tuple]:
-    """Rows (dest, src, kind, data): 0 words with their training counts here and the hot histories seen before them, 2 counts of
-    counts and hot histories' counts by class, 3 counts of pairs of hot words."""
-    b = _Bucket(blobs)
-    hh, hat = _is_hot(hot, b.uh)
-    hw, wat = _is_hot(hot, b.uw)
-    pair = hh & hw
-    local = np.bincount(b.word_at, b.count, len(b.words)).astype(np.int64)
-    rows = []
-    # histories of the spread kind, by word: which of them were seen in training before it
-    link = np.flatnonzero(hh & ~hw & (b.count > 0))
-    link = link[np.argsort(b.word_at[link], kind="stable")]
-    lo, hi = np.searchsorted(b.word_at[link], np.arange(len(b.words))), np.searchsorted(b.word_at[link], np.arange(len(b.words)), side="right")
-    for k, at in _split_words(b.words, n_buckets):
-        n = hi[at] - lo[at]
-        pick = link[np.repeat(lo[at] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
-        rows.append((k, bucket, 0, pack(b.words[at], _small(local[at]), _small(n), _small(hat[pick]))))
-    whole = b.count[~pair]
-    stats = np.bincount(np.minimum(whole, DISCOUNTED + 1)[whole > 0], minlength=DISCOUNTED + 2)[: DISCOUNTED + 2].astype(np.int64)
-    single = np.array([0, *(int((whole == r).sum()) for r in range(1, DISCOUNTED + 2))], np.int64)
-    at = np.flatnonzero(hh & ~hw & (b.count > 0))
-    cls = np.where(b.count[at] <= DISCOUNTED, b.count[at], 0)
-    by_class = np.bincount(hat[at] * (DISCOUNTED + 1) + cls, b.count[at], len(hot) * (DISCOUNTED + 1)).astype(np.int64)
-    rows.append((bucket, bucket, 2, pack(single, by_class, stats)))
-    for k, at in _split_words(fold([b.uh[pair], b.uw[pair]], 5), n_buckets) if pair.any() else ():
-        p = np.flatnonzero(pair)[at]
-        rows.append((k, bucket, 3, pack(_small(hat[p]), _small(wat[p]), b.count[p].astype(np.int64))))
+class _Sums:
+    """The places of all global sums in one vector: counts of counts by order, types and tokens, and sums by class of count for hot words and pairs."""
+
+    def __init__(self, hot: int, pairs: int):
+        at, self.place = 0, {}
+        for name, size in (("n1", _K + 1), ("n2", _K + 1), ("n3", _K + 1), ("types", 1), ("tokens", 1), ("hot", hot * _K), ("low", hot * _K), ("pair", pairs * _K)):
+            self.place[name] = slice(at, at + size)
+            at += size
+        self.size = at
+
+    def packed(self, **parts: np.ndarray) -> bytes:
+        total = np.zeros(self.size, np.int64)
+        for name, x in parts.items():
+            total[self.place[name]] = x
+        used = np.flatnonzero(total)
+        return pack(_small(used), total[used])
+
+    def total(self, df: DataFrame) -> np.ndarray:
+        size = self.size
+
+        def add(batches):
+            out = np.zeros(size, np.int64)
+            for b in batches:
+                for x in b.column("data"):
+                    at, v = unpack(x.as_buffer().to_pybytes())
+                    out[at] += v
+            return out
+
+        return sum_arrays(df.select("data"), add, size)
+
+
+def _of_counts(c: np.ndarray) -> np.ndarray:
+    """How many counts are 1, 2, ... DISCOUNTED + 1, by count."""
+    return np.bincount(c[(c > 0) & (c <= _K)], minlength=_K + 1)[: _K + 1].astype(np.int64)
+
+
+def _class(c: np.ndarray) -> np.ndarray:
+    return np.where(c <= DISCOUNTED, c, 0)
+
+
+def _merged(blobs: list) -> tuple[np.ndarray, ...]:
+    """words, v, u, w and count of a bucket's distinct trigrams, in order."""
+    parts = [unpack(x) for x in blobs]
+    lists = [trigrams_of(p[:6]) for p in parts]
+    words = np.unique(np.concatenate([x[0] for x in lists]))
+    places = [np.searchsorted(words, x[0]) for x in lists]
+    v, u, w = (np.concatenate([m[x[i]] for m, x in zip(places, lists)]) for i in (1, 2, 3))
+    count = np.concatenate([p[6] for p in parts]).astype(np.int64)
+    key, apart = _keys(v, u, w, len(words))
+    by = np.argsort(key, kind="stable")
+    key = key[by]
+    heads = _runs(key)
+    return words, *apart(key[heads]), _add(count[by], heads)
+
+
+def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, sums: _Sums) -> list[tuple]:
+    """Rows (bucket, kind, dest, data): 5 the bucket's counts; 0 words with partial counts and, for hot middle words before them, partial bigram counts; 2 sums."""
+    words, v, u, w, c = _merged(blobs)
+    n = len(words)
+    is_hot, hot_at = _among(hot, words)
+    asked = np.flatnonzero(np.bincount(w, minlength=n))
+    local = np.bincount(w, c, n).astype(np.int64)[asked]
+    t = np.flatnonzero(is_hot[v])
+    link = w[t] * len(hot) + hot_at[v[t]]
+    by = np.argsort(link, kind="stable")
+    heads = _runs(link[by])
+    link_count = _add(c[t][by], heads)
+    link = link[by][heads]
+    links = np.bincount(link // len(hot), minlength=n)[asked]
+    start = np.cumsum(links) - links
+    seen = c > 0
+    rows = [(bucket, 5, bucket, pack(*trigram_arrays(words, v[seen], u[seen], w[seen]), _small(c[seen]), _small(asked), _small(links), _small(link % len(hot))))]
+    for k, at in _dealt(words[asked], n_buckets):
+        m = links[at]
+        pick = np.repeat(start[at] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
+        rows.append((bucket, 0, k, pack(words[asked[at]], _small(local[at]), _small(m), _small(link[pick] % len(hot)), _small(link_count[pick]))))
+    cold = ~is_hot[v] & seen
+    by = np.argsort(v[cold] * n + w[cold], kind="stable")
+    key = (v[cold] * n + w[cold])[by]
+    bigram = _add(c[cold][by], _runs(key))
+    t = np.flatnonzero(is_hot[v] & seen)
+    inside, pair = _among(hot_pairs, fold([words[u[t]], words[v[t]]], 2)) if len(t) else (np.zeros(0, bool), np.zeros(0, np.int64))
+    by_pair = np.bincount(pair[inside] * _K + _class(c[t][inside]), c[t][inside], len(hot_pairs) * _K).astype(np.int64)
+    rows.append((bucket, 2, bucket, sums.packed(n2=_of_counts(bigram), n3=_of_counts(c[seen]), pair=by_pair)))
     return rows
 
 
-def _answers(rows: list[tuple], hot: np.ndarray) -> list[tuple]:
-    """From a word bucket's requests: rows (bucket, from, kind, data): 0 the words' total counts in the order asked, 2 sums for the driver."""
-    asks = [(src, *unpack(data)) for src, kind, data in rows if kind == 0]
-    out = []
-    n = len(hot)
-    stats = np.zeros(DISCOUNTED + 4, np.int64)
-    hot_words = np.zeros(n, np.int64)
-    seen_class = np.zeros(n * (DISCOUNTED + 1), np.int64)
-    if asks:
-        words, inv = np.unique(np.concatenate([a[1] for a in asks]), return_inverse=True)
-        total = np.bincount(inv, np.concatenate([a[2] for a in asks]).astype(float), len(words)).astype(np.int64)
-        at = 0
-        for src, w, _, links, hat in asks:
-            mine = total[inv[at : at + len(w)]]
-            at += len(w)
-            out.append((src, 0, pack(_small(mine))))
-            c = np.repeat(mine, links)
-            cls = np.where(c <= DISCOUNTED, c, 0)
-            # class 0 sums the larger counts themselves, the others count words
-            seen_class += np.bincount(hat.astype(np.int64) * (DISCOUNTED + 1) + cls, np.where(cls == 0, c, 1), n * (DISCOUNTED + 1)).astype(np.int64)
-        for r in range(1, DISCOUNTED + 2):
-            stats[r] = (total == r).sum()
-        stats[DISCOUNTED + 2], stats[DISCOUNTED + 3] = (total > 0).sum(), total.sum()
-        is_hot, hat = _is_hot(hot, words)
-        hot_words[hat[is_hot]] = total[is_hot]
-    single = np.zeros(DISCOUNTED + 2, np.int64)
-    by_class = np.zeros(n * (DISCOUNTED + 1), np.int64)
-    pairs = {}
-    for _, kind, data in rows:
-        if kind == 2:
-            s, c, _ = unpack(data)
-            single, by_class = single + s, by_class + c
-        elif kind == 3:
-            a, b, c = unpack(data)
-            for k, x in zip((a.astype(np.int64) * n + b).tolist(), c.tolist()):
-                pairs[k] = pairs.get(k, 0) + x
-    live = {k: v for k, v in pairs.items() if v > 0}
-    out.append((-1, 2, pack(stats, hot_words, seen_class, single, by_class, np.array(list(live), np.int64), np.array(list(live.values()), np.int64))))
+def _word_totals(rows: list[tuple], n_hot: int, sums: _Sums) -> list[tuple]:
+    """From (bucket, data) of all that ask a word bucket: rows (bucket, kind, data), 0 totals of words and of their links as asked, 2 sums."""
+    asks = [(src, *unpack(data)) for src, data in rows]
+    words, at_word = np.unique(np.concatenate([a[1] for a in asks]), return_inverse=True)
+    total = np.bincount(at_word, np.concatenate([a[2] for a in asks]).astype(float), len(words)).astype(np.int64)
+    links = np.concatenate([a[3] for a in asks]).astype(np.int64)
+    key = np.repeat(at_word, links) * n_hot + np.concatenate([a[4] for a in asks]).astype(np.int64)
+    bigrams, at_link = np.unique(key, return_inverse=True)
+    both = np.bincount(at_link, np.concatenate([a[5] for a in asks]).astype(float), len(bigrams)).astype(np.int64)
+    out, i, j = [], 0, 0
+    for a in asks:
+        m = int(a[3].sum())
+        out.append((a[0], 0, pack(_small(total[at_word[i : i + len(a[1])]]), _small(both[at_link[j : j + m]]))))
+        i, j = i + len(a[1]), j + m
+    live = both > 0
+    h, c, lower = (bigrams % n_hot)[live], both[live], total[bigrams // n_hot][live]
+    # class 0 sums the larger counts themselves; of lower orders the other classes count words
+    by_hot = np.bincount(h * _K + _class(c), c, n_hot * _K).astype(np.int64)
+    low = np.bincount(h * _K + _class(lower), np.where(lower <= DISCOUNTED, 1, lower), n_hot * _K).astype(np.int64)
+    out.append((-1, 2, sums.packed(n1=_of_counts(total), n2=_of_counts(c), types=(total > 0).sum(), tokens=total.sum(), hot=by_hot, low=low)))
     return out
 
 
-class Model:
-    """Global parts of the model: discounts, unigram totals, and everything about hot histories."""
-
-    def __init__(self, sums: list, hot: np.ndarray):
-        n = len(hot)
-        parts = [unpack(x) for x in sums]
-        add = lambda i, size: sum((p[i] for p in parts), np.zeros(size, np.int64))
-        stats, hot_words, seen, single, by_class = add(0, DISCOUNTED + 4), add(1, n), add(2, n * (DISCOUNTED + 1)), add(3, DISCOUNTED + 2), add(4, n * (DISCOUNTED + 1))
-        self.hot = hot
-        self.pair_counts = np.zeros(n * n, np.int64)
-        for p in parts:
-            self.pair_counts[p[5]] += p[6]
-        pc = self.pair_counts
-        for r in range(1, DISCOUNTED + 2):
-            single[r] += (pc == r).sum()
-        self.types, self.tokens = int(stats[DISCOUNTED + 2]), int(stats[DISCOUNTED + 3])
-        self.d1, self.d2 = discounts(stats), discounts(single)
-        total = float(max(self.tokens, 1))
-        kept = sum(stats[r] * r * (self.d1[r] - 1) for r in range(1, DISCOUNTED + 1)) / total + (1.0 if self.tokens else 0.0)
-        self.scale = 1.0 if 1 - kept > 1e-12 else total / (total + 1)
-        self.unknown = max(1 - kept * self.scale, 1e-12)
-        # hot histories: counts, discounted mass and lower-order mass of what was seen
-        grid = pc.reshape(n, n)
-        self.hot_count = by_class.reshape(n, -1).sum(axis=1) + grid.sum(axis=1)
-        factor = np.append(1.0, self.d2[1:])
-        used = (by_class.reshape(n, -1) * factor).sum(axis=1) + _discounted(grid, self.d2).sum(axis=1)
-        r = np.arange(DISCOUNTED + 1)
-        low = (seen.reshape(n, -1) * np.where(r == 0, 1.0, r * self.d1)).sum(axis=1) * self.scale / total + ((grid > 0) * self.low(hot_words)).sum(axis=1)
-        self.hot_keep, self.hot_alpha = backoff(self.hot_count, used, low)
-
-    def low(self, c: np.ndarray) -> np.ndarray:
-        """Unigram probabilities of words with training counts c."""
-        return np.where(c > 0, _discounted(c, self.d1) * self.scale / max(self.tokens, 1), self.unknown)
+def global_model(total: np.ndarray, sums: _Sums, hot: np.ndarray, hot_pairs: np.ndarray) -> dict:
+    """Discounts, single-word totals, and the contexts that are spread over buckets (pair_alpha is added when the tables are made)."""
+    part = {k: total[v] for k, v in sums.place.items()}
+    m = {"hot": hot, "hot_pairs": hot_pairs, "types": int(part["types"][0]), "tokens": int(part["tokens"][0])}
+    m |= {f"d{i}": discounts(part[f"n{i}"]) for i in (1, 2, 3)}
+    n, tokens = part["n1"], float(max(m["tokens"], 1))
+    kept = sum(n[r] * r * (m["d1"][r] - 1) for r in range(1, _K)) / tokens + (1.0 if m["tokens"] else 0.0)
+    m["scale"] = 1.0 if 1 - kept > 1e-12 else tokens / (tokens + 1)
+    m["unknown"] = max(1 - kept * m["scale"], 1e-12)
+    r = np.arange(_K)
+    hot_sum, low = part["hot"].reshape(-1, _K), part["low"].reshape(-1, _K)
+    lower = (low * np.where(r == 0, 1.0, r * m["d1"])).sum(axis=1) * m["scale"] / tokens
+    m["hot_total"] = hot_sum.sum(axis=1)
+    m["hot_keep"], m["hot_alpha"] = backoff(m["hot_total"], (hot_sum * np.append(1.0, m["d2"][1:])).sum(axis=1), lower)
+    pair = part["pair"].reshape(-1, _K)
+    m["pair_total"], m["pair_used"] = pair.sum(axis=1), (pair * np.append(1.0, m["d3"][1:])).sum(axis=1)
+    return m
 
 
-def backoff(count: np.ndarray, used: np.ndarray, low: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(factor on the discounted estimates, alpha) of histories with these counts, discounted count sums and seen lower-order mass.
+def _single(c: np.ndarray, m: dict) -> np.ndarray:
+    """Probabilities of words with training counts c."""
+    return np.where(c > 0, _discounted(c, m["d1"]) * m["scale"] / max(m["tokens"], 1), m["unknown"])
 
-    A history whose counts all stay undiscounted gives up one count in count + 1, so that alpha stays positive; one never seen has alpha 1.
+
+def _table(data: bytes, replies: list[tuple], m: dict, n_buckets: int) -> tuple[bytes, np.ndarray]:
+    """A bucket's n-gram table, and its part of the lower-order mass seen after each hot pair.
+
+    Arrays: words, trigrams and their counts as in trigram_arrays; alpha of each context (u, v); word counts; bigrams as runs of v with w and count; total, factor and alpha of each v.
     """
-    c = np.maximum(count, 1)
-    mass = used / c
-    keep = np.where(1 - mass > 1e-12, 1.0, c / (c + 1.0))
-    alpha = np.where(count > 0, (1 - mass * keep) / np.maximum(1 - low, 1e-12), 1.0)
-    return keep, alpha
+    arrays = unpack(data)
+    words, v, u, w, heads = trigrams_of(arrays[:6])
+    c, asked, links, link_hot = arrays[6].astype(np.int64), arrays[7].astype(np.int64), arrays[8].astype(np.int64), arrays[9].astype(np.int64)
+    n, answer = len(words), dict(replies)
+    cw, start, link_total = np.zeros(n, np.int64), np.cumsum(links) - links, np.zeros(len(link_hot), np.int64)
+    for k, at in _dealt(words[asked], n_buckets):
+        total, both = unpack(answer[k])
+        cw[asked[at]] = total
+        k_links = links[at]
+        link_total[np.repeat(start[at] - (np.cumsum(k_links) - k_links), k_links) + np.arange(int(k_links.sum()))] = both
+    is_hot, hot_at = _among(m["hot"], words)
+    cold = ~is_hot[v]
+    key = v[cold] * n + w[cold]
+    by = np.argsort(key, kind="stable")
+    first = _runs(key[by])
+    live = link_total > 0
+    own = np.searchsorted(words, m["hot"])
+    hot_key = own[link_hot[live]] * n + np.repeat(asked, links)[live]
+    key, count = np.concatenate([key[by][first], hot_key]), np.concatenate([_add(c[cold][by], first), link_total[live]])
+    by = np.argsort(key, kind="stable")
+    key, count = key[by], count[by]
+    bv, bw = key // n, key % n
+    top = _runs(bv)
+    names = bv[top]
+    total, used = _add(count, top), _add(_discounted(count, m["d2"]), top)
+    keep, alpha = backoff(total, used, _add(_single(cw[bw], m), top))
+    spread = is_hot[names]
+    total[spread], keep[spread], alpha[spread] = m["hot_total"][hot_at[names[spread]]], m["hot_keep"][hot_at[names[spread]]], m["hot_alpha"][hot_at[names[spread]]]
+    p2 = _discounted(count, m["d2"]) * np.repeat(keep / np.maximum(total, 1), _lengths(top, len(bv)))
+    lower = p2[np.searchsorted(key, v * n + w)] if len(v) else np.zeros(0)
+    mass = _add(lower, heads)
+    _, alpha3 = backoff(_add(c, heads), _add(_discounted(c, m["d3"]), heads), mass)
+    pair_low = np.zeros(len(m["hot_pairs"]))
+    inside, pair = _among(m["hot_pairs"], fold([words[u[heads]], words[v[heads]]], 2)) if len(heads) else (np.zeros(0, bool), None)
+    if inside.any():
+        pair_low += np.bincount(pair[inside], mass[inside], len(pair_low))
+    return pack(*arrays[:7], alpha3.astype(np.float32), _small(cw), _small(names), _small(_lengths(top, len(bv))), _small(bw), _small(count), _small(total), keep, alpha), pair_low
+
+
+class _Lookup:
+    """A bucket's stored table, evaluated recursively."""
+
+    def __init__(self, data: bytes, m: dict):
+        a = unpack(data)
+        self.m = m
+        self.words, v, u, self.w, self.heads = trigrams_of(a[:6])
+        self.n, self.c, self.cw = len(self.words), a[6].astype(np.int64), a[8].astype(np.int64)
+        self.context = (v * self.n + u)[self.heads]
+        size = _lengths(self.heads, len(self.c))
+        self.tri = np.repeat(np.arange(len(self.heads)), size) * self.n + self.w
+        total, used = _add(self.c, self.heads), _add(_discounted(self.c, m["d3"]), self.heads)
+        self.alpha3, self.norm3 = a[7].astype(float), backoff(total, used, np.zeros(len(total)))[0] / np.maximum(total, 1)
+        self.v, run, bw, self.bc = a[9].astype(np.int64), a[10].astype(np.int64), a[11].astype(np.int64), a[12].astype(np.int64)
+        self.bi = np.repeat(self.v, run) * self.n + bw
+        self.norm2, self.alpha2 = a[14] / np.maximum(a[13].astype(np.int64), 1), a[15]
+
+    def evaluate(self, words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """log10 p(w | u v) and the training count of w for trigrams over other words."""
+        m = self.m
+        known, at = _among(self.words, words)
+        at = np.where(known, at, self.n)
+        cw = np.append(self.cw, 0)[at]
+        p1 = _single(cw, m)[w]
+        is_hot, hot_at = _among(m["hot"], words)
+        has_v, iv = _among(self.v, at[v])
+        alpha2 = np.where(is_hot[v], m["hot_alpha"][hot_at[v]], np.where(has_v, self.alpha2[iv] if len(self.v) else 1.0, 1.0))
+        two, ib = _among(self.bi, np.where(known[v] & known[w], at[v] * self.n + at[w], -1))
+        norm2 = np.where(is_hot[v], (m["hot_keep"] / np.maximum(m["hot_total"], 1))[hot_at[v]], self.norm2[iv] if len(self.v) else 1.0)
+        p2 = np.where(two, _discounted(self.bc[ib], m["d2"]) * norm2, alpha2 * p1) if len(self.bi) else alpha2 * p1
+        has, ic = _among(self.context, np.where(known[v] & known[u], at[v] * self.n + at[u], -1))
+        alpha3 = np.where(has, self.alpha3[ic] if len(self.alpha3) else 1.0, 1.0)
+        norm3 = self.norm3[ic] if len(self.norm3) else np.ones(len(v))
+        t = np.flatnonzero(is_hot[v])
+        if len(t):
+            inside, pair = _among(m["hot_pairs"], fold([words[u[t]], words[v[t]]], 2))
+            t, pair = t[inside], pair[inside]
+            alpha3[t], norm3[t] = m["pair_alpha"][pair], (m["pair_keep"] / np.maximum(m["pair_total"], 1))[pair]
+        three, it = _among(self.tri, np.where(has & known[w], ic * self.n + at[w], -1))
+        p = np.where(three, _discounted(self.c[it], m["d3"]) * norm3, alpha3 * p2) if len(self.tri) else alpha3 * p2
+        return np.log10(np.maximum(p, 1e-300)), cw[w]
+
+
+def _bucketed(df: DataFrame, parts: int) -> tuple[DataFrame, str]:
+    """df written in buckets of its bucket column, so that later readers need no shuffle, and its path; the name in the catalog goes at once."""
+    spark = df.sparkSession
+    name = f"mergewise_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark).rstrip('/')}/{name}"
+    df.write.bucketBy(parts, "bucket").option("path", path).option("compression", "none").saveAsTable(name)
+    out = spark.table(name).select(*df.columns)
+    out.schema  # resolved while the name exists
+    spark.sql(f"DROP TABLE {name}")
+    return out, path
 
 
-def _fixed(x: np.ndarray) -> np.ndarray:
-    """Sums of logarithms (never positive) in fixed point: a few bytes each instead of eight."""
-    return np.rint(-x * UNIT).astype(np.uint64)
+def _table_of(rows: list, names: tuple, *kinds) -> pa.Table:
+    return pa.table(_rows(rows, *kinds), names=list(names))
 
 
-def _evaluate(blobs: list, counts: list[tuple], m: Model, n_buckets: int) -> list[bytes]:
-    """For each chunk block: documents touched, and their sums of log10 p, base log10 and known tokens."""
-    b = _Bucket(blobs)
-    answer = dict(counts)
-    cw = np.zeros(len(b.words), np.int64)
-    for k, at in _split_words(b.words, n_buckets):
-        cw[at] = answer[k]
-    c, lower = b.count.copy(), m.low(cw)[b.word_at]
-    hh, hat = _is_hot(m.hot, b.uh)
-    hw, wat = _is_hot(m.hot, b.uw)
-    pair = hh & hw
-    c[pair] = m.pair_counts[hat[pair] * len(m.hot) + wat[pair]]
-    seen = c > 0
-    hs, h_at = np.unique(b.uh, return_inverse=True)
-    total = np.bincount(h_at, c, len(hs))
-    used = np.bincount(h_at, _discounted(c, m.d2), len(hs))
-    low = np.bincount(h_at, lower * seen, len(hs))
-    keep, alpha = backoff(total, used, low)
-    keep, alpha, total = keep[h_at], alpha[h_at], total[h_at]
-    keep[hh], alpha[hh], total[hh] = m.hot_keep[hat[hh]], m.hot_alpha[hat[hh]], m.hot_count[hat[hh]]
-    p = np.where(seen, _discounted(c, m.d2) * keep / np.maximum(total, 1), alpha * lower)
-    logp = np.log10(np.maximum(p, 1e-300))
-    known = cw[b.word_at] > 0
-    base = np.log10((cw[b.word_at] + 1.0) / (m.tokens + m.types + 1.0))
-    out, at = [], 0
-    for _, ih, _, _, many, d, t, _ in b.parts:
-        own = np.repeat(b.inv[at : at + len(ih)], many)
-        at += len(ih)
-        used_docs, k = np.unique(d, return_inverse=True)
-        t = t.astype(float)
-        out.append(pack(_small(used_docs.astype(np.int64)), _fixed(np.bincount(k, t * logp[own], len(used_docs))), _fixed(np.bincount(k, t * base[own], len(used_docs))), _small(np.bincount(k, t * known[own], len(used_docs)).astype(np.int64))))
-    return out
+def _blobs(table, col: str = "data") -> list[bytes]:
+    return [x.as_buffer().to_pybytes() for x in table.column(col)]
 
 
-def score_texts(df: DataFrame, id_col: str, text_col: str, train) -> DataFrame:
-    """id, trained, n_tokens, n_known, train_tokens, base_score and score (log10) of every row. train: the rows that are learnt from."""
-    spark = df.sparkSession
-    src = df.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"), train.alias("_train"))
-    parts = buckets_for(df, 16 << 20)
-    names = _bucket_names(spark, parts)
-    n_buckets = len(names)
-    hot = _hot_words(src)
-    blocks = src.mapInArrow(lambda it: _blocks(it, names, hot), "bucket int, chunk long, kind int, data binary")
-    table = f"mergewise_bigrams_{uuid.uuid4().hex}"
-    path = f"{shared_dir(spark).rstrip('/')}/{table}"
-    blocks.repartition(parts, "bucket").write.bucketBy(parts, "bucket").option("path", path).option("compression", "none").saveAsTable(table)
-    stored = spark.table(table).select("bucket", "chunk", "kind", "data")
-    del blocks
-    release(spark)
-    spark.sql(f"DROP TABLE {table}")  # the name only: the files stay in the shared folder
+def build_tables(src: DataFrame, parts: int, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray) -> tuple[DataFrame, str, dict]:
+    """(the n-gram tables by bucket, their path, the global model) of the rows of src (_id, _text, _train)."""
+    spark, n_buckets = src.sparkSession, len(names)
+    sums = _Sums(len(hot), len(hot_pairs))
+    counted = src.mapInArrow(lambda it: _counted(it, names, hot, hot_pairs), "bucket int, data binary").repartition(parts, "bucket")
 
-    def ask(key, table):
-        blobs = [x.as_buffer().to_pybytes() for x, k in zip(table.column("data"), table.column("kind").to_pylist()) if k == 0]
-        rows = _requests(key[0].as_py(), blobs, n_buckets, hot) if blobs else []
-        cols = list(zip(*rows)) if rows else [[]] * 4
-        return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int32(), pa.int32(), pa.binary()))], names=["dest", "src", "kind", "data"])
+    def merge(key, table):
+        rows = _stored_counts(key[0].as_py(), _blobs(table), n_buckets, hot, hot_pairs, sums)
+        return _table_of(rows, _ASKED, pa.int32(), pa.int32(), pa.int32(), pa.binary())
+
+    counts, counts_path = _bucketed(counted.groupBy("bucket").applyInArrow(merge, "bucket int, kind int, dest int, data binary"), parts)
+    del counted
+    release(spark)
 
     def reply(key, table):
-        rows = [(s, k, x.as_buffer().to_pybytes()) for s, k, x in zip(table.column("src").to_pylist(), table.column("kind").to_pylist(), table.column("data"))]
-        out = [(b, key[0].as_py(), k, x) for b, k, x in _answers(rows, hot)]
-        return pa.table([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int32(), pa.int32(), pa.binary()))], names=["bucket", "source", "kind", "data"])
-
-    asked = stored.groupBy("bucket").applyInArrow(ask, "dest int, src int, kind int, data binary")
-    replies = asked.groupBy("dest").applyInArrow(reply, "bucket int, source int, kind int, data binary")
-    replies = stage(replies, "replies")
-    model = Model([bytes(r["data"]) for r in replies.where("kind = 2").select("data").collect()], hot)
+        rows = [(b, key[0].as_py(), k, x) for b, k, x in _word_totals(list(zip(table.column("bucket").to_pylist(), _blobs(table))), len(hot), sums)]
+        return _table_of(rows, ("bucket", "source", "kind", "data"), pa.int32(), pa.int32(), pa.int32(), pa.binary())
+
+    replies = stage(counts.where("kind = 0").select("dest", "bucket", "data").groupBy("dest").applyInArrow(reply, "bucket int, source int, kind int, data binary"), "replies")
+    model = global_model(sums.total(counts.where("kind = 2").select("data").unionByName(replies.where("kind = 2").select("data"))), sums, hot, hot_pairs)
+    sent = spark.sparkContext.broadcast(model)  # plain arrays of a fixed size
+
+    def tabulate(key, left, right):
+        answers = list(zip(right.column("source").to_pylist(), _blobs(right)))
+        rows = []
+        for x in _blobs(left):
+            data, low = _table(x, answers, sent.value, n_buckets)
+            rows += [(key[0].as_py(), 0, data), (key[0].as_py(), 1, pack(low))]
+        return _table_of(rows, ("bucket", "kind", "data"), pa.int32(), pa.int32(), pa.binary())
+
+    made = counts.where("kind = 5").select("bucket", "data").groupBy("bucket").cogroup(replies.where("kind = 0").select("bucket", "source", "data").groupBy("bucket")).applyInArrow(tabulate, "bucket int, kind int, data binary")
+    tables, path = _bucketed(made, parts)
+
+    def add(batches):
+        out = np.zeros(len(hot_pairs))
+        for b in batches:
+            for x in b.column("data"):
+                out += unpack(x.as_buffer().to_pybytes())[0]
+        return out
+
+    low = sum_arrays(tables.where("kind = 1").select("data"), add, len(hot_pairs), np.float64)
+    model["pair_keep"], model["pair_alpha"] = backoff(model["pair_total"], model["pair_used"], low)
+    discard(spark, counts_path)
+    return tables.where("kind = 0").select("bucket", "data"), path, model
+
+
+def _asked(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray):
+    """Rows (bucket, chunk, kind, data): 0 a chunk's trigrams of a bucket, 1 a chunk's documents and which trigrams they hold."""
+    for chunk, s, listed in _chunks(batches, len(names), hot, hot_pairs):
+        rows = [(int(names[k]), chunk, 0, pack(*x)) for k, _, x in listed.messages()]
+        sink = pa.BufferOutputStream()
+        with pa.ipc.new_stream(sink, pa.schema([("id", s.column("_id").type)])) as out:
+            out.write_batch(pa.RecordBatch.from_arrays([s.column("_id")], names=["id"]))
+        rows.append((int(names[int(mix(np.array([chunk], np.uint64))[0] % U64(len(names)))]), chunk, 1, pack(np.frombuffer(sink.getvalue(), np.uint8), np.asarray(s.column("_train"), np.uint8), _small(listed.size), *listed.postings())))
+        yield pa.RecordBatch.from_arrays(_rows(rows, pa.int32(), pa.int64(), pa.int32(), pa.binary()), names=["bucket", "chunk", "kind", "data"])
+
+
+def _scored(kinds: list, buckets: list, blobs: list, m: dict) -> list[pa.Array]:
+    """The columns of a chunk's documents from its directory and all buckets' answers."""
+    raw, train, size, many, doc, times = unpack(blobs[kinds.index(1)])
+    ids = pa.ipc.open_stream(raw.tobytes()).read_all().column(0).combine_chunks()
+    answers = [unpack(x) for _, k, x in sorted(zip(buckets, kinds, blobs)) if k == 0]
+    logp, cw = np.concatenate([a[0] for a in answers]).astype(float), np.concatenate([a[1] for a in answers]).astype(np.int64)
+    base = np.log10((cw + 1.0) / (m["tokens"] + m["types"] + 1.0))
+    many, doc, times, n = many.astype(np.int64), doc.astype(np.int64), times.astype(float), len(size)
+    add = lambda x: np.bincount(doc, times * np.repeat(x, many), n)
+    return [ids, pa.array(train.astype(bool)), pa.array(size.astype(np.int64)), pa.array(np.rint(add(cw > 0)).astype(np.int64)), pa.array(np.full(n, m["tokens"])), pa.array(add(base)), pa.array(add(logp))]
+
+
+def score_texts(df: DataFrame, id_col: str, text_col: str, train, hot_share: float | None = None) -> DataFrame:
+    """id, trained, n_tokens, n_known, train_tokens, base_score and score (log10) of every row. train: the rows that are learnt from.
+
+    hot_share: share of a sample's tokens from which a middle word or pair is spread over buckets; a quarter of a bucket's share by default.
+    """
+    spark = df.sparkSession
+    src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.coalesce(train, F.lit(False)).alias("_train"))
+    parts = buckets_for(df, 12 << 20)
+    names = _bucket_names(spark, parts)
+    hot, hot_pairs = _sample_hot(src, 1 / (4 * len(names)) if hot_share is None else hot_share)
+    tables, _, model = build_tables(src, parts, names, hot, hot_pairs)
+    release(spark)
+    small = {k: model[k] for k in ("tokens", "types")}
     sent = spark.sparkContext.broadcast(model)
 
-    def evaluate(key, left, right):
-        kind = left.column("kind").to_pylist()
-        blobs = [x.as_buffer().to_pybytes() for x in left.column("data")]
-        chunks = left.column("chunk").to_pylist()
-        mine = [i for i, k in enumerate(kind) if k == 0]
-        rows = [(chunks[i], 1, blobs[i]) for i, k in enumerate(kind) if k == 1]
-        if mine:
-            counts = [(s, unpack(x.as_buffer().to_pybytes())[0]) for s, x in zip(right.column("source").to_pylist(), right.column("data"))]
-            rows += [(chunks[i], 0, x) for i, x in zip(mine, _evaluate([blobs[i] for i in mine], counts, sent.value, n_buckets))]
-        cols = list(zip(*rows)) if rows else [[]] * 3
-        return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.binary()))], names=["chunk", "kind", "data"])
+    def answer(key, left, right):
+        kinds, chunks, blobs = left.column("kind").to_pylist(), left.column("chunk").to_pylist(), _blobs(left)
+        look = [_Lookup(x, sent.value) for x in _blobs(right)]
+        rows = []
+        for kind, chunk, x in zip(kinds, chunks, blobs):
+            if kind == 0:
+                logp, cw = look[0].evaluate(*trigrams_of(unpack(x))[:4])
+                x = pack(logp.astype(np.float32), _small(cw))
+            rows.append((chunk, key[0].as_py(), kind, x))
+        return _table_of(rows, ("chunk", "bucket", "kind", "data"), pa.int64(), pa.int32(), pa.int32(), pa.binary())
 
-    sums = stored.groupBy("bucket").cogroup(replies.where("kind = 0").groupBy("bucket")).applyInArrow(evaluate, "chunk long, kind int, data binary")
+    cols = ("_id", "trained", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+    kinds = f"_id {src.schema['_id'].dataType.simpleString()}, trained boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
     def total(key, table):
-        kind = table.column("kind").to_pylist()
-        blobs = [x.as_buffer().to_pybytes() for x in table.column("data")]
-        ids, train_, n, null = unpack(blobs[kind.index(1)])
-        score, base, known = np.zeros(len(ids)), np.zeros(len(ids)), np.zeros(len(ids), np.int64)
-        # a fixed order of summation, so that reruns agree to the last digit
-        for k, x in sorted(zip(kind, blobs)):
-            if k == 0:
-                d, s, b, c = unpack(x)
-                score[d] -= s / UNIT
-                base[d] -= b / UNIT
-                known[d] += c.astype(np.int64)
-        made = [pa.array(ids, mask=null.astype(bool)), pa.array(train_.astype(bool)), pa.array(n.astype(np.int64)), pa.array(known), pa.array(np.full(len(ids), sent.value.tokens)), pa.array(base), pa.array(score)]
-        return pa.table(made, names=["_id", "trained", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
-
-    return sums.groupBy("chunk").applyInArrow(total, "_id long, trained boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double").withColumnRenamed("_id", id_col)
+        return pa.table(_scored(table.column("kind").to_pylist(), table.column("bucket").to_pylist(), _blobs(table), small), names=list(cols))
+
+    out = None
+    for k in range(WAVES):
+        share = src.where(F.pmod(F.xxhash64("_id", F.length("_text")), F.lit(WAVES)) == k)
+        asked = share.mapInArrow(lambda it: _asked(it, names, hot, hot_pairs), "bucket int, chunk long, kind int, data binary").repartition(parts, "bucket")
+        answers = asked.groupBy("bucket").cogroup(tables.groupBy("bucket")).applyInArrow(answer, "chunk long, bucket int, kind int, data binary")
+        scored = stage(answers.groupBy("chunk").applyInArrow(total, kinds), "scores")
+        del asked, answers
+        release(spark)
+        out = scored if out is None else out.unionByName(scored)
+    return out.withColumnRenamed("_id", id_col)
+
+
+def _bucket_names(spark, parts: int) -> np.ndarray:
+    """Bucket ids that Spark's hash deals to parts different partitions."""
+    ids = spark.range(40 * parts + 200).select(F.col("id").cast("int").alias("i"))
+    rows = ids.groupBy(F.pmod(F.hash("i"), F.lit(parts)).alias("slot")).agg(F.min("i").alias("i")).collect()
+    return np.array(sorted(r["i"] for r in rows), np.int64)
+
+
+def backoff(count: np.ndarray, used: np.ndarray, low: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(factor on the discounted estimates, alpha) of histories with these counts, discounted count sums and seen lower-order mass.
+
+    A history whose counts all stay undiscounted gives up one count in count + 1, so that alpha stays positive; one never seen has alpha 1.
+    """
+    c = np.maximum(count, 1)
+    mass = used / c
+    keep = np.where(1 - mass > 1e-12, 1.0, c / (c + 1.0))
+    alpha = np.where(count > 0, (1 - mass * keep) / np.maximum(1 - low, 1e-12), 1.0)
+    return keep, alpha

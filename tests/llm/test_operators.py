@@ -184,57 +184,73 @@ def test_balance_with_two_margins(spark):
 # ---- 4 katz
 
 def katz_truth(texts, train):
+    """The recursion as it is defined, with dictionaries."""
     tokens = {i: [*words(t), None] for i, t in texts.items()}
-    c1, c2 = collections.Counter(), collections.Counter()
+    count = [collections.Counter() for _ in range(3)]
     for i in train:
-        h = 0
+        u = v = 0
         for w in tokens[i]:
-            c1[w] += 1
-            c2[h, w] += 1
-            h = w
+            for k, gram in enumerate(((w,), (v, w), (u, v, w))):
+                count[k][gram] += 1
+            u, v = v, w
 
     def disc(c):
         n = collections.Counter(c.values())
         d = katz.discounts(np.array([0] + [n[r] for r in range(1, 7)]))
         return lambda k: k * (d[k] if k <= 5 else 1.0)
 
-    d1, d2 = disc(c1), disc(c2)
-    n = sum(c1.values())
-    p1 = {w: d1(c) / n for w, c in c1.items()}
+    d = [disc(c) for c in count]
+    n = sum(count[0].values())
+    p1 = {g: d[0](c) / n for g, c in count[0].items()}
     unk = 1 - sum(p1.values())
     if unk <= 1e-12:
-        p1 = {w: p * n / (n + 1) for w, p in p1.items()}
+        p1 = {g: p * n / (n + 1) for g, p in p1.items()}
         unk = 1 - sum(p1.values())
-    seen = collections.defaultdict(list)
-    for (h, w), c in c2.items():
-        seen[h].append((w, c))
-    model = {}
-    for h, ws in seen.items():
-        t = sum(c for _, c in ws)
-        m = sum(d2(c) for _, c in ws) / t
-        keep = 1.0 if 1 - m > 1e-12 else t / (t + 1)
-        model[h] = (t, keep, (1 - m * keep) / (1 - sum(p1[w] for w, _ in ws)))
-        assert sum(d2(c) * keep / t for _, c in ws) + model[h][2] * (1 - sum(p1[w] for w, _ in ws)) == pytest.approx(1)
+    contexts = [None, {}, {}]
+
+    def prob(gram):
+        k = len(gram) - 1
+        if k == 0:
+            return p1.get(gram, unk)
+        if gram[:-1] not in contexts[k]:
+            return prob(gram[1:])
+        total, keep, alpha = contexts[k][gram[:-1]]
+        c = count[k].get(gram, 0)
+        return d[k](c) * keep / total if c else alpha * prob(gram[1:])
+
+    for k in (1, 2):
+        seen = collections.defaultdict(list)
+        for g, c in count[k].items():
+            seen[g[:-1]].append((g, c))
+        made = {}
+        for h, gs in seen.items():
+            t = sum(c for _, c in gs)
+            m = sum(d[k](c) for _, c in gs) / t
+            keep = 1.0 if 1 - m > 1e-12 else t / (t + 1)
+            low = sum(prob(g[1:]) for g, _ in gs)
+            made[h] = (t, keep, (1 - m * keep) / (1 - low))
+            assert sum(d[k](c) * keep / t for _, c in gs) + made[h][2] * (1 - low) == pytest.approx(1)
+        contexts[k] = made
     out = {}
     for i, ts in tokens.items():
-        s, b, k, h = 0.0, 0.0, 0, 0
+        s, b, known, u, v = 0.0, 0.0, 0, 0, 0
         for w in ts:
-            c = c2.get((h, w), 0)
-            s += math.log10(d2(c) * model[h][1] / model[h][0] if c else (model[h][2] if h in model else 1.0) * p1.get(w, unk))
-            b += math.log10((c1.get(w, 0) + 1) / (n + len(c1) + 1))
-            k += w in c1
-            h = w
-        out[i] = (len(ts), k, n, b, s)
+            s += math.log10(prob((u, v, w)))
+            b += math.log10((count[0].get((w,), 0) + 1) / (n + len(count[0]) + 1))
+            known += (w,) in count[0]
+            u, v = v, w
+        out[i] = (len(ts), known, n, b, s)
     return out
 
 
-def test_katz_equals_brute_force(spark, tmp_path):
+@pytest.mark.parametrize("hot_share", [None, 0.002])
+def test_katz_equals_brute_force(spark, tmp_path, hot_share):
     rows = [r for i, r in enumerate(sample_rows()) if r[0] != 104 or i % 2]
     documents(spark, rows).write.parquet(str(tmp_path / "d"))
     texts = {r[0]: r[1] for r in rows}
     train = {i for i in texts if zlib.crc32(str(i).encode()) % 7 != 2}
     want = katz_truth(texts, train)
-    got = katz.score_texts(spark.read.parquet(str(tmp_path / "d")), "doc_id", "text", ~held_out("doc_id", 7, 2)).collect()
+    got = katz.score_texts(spark.read.parquet(str(tmp_path / "d")), "doc_id", "text", ~held_out("doc_id", 7, 2), hot_share).collect()
     assert len(got) == len(want)
     for r in got:
         w = want[r["doc_id"]]
@@ -245,9 +261,21 @@ def test_katz_equals_brute_force(spark, tmp_path):
 def test_katz_without_training_or_rows(spark, tmp_path):
     documents(spark, [(1, "a b", "en", "s"), (2, None, "en", "s")]).write.parquet(str(tmp_path / "d"))
     d = spark.read.parquet(str(tmp_path / "d"))
-    rows = katz.score_texts(d, "doc_id", "text", F.lit(False)).collect()
+    rows = katz.score_texts(d, "doc_id", "text", F.lit(None).cast("boolean")).collect()
     assert sorted((r["doc_id"], r["n_tokens"], r["n_known"], r["train_tokens"]) for r in rows) == [(1, 3, 0, 0), (2, 1, 0, 0)]
     assert katz.score_texts(d.where("doc_id < 0"), "doc_id", "text", F.lit(True)).count() == 0
+    named = d.select(F.when(F.col("doc_id") == 1, "one").alias("doc_id"), "text").unionByName(d.select(F.lit("two").alias("doc_id"), "text").limit(1))
+    got = katz.score_texts(named, "doc_id", "text", F.lit(True)).collect()
+    assert sorted((str(r["doc_id"]), r["n_tokens"]) for r in got)[0][0] == "None" and len(got) == 3
+
+
+def test_long_lists_of_trigrams_have_two_level_numbers():
+    r = np.random.default_rng(4)
+    v, u, w = (r.integers(0, 50, 4000) for _ in range(3))
+    for n in (50, 1 << 22):
+        key, apart = katz._keys(v, u, w, n)
+        by = np.argsort(key, kind="stable")
+        assert (np.lexsort((w, u, v)) == by).all() and all((x == y).all() for x, y in zip(apart(key), (v, u, w)))
 
 
 def test_pack_round_trip():
