@@ -1,8 +1,9 @@
 """Entity join: pairs records of one real-world entity from two sites, keeps disagreement as partial values, and selects by possibility.
 
 Candidates come from equi-joins only: keys for compatible keys; otherwise dominant attributes, parents of related attributes and
-bins of one bounded attribute (the right side is replicated into neighbouring bins, so each pair meets once). Attributes that may be
-unknown split the join into disjoint branches by the first unknown attribute; a branch blocks and filters on the known ones.
+bins of one bounded attribute (the smaller side is replicated into neighbouring bins, so each pair meets once; a cut on the possibility narrows
+the bins). Attributes that may be unknown split the join into disjoint branches by the first unknown attribute; a branch blocks and filters on
+the known ones. Blocks of few values are spread by a salt. Keys name tuples: each side's key is unique and not null.
 """
 
 from __future__ import annotations
@@ -16,11 +17,11 @@ from pyspark.sql import functions as F
 from pyspark.sql.column import Column
 
 from mergewise.functions import partial_values as pv
-from mergewise.plans.predicates import Path, all_of, by_attribute
+from mergewise.plans.predicates import Pairs, Path, all_of, by_attribute
 from mergewise.plans.rewrite import Localized, SiteFilter, localize
-from mergewise.plans.spec import Common, JoinSpec, Related
+from mergewise.plans.spec import Common, JoinSpec, Related, attach
 
-#: Guard on the estimated candidate pairs of a join (see measures.candidate_pairs).
+#: Bins are wider than the bound by this share, so that rounding never puts a pair on the bound two bins apart.
 MAX_SPREAD = 1e-6
 
 
@@ -61,9 +62,8 @@ def agreement(a, kernel: str) -> Column:
     """Degree in [0, 1] to which one shared attribute lets a pair be one entity; 0 exactly if a rule separates them."""
     l, r = map(F.col, _columns(a))  # noqa: E741
     if isinstance(a, Related):
-        h = a.hierarchy
-        total = float(len(h.leaf_list))
-        fits = F.when(h.parent_of(r) == l, F.lit(1.0) / F.size(h.leaves_of(l))).otherwise(0.0)
+        total = float(len(a.hierarchy.leaf_list))
+        fits = F.when(F.array_contains(F.col(f"_path_{a.coarse}"), l), F.lit(1.0) / F.col(f"_leaves_{a.coarse}")).otherwise(0.0)
         return F.when(l.isNull() | r.isNull(), F.lit(1.0 / total)).otherwise(fits) if a.nullable else F.coalesce(fits, F.lit(0.0))
     if a.bound is None:
         return F.lit(1.0)
@@ -76,7 +76,7 @@ def agreement(a, kernel: str) -> Column:
     values = a.domain.values
     domain = F.array(*(F.lit(v) for v in values))
     near = lambda c: F.size(F.filter(domain, lambda v: (v == c) if dist is None else a.dd(v, c) <= a.bound)) / F.lit(float(len(values)))
-    if isinstance(a.distance, Path):
+    if isinstance(a.distance, (Path, Pairs)):
         close = sum(a.distance.distance(x, y) <= a.bound for x in values for y in values)
     else:
         close = sum((x == y) if a.dominant else abs(x - y) <= a.bound for x in values for y in values)
@@ -88,30 +88,78 @@ def p_same(spec: JoinSpec, kernel: str = "gate") -> Column:
     return reduce(lambda p, q: p * q, [agreement(a, kernel) for a in spec.shared()], F.lit(1.0))
 
 
-def _blocked(l: DataFrame, r: DataFrame, spec: JoinSpec, known: set[str], allow_theta: bool) -> DataFrame:  # noqa: E741
+def with_hierarchies(df: DataFrame, spec: JoinSpec) -> DataFrame:
+    """df (a side, or pairs) with what its related values have in their hierarchies: _path_ (fine: nodes from the root), _leaves_ and _depth_ (coarse)."""
+    for a in spec.related:
+        h = a.hierarchy
+        if f"r_{a.fine}" in df.columns:
+            df = attach(df, f"r_{a.fine}", h.paths(), "array<string>", f"_path_{a.coarse}")
+        if f"l_{a.coarse}" in df.columns:
+            df = attach(df, f"l_{a.coarse}", h.leaf_counts(), "int", f"_leaves_{a.coarse}")
+            df = attach(df, f"l_{a.coarse}", h.depths(), "int", f"_depth_{a.coarse}")
+    return df
+
+
+def _without(df: DataFrame, spec: JoinSpec, *more: str) -> DataFrame:
+    return df.drop(*more, *(f"_{x}_{a.coarse}" for a in spec.related for x in ("path", "leaves", "depth")))
+
+
+def generalized(a: Related) -> Column:
+    """The fine value's ancestor at the level of the coarse value; its parent where that is unknown."""
+    path = F.col(f"_path_{a.coarse}")
+    return F.try_element_at(path, F.coalesce(F.col(f"_depth_{a.coarse}"), F.size(path) - 1, F.lit(1)))
+
+
+def plan_bytes(df: DataFrame) -> int:
+    """The optimiser's estimate of the size of df."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
+def _reach(a: Common, alpha: float | None, kernel: str) -> float:
+    """Largest distance of a pair that can pass: the bound, or less where the cut needs more similarity."""
+    if alpha is None or kernel == "gate" or not a.longest:
+        return a.bound
+    return min(a.bound, (1 - alpha) * (a.longest + 1e-9) + 1e-9)
+
+
+def _blocked(l: DataFrame, r: DataFrame, spec: JoinSpec, known: set[str], allow_theta: bool, alpha: float | None = None, kernel: str = "gate", salts: int = 1) -> DataFrame:  # noqa: E741
     conditions, band = [], None
     for a in spec.shared():
         if _tag(a) not in known:
             continue
         lc, rc = _columns(a)
         if isinstance(a, Related):
-            r = r.withColumn(f"_p_{a.coarse}", a.hierarchy.parent_of(F.col(rc)))
+            above = a.above()
+            if a.flat():
+                r = attach(r, rc, {k: ns[0] for k, ns in above.items() if ns}, "string", f"_p_{a.coarse}")
+            else:
+                r = attach(r, rc, above, "array<string>", "_all").withColumn(f"_p_{a.coarse}", F.explode("_all")).drop("_all")
             conditions.append(F.col(lc) == F.col(f"_p_{a.coarse}"))
         elif a.dominant and a.distance == "abs":
             conditions.append(F.col(lc) == F.col(rc))
+        elif isinstance(a.distance, Pairs) and a.bound is not None:
+            near = attach(r, rc, a.distance.near(a.bound), "array<string>", "_all")
+            r = near.withColumn(f"_near_{a.name}", F.explode(F.coalesce("_all", F.array(rc)))).drop("_all")
+            conditions.append(F.col(lc) == F.col(f"_near_{a.name}"))
         elif band is None and a.bound is not None and (a.distance == "abs" or isinstance(a.distance, Path)):
             band = a
     if band is not None:
         lc, rc = _columns(band)
-        width = band.bound * (1 + MAX_SPREAD) + 1e-9
+        width = _reach(band, alpha, kernel) * (1 + MAX_SPREAD) + 1e-9
         place = lambda c: F.floor((_position(band, F.col(c)) if isinstance(band.distance, Path) else F.col(c)) / width)
-        l = l.withColumn("_bin", place(lc))  # noqa: E741
-        r = r.withColumn("_rbin", F.explode(F.array(*(place(rc) + d for d in (-1, 0, 1)))))
+        three = lambda c: F.explode(F.array(*(place(c) + d for d in (-1, 0, 1))))
+        small_left = plan_bytes(l) < plan_bytes(r)
+        l = l.withColumn("_bin", three(lc) if small_left else place(lc))  # noqa: E741
+        r = r.withColumn("_rbin", place(rc) if small_left else three(rc))
         conditions.append(F.col("_bin") == F.col("_rbin"))
+    if salts > 1 and conditions:
+        l = l.withColumn("_salt", F.pmod(F.xxhash64("l_key"), F.lit(salts)))  # noqa: E741
+        r = r.withColumn("_rsalt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
+        conditions.append(F.col("_salt") == F.col("_rsalt"))
     if not conditions and not allow_theta:
         raise ValueError("no attribute to block on; a join of all pairs needs allow_theta=True")
     joined = l.join(r, reduce(lambda p, q: p & q, conditions), "inner") if conditions else l.crossJoin(r)
-    return joined.drop("_bin", "_rbin", *(f"_p_{a.coarse}" for a in spec.related))
+    return joined.drop("_bin", "_rbin", "_salt", "_rsalt", *(f"_near_{a.name}" for a in spec.common), *(f"_p_{a.coarse}" for a in spec.related))
 
 
 def _position(a: Common, c: Column) -> Column:
@@ -141,12 +189,18 @@ def sites(left: DataFrame, right: DataFrame, spec: JoinSpec, plan: Localized | N
     return _apply(l, plan.left, lnames, known, spec.private_nullable), _apply(r, plan.right, rnames, known, spec.private_nullable)
 
 
-def match(left: DataFrame, right: DataFrame, spec: JoinSpec, alpha: float | None = None, kernel: str = "gate", plan: Localized | None = None, how: str = "inner", allow_theta: bool = False) -> DataFrame:
-    """Matched pairs with both sides' scalar values (l_*, r_*), private columns and p_same. how applies to compatible keys."""
+def match(left: DataFrame, right: DataFrame, spec: JoinSpec, alpha: float | None = None, kernel: str = "gate", plan: Localized | None = None, how: str = "inner", allow_theta: bool = False, salts: int = 1) -> DataFrame:
+    """Matched pairs with both sides' scalar values (l_*, r_*), private columns and p_same.
+
+    how: inner, left, right, full, left_semi or left_anti; tuples without a partner have null on the other side (and, for incompatible keys, no p_same).
+    salts: tasks that share a block of incompatible keys, whose right rows are repeated for each.
+    """
     spec.validate(left, right)
+    if plan is not None and how != "inner":
+        raise ValueError("filters below an outer, semi or anti join would change which tuples have partners")
     if spec.compatible:
         l, r = sites(left, right, spec, plan)  # noqa: E741
-        r = r.withColumn("_k", spec.key_map(F.col("r_key")))
+        r = spec.with_left_key(r, "r_key", "_k")
         out = l.join(r, F.col("l_key") == F.col("_k"), how)
         if how in ("left_semi", "left_anti"):
             return out
@@ -158,8 +212,24 @@ def match(left: DataFrame, right: DataFrame, spec: JoinSpec, alpha: float | None
         l, r = sites(left, right, spec, plan, known)  # noqa: E741
         l = l if lcond is None else l.where(lcond)  # noqa: E741
         r = r if rcond is None else r.where(rcond)
-        part = _blocked(l, r, spec, known, allow_theta).withColumn("p_same", score).where(keep)
+        l, r = with_hierarchies(l, spec), with_hierarchies(r, spec)  # noqa: E741
+        part = _without(_blocked(l, r, spec, known, allow_theta, alpha, kernel, salts).withColumn("p_same", score).where(keep), spec)
         out = part if out is None else out.unionByName(part)
+    return out if how == "inner" else _with_unmatched(out, *sites(left, right, spec), how)
+
+
+def _with_unmatched(pairs: DataFrame, l: DataFrame, r: DataFrame, how: str) -> DataFrame:  # noqa: E741
+    """pairs and the tuples of either side that no pair names, by key; or the left tuples with, or without, a pair."""
+    named = lambda k: pairs.select(F.col(k).alias("_named")).distinct()
+    if how in ("left_semi", "left_anti"):
+        return l.join(named("l_key"), F.col("l_key") == F.col("_named"), how)
+    out = pairs
+    if how in ("left", "full"):
+        out = out.unionByName(l.join(named("l_key"), F.col("l_key") == F.col("_named"), "left_anti"), allowMissingColumns=True)
+    if how in ("right", "full"):
+        out = out.unionByName(r.join(named("r_key"), F.col("r_key") == F.col("_named"), "left_anti"), allowMissingColumns=True)
+    if out is pairs:
+        raise ValueError(f"unknown join {how}")
     return out
 
 
@@ -169,7 +239,7 @@ def _sat(preds, c: Column, share: float | None) -> Column:
 
 
 def attribute_possibility(name: str, preds, spec: JoinSpec) -> Column:
-    """Probability that the integrated attribute satisfies all its predicates, straight from the two scalars."""
+    """Probability that the integrated attribute satisfies all its predicates, straight from the two scalars (and the columns of _judged)."""
     a = spec.attribute(name)
     if isinstance(a, Common):
         share = a.domain.share(preds) if a.nullable else None
@@ -178,12 +248,12 @@ def attribute_possibility(name: str, preds, spec: JoinSpec) -> Column:
         h, l, r = a.hierarchy, F.col(f"l_{a.coarse}"), F.col(f"r_{a.fine}")  # noqa: E741
         holds = lambda v: all(p.holds(v) for p in preds)
         if name == a.coarse:
-            coarse, leaves = h.coarse(), h.leaf_list
-            up = F.coalesce(F.element_at(F.create_map(*(x for v in leaves for x in (F.lit(v), F.lit(float(holds(h.parent[v])))))), r), F.lit(0.0))
+            coarse, leaves = list(a.coarse_domain or h.coarse()), h.leaf_list
+            up = F.coalesce(all_of(preds, generalized(a)).cast("double"), F.lit(0.0))
             if a.nullable:
                 up = F.when(r.isNull(), F.lit(sum(holds(h.parent[v]) for v in leaves) / len(leaves))).otherwise(up)
             return (_sat(preds, l, sum(map(holds, coarse)) / len(coarse) if a.nullable else None) + up) / 2
-        under = F.coalesce(h.leaf_share(l, holds), F.lit(0.0))
+        under = F.coalesce(F.col(f"_share_{a.fine}"), F.lit(0.0))
         share = sum(map(holds, h.leaf_list)) / len(h.leaf_list)
         if a.nullable:
             under = F.when(l.isNull(), F.lit(share)).otherwise(under)
@@ -194,17 +264,33 @@ def attribute_possibility(name: str, preds, spec: JoinSpec) -> Column:
     return _sat(preds, F.col(name), domain.share(preds) if domain and spec.private_nullable else None)
 
 
+def _judged(matched: DataFrame, groups: dict, spec: JoinSpec) -> tuple[DataFrame, list[str]]:
+    """matched with the hierarchy columns that possibilities of related attributes need, and the names of those columns."""
+    before = set(matched.columns)
+    if any(isinstance(spec.attribute(n), Related) for n in groups):
+        matched = with_hierarchies(matched, spec)
+    for name, preds in groups.items():
+        a = spec.attribute(name)
+        if isinstance(a, Related) and name == a.fine:
+            matched = attach(matched, f"l_{a.coarse}", a.hierarchy.shares(lambda v, ps=preds: all(p.holds(v) for p in ps)), "double", f"_share_{a.fine}")
+    return matched, [c for c in matched.columns if c not in before]
+
+
 def possible_select(matched: DataFrame, preds, spec: JoinSpec, min_poss: float | None = None) -> DataFrame:
     """matched with poss, the probability of the conjunction (attributes independent), where it is positive or at least min_poss."""
-    poss = reduce(lambda p, q: p * q, [attribute_possibility(n, ps, spec) for n, ps in by_attribute(preds).items()], F.lit(1.0))
+    groups = by_attribute(preds)
+    matched, extra = _judged(matched, groups, spec)
+    poss = reduce(lambda p, q: p * q, [attribute_possibility(n, ps, spec) for n, ps in groups.items()], F.lit(1.0))
     out = matched.withColumn("poss", poss)
-    return out.where(F.col("poss") > 0 if min_poss is None else F.col("poss") >= min_poss - 1e-12)
+    return out.where(F.col("poss") > 0 if min_poss is None else F.col("poss") >= min_poss - 1e-12).drop(*extra)
 
 
 def any_of(matched: DataFrame, preds, spec: JoinSpec) -> DataFrame:
     """Disjunction across attributes: one minus the product of the attributes' failures."""
-    fail = reduce(lambda p, q: p * q, [F.lit(1.0) - attribute_possibility(n, ps, spec) for n, ps in by_attribute(preds).items()])
-    return matched.withColumn("poss", F.lit(1.0) - fail).where(F.col("poss") > 1e-12)
+    groups = by_attribute(preds)
+    matched, extra = _judged(matched, groups, spec)
+    fail = reduce(lambda p, q: p * q, [F.lit(1.0) - attribute_possibility(n, ps, spec) for n, ps in groups.items()])
+    return matched.withColumn("poss", F.lit(1.0) - fail).where(F.col("poss") > 1e-12).drop(*extra)
 
 
 def certain(selected: DataFrame) -> DataFrame:
@@ -222,10 +308,14 @@ def integrate(matched: DataFrame, spec: JoinSpec) -> DataFrame:
     out = matched
     for a in spec.common:
         out = out.withColumn(a.name, pv.pv_combine_scalars(F.col(f"l_{a.name}"), F.col(f"r_{a.name}")))
+    if spec.related:
+        out = with_hierarchies(out, spec)
     for a in spec.related:
         l, r, h = F.col(f"l_{a.coarse}"), F.col(f"r_{a.fine}"), a.hierarchy  # noqa: E741
-        fine = pv.pv_uniform(F.coalesce(h.leaves_of(l), F.array().cast("array<string>")))
-        out = out.withColumn(a.coarse, pv.pv_combine_scalars(l, h.parent_of(r))).withColumn(a.fine, pv.pv_combine(pv.pv_of(r), fine))
+        out = attach(out, f"l_{a.coarse}", {n: h.leaves(n) for n in h.children}, "array<string>", "_under")
+        fine = pv.pv_uniform(F.coalesce("_under", F.array().cast("array<string>")))
+        out = out.withColumn(a.coarse, pv.pv_combine_scalars(l, generalized(a))).withColumn(a.fine, pv.pv_combine(pv.pv_of(r), fine)).drop("_under")
+    out = _without(out, spec)
     drop = [c for a in spec.shared() for c in _columns(a)]
     return out.drop(*drop)
 

@@ -34,6 +34,44 @@ def candidate_pairs(left: DataFrame, right: DataFrame, left_block: list, right_b
     return both.agg(F.coalesce(F.sum(F.col("n1") * F.col("n2")), F.lit(0)).cast("long").alias("candidate_pairs"), F.count(F.lit(1)).alias("blocks"))
 
 
+def estimated_pairs(left: DataFrame, right: DataFrame, spec: JoinSpec, largest: bool = False) -> int:
+    """Pairs that blocking compares in all branches of a join (or in its largest block), from counts by blocking values: a bounded attribute counts by bin and
+    both bins beside it, and the branches of unknown values by what they still block on."""
+    from mergewise.plans.spec import Related, attach
+
+    total = 0
+    if spec.compatible:
+        return min(left.count(), right.count())
+    for lcond, rcond, known in ej.branches(spec):
+        l, r = left if lcond is None else left.where(lcond), right if rcond is None else right.where(rcond)  # noqa: E741
+        lk, rk, band = [], [], None
+        for a in spec.shared():
+            tag = a.coarse if isinstance(a, Related) else a.name
+            if tag not in known:
+                continue
+            if isinstance(a, Related):
+                r = attach(r, f"r_{a.fine}", a.above(), "array<string>", "_all").withColumn(f"_p_{tag}", F.explode("_all")).drop("_all")
+                lk.append(F.col(f"l_{a.coarse}"))
+                rk.append(F.col(f"_p_{tag}"))
+            elif a.dominant and a.distance == "abs":
+                lk.append(F.col(f"l_{a.name}"))
+                rk.append(F.col(f"r_{a.name}"))
+            elif band is None and a.bound and a.distance == "abs":
+                band = a
+        if band is not None:
+            place = lambda c: F.floor(F.col(c) / (band.bound * (1 + ej.MAX_SPREAD) + 1e-9))  # noqa: E731, B023
+            r = r.withColumn("_bin", F.explode(F.array(*(place(f"r_{band.name}") + d for d in (-1, 0, 1)))))
+            lk.append(place(f"l_{band.name}"))
+            rk.append(F.col("_bin"))
+        if not lk:
+            lk, rk = [F.lit(0)], [F.lit(0)]
+        count = lambda df, cols, n: df.groupBy(*(c.alias(f"_b{i}") for i, c in enumerate(cols))).agg(F.count(F.lit(1)).alias(n))
+        both = count(l, lk, "n1").join(count(r, rk, "n2"), [f"_b{i}" for i in range(len(lk))])
+        n = int(both.agg((F.max if largest else F.sum)(F.col("n1") * F.col("n2"))).first()[0] or 0)
+        total = max(total, n) if largest else total + n
+    return total
+
+
 def difference(a: DataFrame, b: DataFrame, keys: list[str], value: str = "poss") -> DataFrame:
     """missing (in b only), extra (in a only) and the largest deviation of value between two results with the same keys."""
     x, y = a.select(*keys, F.col(value).alias("va")), b.select(*keys, F.col(value).alias("vb"))
@@ -46,8 +84,10 @@ def difference(a: DataFrame, b: DataFrame, keys: list[str], value: str = "poss")
 
 def conflicts(matched: DataFrame, spec: JoinSpec) -> DataFrame:
     """(attribute, pairs, conflicts, rate) for every common attribute."""
-    one = lambda a: matched.agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.col(f"l_{a.name}") != F.col(f"r_{a.name}")).alias("conflicts")).select(F.lit(a.name).alias("attribute"), "pairs", "conflicts", F.round(F.col("conflicts") / F.col("pairs"), 6).alias("rate"))
-    return reduce(lambda p, q: p.unionByName(q), [one(a) for a in spec.common if isinstance(a, Common)])
+    names = [a.name for a in spec.common if isinstance(a, Common)]
+    all_ = matched.agg(F.count(F.lit(1)).alias("pairs"), *(F.count_if(F.col(f"l_{n}") != F.col(f"r_{n}")).alias(f"_{n}") for n in names))
+    rows = all_.select("pairs", F.explode(F.array(*(F.struct(F.lit(n).alias("attribute"), F.col(f"_{n}").alias("conflicts")) for n in names))).alias("r"))
+    return rows.select("r.attribute", "pairs", "r.conflicts", F.round(F.col("conflicts") / F.col("pairs"), 6).alias("rate"))
 
 
 def precision_recall(pairs: DataFrame, truth: DataFrame, keys: list[str]) -> DataFrame:
@@ -74,6 +114,25 @@ def choose_shipping(left_rows: int, left_width: float, right_rows: int, right_wi
     return Shipping(best, options[best])
 
 
+def shipping_plan(left: DataFrame, right: DataFrame, spec: JoinSpec, plan=None) -> Shipping:
+    """The cheapest way to bring two sites' relations together, from their measured rows, bytes, distinct blocking values and rows with a partner's value."""
+    from mergewise.operators.baselines import blocking_keys
+
+    l, r = ej.sites(left, right, spec, plan)  # noqa: E741
+    size = {x["site"]: x for x in shipped(l, r).collect()}
+    keys = blocking_keys(l, r, spec, False)
+    ln, rn = size["left"]["row_count"], size["right"]["row_count"]
+    lw, rw = (size[s]["byte_count"] / max(1, size[s]["row_count"]) for s in ("left", "right"))
+    if keys is None:
+        return choose_shipping(ln, lw, rn, rw, ln, rn, max(lw, rw), 1.0, 1.0)
+    lk, rk, ls, rs = keys
+    width = row_bytes(ls.select("_s.*"))
+    lkeys, rkeys = (x.select("_s.*").agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(width), F.lit(0)).alias("b")).first() for x in (ls, rs))
+    found = [a.join(b, "_s", "left_semi").count() for a, b in ((lk, rs), (rk, ls))]
+    key_width = (lkeys["b"] + rkeys["b"]) / max(1, lkeys["n"] + rkeys["n"])
+    return choose_shipping(ln, lw, rn, rw, lkeys["n"], rkeys["n"], key_width, found[0] / max(1, ln), found[1] / max(1, rn))
+
+
 def expected_aggregates(selected: DataFrame, group: list[str], value) -> DataFrame:
     """Over uncertain answers: certain and possible counts, expected count, expected sum of value."""
     return selected.groupBy(*group).agg(

@@ -1,7 +1,8 @@
 """Neighbourhood join: pairs whose join attributes have similarity at least alpha, within one domain or across a hierarchy.
 
-Numeric distances become a bin equi-join with an exact residual; ordered and tabulated domains become a broadcast table of near value
-pairs; hierarchies become equality with the parent. No plan compares all pairs unless theta_join is called.
+Numeric distances become a bin equi-join with an exact residual, ordered domains the same over positions; tabulated domains join the table's
+near pairs; hierarchies become equality with a node above. No plan compares all pairs unless theta_join is called. Tables are broadcast
+only where their estimated size allows.
 """
 
 from __future__ import annotations
@@ -14,11 +15,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.column import Column
 
 from mergewise.plans.predicates import Path
-from mergewise.plans.spec import Hierarchy
+from mergewise.operators.entity_join import plan_bytes
+from mergewise.plans.spec import BROADCAST_BYTES, Hierarchy, attach
 
 EPS = 1e-9
-#: Largest number of distinct values whose near pairs are tabulated on the driver.
-MAX_VALUES = 5_000
+#: Largest number of distinct values whose pairs are compared one by one.
+MAX_VALUES = 1_000
 
 
 @dataclass(frozen=True)
@@ -46,10 +48,11 @@ class Tabulated:
 
 @dataclass(frozen=True)
 class Hierarchical:
-    """Left coarse, right fine. reference 'fine' specializes the coarse value, 'coarse' generalizes the fine one."""
+    """One side coarse (any inner node), the other fine. reference 'fine' specializes the coarse value, 'coarse' generalizes the fine one. coarse: the side with the coarse value."""
 
     hierarchy: Hierarchy
     reference: str = "fine"
+    coarse: str = "left"
 
 
 def radius(alpha: float, longest: float) -> float:
@@ -57,12 +60,14 @@ def radius(alpha: float, longest: float) -> float:
 
 
 def band_join(left: DataFrame, right: DataFrame, a: str, b: str, width: float) -> DataFrame:
-    """All pairs with |a - b| <= width: the right side goes into three bins, so every pair meets exactly once."""
+    """All pairs with |a - b| <= width: the smaller side goes into three bins, so every pair meets exactly once."""
     if width <= 0:
         return left.join(right, F.col(a) == F.col(b))
     w = width * (1 + 1e-6) + 1e-9
-    l = left.withColumn("_bin", F.floor(F.col(a) / w))  # noqa: E741
-    r = right.withColumn("_rbin", F.explode(F.array(*(F.floor(F.col(b) / w) + d for d in (-1, 0, 1)))))
+    place, three = (lambda c: F.floor(F.col(c) / w)), (lambda c: F.explode(F.array(*(F.floor(F.col(c) / w) + d for d in (-1, 0, 1)))))
+    small_left = plan_bytes(left) < plan_bytes(right)
+    l = left.withColumn("_bin", three(a) if small_left else place(a))  # noqa: E741
+    r = right.withColumn("_rbin", place(b) if small_left else three(b))
     return l.join(r, (F.col("_bin") == F.col("_rbin")) & (F.abs(F.col(a) - F.col(b)) <= width + EPS)).drop("_bin", "_rbin")
 
 
@@ -81,8 +86,22 @@ def _kind(v) -> str:
     return {str: "string", int: "long", float: "double"}[type(v)]
 
 
-def neighborhood_join(left: DataFrame, right: DataFrame, a: str, b: str, sim, alpha: float) -> DataFrame:
-    """Rows of left and right with sim(a, b) >= alpha, and sim. Column names of the two must differ."""
+def _sent(table: DataFrame) -> DataFrame:
+    """table with a broadcast hint if the optimiser's estimate allows; else Spark chooses the join as it runs."""
+    return F.broadcast(table) if plan_bytes(table) <= BROADCAST_BYTES else table
+
+
+def _salted(left: DataFrame, right: DataFrame, a: str, b: str, salts: int) -> DataFrame:
+    """Equi-join in which salts tasks share a value's rows: left rows draw one, right rows are repeated for each."""
+    if salts <= 1:
+        return left.join(right, F.col(a) == F.col(b))
+    l = left.withColumn("_salt", F.pmod(F.xxhash64(*left.columns), F.lit(salts)))  # noqa: E741
+    r = right.withColumn("_rsalt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
+    return l.join(r, (F.col(a) == F.col(b)) & (F.col("_salt") == F.col("_rsalt"))).drop("_salt", "_rsalt")
+
+
+def neighborhood_join(left: DataFrame, right: DataFrame, a: str, b: str, sim, alpha: float, salts: int = 1) -> DataFrame:
+    """Rows of left and right with sim(a, b) >= alpha, and sim. Column names of the two must differ. salts: tasks that share one value of a hierarchy or table."""
     if not 0 < alpha <= 1:
         raise ValueError("alpha lies in (0, 1]")
     clash = set(left.columns) & set(right.columns)
@@ -93,11 +112,23 @@ def neighborhood_join(left: DataFrame, right: DataFrame, a: str, b: str, sim, al
         return out.withColumn("sim", 1 - F.abs(F.col(a) - F.col(b)) / F.lit(float(sim.longest)))
     if isinstance(sim, Hierarchical):
         h = sim.hierarchy
-        out = left.join(right.withColumn("_parent", h.parent_of(F.col(b))), F.col(a) == F.col("_parent")).drop("_parent")
-        score = (F.lit(1.0) + F.lit(1.0) / F.size(h.leaves_of(F.col(a)))) / 2 if sim.reference == "fine" else F.lit(1.0)
-        return out.withColumn("sim", score).where(F.col("sim") >= alpha - EPS)
-    near = F.broadcast(near_values(left.sparkSession, sim, alpha))
-    return left.join(near, F.col(a) == F.col("x")).join(right, F.col("y") == F.col(b)).drop("x", "y")
+        on_left = sim.coarse == "left"
+        (coarse, c), (fine, f) = ((left, a), (right, b)) if on_left else ((right, b), (left, a))
+        coarse = attach(coarse, c, {n: k for n, k in h.leaf_counts().items() if n in h.children}, "int", "_leaves").where("_leaves is not null")
+        above = {x: [n for n in h.path(x) if n in h.children] for x in h.leaf_list}
+        if all(len(ns) == 1 for ns in above.values()):
+            fine = attach(fine, f, {x: ns[0] for x, ns in above.items()}, "string", "_node")
+        else:
+            fine = attach(fine, f, above, "array<string>", "_all").withColumn("_node", F.explode("_all")).drop("_all")
+        out = _salted(coarse, fine, c, "_node", salts) if on_left else _salted(fine, coarse, "_node", c, salts)
+        score = (F.lit(1.0) + F.lit(1.0) / F.col("_leaves")) / 2 if sim.reference == "fine" else F.lit(1.0)
+        return out.withColumn("sim", score).where(F.col("sim") >= alpha - EPS).drop("_node", "_leaves")
+    if isinstance(sim, Ordered):
+        at, longest = sim.path.positions, float(sim.longest or sim.path.longest)
+        out = band_join(attach(left, a, at, "double", "_x"), attach(right, b, at, "double", "_y"), "_x", "_y", radius(alpha, longest))
+        return out.withColumn("sim", 1 - F.abs(F.col("_x") - F.col("_y")) / F.lit(longest)).drop("_x", "_y")
+    near = _sent(near_values(left.sparkSession, sim, alpha))
+    return _salted(left.join(near, F.col(a) == F.col("x")), right, "y", b, salts).drop("x", "y")
 
 
 def theta_join(left: DataFrame, right: DataFrame, similarity: Callable[[], Column], alpha: float) -> DataFrame:
@@ -129,6 +160,21 @@ def overlap_similarity(left: DataFrame, right: DataFrame, lkey: str, rkey: str,
     return left.join(right, F.col("lv") == F.col("rv")).groupBy(lkey, rkey).agg((F.sum(F.col("lp") + F.col("rp")) / 2).alias("sim")).where(F.col("sim") >= alpha - EPS)
 
 
+def hierarchy_overlap(coarse: DataFrame, fine: DataFrame, ckey: str, fkey: str, hierarchy: Hierarchy, reference: str, alpha: float) -> DataFrame:
+    """Partial values on both sides of a hierarchy, as candidate rows (ckey, lv, lp) and (fkey, rv, rp): half the sum of both probabilities over shared candidates.
+
+    reference fine: coarse candidates are spread evenly over their leaves; coarse: fine candidates are added up under the nodes above them.
+    """
+    h = hierarchy
+    if reference == "fine":
+        spread = attach(coarse, "lv", {n: h.leaves(n) for n in {*h.children, *h.leaf_list}}, "array<string>", "_leaves")
+        coarse = spread.select(ckey, F.explode("_leaves").alias("lv"), (F.col("lp") / F.size("_leaves")).alias("lp")).groupBy(ckey, "lv").agg(F.sum("lp").alias("lp"))
+    else:
+        up = attach(fine, "rv", {x: [n for n in h.path(x) if n in h.children] for x in h.leaf_list}, "array<string>", "_above")
+        fine = up.select(fkey, F.explode("_above").alias("rv"), "rp").groupBy(fkey, "rv").agg(F.sum("rp").alias("rp"))
+    return overlap_similarity(coarse, fine, ckey, fkey, alpha)
+
+
 def push_sides(left: DataFrame, right: DataFrame, preds) -> tuple[DataFrame, DataFrame]:
     """Side-qualified predicates applied below the join; all of them can go there."""
     for p in preds:

@@ -3,12 +3,10 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
 from mergewise.operators import entity_join as ej
 from mergewise.operators import measures as ms
 from mergewise.plans.rewrite import ALL_RULES, Localized, localize
-from mergewise.plans.spec import Common, JoinSpec, KnowledgeBase, Related
+from mergewise.plans.spec import JoinSpec, KnowledgeBase
 
 
 class EntityQuery:
@@ -20,6 +18,7 @@ class EntityQuery:
         self.plan: Localized | None = None
         self.alpha: float | None = None
         self.kernel = "gate"
+        self.salts = 1
 
     def join(self, left: DataFrame, right: DataFrame, spec: JoinSpec, alpha: float | None = None, kernel: str = "gate") -> EntityQuery:
         self.left, self.right, self.spec = left, right, self.kb.apply(spec) if self.kb else spec
@@ -41,22 +40,29 @@ class EntityQuery:
     def guard(self, most_pairs: int) -> EntityQuery:
         """Raise if blocking would compare more pairs than that: two small counts, before any pair is formed."""
         l, r = ej.sites(self.left, self.right, self.spec, self.plan)  # noqa: E741
-        lb, rb = [], []
-        for a in self.spec.shared():
-            if isinstance(a, Common) and a.dominant:
-                lb.append(F.col(f"l_{a.name}"))
-                rb.append(F.col(f"r_{a.name}"))
-            elif isinstance(a, Related):
-                lb.append(F.col(f"l_{a.coarse}"))
-                rb.append(a.hierarchy.parent_of(F.col(f"r_{a.fine}")))
-        if self.spec.compatible:
-            lb, rb = [F.col("l_key")], [self.spec.key_map(F.col("r_key"))]
-        if lb:
-            n = ms.candidate_pairs(l, r, lb, rb).first()["candidate_pairs"]
-            if n > most_pairs:
-                raise ValueError(f"{n} candidate pairs; tighten a bound, add a dominant attribute or raise the limit of {most_pairs}")
+        n = ms.estimated_pairs(l, r, self.spec)
+        if n > most_pairs:
+            raise ValueError(f"{n} candidate pairs; tighten a bound, add a dominant attribute or raise the limit of {most_pairs}")
+        return self
+
+    def spread(self, most_pairs: int) -> EntityQuery:
+        """Let several tasks share each block if the largest block holds more pairs than that."""
+        l, r = ej.sites(self.left, self.right, self.spec, self.plan)  # noqa: E741
+        self.salts = max(1, -(-ms.estimated_pairs(l, r, self.spec, largest=True) // most_pairs))
         return self
 
+    def shipping(self) -> ms.Shipping:
+        """The cheapest way to bring the two localized relations together, from measured statistics."""
+        return ms.shipping_plan(self.left, self.right, self.spec, self.plan)
+
+    def views(self, left: str, right: str, result: str) -> DataFrame:
+        """Temporary views of both localized relations and of the answers, for SQL."""
+        l, r = ej.sites(self.left, self.right, self.spec, self.plan)  # noqa: E741
+        out = self.run()
+        for df, name in ((l, left), (r, right), (out, result)):
+            df.createOrReplaceTempView(name)
+        return out
+
     def explain(self) -> str:
         """One line for each step of the rewriting, then what stays above the join."""
         plan = self.plan or Localized(residual=list(self.preds))
@@ -66,4 +72,4 @@ class EntityQuery:
         """Matched pairs with poss; partial values are built by entity_join.integrate."""
         strict = not any(a.nullable for a in self.spec.shared()) and not self.spec.private_nullable
         above = self.plan.residual if self.plan and strict else self.preds
-        return ej.possible_select(ej.match(self.left, self.right, self.spec, self.alpha, self.kernel, self.plan), above, self.spec, min_poss)
+        return ej.possible_select(ej.match(self.left, self.right, self.spec, self.alpha, self.kernel, self.plan, salts=self.salts), above, self.spec, min_poss)

@@ -107,6 +107,29 @@ class Domain:
         return width / (self.hi - self.lo)
 
 
+@dataclass(frozen=True)
+class Pairs:
+    """Distances (x, y, d) of an unordered domain, in both directions; values without a distance are apart, a value is at 0 from itself."""
+
+    distances: tuple
+
+    @property
+    def values(self) -> tuple:
+        return tuple(sorted({v for x, y, _ in self.distances for v in (x, y)}))
+
+    def distance(self, a, b) -> float:
+        return 0.0 if a == b else min((d for x, y, d in self.distances if {x, y} == {a, b}), default=float("inf"))
+
+    def near(self, bound: float) -> dict:
+        """For each value the values within the bound."""
+        out = {v: {v} for v in self.values}
+        for x, y, d in self.distances:
+            if d <= bound:
+                out[x].add(y)
+                out[y].add(x)
+        return {v: sorted(xs) for v, xs in out.items()}
+
+
 @dataclass(frozen=True)
 class Path:
     """Ordered nominal domain with gaps between neighbours; distance adds up the gaps in between."""

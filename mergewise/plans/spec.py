@@ -10,18 +10,34 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.column import Column
 
-from mergewise.plans.predicates import Domain
+from mergewise.plans.predicates import Domain, Pairs, Path
 
-#: Nodes of a hierarchy that are looked up inside an expression; larger ones are joined.
-INLINE_NODES = 20_000
+#: Entries of a lookup that are searched inside an expression; larger ones are joined.
+INLINE_NODES = 500
+#: Edges of a hierarchy that the driver holds to rewrite predicates.
+MAX_EDGES = 200_000
+#: Estimated bytes up to which a lookup is sent to all tasks instead of being shuffled.
+BROADCAST_BYTES = 10 << 20
+
+
+def attach(df: DataFrame, column: str, table: dict, kind: str, name: str) -> DataFrame:
+    """df with table[column] as a new column (null where there is none): inside an expression for small tables, else by a left join, broadcast only if small."""
+    if len(table) <= INLINE_NODES:
+        lit = lambda v: F.array(*(F.lit(x) for x in v)) if isinstance(v, (list, tuple)) else F.lit(v)
+        found = F.try_element_at(F.create_map(*(x for k, v in sorted(table.items()) for x in (F.lit(k), lit(v)))), F.col(column)) if table else F.lit(None)
+        return df.withColumn(name, found.cast(kind))
+    key = {str: "string", int: "long", float: "double"}[type(next(iter(table)))]
+    rows = df.sparkSession.createDataFrame(list(table.items()), f"_key {key}, `{name}` {kind}")
+    size = sum(len(str(k)) + (sum(map(len, v)) if isinstance(v, (list, tuple)) else 8) + 32 for k, v in table.items())
+    return df.join(F.broadcast(rows) if size <= BROADCAST_BYTES else rows, F.col(column) == F.col("_key"), "left").drop("_key")
 
 
 class Hierarchy:
     """A tree of values given by (child, parent) edges of any depth; leaves are the fine domain."""
 
     def __init__(self, edges: list[tuple[str, str]]):
-        if len(edges) > INLINE_NODES:
-            raise ValueError(f"{len(edges)} edges; join a closure table beyond {INLINE_NODES}")
+        if len(edges) > MAX_EDGES:
+            raise ValueError(f"{len(edges)} edges; the driver holds at most {MAX_EDGES}")
         self.parent = dict(edges)
         if len(self.parent) != len(set(edges)):
             raise ValueError("children of different parents must not overlap")
@@ -32,7 +48,7 @@ class Hierarchy:
 
     @classmethod
     def of(cls, df: DataFrame) -> Hierarchy:
-        rows = df.select("child", "parent").distinct().limit(INLINE_NODES + 1).collect()
+        rows = df.select("child", "parent").distinct().limit(MAX_EDGES + 1).collect()
         return cls([(r[0], r[1]) for r in rows])
 
     def leaves(self, node: str) -> list[str]:
@@ -44,12 +60,42 @@ class Hierarchy:
             leaf = self.parent.get(leaf)
         return leaf
 
+    def path(self, node: str) -> list[str]:
+        """The nodes from the root to node."""
+        out = [node]
+        while out[-1] in self.parent:
+            out.append(self.parent[out[-1]])
+        return out[::-1]
+
+    def paths(self) -> dict[str, list[str]]:
+        return {n: self.path(n) for n in {*self.parent, *self.children}}
+
+    def depths(self) -> dict[str, int]:
+        return {n: len(p) for n, p in self.paths().items()}
+
+    def leaf_counts(self) -> dict[str, int]:
+        """Leaves under each node; a leaf has itself."""
+        out: dict[str, int] = {}
+        for leaf in self.leaf_list:
+            for n in self.path(leaf):
+                out[n] = out.get(n, 0) + 1
+        return out
+
+    def shares(self, holds: Callable[[str], bool]) -> dict[str, float]:
+        """Share of each inner node's leaves for which holds is true."""
+        total, good = self.leaf_counts(), {}
+        for leaf in self.leaf_list:
+            if holds(leaf):
+                for n in self.path(leaf):
+                    good[n] = good.get(n, 0) + 1
+        return {n: good.get(n, 0) / total[n] for n in self.children}
+
     def coarse(self) -> list[str]:
         """Parents of leaves: the coarse domain of a two-level use."""
         return sorted({self.parent[x] for x in self.leaf_list})
 
     def parent_of(self, c: Column) -> Column:
-        """generalize: a fine value's parent; null for others."""
+        """generalize: a fine value's parent; null for others. For trees that fit into an expression; attach() serves larger ones."""
         return F.try_element_at(F.create_map(*(F.lit(x) for kv in sorted(self.parent.items()) for x in kv)), c)
 
     def _lookup(self, pairs: dict, c: Column) -> Column:
@@ -72,11 +118,32 @@ class Hierarchy:
         return spark.createDataFrame([(p, x, len(self.leaves(p))) for p in sorted(self.children) for x in self.leaves(p)], "node string, leaf string, n_leaves int")
 
 
+@dataclass(frozen=True)
+class KeyTable:
+    """A conversion between two representations of a key that only a table can give: one row (right, left) for each key."""
+
+    table: DataFrame
+    right: str
+    left: str
+
+    def check(self) -> KeyTable:
+        """Raise if a key of either side has two counterparts: one shuffle of the table for each side, and at most one row reaches the driver."""
+        for c in (self.right, self.left):
+            twice = self.table.where(F.col(c).isNotNull()).groupBy(c).count().where("count > 1").limit(1).collect()
+            if twice:
+                raise ValueError(f"{c} {twice[0][0]} has {twice[0]['count']} counterparts")
+        return self
+
+    def attach(self, df: DataFrame, key: str, name: str) -> DataFrame:
+        """df with the left representation of its right key; rows without one get null and match nothing."""
+        return df.join(self.table.select(F.col(self.right).alias("_right_key"), F.col(self.left).alias(name)), F.col(key) == F.col("_right_key"), "left").drop("_right_key")
+
+
 @dataclass(frozen=True)
 class Common:
     """An attribute both relations have. bound: largest distance that one entity's values may have (None: no bound, 0: dominant).
 
-    distance: "abs", a Path, or a function of two columns. longest: largest distance in the domain, for similarity kernels.
+    distance: "abs", a Path, Pairs, or a function of two columns. longest: largest distance in the domain, for similarity kernels.
     """
 
     name: str
@@ -95,6 +162,9 @@ class Common:
     def dd(self, a: Column, b: Column) -> Column:
         if self.distance == "abs":
             return F.abs(a - b)
+        if isinstance(self.distance, Pairs):
+            near = F.create_map(*(x for k, vs in self.distance.near(self.bound).items() for x in (F.lit(k), F.array(*map(F.lit, vs)))))
+            return F.when(F.array_contains(F.try_element_at(near, a), b) | (a == b), 0.0).otherwise(float("inf"))
         if callable(self.distance):
             return self.distance(a, b)
         at = F.create_map(*(F.lit(x) for kv in self.distance.positions.items() for x in kv))
@@ -103,7 +173,11 @@ class Common:
 
 @dataclass(frozen=True)
 class Related:
-    """A coarse attribute on the left and a fine one on the right, tied by a hierarchy. fine_domain: the values the right side can hold."""
+    """A coarse attribute on the left and a fine one on the right, tied by a hierarchy of any depth.
+
+    fine_domain: the values the right side can hold. coarse_domain: the nodes the left side can hold, if they are not all at one level; by default the
+    parents of leaves where the tree has two levels, and every inner node where it has more.
+    """
 
     coarse: str
     fine: str
@@ -112,18 +186,29 @@ class Related:
     hierarchy: Hierarchy
     fine_domain: tuple | None = None
     nullable: bool = False
+    coarse_domain: tuple | None = None
+
+    def above(self) -> dict[str, list[str]]:
+        """For each fine value, the nodes above it that the coarse side can hold (itself, where it can)."""
+        h = self.hierarchy
+        held = set(self.coarse_domain) if self.coarse_domain else set(h.children)
+        return {x: [n for n in h.path(x) if n in held] for x in (self.fine_domain or h.leaf_list)}
 
     def parents(self) -> set[str]:
-        return {self.hierarchy.parent[x] for x in (self.fine_domain or self.hierarchy.leaf_list)}
+        return {n for ns in self.above().values() for n in ns}
+
+    def flat(self) -> bool:
+        """Whether each fine value has one such node at most, so that it names the block."""
+        return all(len(ns) <= 1 for ns in self.above().values())
 
 
 @dataclass(frozen=True)
 class JoinSpec:
-    """left_key, right_key; key_map turns the right key into the left's representation (compatible keys), None: incompatible keys."""
+    """left_key, right_key; key_map turns the right key into the left's representation (compatible keys; a function of a column, or a KeyTable), None: incompatible keys."""
 
     left_key: str
     right_key: str
-    key_map: Callable[[Column], Column] | None = None
+    key_map: Callable[[Column], Column] | KeyTable | None = None
     common: tuple[Common, ...] = ()
     related: tuple[Related, ...] = ()
     left_private: tuple[str, ...] = ()
@@ -135,6 +220,10 @@ class JoinSpec:
     def compatible(self) -> bool:
         return self.key_map is not None
 
+    def with_left_key(self, right: DataFrame, key: str, name: str) -> DataFrame:
+        """The right relation with its key in the left's representation as a new column."""
+        return self.key_map.attach(right, key, name) if isinstance(self.key_map, KeyTable) else right.withColumn(name, self.key_map(F.col(key)))
+
     def shared(self) -> list:
         return [*self.common, *self.related]
 
@@ -165,7 +254,14 @@ class KnowledgeBase:
     hierarchies: dict[str, list] = field(default_factory=dict)
 
     def apply(self, spec: JoinSpec) -> JoinSpec:
-        return replace(spec, common=tuple(replace(a, bound=self.bounds.get(a.name, a.bound)) for a in spec.common))
+        """spec with the bounds, the ordered domains and the hierarchies (by coarse attribute) that are stored here."""
+        def common(a: Common) -> Common:
+            path = self.paths.get(a.name)
+            distance = a.distance if path is None else Path(tuple(path[0]), tuple(path[1]))
+            return replace(a, bound=self.bounds.get(a.name, a.bound), distance=distance)
+
+        related = tuple(replace(r, hierarchy=Hierarchy(list(map(tuple, self.hierarchies[r.coarse])))) if r.coarse in self.hierarchies else r for r in spec.related)
+        return replace(spec, common=tuple(map(common, spec.common)), related=related)
 
     def save(self, spark, path: str) -> None:
         text = json.dumps({"bounds": self.bounds, "paths": self.paths, "hierarchies": self.hierarchies}, sort_keys=True)

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from mergewise.functions import partial_values as pv
 from mergewise.operators import baselines as bl
 from mergewise.operators import entity_join as ej
 from mergewise.operators import measures as ms
-from mergewise.plans.predicates import Or, Pred
+from mergewise.plans.predicates import Or, Pairs, Pred
 from mergewise.plans.rewrite import localize, relax
-from mergewise.plans.spec import Common
+from mergewise.plans.spec import Common, Hierarchy, JoinSpec, KeyTable, Related
 from mergewise.queries import query
 from mergewise.sources import workloads as wl
 
@@ -50,18 +53,9 @@ def pv_combine_rows(spark, d):
     return pv.pv_explode(both, "x", ["key"]).select(F.col("key").alias("id"), F.col("v").alias("value"), R6("p").alias("prob"))
 
 
-@query("""WITH s AS (SELECT p_partkey AS k, CASE WHEN p_partkey % 26 = 0 THEN NULL ELSE p_size END AS s FROM part WHERE p_partkey % 13 = 0)
-SELECT k AS id, CAST(v AS INTEGER) AS value, round(CASE WHEN s IS NULL THEN 1 / 50.0 ELSE 1.0 END, 6)::DOUBLE AS prob FROM s, range(1, 51) t(v) WHERE s IS NULL OR s = v""")
-def pv_null_expand(spark, d):
-    """Unknown sizes spread over the declared domain, known ones definite."""
-    p = wl.table(spark, d, "part").where("p_partkey % 13 = 0").select("p_partkey", F.when(F.col("p_partkey") % 26 != 0, F.col("p_size")).alias("s"))
-    x = p.select("p_partkey", pv.pv_expand(pv.pv_of(F.col("s")), F.array(*(F.lit(v) for v in wl.SIZES.values))).alias("x"))
-    return pv.pv_explode(x, "x", ["p_partkey"]).select(F.col("p_partkey").alias("id"), F.col("v").alias("value"), R6("p").alias("prob"))
-
-
 @query("""WITH s AS (SELECT p_partkey AS k, CASE WHEN p_partkey % 26 = 0 THEN NULL ELSE p_size END AS s FROM part)
 SELECT k AS id, CAST(v AS INTEGER) AS value, round(CASE WHEN s IS NULL THEN 1 / 50.0 ELSE 1.0 END, 6)::DOUBLE AS prob FROM s, range(1, 51) t(v) WHERE s IS NULL OR s = v""")
-def pv_null_expand_whole(spark, d):
+def pv_null_expand(spark, d):
     """Unknown sizes of all parts spread over the declared domain."""
     p = wl.table(spark, d, "part").select("p_partkey", F.when(F.col("p_partkey") % 26 != 0, F.col("p_size")).alias("s"))
     x = p.select("p_partkey", pv.pv_expand(pv.pv_of(F.col("s")), F.array(*(F.lit(v) for v in wl.SIZES.values))).alias("x"))
@@ -600,3 +594,200 @@ def shipping_choice(spark, d):
     a, b, _ = wl.parts(spark, d)
     s = ms.choose_shipping(a.count(), 30.0, b.count(), 40.0, 200, 200, 12.0, 0.1, 0.1)
     return spark.createDataFrame([(s.plan, s.cost)], "plan string, cost double")
+
+
+# ---- tuples without partners, deeper hierarchies, several related pairs, key and distance tables
+
+_PAIRS_I1 = "a AS (SELECT s_suppkey AS sk, s_nationkey AS nat, s_acctbal AS bal FROM supplier), m AS (SELECT sk, c_custkey AS ck FROM a, customer WHERE nat = c_nationkey AND abs(bal - c_acctbal) <= 50)"
+
+
+@query(f"WITH {_PAIRS_I1} SELECT sk, bal FROM a WHERE sk NOT IN (SELECT sk FROM m)")
+def ej_incompatible_anti(spark, d):
+    """Left tuples that share an entity with no right tuple, without a common key."""
+    return ej.match(*wl.suppliers_customers(spark, d), how="left_anti").select(F.col("l_key").alias("sk"), F.col("l_bal").alias("bal"))
+
+
+@query(f"WITH {_PAIRS_I1} SELECT DISTINCT sk FROM m")
+def ej_incompatible_semi(spark, d):
+    return ej.match(*wl.suppliers_customers(spark, d), how="left_semi").select(F.col("l_key").alias("sk"))
+
+
+@query(f"""WITH {_PAIRS_I1} SELECT sk, ck, round(1 / 5.0, 6)::DOUBLE AS p_same FROM m UNION ALL SELECT sk, NULL, NULL FROM a WHERE sk NOT IN (SELECT sk FROM m)
+UNION ALL SELECT NULL, c_custkey, NULL FROM customer WHERE c_custkey NOT IN (SELECT ck FROM m)""")
+def ej_incompatible_full(spark, d):
+    """Pairs that may be one entity, and the tuples of either site that no pair names."""
+    m = ej.match(*wl.suppliers_customers(spark, d), how="full")
+    return m.select(F.col("l_key").alias("sk"), F.col("r_key").alias("ck"), R6("p_same").alias("p_same"))
+
+
+_DEEP = """a AS (SELECT s_suppkey AS sk, s_acctbal AS bal, CASE WHEN s_suppkey % 3 = 0 THEN 'WORLD' ELSE r_name END AS place FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
+b AS (SELECT c_custkey AS ck, c_acctbal AS bal, n_name AS nation, r_name AS region FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
+j AS (SELECT sk, ck, place, nation, region, CASE WHEN place = 'WORLD' THEN 1 / 25.0 ELSE 1 / 5.0 END AS p FROM a, b WHERE abs(a.bal - b.bal) <= 50 AND (place = 'WORLD' OR place = region))"""
+
+
+def _deep(spark, d):
+    """Suppliers known by region or only as somewhere in the world, customers by nation: three levels."""
+    a, b, spec = wl.suppliers_customers(spark, d, dominant=False)
+    h = spec.related[0].hierarchy
+    tree = Hierarchy([*((c, p) for c, p in h.parent.items()), *((p, "WORLD") for p in h.children)])
+    a = a.withColumn("region", F.when(F.col("sk") % 3 == 0, "WORLD").otherwise(F.col("region")))
+    return a, b, JoinSpec("sk", "ck", None, spec.common, (Related("region", "nation", "region", "nation", tree),))
+
+
+@query(f"WITH {_DEEP} SELECT sk, ck, place, nation, round(p, 6)::DOUBLE AS p_same FROM j")
+def ej_deep_hierarchy(spark, d):
+    """Coarse values one or two levels above the fine value."""
+    m = ej.match(*_deep(spark, d))
+    return m.select(F.col("l_key").alias("sk"), F.col("r_key").alias("ck"), F.col("l_region").alias("place"), F.col("r_nation").alias("nation"), R6("p_same").alias("p_same"))
+
+
+@query(f"""WITH {_DEEP}, v AS (SELECT sk, ck, nation AS v, 0.5 AS q FROM j UNION ALL SELECT sk, ck, n_name, 0.5 * p FROM j, nation JOIN region ON n_regionkey = r_regionkey WHERE place = 'WORLD' OR place = r_name)
+SELECT sk, ck, v AS value, round(sum(q), 6)::DOUBLE AS prob FROM v GROUP BY sk, ck, v""")
+def ej_deep_fine(spark, d):
+    """The integrated fine attribute where the coarse value has 5 or 25 leaves."""
+    j = ej.entity_join(*_deep(spark, d))
+    return pv.pv_explode(j, "nation", ["l_key", "r_key"]).select(F.col("l_key").alias("sk"), F.col("r_key").alias("ck"), F.col("v").alias("value"), R6("p").alias("prob"))
+
+
+@query(f"WITH {_DEEP} SELECT sk, ck, round(((nation IN ('NATION_1', 'NATION_7'))::INT + p * (SELECT count(*) FROM nation JOIN region ON n_regionkey = r_regionkey WHERE n_name IN ('NATION_1', 'NATION_7') AND (place = 'WORLD' OR r_name = place))) / 2, 6)::DOUBLE AS poss FROM j WHERE poss > 0")
+def possible_deep(spark, d):
+    """Selection on the fine attribute of a three-level hierarchy, localized: the coarse side keeps the nodes above a satisfying leaf."""
+    a, b, spec = _deep(spark, d)
+    q, _ = ej.query(a, b, spec, (Pred("nation", "in", ("NATION_1", "NATION_7")),))
+    return q.select(F.col("l_key").alias("sk"), F.col("r_key").alias("ck"), R6("poss").alias("poss"))
+
+
+@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun, substr(p_brand, 7, 1) AS line, p_size AS size FROM part WHERE p_partkey % 2 = 0), b AS (SELECT p_partkey AS bk, p_name AS name, p_brand AS brand, p_size AS size FROM part WHERE p_partkey % 2 = 1),
+n AS (SELECT substr(p_brand, 7, 1) AS line, count(DISTINCT p_brand) AS k FROM part GROUP BY ALL)
+SELECT ak, bk, round(1 / 8.0 / k, 6)::DOUBLE AS p_same FROM a JOIN n USING (line), b WHERE a.noun = split_part(b.name, ' ', 2) AND a.line = substr(b.brand, 7, 1) AND abs(a.size - b.size) <= 1""")
+def ej_two_related(spark, d):
+    """Two related pairs at once: noun and name, product line and brand."""
+    p = wl.table(spark, d, "part")
+    line = F.substring("p_brand", 7, 1)
+    brands = Hierarchy.of(p.select(F.col("p_brand").alias("child"), line.alias("parent")))
+    a = p.where("p_partkey % 2 = 0").select(F.col("p_partkey").alias("ak"), F.split_part("p_name", F.lit(" "), F.lit(2)).alias("noun"), line.alias("line"), F.col("p_size").alias("size"))
+    b = p.where("p_partkey % 2 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("name"), F.col("p_brand").alias("brand"), F.col("p_size").alias("size"))
+    spec = JoinSpec("ak", "bk", None, (Common("size", "size", "size", 1),), (Related("noun", "name", "noun", "name", wl.PARTS), Related("line", "brand", "line", "brand", brands)))
+    return ej.match(a, b, spec).select(F.col("l_key").alias("ak"), F.col("r_key").alias("bk"), R6("p_same").alias("p_same"))
+
+
+@query(f"WITH {CUST} SELECT ck AS id, lseg, rseg FROM cust")
+def ej_key_table(spark, d):
+    """Two representations of a key, converted by a table whose uniqueness is checked first."""
+    a, b, spec = wl.customers(spark, d)
+    names = wl.table(spark, d, "customer").select("c_name", "c_custkey")
+    m = ej.match(a, b, replace(spec, key_map=KeyTable(names, "c_name", "c_custkey").check()))
+    return m.select(F.col("key").alias("id"), F.col("l_seg").alias("lseg"), F.col("r_seg").alias("rseg"))
+
+
+#: Distances between market segments: neighbours in the trade are close.
+SEGMENTS = Pairs((("BUILDING", "FURNITURE", 1.0), ("BUILDING", "HOUSEHOLD", 2.0), ("FURNITURE", "HOUSEHOLD", 1.0), ("AUTOMOBILE", "MACHINERY", 1.0), ("AUTOMOBILE", "BUILDING", 4.0), ("MACHINERY", "BUILDING", 3.0)))
+_SEG = "p(x, y) AS (VALUES ('BUILDING', 'FURNITURE'), ('FURNITURE', 'HOUSEHOLD'), ('AUTOMOBILE', 'MACHINERY')), near AS (SELECT x, y FROM p UNION ALL SELECT y, x FROM p UNION ALL SELECT DISTINCT c_mktsegment, c_mktsegment FROM customer)"
+
+
+@query(f"""WITH {_SEG}, a AS (SELECT c_custkey AS x, c_nationkey AS n, c_mktsegment AS s, c_acctbal AS b FROM customer WHERE c_custkey % 2 = 0), b AS (SELECT c_custkey AS y, c_nationkey AS n, c_mktsegment AS s, c_acctbal AS b FROM customer WHERE c_custkey % 2 = 1)
+SELECT a.x, b.y, a.s AS ls, b.s AS rs FROM a, b JOIN near ON near.y = b.s WHERE a.n = b.n AND near.x = a.s AND abs(a.b - b.b) <= 200""")
+def ej_distance_table(spark, d):
+    """A nominal attribute whose distances stand in a table: the join blocks on the values within the bound."""
+    c = wl.table(spark, d, "customer")
+    side = lambda k, rest: c.where(f"c_custkey % 2 = {rest}").select(F.col("c_custkey").alias(k), F.col("c_nationkey").alias("nat"), F.col("c_mktsegment").alias("seg"), F.col("c_acctbal").alias("bal"))
+    spec = JoinSpec("x", "y", None, (Common("nat", "nat", "nat", 0), Common("seg", "seg", "seg", 1.0, SEGMENTS), Common("bal", "bal", "bal", 200.0)))
+    return ej.match(side("x", 0), side("y", 1), spec).select(F.col("l_key").alias("x"), F.col("r_key").alias("y"), F.col("l_seg").alias("ls"), F.col("r_seg").alias("rs"))
+
+
+@query(f"WITH {_SEG} SELECT c_custkey AS id, c_mktsegment AS seg FROM customer WHERE EXISTS (SELECT 1 FROM near WHERE y = c_mktsegment AND x = 'BUILDING')")
+def relax_distance_table(spark, d):
+    """A predicate on a nominal attribute relaxed by its distance table."""
+    r = relax(Pred("seg", "=", "BUILDING"), Common("seg", "seg", "seg", 1.0, SEGMENTS))
+    return wl.table(spark, d, "customer").where(r.column(F.col("c_mktsegment"))).select(F.col("c_custkey").alias("id"), F.col("c_mktsegment").alias("seg"))
+
+
+@query(f"WITH {parts_cte(nulls=True)}, {PQ} SELECT ak, bk, round(poss * p_same, 6)::DOUBLE AS score FROM ans WHERE poss > 0 ORDER BY poss * p_same DESC, ak, bk LIMIT 20")
+def topk_product(spark, d):
+    """The twenty best answers by possibility times same-entity possibility."""
+    a, b, spec = wl.parts(spark, d, nulls=True)
+    q = ej.query(a, b, spec, wl.PARTS_QUERY)[0]
+    return ej.top_k(q, 20, ["l_key", "r_key"], "product").select(F.col("l_key").alias("ak"), F.col("r_key").alias("bk"), R6(F.col("poss") * F.col("p_same")).alias("score"))
+
+
+# ---- shipping
+
+_SEMI = f"""l AS (SELECT p_partkey AS k, p_brand AS b, floor(p_size / (2 * (1 + 1e-6) + 1e-9)) AS z {_A} AND {_AB} AND p_size <= 32 AND split_part(p_name, ' ', 2) = 'ring'),
+r AS (SELECT p_partkey AS k, p_brand AS b, floor(p_size / (2 * (1 + 1e-6) + 1e-9)) AS z {_B} AND p_retailprice <= 975 AND {_AB} AND p_size <= 32)"""
+
+
+@query(f"""WITH {_SEMI} SELECT 'left' AS site, k AS id FROM l WHERE EXISTS (SELECT 1 FROM r WHERE r.b = l.b AND abs(r.z - l.z) <= 1) UNION ALL SELECT 'right', k FROM r WHERE EXISTS (SELECT 1 FROM l WHERE r.b = l.b AND abs(r.z - l.z) <= 1)""")
+def semijoin_bins(spark, d):
+    """Local processing, then a semijoin on brand, noun and the bins of the bounded size."""
+    a, b, spec = wl.parts(spark, d, ring=True)
+    l, r = bl.semijoin_reduce(a, b, spec, localize(wl.PARTS_QUERY, spec), bands=True)  # noqa: E741
+    return l.select(F.lit("left").alias("site"), F.col("l_key").alias("id")).unionByName(r.select(F.lit("right").alias("site"), F.col("r_key").alias("id")))
+
+
+@query("SELECT 0::BIGINT AS lost, true AS few_extra")
+def semijoin_bloom(spark, d):
+    """A Bloom filter in place of the key values: keeps all rows that the exact semijoin keeps, and few others."""
+    a, b, spec = wl.parts(spark, d, ring=True)
+    exact, bloom = (bl.semijoin_reduce(a, b, spec, how=how)[0].select("l_key") for how in ("exact", "bloom"))
+    sides = exact.withColumn("e", F.lit(1)).join(bloom.withColumn("b", F.lit(1)), "l_key", "full")
+    return sides.agg(F.count_if(F.col("b").isNull()).alias("lost"), (F.count_if(F.col("e").isNull()) <= 1 + 0.02 * F.count(F.lit(1))).alias("few_extra"))
+
+
+def _steps_sql(name, left, right, steps):
+    one = lambda step, lw, rw: f"SELECT '{name}' AS workload, '{step}' AS step, (SELECT count(*) FROM {left} WHERE {lw}) AS left_rows, (SELECT count(*) FROM {right} WHERE {rw}) AS right_rows"
+    return " UNION ALL ".join(one(*s) for s in steps)
+
+
+_SHIP = f"""WITH ca AS (SELECT c_custkey AS k, c_mktsegment AS seg, c_acctbal AS bal FROM customer WHERE c_custkey % 3 <> 0),
+cb AS (SELECT c_custkey AS k, CASE WHEN c_custkey % 7 = 0 THEN 'BUILDING' ELSE c_mktsegment END AS seg FROM customer WHERE c_custkey % 5 <> 0),
+oa AS (SELECT o_orderkey AS k, year(o_orderdate) AS yr, o_orderstatus AS st FROM orders),
+ob AS (SELECT l_orderkey AS k, min(year(l_shipdate)) AS yr, CASE WHEN min(l_linestatus) = max(l_linestatus) THEN min(l_linestatus) ELSE 'P' END AS st FROM lineitem GROUP BY l_orderkey),
+ia AS (SELECT s_nationkey AS nat, s_acctbal AS bal, r_name AS region FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
+ib AS (SELECT c_nationkey AS nat, c_acctbal AS bal, r_name AS region FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
+pa AS (SELECT p_partkey AS k, p_brand, p_size, p_name {_A}), pb AS (SELECT p_partkey AS k, p_brand, p_size, p_name, p_retailprice {_B}),
+{_SEMI},
+s AS ({_steps_sql("customers", "ca", "cb", (("centralized", "true", "true"), ("naive", "seg = 'BUILDING' AND bal > 0", "seg = 'BUILDING'"), ("localized", "bal > 0", "true"), ("semijoin", "bal > 0 AND k IN (SELECT k FROM cb)", "k IN (SELECT k FROM ca WHERE bal > 0)")))}
+UNION ALL {_steps_sql("orders", "oa", "ob", (("centralized", "true", "true"), ("naive", "yr = 1997 AND st = 'P'", "yr = 1997 AND st = 'P'"), ("localized", "true", "true"), ("semijoin", "k IN (SELECT k FROM ob)", "k IN (SELECT k FROM oa)")))}
+UNION ALL {_steps_sql("documents", "documents", "labels", (("centralized", "true", "true"), ("naive", "lang = 'en'", "quality = 1"), ("localized", "lang = 'en'", "quality = 1"), ("semijoin", "lang = 'en' AND doc_id IN (SELECT doc_id FROM labels WHERE quality = 1)", "quality = 1 AND doc_id IN (SELECT doc_id FROM documents WHERE lang = 'en')")))}
+UNION ALL {_steps_sql("suppliers", "ia", "ib", (("centralized", "true", "true"), ("naive", "nat < 5 AND bal >= 5000", "nat < 5 AND bal >= 5000"), ("localized", "nat < 5 AND bal >= 4950", "nat < 5 AND bal >= 4950"), ("semijoin", "nat < 5 AND bal >= 4950 AND EXISTS (SELECT 1 FROM ib y WHERE y.nat = ia.nat AND y.bal >= 4950 AND abs(floor(y.bal / (50 * (1 + 1e-6) + 1e-9)) - floor(ia.bal / (50 * (1 + 1e-6) + 1e-9))) <= 1)", "nat < 5 AND bal >= 4950 AND EXISTS (SELECT 1 FROM ia y WHERE y.nat = ib.nat AND y.bal >= 4950 AND abs(floor(y.bal / (50 * (1 + 1e-6) + 1e-9)) - floor(ib.bal / (50 * (1 + 1e-6) + 1e-9))) <= 1)")))}
+UNION ALL {_steps_sql("parts", "pa", "pb", (("centralized", "true", "true"), ("naive", f"{_AB} AND p_size <= 30 AND split_part(p_name, ' ', 2) = 'ring'", f"{_AB} AND p_size <= 30 AND p_retailprice <= 975 AND p_name IN ('red ring', 'blue ring')"), ("localized", f"{_AB} AND p_size <= 32 AND split_part(p_name, ' ', 2) = 'ring'", f"{_AB} AND p_size <= 32 AND p_retailprice <= 975"), ("semijoin", "k IN (SELECT l.k FROM l WHERE EXISTS (SELECT 1 FROM r WHERE r.b = l.b AND abs(r.z - l.z) <= 1))", "k IN (SELECT r.k FROM r WHERE EXISTS (SELECT 1 FROM l WHERE r.b = l.b AND abs(r.z - l.z) <= 1))")))})
+SELECT workload, step, left_rows, right_rows, round((left_rows + right_rows) / max(left_rows + right_rows) OVER (PARTITION BY workload), 6)::DOUBLE AS ratio FROM s"""
+
+#: The selections of the shipping comparison, by workload.
+SHIPPED = {
+    "customers": (wl.customers, (*BUILDING, Pred("bal", ">", 0.0))), "orders": (wl.orders_lines, wl.YEAR_STATUS), "documents": (wl.documents_labels, (Pred("lang", "=", "en"), Pred("quality", "=", 1))),
+    "suppliers": (wl.suppliers_customers, (Pred("nat", "<", 5), Pred("bal", ">=", 5000.0))), "parts": (lambda s, d: wl.parts(s, d, ring=True), wl.PARTS_QUERY),
+}
+
+
+def shipped_sides(spark, d):
+    """(workload, step, left, right) of what each plan ships."""
+    for name, (make, preds) in SHIPPED.items():
+        a, b, spec = make(spark, d)
+        plan = localize(preds, spec)
+        yield name, "centralized", *ej.sites(a, b, spec)
+        yield name, "naive", *ej.sites(a, b, spec, bl.naive_plan(spec, preds))
+        yield name, "localized", *ej.sites(a, b, spec, plan)
+        yield name, "semijoin", *bl.semijoin_reduce(a, b, spec, plan, bands=True)
+
+
+@query(_SHIP)
+def shipping_ratio(spark, d):
+    """Rows that each plan ships for every workload with a selection, and their share of the centralized plan's. The naive plan ships least and loses answers."""
+    out = None
+    for name, step, l, r in shipped_sides(spark, d):  # noqa: E741
+        row = ms.shipped(l, r).groupBy().pivot("site", ["left", "right"]).agg(F.first("row_count")).select(F.lit(name).alias("workload"), F.lit(step).alias("step"), F.col("left").alias("left_rows"), F.col("right").alias("right_rows"))
+        out = row if out is None else out.unionByName(row)
+    total = F.col("left_rows") + F.col("right_rows")
+    return out.withColumn("ratio", R6(total / F.max(total).over(Window.partitionBy("workload"))))
+
+
+@query()
+def shipping_plans(spark, d):
+    """The cheapest way to bring each workload's localized relations together, from measured rows, bytes, keys and shares with a partner."""
+    rows = []
+    for name, (make, preds) in SHIPPED.items():
+        a, b, spec = make(spark, d)
+        s = ms.shipping_plan(a, b, spec, localize(preds, spec))
+        rows.append((name, s.plan, float(s.cost)))
+    return spark.createDataFrame(rows, "workload string, plan string, cost double")

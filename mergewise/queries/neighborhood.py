@@ -42,24 +42,14 @@ def nj_nation_line(spark, d):
 _PRI = "p(v, x) AS (VALUES ('1-URGENT', 0), ('2-HIGH', 1), ('3-MEDIUM', 3), ('4-NOT SPECIFIED', 6), ('5-LOW', 10))"
 
 
-@query(f"""WITH {_PRI} SELECT a.o_orderpriority AS lp, b.o_orderpriority AS rp, count(*) AS pairs, round(1 - abs(p.x - q.x) / 10.0, 6)::DOUBLE AS sim FROM orders a JOIN p ON a.o_orderpriority = p.v, orders b JOIN p q ON b.o_orderpriority = q.v
-WHERE a.o_orderkey % 50 = 0 AND b.o_orderkey % 50 = 1 AND abs(p.x - q.x) <= 1.5 + 1e-9 GROUP BY ALL""")
-def nj_priority_gaps(spark, d):
-    """Ordered domain with uneven gaps; pairs are counted by values."""
-    o = wl.table(spark, d, "orders")
-    a = o.where("o_orderkey % 50 = 0").select(F.col("o_orderkey").alias("ak"), F.col("o_orderpriority").alias("lp"))
-    b = o.where("o_orderkey % 50 = 1").select(F.col("o_orderkey").alias("bk"), F.col("o_orderpriority").alias("rp"))
-    return nj.neighborhood_join(a, b, "lp", "rp", nj.Ordered(wl.PRIORITIES), 0.85).groupBy("lp", "rp").agg(F.count(F.lit(1)).alias("pairs"), R6(F.first("sim")).alias("sim"))
-
-
-@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0 AND p_partkey % 10 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 2 = 1)
+@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 2 = 1)
 SELECT ak, bk, noun, name, round((1 + 1 / 8.0) / 2, 6)::DOUBLE AS sim FROM a, b WHERE noun = split_part(name, ' ', 2)""")
 def nj_hier_fine(spark, d):
     """Hierarchy with the fine side as reference: the coarse value is specialized."""
     return _hier(spark, d, "fine", 0.5)
 
 
-@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0 AND p_partkey % 10 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 2 = 1)
+@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 2 = 1)
 SELECT ak, bk, noun, name, 1.0::DOUBLE AS sim FROM a, b WHERE noun = split_part(name, ' ', 2)""")
 def nj_hier_coarse(spark, d):
     """Hierarchy with the coarse side as reference: the fine value is generalized."""
@@ -68,28 +58,18 @@ def nj_hier_coarse(spark, d):
 
 def _hier(spark, d, reference, alpha):
     p = wl.table(spark, d, "part")
-    a = p.where("p_partkey % 10 = 0").select(F.col("p_partkey").alias("ak"), F.split_part("p_name", F.lit(" "), F.lit(2)).alias("noun"))
+    a = p.where("p_partkey % 2 = 0").select(F.col("p_partkey").alias("ak"), F.split_part("p_name", F.lit(" "), F.lit(2)).alias("noun"))
     b = p.where("p_partkey % 2 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("name"))
     return nj.neighborhood_join(a, b, "noun", "name", nj.Hierarchical(wl.PARTS, reference), alpha).select("ak", "bk", "noun", "name", R6("sim").alias("sim"))
 
 
-@query(f"""WITH {CUST}, l AS (SELECT ck, v, count(*) / 2.0 AS p FROM (SELECT ck, lnat AS v FROM cust UNION ALL SELECT ck, rnat FROM cust) GROUP BY ck, v)
-SELECT ck, s_suppkey AS sk, round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 6)::DOUBLE AS sim FROM l, supplier WHERE ck % 4 = 1 AND s_suppkey % 10 = 0 GROUP BY ck, s_suppkey HAVING round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 9) >= 0.9 - 1e-9""")
-def nj_partial_values(spark, d):
-    """Entity join followed by a neighbourhood join on its partial values: expected similarity."""
-    j = ej.entity_join(*wl.customers(spark, d)).where("key % 4 = 1")
-    left = pv.pv_explode(j, "nat", ["key"], "lv", "lp").withColumnRenamed("key", "ck")
-    right = wl.table(spark, d, "supplier").where("s_suppkey % 10 = 0").select(F.col("s_suppkey").alias("sk"), F.col("s_nationkey").alias("rv"), F.lit(1.0).alias("rp"))
-    return nj.expected_similarity(left, right, "ck", "sk", nj.Ordered(NATION_LINE), 0.9).select("ck", "sk", R6("sim").alias("sim"))
-
-
-@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 40 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 40 = 1)
+@query("""WITH a AS (SELECT p_partkey AS ak, split_part(p_name, ' ', 2) AS noun FROM part WHERE p_partkey % 2 = 0), b AS (SELECT p_partkey AS bk, p_name AS name FROM part WHERE p_partkey % 2 = 1)
 SELECT ak, bk, round((1 + 1 / 8.0) / 2, 6)::DOUBLE AS sim FROM a, b WHERE noun = split_part(name, ' ', 2)""")
 def nj_overlap(spark, d):
     """The hierarchy similarity in full, over exploded candidates."""
     p = wl.table(spark, d, "part")
-    a = p.where("p_partkey % 40 = 0").select(F.col("p_partkey").alias("ak"), pv.pv_uniform(wl.PARTS.leaves_of(F.split_part("p_name", F.lit(" "), F.lit(2)))).alias("x"))
-    b = p.where("p_partkey % 40 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("rv"), F.lit(1.0).alias("rp"))
+    a = p.where("p_partkey % 2 = 0").select(F.col("p_partkey").alias("ak"), pv.pv_uniform(wl.PARTS.leaves_of(F.split_part("p_name", F.lit(" "), F.lit(2)))).alias("x"))
+    b = p.where("p_partkey % 2 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("rv"), F.lit(1.0).alias("rp"))
     return nj.overlap_similarity(pv.pv_explode(a, "x", ["ak"], "lv", "lp"), b, "ak", "bk", 0.5).select("ak", "bk", R6("sim").alias("sim"))
 
 
@@ -113,15 +93,6 @@ def nj_events_time(spark, d):
     return nj.band_join(a, b, "t1", "t2", 60.0).select("click", "purchase", F.round(F.abs(F.col("t1") - F.col("t2")), 3).alias("gap"))
 
 
-@query("""SELECT a.p_partkey AS ak, b.p_partkey AS bk, round(1 - levenshtein(a.p_name, b.p_name) / 12.0, 6)::DOUBLE AS sim FROM part a, part b WHERE a.p_partkey % 20 = 0 AND b.p_partkey % 20 = 1 AND levenshtein(a.p_name, b.p_name) <= (1 - 0.75::DOUBLE) * 12 + 1e-9""")
-def nj_levenshtein(spark, d):
-    """Edit distance: distinct values are compared, rows are joined."""
-    p = wl.table(spark, d, "part")
-    a = p.where("p_partkey % 20 = 0").select(F.col("p_partkey").alias("ak"), F.col("p_name").alias("an"))
-    b = p.where("p_partkey % 20 = 1").select(F.col("p_partkey").alias("bk"), F.col("p_name").alias("bn"))
-    return nj.value_join(a, b, "an", "bn", lambda x, y: F.levenshtein(x, y), 12.0, 0.75).select("ak", "bk", R6("sim").alias("sim"))
-
-
 @query(f"""WITH j AS (SELECT s_suppkey, c_custkey, 1 - abs(s_acctbal - c_acctbal) / {_SPAN} AS sim FROM supplier, customer WHERE abs(s_acctbal - c_acctbal) <= (1 - 0.995::DOUBLE) * {_SPAN} + 1e-9)
 SELECT s_suppkey, c_custkey, round(sim, 6)::DOUBLE AS sim, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY s_suppkey ORDER BY sim DESC, c_custkey) AS INTEGER) AS rank FROM j) WHERE rank <= 3""")
 def nj_knn(spark, d):
@@ -142,25 +113,12 @@ def nj_embeddings(spark, d):
     return nj.vector_join(a, b, "va", "vb", 1.0).select("a", "b", F.round("distance", 5).alias("distance"))
 
 
-@query("SELECT s_suppkey, c_custkey FROM supplier, customer WHERE s_nationkey = c_nationkey AND c_custkey % 10 = 0")
-def nj_alpha_one(spark, d):
-    """Threshold one: the neighbourhood is equality."""
-    return nj.neighborhood_join(_sup(spark, d), _cus(spark, d).where("c_custkey % 10 = 0"), "s_nationkey", "c_nationkey", nj.Numeric(24.0), 1.0).select("s_suppkey", "c_custkey")
-
-
-@query("SELECT s_suppkey, c_custkey, round(1 - abs(s_nationkey - c_nationkey) / 24.0, 6)::DOUBLE AS sim FROM supplier, customer WHERE c_custkey % 50 = 0 AND abs(s_nationkey - c_nationkey) <= 2.4 + 1e-9")
-def nj_theta(spark, d):
-    """The definition with a user's similarity, all pairs compared: ground truth on a small side."""
-    sim = lambda: F.lit(1.0) - F.abs(F.col("s_nationkey") - F.col("c_nationkey")) / 24.0
-    return nj.theta_join(_sup(spark, d), _cus(spark, d).where("c_custkey % 50 = 0"), sim, 0.9).select("s_suppkey", "c_custkey", R6("sim").alias("sim"))
-
-
-# The queries below join whole sites (or the halves that make the sites); large outputs are counted by row or by value.
+# Of the queries below, those with large outputs count them by row or by value.
 
 
 @query(f"""WITH {_PRI}, n AS (SELECT o_orderpriority AS v, count(*) AS n FROM orders GROUP BY ALL)
 SELECT a.v AS lp, b.v AS rp, CAST(a.n * b.n AS BIGINT) AS pairs, round(1 - abs(p.x - q.x) / 10.0, 6)::DOUBLE AS sim FROM n a JOIN p ON a.v = p.v, n b JOIN p q ON b.v = q.v WHERE abs(p.x - q.x) <= 1.5 + 1e-9""")
-def nj_priority_gaps_whole(spark, d):
+def nj_priority_gaps(spark, d):
     """Uneven gaps, all orders with all orders: values are joined, their rows counted."""
     n = wl.table(spark, d, "orders").groupBy("o_orderpriority").count()
     side = lambda v, c: n.select(F.col("o_orderpriority").alias(v), F.col("count").alias(c))
@@ -203,7 +161,7 @@ def nj_overlap_whole(spark, d):
 
 @query(f"""WITH {CUST}, l AS (SELECT ck, v, count(*) / 2.0 AS p FROM (SELECT ck, lnat AS v FROM cust UNION ALL SELECT ck, rnat FROM cust) GROUP BY ck, v)
 SELECT ck, s_suppkey AS sk, round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 6)::DOUBLE AS sim FROM l, supplier GROUP BY ck, s_suppkey HAVING round(sum(p * (1 - abs(v - s_nationkey) / 24.0)), 9) >= 0.9 - 1e-9""")
-def nj_partial_values_whole(spark, d):
+def nj_partial_values(spark, d):
     """Expected similarity of every integrated customer with every supplier."""
     left = pv.pv_explode(ej.entity_join(*wl.customers(spark, d)), "nat", ["key"], "lv", "lp").withColumnRenamed("key", "ck")
     right = wl.table(spark, d, "supplier").select(F.col("s_suppkey").alias("sk"), F.col("s_nationkey").alias("rv"), F.lit(1.0).alias("rp"))
@@ -212,7 +170,7 @@ def nj_partial_values_whole(spark, d):
 
 @query("""WITH n AS (SELECT p_name AS v, count(*) AS n FROM part GROUP BY ALL)
 SELECT a.v AS an, b.v AS bn, CAST(a.n * b.n AS BIGINT) AS pairs, round(1 - levenshtein(a.v, b.v) / 12.0, 6)::DOUBLE AS sim FROM n a, n b WHERE levenshtein(a.v, b.v) <= (1 - 0.75::DOUBLE) * 12 + 1e-9""")
-def nj_levenshtein_whole(spark, d):
+def nj_levenshtein(spark, d):
     """Edit distance, all parts with all parts: values are joined, their rows counted."""
     n = wl.table(spark, d, "part").groupBy("p_name").count()
     side = lambda v, c: n.select(F.col("p_name").alias(v), F.col("count").alias(c))
@@ -220,13 +178,29 @@ def nj_levenshtein_whole(spark, d):
 
 
 @query("SELECT s_suppkey, c_custkey FROM supplier, customer WHERE s_nationkey = c_nationkey")
-def nj_alpha_one_whole(spark, d):
+def nj_alpha_one(spark, d):
     """Threshold one on whole sites."""
     return nj.neighborhood_join(_sup(spark, d), _cus(spark, d), "s_nationkey", "c_nationkey", nj.Numeric(24.0), 1.0).select("s_suppkey", "c_custkey")
 
 
 @query("SELECT s_nationkey, c_nationkey, count(*) AS pairs, round(1 - abs(s_nationkey - c_nationkey) / 24.0, 6)::DOUBLE AS sim FROM supplier, customer WHERE abs(s_nationkey - c_nationkey) <= 2.4 + 1e-9 GROUP BY ALL")
-def nj_theta_whole(spark, d):
+def nj_theta(spark, d):
     """The definition, all pairs of the whole sites compared; pairs are counted by values."""
     sim = lambda: F.lit(1.0) - F.abs(F.col("s_nationkey") - F.col("c_nationkey")) / 24.0
     return nj.theta_join(_sup(spark, d), _cus(spark, d), sim, 0.9).groupBy("s_nationkey", "c_nationkey").agg(F.count(F.lit(1)).alias("pairs"), R6(F.min("sim")).alias("sim"))
+
+
+@query(_PARTNERS.replace("SIM", "(1 + 1 / 8.0) / 2"))
+def nj_fine_left(spark, d):
+    """The fine attribute on the left: the same pairs with the sides exchanged, two salts."""
+    a, b = _halves(spark, d)
+    return _partners(nj.neighborhood_join(b, a, "name", "noun", nj.Hierarchical(wl.PARTS, "fine", coarse="right"), 0.5, salts=2))
+
+
+@query(f"""WITH {_HALVES}, g AS (SELECT bk, v, sum(p) AS p FROM (SELECT bk, bn AS v, 0.5 AS p FROM b UNION ALL SELECT bk, 'ring', 0.5 FROM b) GROUP BY bk, v)
+SELECT ak, count(*) AS partners, CAST(sum(bk) AS BIGINT) AS total, round(min((1 + p) / 2), 6)::DOUBLE AS sim FROM a JOIN g ON noun = v GROUP BY ak""")
+def nj_overlap_coarse(spark, d):
+    """Partial values with the coarse side as reference: fine candidates (the name, or the red ring) are added up under their parents."""
+    a, b = _halves(spark, d)
+    fine = b.select(F.col("bk"), F.col("name").alias("rv"), F.lit(0.5).alias("rp")).unionByName(b.select("bk", F.lit("red ring").alias("rv"), F.lit(0.5).alias("rp")))
+    return _partners(nj.hierarchy_overlap(a.select("ak", F.col("noun").alias("lv"), F.lit(1.0).alias("lp")), fine, "ak", "bk", wl.PARTS, "coarse", 0.5))

@@ -83,13 +83,13 @@ def extended_project(spark, d):
     return rl.extended_project(_year_status(spark, d), ["priority"]).select("priority", R6("poss").alias("poss"))
 
 
-@query(f"""WITH {CUST}, a AS (SELECT ck AS k, lseg AS v, 0.5 AS p FROM cust WHERE ck % 2 = 0 UNION ALL SELECT ck, rseg, 0.5 FROM cust WHERE ck % 2 = 0), b AS (SELECT c_custkey AS k, c_mktsegment AS v FROM customer WHERE c_custkey % 3 = 0 OR c_custkey % 4 = 0),
+@query(f"""WITH {CUST}, a AS (SELECT ck AS k, lseg AS v, 0.5 AS p FROM cust UNION ALL SELECT ck, rseg, 0.5 FROM cust), b AS (SELECT c_custkey AS k, c_mktsegment AS v FROM customer),
 w AS (SELECT k, v, p * CASE WHEN k IN (SELECT k FROM b) THEN 0.5 ELSE 1 END AS p FROM a UNION ALL SELECT k, v, CASE WHEN k IN (SELECT k FROM a) THEN 0.5 ELSE 1 END FROM b)
 SELECT k AS id, v AS value, round(sum(p), 6)::DOUBLE AS prob FROM w GROUP BY k, v""")
 def extended_union(spark, d):
     """Union of two integrated relations by key."""
-    a = ej.entity_join(*wl.customers(spark, d)).where("key % 2 = 0").select("key", "seg")
-    b = T(spark, d, "customer").where("c_custkey % 3 = 0 OR c_custkey % 4 = 0").select(F.col("c_custkey").alias("key"), pv.pv_of(F.col("c_mktsegment")).alias("seg"))
+    a = ej.entity_join(*wl.customers(spark, d)).select("key", "seg")
+    b = T(spark, d, "customer").select(F.col("c_custkey").alias("key"), pv.pv_of(F.col("c_mktsegment")).alias("seg"))
     return pv.pv_explode(rl.extended_union(a, b, "key", ["seg"]), "seg", ["key"]).select(F.col("key").alias("id"), F.col("v").alias("value"), R6("p").alias("prob"))
 
 
@@ -109,26 +109,13 @@ def join_left_outer(spark, d):
     return T(spark, d, "customer").join(T(spark, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
 
-@query("SELECT s_suppkey, c_custkey FROM (SELECT * FROM supplier WHERE s_suppkey % 3 = 0) FULL JOIN (SELECT * FROM customer WHERE c_custkey % 50 = 0) ON s_suppkey = c_custkey")
-def join_full_outer(spark, d):
-    return T(spark, d, "supplier").where("s_suppkey % 3 = 0").join(T(spark, d, "customer").where("c_custkey % 50 = 0"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
-
-
-@query("WITH x AS (SELECT c_custkey AS k, CASE WHEN c_custkey % 5 > 0 THEN c_nationkey END AS n FROM customer WHERE c_custkey % 20 < 6) SELECT a.k AS a, b.k AS b FROM x a, x b WHERE a.n IS NOT DISTINCT FROM b.n AND a.k < b.k AND b.k - a.k < 50")
-def join_null_safe(spark, d):
-    """Self-join in which unknown equals unknown."""
-    x = T(spark, d, "customer").where("c_custkey % 20 < 6").select(F.col("c_custkey").alias("k"), F.when(F.col("c_custkey") % 5 > 0, F.col("c_nationkey")).alias("n"))
-    a, b = x.alias("a"), x.alias("b")
-    return a.join(b, F.col("a.n").eqNullSafe(F.col("b.n")) & (F.col("a.k") < F.col("b.k")) & (F.col("b.k") - F.col("a.k") < 50)).select(F.col("a.k").alias("a"), F.col("b.k").alias("b"))
-
-
 @query("SELECT s_suppkey, c_custkey FROM supplier FULL JOIN customer ON s_suppkey = c_custkey")
-def join_full_outer_whole(spark, d):
+def join_full_outer(spark, d):
     return T(spark, d, "supplier").join(T(spark, d, "customer"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
 
 
 @query("WITH x AS (SELECT c_custkey AS k, CASE WHEN c_custkey % 5 > 0 THEN c_nationkey END AS n FROM customer) SELECT a.k AS a, b.k AS b FROM x a, x b WHERE a.n IS NOT DISTINCT FROM b.n AND a.k < b.k AND b.k - a.k < 50")
-def join_null_safe_whole(spark, d):
+def join_null_safe(spark, d):
     """Self-join of all customers in which unknown equals unknown."""
     x = T(spark, d, "customer").select(F.col("c_custkey").alias("k"), F.when(F.col("c_custkey") % 5 > 0, F.col("c_nationkey")).alias("n"))
     a, b = x.alias("a"), x.alias("b")
@@ -243,13 +230,8 @@ def set_operations(spark, d):
     return T(spark, d, "customer").select(F.col("c_nationkey").alias("n")).intersect(T(spark, d, "supplier").select("s_nationkey")).exceptAll(spark.createDataFrame([(3,)], "n int"))
 
 
-@query("SELECT s_nationkey AS n FROM supplier UNION ALL SELECT c_nationkey FROM customer WHERE c_custkey % 100 = 0")
-def set_union_all(spark, d):
-    return T(spark, d, "supplier").select(F.col("s_nationkey").alias("n")).unionByName(T(spark, d, "customer").where("c_custkey % 100 = 0").select(F.col("c_nationkey").alias("n")))
-
-
 @query("SELECT s_nationkey AS n FROM supplier UNION ALL SELECT c_nationkey FROM customer")
-def set_union_all_whole(spark, d):
+def set_union_all(spark, d):
     return T(spark, d, "supplier").select(F.col("s_nationkey").alias("n")).unionByName(T(spark, d, "customer").select(F.col("c_nationkey").alias("n")))
 
 

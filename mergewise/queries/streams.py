@@ -73,3 +73,20 @@ def stream_integrated(spark, d):
     """Partial values kept as stream state."""
     out = st.drain(st.latest_integrated(_events(spark, d).select("user_id", "event_type"), "user_id", "event_type"), "integrated")
     return out.select("id", "value", F.round("prob", 6).alias("prob"))
+
+
+@query("""SELECT a.event_id AS click, b.event_id AS purchase, a.user_id AS id FROM events a, events b WHERE a.event_type = 'click' AND b.event_type = 'purchase' AND a.user_id = b.user_id
+AND epoch_us(b.ts) - epoch_us(a.ts) BETWEEN 0 AND 21600000000""")
+def stream_ej_stream(spark, d):
+    """Two streams of one user's records on a compatible key: purchases within six hours of a click."""
+    a = _events(spark, d).where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("id"), F.col("ts").alias("t1"))
+    b = _events(spark, d).where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), F.col("user_id").alias("buyer"), F.col("ts").alias("t2"))
+    return st.drain(st.stream_stream_entity_join(a, b, "id", "buyer", "t1", "t2", "6 HOURS").select("click", "purchase", "id"), "stream-pairs")
+
+
+@query("""WITH k AS (SELECT max(ts) FILTER (WHERE event_id % 50 NOT IN (0, 1)) - INTERVAL 10 MINUTE AS w0, max(ts) - INTERVAL 10 MINUTE AS w1 FROM events),
+w AS (SELECT date_trunc('hour', ts) AS s, event_type, count(*) AS n FROM events, k WHERE NOT (event_id % 50 = 0 AND date_trunc('hour', ts) + INTERVAL 1 HOUR <= w0) GROUP BY ALL)
+SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, strftime(s + INTERVAL 1 HOUR, '%Y-%m-%d %H:%M:%S') AS "end", event_type, n FROM w, k WHERE s + INTERVAL 1 HOUR <= w1""")
+def stream_late(spark, d):
+    """Every fiftieth event arrives two batches after the others: behind the watermark (of the batch before last) it is dropped."""
+    return _shown(st.late(T(spark, d, "events"), spark, "10 minutes", ["event_id % 50 > 1", "event_id % 50 = 1", "event_id % 50 = 0"]))

@@ -46,6 +46,21 @@ def stream_entity_join(stream: DataFrame, static: DataFrame, key: str, static_ke
     return stream.join(static, F.col(key) == F.col(static_key))
 
 
+def stream_stream_entity_join(left: DataFrame, right: DataFrame, key: str, right_key: str, left_time: str, right_time: str, within: str) -> DataFrame:
+    """Two streams of one entity's records on a compatible key: the right record arrives at most within after the left one. Both sides are watermarked, so the state is bounded."""
+    reach = F.expr(f"INTERVAL {within}")
+    return left.join(right, (F.col(key) == F.col(right_key)) & (F.col(right_time) >= F.col(left_time)) & (F.col(right_time) <= F.col(left_time) + reach))
+
+
+def late(stored: DataFrame, spark: SparkSession, delay: str, parts: list[str]) -> DataFrame:
+    """stored events replayed in micro-batches, one for each condition in parts, in that order, counted by hour: rows behind the watermark are dropped."""
+    base = fresh_path(spark, "replay")
+    for i, part in enumerate(parts):
+        stored.where(part).coalesce(1).write.parquet(f"{base}/{i:03d}")
+    files = spark.readStream.schema(stored.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(base)
+    return drain(windowed_counts(files.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay), "1 hour"), "late")
+
+
 def stream_neighborhood_join(left: DataFrame, right: DataFrame, left_time: str, right_time: str, seconds: int, also: list[tuple[str, str]] = ()) -> DataFrame:
     """Two streams within a time distance: equal time bins (the right side goes into three) narrow the pairs, both watermarks bound the state."""
     reach = F.expr(f"INTERVAL {seconds} SECONDS")
