@@ -308,10 +308,21 @@ def test_lattice_links_equal_brute_force(spark):
     assert found >= 0.98 * len(links) and all(out[i]["n_links"] <= sum(a == i for a, _ in links) for i in out)
     for i in (501, 502, 503, 504, 505):
         assert out[i]["n_links"] == 0 and out[i]["kept"]
+    assert found == len(links)
     assert out[500]["component_id"] == out[0]["component_id"] and not out[500]["kept"]
     assert lattice_dedup.near_duplicates(df.limit(0), "vec_id", "embedding", "label").count() == 0
 
 
+def test_lattice_with_null_repeated_and_string_ids(spark):
+    r = np.random.default_rng(5)
+    a, b, c = (r.standard_normal(32) for _ in range(3))
+    rows = [(None, a.tolist(), 1), (None, a.tolist(), 1), (None, (a + 0.01).tolist(), 1), ("q", b.tolist(), 1), ("p", (b + 0.01).tolist(), 1), ("p", c.tolist(), 1), ("z", (c * 3).tolist(), 1), ("z", (c * 3).tolist(), 1), ("y", [1.0, 2.0], 1), ("x", [2.0, 4.0], 1)]
+    out = lattice_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id string, embedding array<double>, label int"), "vec_id", "embedding", "label").collect()
+    got = sorted(((x["vec_id"], x["n_links"], x["component_id"], x["kept"]) for x in out), key=str)
+    want = [(None, 2, None, True)] * 3 + [("q", 1, "p", False), ("p", 1, "p", True), ("p", 1, "p", True), ("z", 1, "p", False), ("z", 1, "p", False), ("y", 1, "x", False), ("x", 1, "x", True)]
+    assert got == sorted(want, key=str)
+
+
 def test_e8_decoder_is_nearest():
     r = np.random.default_rng(1)
     x = r.standard_normal((200, 8)) * 2
