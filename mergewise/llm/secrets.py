@@ -1,7 +1,8 @@
 r"""Secret scanning with corpus-wide ownership frequency.
 
 Pattern spans are found by splitting each whole text at the matches: the lengths of the gaps and matches add up to
-code-point positions, so everything stays in JVM expressions. Besides the fixed base kinds, wider kinds (provider
+code-point (and byte) positions, so everything stays in JVM expressions. Running sums are made block by block, so that a text with
+very many matches does not copy its spans again and again; masking cuts the text's bytes once and joins the pieces. Besides the fixed base kinds, wider kinds (provider
 prefixes, web tokens, key blocks, long mixed words) give candidates. All candidates are hashed and aggregated over the
 corpus by distinct owners and repositories: a value that many owners hold, or many repositories of few owners, is a
 copied example; one that few of both hold and that looks random is live. The method adds the live candidates' spans to the base spans; base spans stay.
@@ -11,7 +12,8 @@ such parts are half of the value or more.
 Hot values are de-duplicated by (value, owner, repository) before they are counted, with map-side combination.
 Defined cases: a null text counts as empty; a null owner or repository is an owner or repository of its own; repeated
 rows each keep a result; overlapping spans of different kinds are all kept; no candidates gives zero counts and the
-hash of the empty string.
+hash of the empty string; whole texts of any length are read; ids of any type may repeat or be null; other columns are not read, and
+masking returns all columns whatever their names.
 """
 
 from __future__ import annotations
@@ -35,7 +37,7 @@ WIDER = (
     ("keyblock", r"-----BEGIN [A-Z ]*PRIVATE KEY-----[A-Za-z0-9+/=\s]+-----END [A-Z ]*PRIVATE KEY-----", 0, 1),
     ("mixed", r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]{0,40}[0-9])(?=[^A-Z]{0,40}[A-Z])(?=[^a-z]{0,40}[a-z])[A-Za-z0-9+/_-]{32,}+", 0, 32),
 )
-_SPAN = "array<struct<kind:string,rank:int,start:int,stop:int,value:string>>"
+_SPAN = "array<struct<kind:string,rank:int,start:int,stop:int,from:int,to:int,value:string>>"
 #: Words that mark a value as a placeholder.
 PLACEHOLDERS = r"(?i)(example|sample|dummy|changeme|your[_-]?|xxxx|placeholder|test|(.)\2{5,})"
 #: Distinct repositories from which a value is a copied example however few owners hold it.
@@ -52,23 +54,48 @@ def looks_random(s: Column) -> Column:
     return F.when(s["kind"].isin(*LONG_KINDS), 2 * F.length(left) > F.length(body)).otherwise(~s["value"].rlike(PLACEHOLDERS))
 
 
+def let(value: Column, f) -> Column:
+    """f(value) with value computed once, wherever f uses it."""
+    return F.transform(F.array(value), f)[0]
+
+
+def running(values: Column, op) -> Column:
+    """Inclusive running op (a sum or a maximum of numbers not below 0) of an array, by blocks of about the square root of its size."""
+    nothing = F.array().cast("array<int>")
+
+    def plain(xs):
+        start = F.struct(F.lit(0).alias("at"), nothing.alias("all"))
+        return F.aggregate(xs, start, lambda acc, x: let(op(acc["at"], x), lambda y: F.struct(y.alias("at"), F.concat(acc["all"], F.array(y)).alias("all"))), lambda acc: acc["all"])
+
+    def blocks(xs):
+        size = F.greatest(F.lit(1), F.ceil(F.sqrt(F.size(xs).cast("double"))).cast("int"))
+        return F.transform(F.sequence(F.lit(0), ((F.size(xs) - 1) / size).cast("int")), lambda i: F.slice(xs, i * size + 1, size))
+
+    def whole(xs):
+        inner = F.transform(blocks(xs), plain)
+        return let(inner, lambda parts: let(plain(F.transform(parts, lambda p: F.element_at(p, -1))), lambda last: F.flatten(
+            F.transform(parts, lambda p, i: let(F.coalesce(F.get(last, i - 1), F.lit(0)), lambda before: F.transform(p, lambda x: op(before, x)))))))
+
+    return let(values, lambda xs: F.when(F.size(xs) == 0, nothing).otherwise(whole(xs)))
+
+
 def spans(text: Column, kind: str, rank: int, pattern: str, group: int, least: int) -> Column:
-    """Leftmost non-overlapping matches as (kind, rank, start, stop, value) with code-point positions, short ones dropped."""
+    """Leftmost non-overlapping matches as (kind, rank, start, stop, from, to, value), in code points (start, stop) and bytes (from, to), short ones dropped."""
     lit = F.lit(pattern)
-    gaps = F.transform(F.split(text, pattern, -1), lambda g: F.length(g))
-    whole = F.regexp_extract_all(text, lit, F.lit(0))
-    inner = F.regexp_extract_all(text, lit, F.lit(group)) if group else whole
-    lens = F.transform(whole, lambda m: F.length(m))
-    # running end of each match, from the pairs (gap, match)
-    steps = F.zip_with(F.slice(gaps, 1, F.size(lens)), lens, lambda g, m: F.struct(g.alias("g"), m.alias("m")))
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,stop:int>>").alias("all"))
-    walked = F.aggregate(
-        steps, zero,
-        lambda acc, x: F.struct((acc["at"] + x["g"] + x["m"]).alias("at"), F.concat(acc["all"], F.array(F.struct((acc["at"] + x["g"]).alias("start"), (acc["at"] + x["g"] + x["m"]).alias("stop")))).alias("all")),
-        lambda acc: acc["all"],
-    )
-    made = F.zip_with(walked, inner, lambda p, v: F.struct(F.lit(kind).alias("kind"), F.lit(rank).alias("rank"), p["start"].alias("start"), p["stop"].alias("stop"), v.alias("value")))
-    kept = F.filter(made, lambda s: F.length(s["value"]) >= least)
+    add = lambda a, b: a + b
+
+    def placed(gaps, whole, measure):
+        """(start, stop) of each match, from the lengths of the gaps before the matches and of the matches."""
+        steps = F.zip_with(F.slice(gaps, 1, F.size(whole)), whole, lambda g, m: measure(g) + measure(m))
+        return F.zip_with(running(steps, add), whole, lambda end, m: F.struct((end - measure(m)).alias("a"), end.alias("z")))
+
+    def made(gaps, whole):
+        inner = F.regexp_extract_all(text, lit, F.lit(group)) if group else whole
+        both = F.zip_with(placed(gaps, whole, F.length), placed(gaps, whole, F.octet_length), lambda p, q: F.struct(p["a"].alias("start"), p["z"].alias("stop"), q["a"].alias("from"), q["z"].alias("to")))
+        return F.zip_with(both, inner, lambda p, v: F.struct(F.lit(kind).alias("kind"), F.lit(rank).alias("rank"), p["start"].alias("start"), p["stop"].alias("stop"), p["from"].alias("from"), p["to"].alias("to"), v.alias("value")))
+
+    found = let(F.split(text, pattern, -1), lambda gaps: let(F.regexp_extract_all(text, lit, F.lit(0)), lambda whole: made(gaps, whole)))
+    kept = F.filter(found, lambda s: F.length(s["value"]) >= least)
     return F.when(F.rlike(text, lit), kept).otherwise(F.array().cast(_SPAN)).cast(_SPAN)
 
 
@@ -142,12 +169,15 @@ def mask_secrets(df: DataFrame, id_col: str, text_col: str, owner_col: str, repo
     key, print_, cut, own = (free_name(df, n) for n in ("_jid", "_jfp", "_cut", "_own"))
     by_doc = kept.groupBy("_id", "_fp").agg(F.array_sort(F.collect_list("s"), _order).alias("all")).select(F.col("_id").alias(key), F.col("_fp").alias(print_), F.col("all").alias(cut))
     joined = df.withColumn(own, F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))).join(by_doc, F.col(id_col).eqNullSafe(F.col(key)) & (F.col(own) == F.col(print_)), "left")
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     text = F.col(text_col)
-    masked = F.aggregate(
-        F.col(cut), start,
-        lambda acc, s: F.when(s["start"] < acc["at"], F.struct(F.greatest(acc["at"], s["stop"]).alias("at"), acc["out"].alias("out"))).otherwise(
-            F.struct(s["stop"].alias("at"), F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), F.lit("<SECRET>")).alias("out"))),
-        lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))),
-    )
+
+    def cut_out(raw, ends):
+        """The bytes between the spans (merged where they overlap; ends: the furthest end so far) with a mark for each."""
+        before = lambda i: F.coalesce(F.get(ends, i - 1), F.lit(0))
+        heads = F.filter(F.transform(F.col(cut), lambda s, i: F.struct(before(i).alias("a"), s["from"].alias("z"), i.alias("i"))), lambda h: (h["i"] == 0) | (h["z"] >= h["a"]))
+        pieces = F.transform(heads, lambda h: F.concat(F.substring(raw, h["a"] + 1, h["z"] - h["a"]).cast("string"), F.lit("<SECRET>")))
+        last = F.element_at(ends, -1)
+        return F.concat(F.array_join(pieces, ""), F.substring(raw, last + 1, F.length(raw)).cast("string"))
+
+    masked = let(text.cast("binary"), lambda raw: let(running(F.transform(F.col(cut), lambda s: s["to"]), F.greatest), lambda ends: cut_out(raw, ends)))
     return joined.withColumn(text_col, F.when(F.col(cut).isNotNull(), masked).otherwise(text)).select(*names)

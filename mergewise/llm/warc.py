@@ -1,12 +1,14 @@
 """WARC derivatives: every response record gives a linked metadata record and a plain-text conversion record.
 
-Both refer to the response (WARC-Refers-To with its id, target URI and date) and to each other (WARC-Concurrent-To). The metadata
-block keeps the response's HTTP status and headers, its payload digest, the title, the character set and the links; the conversion
-block is the page's text. Ids are name-based UUIDs of the response id and kind, so reruns agree. Digests are SHA-1 in base 32.
-
-Each row is converted on its own, so there is no shuffle and nothing grows with the input. Defined cases: a null payload counts
-as empty; a null URI leaves out its headers; control characters in header values are percent-encoded; unreadable HTML gives the
-text between its tags; repeated rows give repeated records; an empty table gives no records; other columns are not read.
+Both refer to the response (WARC-Refers-To with its id, target URI and date). The metadata record stands beside the response
+(WARC-Concurrent-To, which the format does not allow on conversions) and names the conversion in its block, which also keeps the response's HTTP
+status and headers, its payload digest, the title, the character set and the links; the conversion block is the page's text. Ids are name-based
+UUIDs of the response id and kind, so reruns agree. Digests are SHA-1 in base 32.
+
+Each row is converted on its own, in one pass over the page, so there is no shuffle and nothing grows with the input. Defined cases: a null
+payload counts as empty; a null URI leaves out its headers; control characters in header values are percent-encoded; a tag without an end is text; a
+comment, script, style, noscript or template element without an end reaches to the end of the page and is no text; texts of any length are read
+whole; repeated rows give repeated records; an empty table gives no records; other columns are not read.
 """
 
 from __future__ import annotations
@@ -24,13 +26,14 @@ from pyspark.sql import functions as F
 from mergewise.llm.common import bounded_batches, text_slices
 
 VERSION = "WARC/1.1"
-_SKIP = re.compile(r"<!--.*?-->|<(script|style|noscript|template)\b[^>]*>.*?</\1\s*>|<!\[CDATA\[|<!doctype[^>]*>", re.S | re.I)
-_BREAK = re.compile(r"</?(?:p|div|br|li|ul|ol|tr|table|h[1-6]|article|section|nav|header|footer|title|blockquote|pre|hr|dd|dt|dl|option|body|head)\b[^>]*>", re.I)
-_TAG = re.compile(r"<[a-zA-Z/!?][^>]*>")
-_TITLE = re.compile(r"<title\b[^>]*>(.*?)</title\s*>", re.S | re.I)
-_CHARSET = re.compile(r"<meta\b[^>]*charset\s*=\s*[\"']?([\w-]+)", re.I)
-_LINK = re.compile(r"<a\b[^>]*?\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
-SCHEMA = "record_type string, record_id string, refers_to string, concurrent_to string, target_uri string, content_type string, content_length long, block_digest string, source_digest string, block string, record binary"
+#: Elements whose content is no text, and elements that begin and end lines.
+HIDDEN = frozenset(("script", "style", "noscript", "template"))
+LINES = frozenset("p div br li ul ol tr table h1 h2 h3 h4 h5 h6 article section nav header footer title blockquote pre hr dd dt dl option body head".split())
+_NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
+_CHARSET = re.compile(r"\bcharset\s*=\s*[\"']?([\w-]+)", re.I)
+_HREF = re.compile(r"\shref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
+_LOWER = {i: i + 32 for i in range(65, 91)}
+SCHEMA = "record_type string, record_id string, refers_to string, concurrent_to string, linked_to string, target_uri string, content_type string, content_length long, block_digest string, source_digest string, block string, record binary"
 
 
 def digest(data: bytes) -> str:
@@ -45,11 +48,71 @@ def _value(v: str) -> str:
     return re.sub(r"[\x00-\x1f\x7f]", lambda m: f"%{ord(m[0]):02X}", v)
 
 
+class Page:
+    """What a page shows: text (one line for each block, runs of blanks as one, no empty lines), title, charset and links."""
+
+    def __init__(self, page: str):
+        self.title = self.titled = self.charset = None
+        self.links: list[str] = []
+        lines = (re.sub(r"[^\S\n]+", " ", x).strip() for x in html.unescape("".join(self._parts(page))).split("\n"))
+        self.text = "\n".join(x for x in lines if x)
+
+    def _parts(self, page: str):
+        lowered = page.translate(_LOWER)
+        at, size, ended = 0, len(page), False  # ended: no > follows
+        while at < size:
+            begin = page.find("<", at)
+            if begin < 0:
+                break
+            yield page[at:begin]
+            if page.startswith("<!--", begin):
+                end = page.find("-->", begin + 4)
+                yield " "
+                at = size if end < 0 else end + 3
+                continue
+            if lowered.startswith("<![cdata[", begin):
+                yield " "
+                at = begin + 9
+                continue
+            found = _NAME.match(page, begin)
+            if found is None and page[begin + 1 : begin + 2] not in ("!", "?", "/"):
+                yield "<"
+                at = begin + 1
+                continue
+            end = -1 if ended else page.find(">", begin)
+            if end < 0:
+                ended = True
+                yield "<"
+                at = begin + 1
+                continue
+            at = end + 1
+            if found is None:
+                yield " " if lowered.startswith("<!doctype", begin) else ""
+                continue
+            name, opens = found[1].translate(_LOWER), page[begin + 1] != "/"
+            if opens and name in HIDDEN:
+                close = lowered.find(f"</{name}", at)
+                end = page.find(">", close) if close >= 0 else -1
+                yield " "
+                at = size if end < 0 else end + 1
+                continue
+            if opens:
+                self._tag(name, page, lowered, begin, at)
+            yield "\n" if name in LINES else ""
+        yield page[at:]
+
+    def _tag(self, name: str, page: str, lowered: str, begin: int, end: int) -> None:
+        if name == "a" and (found := _HREF.search(page, begin, end)):
+            self.links.append(html.unescape(next(x for x in found.groups() if x is not None)))
+        elif name == "meta" and self.charset is None and (found := _CHARSET.search(page, begin, end)):
+            self.charset = found[1]
+        elif name == "title" and self.titled is None:
+            self.titled = close = lowered.find("</title", end)  # looked for once: where the first is not closed, none is
+            self.title = " ".join(Page(page[end:close]).text.split()) if close >= 0 else None
+
+
 def page_text(page: str) -> str:
-    """Visible text: one line for each block, runs of blanks as one, no empty lines."""
-    t = _TAG.sub("", _BREAK.sub("\n", _SKIP.sub(" ", page)))
-    lines = (re.sub(r"[^\S\n]+", " ", x).strip() for x in html.unescape(t).split("\n"))
-    return "\n".join(x for x in lines if x)
+    return Page(page).text
 
 
 def serialize(headers: list[tuple[str, str | None]], block: bytes) -> bytes:
@@ -77,23 +140,23 @@ def derive_one(response_id: str, uri: str | None, date: str, http: str, payload:
     raw = payload.encode("utf-8", "surrogatepass")
     source = digest(raw)
     meta_id, conv_id = record_id(response_id, "metadata"), record_id(response_id, "conversion")
-    text = page_text(payload)
-    title = _TITLE.search(payload)
-    charset = _CHARSET.search(payload)
+    page = Page(payload)
     status, *lines = [x for x in http.replace("\r\n", "\n").split("\n") if x]
     fields = [("http-status", status), *((f"http-header-{k.strip().lower()}", v.strip()) for k, _, v in (x.partition(":") for x in lines)), ("source-payload-digest", source), ("source-payload-length", str(len(raw)))]
-    fields += [("title", re.sub(r"\s+", " ", html.unescape(_TAG.sub("", title[1]))).strip())] if title else []
-    fields += [("charset", charset[1])] if charset else []
-    fields += [("outlink", html.unescape(a or b or c)) for a, b, c in _LINK.findall(_SKIP.sub(" ", payload))]
-    blocks = [("metadata", meta_id, conv_id, "application/warc-fields", "".join(f"{k}: {_value(v)}\r\n" for k, v in fields)), ("conversion", conv_id, meta_id, "text/plain; charset=utf-8", text)]
+    fields += [("conversion-record", conv_id)]
+    fields += [("title", page.title)] if page.title is not None else []
+    fields += [("charset", page.charset)] if page.charset else []
+    fields += [("outlink", x) for x in page.links]
+    blocks = [("metadata", meta_id, conv_id, "application/warc-fields", "".join(f"{k}: {_value(v)}\r\n" for k, v in fields)), ("conversion", conv_id, meta_id, "text/plain; charset=utf-8", page.text)]
     out = []
     for kind, own, other, content, block in blocks:
         body = block.encode("utf-8", "surrogatepass")
+        beside = response_id if kind == "metadata" else None
         headers = [
             ("WARC-Type", kind), ("WARC-Record-ID", own), ("WARC-Date", date), ("WARC-Target-URI", uri), ("WARC-Refers-To", response_id), ("WARC-Refers-To-Target-URI", uri), ("WARC-Refers-To-Date", date),
-            ("WARC-Concurrent-To", other), ("WARC-Block-Digest", digest(body)), ("Content-Type", content), ("Content-Length", str(len(body))),
+            ("WARC-Concurrent-To", beside), ("WARC-Block-Digest", digest(body)), ("Content-Type", content), ("Content-Length", str(len(body))),
         ]
-        out.append({"record_type": kind, "record_id": own, "refers_to": response_id, "concurrent_to": other, "target_uri": uri, "content_type": content, "content_length": len(body), "block_digest": digest(body), "source_digest": source, "block": block, "record": serialize(headers, body)})
+        out.append({"record_type": kind, "record_id": own, "refers_to": response_id, "concurrent_to": beside, "linked_to": other, "target_uri": uri, "content_type": content, "content_length": len(body), "block_digest": digest(body), "source_digest": source, "block": block, "record": serialize(headers, body)})
     return out
 
 

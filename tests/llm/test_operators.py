@@ -5,6 +5,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -147,6 +148,55 @@ def test_secret_digest_query(spark):
         assert got[r["doc_id"]] == hashlib.sha256(",".join(secret_truth(r["text"])).encode()).hexdigest()
 
 
+def test_many_matches_in_one_text_take_seconds(spark):
+    n = 50_000
+    value = "ghp_" + "Zz9Yy8Xx7Ww6Vv5Uu4Tt3"
+    long = "é token=abcdef1 " * n
+    rows = [(1, long, "en", "s1"), (2, f"x {value} 😀 AKIA{'Q' * 20} token={'f' * 30} end", "en", "s2")]
+    df = documents(spark, rows)
+    began = time.perf_counter()
+    out = {r["doc_id"]: r for r in secrets.scan_secrets(df, "doc_id", "text", "source", "doc_id").select("doc_id", secrets.span_text("base").alias("b")).collect()}
+    assert out[1]["b"] == ",".join(secret_truth(long))
+    masked = {r["doc_id"]: r["text"] for r in secrets.mask_secrets(df, "doc_id", "text", "source", "doc_id").collect()}
+    assert masked == {1: "é <SECRET> " * n, 2: "x <SECRET> 😀 <SECRET> <SECRET> end"}
+    assert time.perf_counter() - began < 60
+
+
+def added_truth(rows, owners=3, repos=20):
+    """All spans by plain Python: base ones, and wider ones whose value few owners and repositories hold and that is no placeholder."""
+    found, holders = {}, collections.defaultdict(set)
+    for i, t, _, src in rows:
+        spans = []
+        for k, (kind, rx, group, least) in enumerate(secrets.BASE + secrets.WIDER):
+            for m in re.finditer(rx, t or "", re.A):
+                if len(m[group]) >= least:
+                    spans.append((m.start(), k, kind, m.end(), m[group]))
+                    holders[m[group]].add((src, i))
+        found[i] = spans
+    out = {}
+    for i, spans in found.items():
+        def live(v, kind):
+            if len({s for s, _ in holders[v]}) >= owners or len(holders[v]) >= repos:
+                return False
+            body = re.sub(r"-----[A-Z ]+-----", "", v)
+            if kind in secrets.LONG_KINDS:
+                return 2 * len(re.sub(secrets.PLACEHOLDERS, "", body)) > len(body)
+            return not re.search(secrets.PLACEHOLDERS, v)
+
+        out[i] = ",".join(f"{kind}:{a}:{z}" for a, k, kind, z, v in sorted(spans) if k < len(secrets.BASE) or live(v, kind))
+    return out
+
+
+def test_added_spans_equal_brute_force(spark):
+    r = random.Random(12)
+    letters = "ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz0123456789"
+    line = lambda n: "".join(r.choice(letters) for _ in range(n))
+    pool = ["ghp_" + line(24), "sk_live_" + line(14), "eyJ" + ".".join(line(16) for _ in range(3)), line(36) + "aB3", "xoxb-test-" + line(12), "AIza" + line(34), "token = '" + line(12) + "'", "AKIA" + "Z9X8" * 5, "-----BEGIN RSA PRIVATE KEY-----\n" + line(60) + "\n-----END RSA PRIVATE KEY-----"]
+    rows = [(i, " ".join(r.choice([*pool, "ghp_" + line(24), line(40), "plain é 😀 words"]) for _ in range(r.randrange(1, 6))), "en", f"s{r.randrange(2 if i % 2 else 9)}") for i in range(60)] + [(90, None, "en", "s"), (91, "", "en", None)]
+    out = {x["doc_id"]: x["s"] for x in secrets.scan_secrets(documents(spark, rows), "doc_id", "text", "source", "doc_id").select("doc_id", secrets.span_text("spans").alias("s")).collect()}
+    assert out == added_truth(rows)
+
+
 # ---- 3 mixing
 
 def test_mix_meets_targets(spark):
