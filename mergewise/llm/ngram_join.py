@@ -291,8 +291,11 @@ def classified(df: DataFrame, id_col: str, text_col: str, width: int, percent: i
     lacking = lambda a, b: count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}"))) for c in SIGNATURE)
     lacked = lambda a, b: count(F.col(f"{c}{a}").bitwiseAND(F.bitwise_not(F.col(f"{c}{b}").bitwiseOR(F.col(f"{v}{b}")))) for c, v in zip(SIGNATURE, VARYING))
     able = lambda x, y, less: (F.least(F.col(x) - less("", "_"), F.col(y) - less("_", "")) * (100 + percent) >= (F.col(x) + F.col(y)) * percent)
-    # round 1: one pivot for each group, and each group's members against the group's first
-    pivot = stage(posts.groupBy("token").agg(F.min(F.struct("gid", "n", "pos")).alias("p")).select("token", F.col("p.gid").alias("pg"), F.col("p.n").alias("pn"), F.col("p.pos").alias("pp")), "pivots")
+    # round 1: one pivot for each group, and each group's members against the group's first. A token's pivot is the group that shares most of its
+    # prefix with others: copies put shingles of their own changes first, the text that they were made from does not
+    degree = posts.groupBy("gid").agg(F.count(F.lit(1)).alias("degree"))
+    chosen = posts.join(degree, "gid").groupBy("token").agg(F.max_by(F.struct("gid", "n", "pos"), F.struct("degree", -F.col("gid"))).alias("p"))
+    pivot = stage(chosen.select("token", F.col("p.gid").alias("pg"), F.col("p.n").alias("pn"), F.col("p.pos").alias("pp")), "pivots")
     star = posts.join(pivot, "token").where((F.col("gid") != F.col("pg")) & close("n", "pn", "pos", "pp"))
     best = star.groupBy("gid", "pg").count().groupBy("gid").agg(F.max_by("pg", F.struct("count", -F.col("pg"))).alias("b"))
     tried = stage(best.select(F.col("gid").alias("a"), "b").unionByName(members.where("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))), "pairs")
