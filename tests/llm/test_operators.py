@@ -223,12 +223,43 @@ def test_shares_stop_at_the_cap():
     assert mixing.capped_shares(np.array([10.0, 100.0]), np.array([3.0, 1.0]), 100, 2).tolist() == [20.0, 80.0]
 
 
-def test_balance_with_two_margins(spark):
-    cells = spark.createDataFrame([("a", "x", 100), ("a", "y", 50), ("b", "x", 30), ("b", "y", 120)], "s string, l string, tokens long")
-    lam = mixing.balance(cells, ["s", "l"], [{"a": 120.0, "b": 180.0}, {"x": 140.0, "y": 160.0}], 3.0)
-    rate = lambda s, l: min(3.0, math.exp(lam[0][s] + lam[1][l]))
-    assert 100 * rate("a", "x") + 50 * rate("a", "y") == pytest.approx(120, abs=0.01)
-    assert 100 * rate("a", "x") + 30 * rate("b", "x") == pytest.approx(140, abs=0.01)
+def test_source_multipliers_meet_goals_at_any_class_multipliers():
+    r = np.random.default_rng(2)
+    for _ in range(50):
+        t = r.integers(0, 1000, (20, 5)).astype(float) * (r.random((20, 5)) < 0.7)
+        goal = r.uniform(0, 2, 20) * t.sum(axis=1)
+        mu = r.normal(0, 2, 5)
+        lam = mixing.source_multipliers(t, goal, mu, 2.0)
+        assert np.allclose((t * np.minimum(2.0, np.exp(lam[:, None] + mu))).sum(axis=1), goal, rtol=1e-9, atol=1e-6)
+
+
+def test_balance_equals_a_dense_solver(spark):
+    """Both margins against the primal optimum by damped steps on the whole dual."""
+    t = np.array([[100.0, 50, 10], [30, 120, 60], [5, 5, 200]])
+    goal, classes = np.array([120.0, 180, 250]), np.array([140.0, 170, 240])
+    df = spark.createDataFrame([([int(x) for x in row], float(g)) for row, g in zip(t, goal)], "tokens array<long>, goal double")
+    mu = mixing.balance(df, classes, 2.0, price=1e-9)
+    rate = np.minimum(2.0, np.exp(mixing.source_multipliers(t, goal, mu, 2.0)[:, None] + mu))
+    assert np.allclose((t * rate).sum(axis=1), goal) and np.allclose((t * rate).sum(axis=0), classes, rtol=1e-4)
+    lam, nu = np.zeros(3), np.zeros(3)
+    for _ in range(20000):
+        m = t * np.minimum(2.0, np.exp(lam[:, None] + nu))
+        lam += 0.2 * (goal - m.sum(axis=1)) / t.sum(axis=1)
+        m = t * np.minimum(2.0, np.exp(lam[:, None] + nu))
+        nu += 0.2 * (classes - m.sum(axis=0)) / t.sum(axis=0)
+    assert np.allclose(t * rate, t * np.minimum(2.0, np.exp(lam[:, None] + nu)), rtol=1e-3, atol=0.05)
+
+
+def test_length_classes_keep_their_shares_where_they_can(spark):
+    r = random.Random(3)
+    rows = [(i, "w " * (r.choice([3, 30, 300]) if i % 3 else r.choice([30, 300])), "en", f"s{i % 3}") for i in range(900)]
+    out = mixing.mix_sources(documents(spark, rows), "doc_id", "source", "text").collect()
+    size, taken = collections.Counter(), collections.Counter()
+    for x in out:
+        size[x["length_class"]] += x["size"]
+        taken[x["length_class"]] += x["taken"]
+    assert all(taken[k] / sum(taken.values()) == pytest.approx(size[k] / sum(size.values()), abs=0.01) for k in size)
+    assert len({round(x["rate"], 6) for x in out if x["source"] == "s0"}) > 1
 
 
 # ---- 4 katz
