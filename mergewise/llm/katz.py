@@ -6,8 +6,8 @@ seen and alpha(u v) p(w | v) elsewhere, p(w | v) likewise from bigrams and singl
 context's own continuations, so that every distribution sums to one. Mass that discounting frees among single words goes to one
 class of unknown words.
 
-1. Counting. A chunk of texts sends each of its distinct trigrams once, with its training count, to the bucket of its middle word: there
-   the trigrams, their bigrams (v, w) and both contexts meet. Buckets merge their chunks and store the counts.
+1. Counting, over two shares of the documents one after the other. A chunk of texts sends each of its distinct trigrams once, with its training count, to the bucket of its middle word: there
+   the trigrams, their bigrams (v, w) and both contexts meet. Buckets merge their chunks and store the counts, and then both shares' counts.
 2. Word totals. Buckets send partial word counts to the words' own buckets, which answer with totals.
 3. Tables. Each bucket stores, for its middle words, single words, bigrams and trigrams with their counts and each context's alpha.
 4. Scoring, WAVES times over a share of the documents so that less waits on disk: chunks ask each bucket for their distinct trigrams, buckets look
@@ -40,7 +40,11 @@ DISCOUNTED = 5
 HOT, HOT_DOCS = 1024, 4000
 CHUNK_TEXT = 8 << 20
 #: Passes of the scoring step, each over the documents of one share of a hash.
-WAVES = 2
+WAVES = 3
+#: Words of the sample that messages name by their rank instead of their hash (this changes the messages' size only).
+COMMON = 1 << 16
+#: Bytes of input for each bucket.
+BUCKET = 4 << 20
 _START, _END = U64(0x9AE16A3B2F90404F), U64(0xC3A5C85C97CB3127)
 _DT = [np.uint8, np.uint16, np.uint32, np.uint64, np.int64, np.float64, np.float32]
 _K = DISCOUNTED + 1
@@ -129,8 +133,9 @@ def _keys(v: np.ndarray, u: np.ndarray, w: np.ndarray, n: int):
     return key, lambda k: (pairs[k // U64(n)] // n, pairs[k // U64(n)] % n, (k % U64(n)).astype(np.int64))
 
 
-def _sample_hot(src: DataFrame, share: float) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted hashes of the middle words, and of the pairs, that have at least this share of a sample's tokens; the start marker and its pair are always among them."""
+def _sample(src: DataFrame, share: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """From a sample of documents: sorted hashes of the middle words, and of the pairs, that have at least this share of its tokens (the start marker and its pair are
+    always among them), and the hashes of its COMMON most frequent words, frequent first."""
 
     def count(batches):
         for b in text_slices(batches, "_text"):
@@ -142,7 +147,7 @@ def _sample_hot(src: DataFrame, share: float) -> tuple[np.ndarray, np.ndarray]:
             h = hashes[codes]
             pairs, m = np.unique(fold([h[:-1][inside], h[1:][inside]], 2), return_counts=True) if len(h) > 1 else (np.zeros(0, U64), np.zeros(0, np.int64))
             for kind, x, c in ((0, hashes, n), (1, pairs, m)):
-                top = np.argsort(-c, kind="stable")[: 4 * HOT]
+                top = np.argsort(-c, kind="stable")[: 4 * HOT if kind else COMMON]
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(top), kind, np.int32)), pa.array(x[top].view(np.int64)), pa.array(c[top].astype(np.int64))], names=["kind", "h", "n"])
             yield pa.RecordBatch.from_arrays([pa.array([2], pa.int32()), pa.array([0], pa.int64()), pa.array([len(codes) + b.num_rows], pa.int64())], names=["kind", "h", "n"])
 
@@ -155,13 +160,16 @@ def _sample_hot(src: DataFrame, share: float) -> tuple[np.ndarray, np.ndarray]:
     for kind, own in ((0, [_START]), (1, [fold([np.array([_START]), np.array([_START])], 2)[0]])):
         rows = sums.where(f"kind = {kind}").where(F.col("n") >= max(2.0, share * tokens)).orderBy(F.desc("n"), "h").limit(HOT).collect()
         out.append(np.unique(np.concatenate([np.array([r["h"] for r in rows], np.int64).view(np.uint64), np.array(own, np.uint64)])))
-    return out[0], out[1]
+    first = sums.where("kind = 0").orderBy(F.desc("n"), "h").limit(COMMON).toArrow().column("h")
+    marks = np.array([_START, _END], np.uint64)
+    found = first.to_numpy().view(np.uint64) if len(first) else np.zeros(0, np.uint64)
+    return out[0], out[1], np.concatenate([marks, found[~np.isin(found, marks)]])
 
 
 class _Listed:
     """A chunk's distinct trigrams (v, u, w: places among its words), ordered by bucket and then by v, u, w, with the documents that hold them."""
 
-    def __init__(self, texts: pa.Array, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray):
+    def __init__(self, texts: pa.Array, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, common: tuple[np.ndarray, np.ndarray]):
         flat, off = words_of(texts)
         codes, _, hashes = word_hashes(flat)
         docs, self.size = len(off) - 1, np.diff(off) + 1
@@ -172,6 +180,9 @@ class _Listed:
         rank = np.empty_like(by)
         rank[by] = np.arange(len(by))
         self.name, home = name[by], home[by]
+        is_common, at = _among(common[0], self.name)
+        self.n_common = len(common[0])
+        self.slot = np.where(is_common, common[1][at], -1) if self.n_common else np.full(len(name), -1, np.int64)
         n, ends = len(name), np.cumsum(self.size) - 1
         w = np.full(int(self.size.sum()), rank[-1], np.int64)
         inner = np.ones(len(w), bool)
@@ -226,18 +237,28 @@ class _Listed:
                 used = np.flatnonzero(mark)
             else:
                 used = np.unique(np.concatenate([v, u, w]))
-            by = np.argsort(self.name[used])
-            rank = np.empty_like(by)
-            rank[by] = np.arange(len(by))
-            place = lambda x: rank[np.searchsorted(used, x)]  # noqa: E731, B023
-            yield int(k), at, trigram_arrays(self.name[used][by], place(v), place(u), place(w))
+            rare = used[self.slot[used] < 0]
+            rare = rare[np.argsort(self.name[rare])]
+            self.slot[rare] = self.n_common + np.arange(len(rare))
+            yield int(k), at, trigram_arrays(self.name[rare], self.slot[v], self.slot[u], self.slot[w], self.n_common)
+            self.slot[rare] = -1
 
 
-def trigram_arrays(words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> list[np.ndarray]:
-    """Sorted words as differences, and trigrams (grouped by v, then u) as nested runs."""
+def _steps(words: np.ndarray) -> np.ndarray:
+    """Sorted hashes as differences."""
     with np.errstate(over="ignore"):
-        steps = np.diff(words, prepend=U64(0))
-    heads = _runs(v * (len(words) + 1) + u)
+        return np.diff(words, prepend=U64(0))
+
+
+def _from_steps(steps: np.ndarray) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return np.cumsum(steps, dtype=np.uint64)
+
+
+def trigram_arrays(words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray, n_common: int = 0) -> list[np.ndarray]:
+    """Sorted words, numbered from n_common on, as differences, and trigrams (grouped by v, then u) as nested runs."""
+    steps = _steps(words)
+    heads = _runs(v * (n_common + len(words) + 1) + u)
     top = _runs(v[heads])
     return [steps, _small(v[heads][top]), _small(_lengths(top, len(heads))), _small(u[heads]), _small(_lengths(heads, len(v))), _small(w)]
 
@@ -245,19 +266,20 @@ def trigram_arrays(words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarra
 def trigrams_of(arrays: list[np.ndarray]) -> tuple[np.ndarray, ...]:
     """words, v, u, w, and where contexts begin, from trigram_arrays."""
     steps, v, vn, u, un, w = arrays
-    with np.errstate(over="ignore"):
-        words = np.cumsum(steps, dtype=np.uint64)
+    words = _from_steps(steps)
     un = un.astype(np.int64)
     return words, np.repeat(np.repeat(v.astype(np.int64), vn), un), np.repeat(u.astype(np.int64), un), w.astype(np.int64), np.cumsum(un) - un
 
 
-def _chunks(batches, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray):
+def _chunks(batches, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, common: np.ndarray):
     """(number, rows, their trigrams) of each chunk of this task."""
+    by = np.argsort(common)
+    ranks = (common[by], by)
     part, seq = TaskContext.get().partitionId(), 0
     for b in text_slices(batches, "_text", CHUNK_TEXT):
         for a in range(0, b.num_rows, 65536):
             s = b.slice(a, 65536)
-            yield (part << 24) + seq, s, _Listed(s.column("_text"), n_buckets, hot, hot_pairs)
+            yield (part << 24) + seq, s, _Listed(s.column("_text"), n_buckets, hot, hot_pairs, ranks)
             seq += 1
 
 
@@ -269,9 +291,9 @@ _COUNTED = ("bucket", "data")
 _ASKED = ("bucket", "kind", "dest", "data")
 
 
-def _counted(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray):
+def _counted(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray, common: np.ndarray):
     """Rows (bucket, data): a chunk's trigrams of a bucket with their training counts."""
-    for _, s, listed in _chunks(batches, len(names), hot, hot_pairs):
+    for _, s, listed in _chunks(batches, len(names), hot, hot_pairs, common):
         train = np.asarray(s.column("_train"), bool)
         seen = _add(listed.times * train[listed.doc], listed.head)
         rows = [(int(names[k]), pack(*x, _small(seen[at]))) for k, at, x in listed.messages()]
@@ -326,24 +348,41 @@ def _class(c: np.ndarray) -> np.ndarray:
     return np.where(c <= DISCOUNTED, c, 0)
 
 
-def _merged(blobs: list) -> tuple[np.ndarray, ...]:
+def _merged(blobs: list, common: np.ndarray) -> tuple[np.ndarray, ...]:
     """words, v, u, w and count of a bucket's distinct trigrams, in order."""
     parts = [unpack(x) for x in blobs]
-    lists = [trigrams_of(p[:6]) for p in parts]
-    words = np.unique(np.concatenate([x[0] for x in lists]))
-    places = [np.searchsorted(words, x[0]) for x in lists]
-    v, u, w = (np.concatenate([m[x[i]] for m, x in zip(places, lists)]) for i in (1, 2, 3))
-    count = np.concatenate([p[6] for p in parts]).astype(np.int64)
-    key, apart = _keys(v, u, w, len(words))
+    words = np.unique(np.concatenate([common, *(_from_steps(p[0]) for p in parts)]))
+    placed = np.searchsorted(words, common)
+    keys, counts, apart = [], [], None
+    for p in parts:
+        rare, v, u, w, _ = trigrams_of(p[:6])
+        place = np.concatenate([placed, np.searchsorted(words, rare)])
+        if len(words) < 1 << 21:
+            key, apart = _keys(place[v], place[u], place[w], len(words))
+        else:
+            key = np.stack([place[v], place[u], place[w]])
+        keys.append(key)
+        counts.append(p[6])
+    del parts
+    key, count = np.concatenate(keys, axis=-1), np.concatenate(counts)
+    del keys, counts
+    if apart is None:
+        key, apart = _keys(*key, len(words))
     by = np.argsort(key, kind="stable")
     key = key[by]
     heads = _runs(key)
-    return words, *apart(key[heads]), _add(count[by], heads)
+    count = _add(count[by].astype(np.int64), heads)
+    del by
+    v, u, w = apart(key[heads])
+    used = np.zeros(len(words), bool)
+    used[v] = used[u] = used[w] = True
+    rank = np.cumsum(used) - 1
+    return words[used], rank[v], rank[u], rank[w], count
 
 
 def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, sums: _Sums) -> list[tuple]:
-    """Rows (bucket, kind, dest, data): 5 the bucket's counts; 0 words with partial counts and, for hot middle words before them, partial bigram counts; 2 sums."""
-    words, v, u, w, c = _merged(blobs)
+    """From the shares' merged counts, rows (bucket, kind, dest, data): 5 the bucket's counts; 0 words with partial counts and, for hot middle words before them, partial bigram counts; 2 sums."""
+    words, v, u, w, c = _merged(blobs, np.zeros(0, np.uint64))
     n = len(words)
     is_hot, hot_at = _among(hot, words)
     asked = np.flatnonzero(np.bincount(w, minlength=n))
@@ -361,7 +400,7 @@ def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, ho
     for k, at in _dealt(words[asked], n_buckets):
         m = links[at]
         pick = np.repeat(start[at] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
-        rows.append((bucket, 0, k, pack(words[asked[at]], _small(local[at]), _small(m), _small(link[pick] % len(hot)), _small(link_count[pick]))))
+        rows.append((bucket, 0, k, pack(_steps(words[asked[at]]), _small(local[at]), _small(m), _small(link[pick] % len(hot)), _small(link_count[pick]))))
     cold = ~is_hot[v] & seen
     by = np.argsort(v[cold] * n + w[cold], kind="stable")
     key = (v[cold] * n + w[cold])[by]
@@ -375,7 +414,7 @@ def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, ho
 
 def _word_totals(rows: list[tuple], n_hot: int, sums: _Sums) -> list[tuple]:
     """From (bucket, data) of all that ask a word bucket: rows (bucket, kind, data), 0 totals of words and of their links as asked, 2 sums."""
-    asks = [(src, *unpack(data)) for src, data in rows]
+    asks = [(src, _from_steps(x[0]), *x[1:]) for src, x in ((src, unpack(data)) for src, data in rows)]
     words, at_word = np.unique(np.concatenate([a[1] for a in asks]), return_inverse=True)
     total = np.bincount(at_word, np.concatenate([a[2] for a in asks]).astype(float), len(words)).astype(np.int64)
     links = np.concatenate([a[3] for a in asks]).astype(np.int64)
@@ -467,7 +506,7 @@ def _table(data: bytes, replies: list[tuple], m: dict, n_buckets: int) -> tuple[
 class _Lookup:
     """A bucket's stored table, evaluated recursively."""
 
-    def __init__(self, data: bytes, m: dict):
+    def __init__(self, data: bytes, m: dict, common: np.ndarray):
         a = unpack(data)
         self.m = m
         self.words, v, u, self.w, self.heads = trigrams_of(a[:6])
@@ -480,15 +519,20 @@ class _Lookup:
         self.v, run, bw, self.bc = a[9].astype(np.int64), a[10].astype(np.int64), a[11].astype(np.int64), a[12].astype(np.int64)
         self.bi = np.repeat(self.v, run) * self.n + bw
         self.norm2, self.alpha2 = a[14] / np.maximum(a[13].astype(np.int64), 1), a[15]
+        self.common = (common, *self._placed(common))
 
-    def evaluate(self, words: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """log10 p(w | u v) and the training count of w for trigrams over other words."""
-        m = self.m
+    def _placed(self, words: np.ndarray) -> tuple[np.ndarray, ...]:
+        """Of other words: whether and where the table has them, their training counts and probabilities, whether and where they are hot."""
         known, at = _among(self.words, words)
         at = np.where(known, at, self.n)
         cw = np.append(self.cw, 0)[at]
-        p1 = _single(cw, m)[w]
-        is_hot, hot_at = _among(m["hot"], words)
+        return known, at, cw, _single(cw, self.m), *_among(self.m["hot"], words)
+
+    def evaluate(self, rare: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """log10 p(w | u v) and the training count of w for trigrams over the common words and others."""
+        m = self.m
+        words, known, at, cw, p1, is_hot, hot_at = (np.concatenate(x) for x in zip(self.common, (rare, *self._placed(rare))))
+        p1 = p1[w]
         has_v, iv = _among(self.v, at[v])
         alpha2 = np.where(is_hot[v], m["hot_alpha"][hot_at[v]], np.where(has_v, self.alpha2[iv] if len(self.v) else 1.0, 1.0))
         two, ib = _among(self.bi, np.where(known[v] & known[w], at[v] * self.n + at[w], -1))
@@ -527,19 +571,32 @@ def _blobs(table, col: str = "data") -> list[bytes]:
     return [x.as_buffer().to_pybytes() for x in table.column(col)]
 
 
-def build_tables(src: DataFrame, parts: int, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray) -> tuple[DataFrame, str, dict]:
+def build_tables(src: DataFrame, parts: int, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray, common: np.ndarray) -> tuple[DataFrame, str, dict]:
     """(the n-gram tables by bucket, their path, the global model) of the rows of src (_id, _text, _train)."""
     spark, n_buckets = src.sparkSession, len(names)
     sums = _Sums(len(hot), len(hot_pairs))
-    counted = src.mapInArrow(lambda it: _counted(it, names, hot, hot_pairs), "bucket int, data binary").repartition(parts, "bucket")
+    ranks = spark.sparkContext.broadcast(common)  # at most COMMON words
 
     def merge(key, table):
-        rows = _stored_counts(key[0].as_py(), _blobs(table), n_buckets, hot, hot_pairs, sums)
+        words, v, u, w, c = _merged(_blobs(table), ranks.value)
+        return _table_of([(key[0].as_py(), pack(*trigram_arrays(words, v, u, w), _small(c)))], _COUNTED, pa.int32(), pa.binary())
+
+    shares = []
+    for k in range(2):
+        share = src.where(_share(k, 2))
+        counted = share.mapInArrow(lambda it: _counted(it, names, hot, hot_pairs, ranks.value), "bucket int, data binary").repartition(parts, "bucket")
+        shares.append(_bucketed(counted.groupBy("bucket").applyInArrow(merge, "bucket int, data binary"), parts))
+        del counted
+        release(spark)
+
+    def both(key, left, right):
+        rows = _stored_counts(key[0].as_py(), _blobs(left) + _blobs(right), n_buckets, hot, hot_pairs, sums)
         return _table_of(rows, _ASKED, pa.int32(), pa.int32(), pa.int32(), pa.binary())
 
-    counts, counts_path = _bucketed(counted.groupBy("bucket").applyInArrow(merge, "bucket int, kind int, dest int, data binary"), parts)
-    del counted
-    release(spark)
+    (one, one_path), (two, two_path) = shares
+    counts, counts_path = _bucketed(one.groupBy("bucket").cogroup(two.groupBy("bucket")).applyInArrow(both, "bucket int, kind int, dest int, data binary"), parts)
+    for path in (one_path, two_path):
+        discard(spark, path)
 
     def reply(key, table):
         rows = [(b, key[0].as_py(), k, x) for b, k, x in _word_totals(list(zip(table.column("bucket").to_pylist(), _blobs(table))), len(hot), sums)]
@@ -573,9 +630,14 @@ def build_tables(src: DataFrame, parts: int, names: np.ndarray, hot: np.ndarray,
     return tables.where("kind = 0").select("bucket", "data"), path, model
 
 
-def _asked(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray):
+def _share(k: int, of: int):
+    """Rows of one of several shares of the documents, by a hash."""
+    return F.pmod(F.xxhash64("_id", F.length("_text")), F.lit(of)) == k
+
+
+def _asked(batches, names: np.ndarray, hot: np.ndarray, hot_pairs: np.ndarray, common: np.ndarray):
     """Rows (bucket, chunk, kind, data): 0 a chunk's trigrams of a bucket, 1 a chunk's documents and which trigrams they hold."""
-    for chunk, s, listed in _chunks(batches, len(names), hot, hot_pairs):
+    for chunk, s, listed in _chunks(batches, len(names), hot, hot_pairs, common):
         rows = [(int(names[k]), chunk, 0, pack(*x)) for k, _, x in listed.messages()]
         sink = pa.BufferOutputStream()
         with pa.ipc.new_stream(sink, pa.schema([("id", s.column("_id").type)])) as out:
@@ -603,17 +665,18 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train, hot_share: flo
     """
     spark = df.sparkSession
     src = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.coalesce(train, F.lit(False)).alias("_train"))
-    parts = buckets_for(df, 12 << 20)
+    parts = buckets_for(df, BUCKET)
     names = _bucket_names(spark, parts)
-    hot, hot_pairs = _sample_hot(src, 1 / (4 * len(names)) if hot_share is None else hot_share)
-    tables, _, model = build_tables(src, parts, names, hot, hot_pairs)
+    hot, hot_pairs, common = _sample(src, 1 / (4 * len(names)) if hot_share is None else hot_share)
+    tables, _, model = build_tables(src, parts, names, hot, hot_pairs, common)
     release(spark)
+    ranks = spark.sparkContext.broadcast(common)
     small = {k: model[k] for k in ("tokens", "types")}
     sent = spark.sparkContext.broadcast(model)
 
     def answer(key, left, right):
         kinds, chunks, blobs = left.column("kind").to_pylist(), left.column("chunk").to_pylist(), _blobs(left)
-        look = [_Lookup(x, sent.value) for x in _blobs(right)]
+        look = [_Lookup(x, sent.value, ranks.value) for x in _blobs(right)]
         rows = []
         for kind, chunk, x in zip(kinds, chunks, blobs):
             if kind == 0:
@@ -630,8 +693,8 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train, hot_share: flo
 
     out = None
     for k in range(WAVES):
-        share = src.where(F.pmod(F.xxhash64("_id", F.length("_text")), F.lit(WAVES)) == k)
-        asked = share.mapInArrow(lambda it: _asked(it, names, hot, hot_pairs), "bucket int, chunk long, kind int, data binary").repartition(parts, "bucket")
+        share = src.where(_share(k, WAVES))
+        asked = share.mapInArrow(lambda it: _asked(it, names, hot, hot_pairs, ranks.value), "bucket int, chunk long, kind int, data binary").repartition(parts, "bucket")
         answers = asked.groupBy("bucket").cogroup(tables.groupBy("bucket")).applyInArrow(answer, "chunk long, bucket int, kind int, data binary")
         scored = stage(answers.groupBy("chunk").applyInArrow(total, kinds), "scores")
         del asked, answers
