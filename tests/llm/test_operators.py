@@ -544,6 +544,28 @@ def test_long_quotes_of_longer_items_are_found(spark):
     assert got == [(100 + k, i) for k, (i, _, _) in enumerate(quotes)]
 
 
+def test_paraphrases_by_synonyms_are_found(spark):
+    """Each idea has two words; texts follow ideas and use either. Items use the first words, paraphrases mostly the second, which occur in no item."""
+    r = random.Random(21)
+    n = 240
+    word = lambda i, k: f"{'ab'[k]}{i:03d}{'xyz'[i % 3]}"
+    walk = lambda size, at: [(at + 3 * j + r.randrange(2)) % n for j in range(size)]
+    say = lambda ideas, second: " ".join(word(i, int(r.random() < second)) for i in ideas)
+    items, rows, truth = [], [(i, say(walk(120, r.randrange(n)), 0.5), "en", "s") for i in range(400)], set()
+    for k in range(20):
+        ideas = walk(40, 12 * k)
+        items.append((k, " ".join(word(i, 0) for i in ideas)))
+        rows.append((1000 + k, f"{say([r.randrange(n) for _ in range(40)], 0.5)} {say(ideas, 0.55)} {say([r.randrange(n) for _ in range(40)], 0.5)}", "en", "s"))
+        truth.add((1000 + k, k))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(x["doc_id"], x["item_id"]) for x in decontaminate.find_leaks(documents(spark, rows), bench, "doc_id", "text").collect()}
+    assert len(got & truth) >= 0.9 * len(truth)
+    lexical = [k for d, k in truth if len(set(items[k][1].split()) & set(next(t for i, t, *_ in rows if i == d).split())) < 0.6 * len(set(items[k][1].split()))]
+    assert len(lexical) >= 10  # most could not be found by equal words
+    others = [(5000 + i, " ".join(f"q{r.randrange(900)}" for _ in range(150)), "en", "s") for i in range(60)]
+    assert not {x["doc_id"] for x in decontaminate.find_leaks(documents(spark, rows + others), bench, "doc_id", "text").collect()} & {i for i, *_ in others}
+
+
 def test_bit_parallel_lcs():
     r = random.Random(8)
     for _ in range(100):
