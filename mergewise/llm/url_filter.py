@@ -3,7 +3,13 @@
 Each rule is a regular expression with the literal tokens that every URL it fits must hold. Token frequencies over
 all URLs choose each rule's rarest token as its index key. A URL's own tokens fetch candidate rules from a two-level
 literal table, and only those candidates run their expressions. The whole decision is one projection without a
-shuffle, so hot hosts and repeated rows cost nothing extra. Rule sets beyond INLINE_RULES go through a join instead.
+shuffle, so hot hosts and repeated rows cost nothing extra. Rule sets beyond INLINE_RULES, too large for an expression, are joined by token
+with each distinct target instead; both ways decide alike.
+
+Rules are site rules (host and subdomains, path prefix), words, and lines of a pattern syntax: * stands for anything, ^ for one character that is no
+letter, digit, "_", "-", "." or "%" (or the end), | at an end for the start or end of the target, || for the start of the host or of one of its
+labels; @@ in front makes an exception. Patterns do not care for case. Site rules win over exceptions, these over other rules, then the longer rule,
+then the earlier one.
 
 Defined cases: a null URL or one without "://" has empty host and path and gets the default verdict unless a rule
 fits the empty string; rules without any complete literal token are candidates for every URL; an empty rule set gives
@@ -21,19 +27,21 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Rules that fit into the query itself; larger sets are joined.
-INLINE_RULES = 20_000
+INLINE_RULES = 1_000
+#: Tiers, from the weakest: words and patterns, exceptions, site rules (the only ones whose names are returned as rule).
+PATTERN, EXCEPTION, SITE = 0, 1, 2
 _SPLIT = "[^a-z0-9]+"
 
 
 @dataclass(frozen=True)
 class Rule:
-    """name is reported when tier is 1 (site rules); tier 0 rules only give a verdict. Higher tier, then longer, wins."""
+    """tokens: lower-case runs of a-z and 0-9 that the target of every URL it fits holds between other characters. Higher tier, then longer name, wins."""
 
     name: str
     verdict: str
     pattern: str
     tokens: tuple[str, ...]
-    tier: int = 1
+    tier: int = SITE
 
 
 def site_rule(verdict: str, host: str, path: str) -> Rule:
@@ -45,7 +53,25 @@ def site_rule(verdict: str, host: str, path: str) -> Rule:
 
 def word_rule(verdict: str, word: str) -> Rule:
     """Fits any URL that holds the word between delimiters."""
-    return Rule(word, verdict, rf"(?:^|[^A-Za-z0-9])(?i:{re.escape(word)})(?:$|[^A-Za-z0-9])", (word,), 0)
+    return Rule(word, verdict, rf"(?:^|[^A-Za-z0-9])(?i:{re.escape(word)})(?:$|[^A-Za-z0-9])", (word.lower(),) if re.fullmatch("[A-Za-z0-9]+", word) else tuple(t for t in re.split(_SPLIT, word.lower()) if t), PATTERN)
+
+
+def pattern_rule(line: str) -> Rule:
+    """A line of the pattern syntax: blocks, or with @@ in front makes an exception. Its tokens are those that literal characters, ^ or an anchor enclose."""
+    allow = line.startswith("@@")
+    body = line[2:] if allow else line
+    host, start, end = body.startswith("||"), body.startswith("|") and not body.startswith("||"), body.endswith("|") and body.strip("|") != ""
+    core = body[2 if host else 1 if start else 0 : len(body) - (1 if end else 0)]
+    rx = "".join(".*" if c == "*" else r"(?:[^\w\-.%]|$)" if c == "^" else re.escape(c) for c in core)
+    rx = (r"^(?:[^/]*\.)?" if host else "^" if start else "") + rx + ("$" if end else "")
+    low = core.lower()
+    tokens = []
+    for m in re.finditer("[a-z0-9]+", low):
+        left = low[m.start() - 1] if m.start() else ("|" if host or start else "*")
+        right = low[m.end()] if m.end() < len(low) else ("|" if end else "*")
+        if left != "*" and right != "*" and left.isascii() and right.isascii():
+            tokens.append(m[0])
+    return Rule(line, "allow" if allow else "block", f"(?i){rx}", tuple(tokens), EXCEPTION if allow else PATTERN)
 
 
 def url_parts(url):
@@ -76,7 +102,7 @@ def index_keys(rules: list[Rule], seen: dict[str, int]) -> list[str]:
 
 
 def filter_urls(df: DataFrame, id_col: str, url_col: str, rules: list[Rule], default: str = "allow", inline_rules: int = INLINE_RULES) -> DataFrame:
-    """id, host, path, rule (winning site rule or null), verdict, reason (winning rule of either tier or null)."""
+    """id, host, path, rule (winning site rule or null), verdict, reason (winning rule of any tier or null)."""
     host, path = url_parts(F.col("_url"))
     base = df.select(F.col(id_col).alias("_id"), F.col(url_col).alias("_url")).withColumns({"_host": host, "_path": path})
     base = base.withColumn("_target", F.concat("_host", "_path"))
@@ -89,7 +115,7 @@ def filter_urls(df: DataFrame, id_col: str, url_col: str, rules: list[Rule], def
         out = _best_joined(base, made)
     return out.select(
         F.col("_id").alias(id_col), F.col("_host").alias("host"), F.col("_path").alias("path"),
-        F.when(F.col("_best.tier") == 1, F.col("_best.name")).alias("rule"),
+        F.when(F.col("_best.tier") == SITE, F.col("_best.name")).alias("rule"),
         F.coalesce(F.col("_best.verdict"), F.lit(default)).alias("verdict"), F.col("_best.name").alias("reason"),
     )
 

@@ -80,6 +80,38 @@ def test_url_filter(spark, inline):
     assert {r["verdict"] for r in url_filter.filter_urls(df, "page_id", "url", []).collect()} == {"allow"}
 
 
+def test_pattern_lines():
+    fits = lambda line, url: bool(re.search(url_filter.pattern_rule(line).pattern, url))
+    assert fits("||ads.com^", "x.ads.com/a") and fits("||ads.com^", "ads.com") and not fits("||ads.com^", "bads.com/") and not fits("||ads.com^", "ads.community/")
+    assert fits("/ad*/top", "h.io/ADS/x/top") and not fits("|h.io/ad|", "h.io/ads") and fits("|h.io/ad|", "h.io/ad")
+    assert url_filter.pattern_rule("||ads.com^").tokens == ("ads", "com") and url_filter.pattern_rule("banner*/x^").tokens == ("x",)
+    assert url_filter.pattern_rule("plain").tokens == () and url_filter.pattern_rule("@@/ok/").verdict == "allow" and url_filter.pattern_rule("/ok/").tokens == ("ok",)
+
+
+@pytest.mark.parametrize("inline", [10_000, 0])
+def test_thousands_of_rules_equal_brute_force(spark, inline):
+    """Every URL against every rule's expression, without an index."""
+    r = random.Random(17)
+    words_ = [f"{a}{b}" for a in ("ad", "track", "shop", "news", "img", "play", "x") for b in ("s", "er", "1", "22", "zone", "net", "")]
+    host = lambda: ".".join(r.choice(words_) for _ in range(r.randrange(1, 3))) + r.choice([".com", ".net", ".org", ".io"])
+    path = lambda: "".join("/" + r.choice(words_) for _ in range(r.randrange(0, 4)))
+    kinds = [
+        lambda: url_filter.site_rule(r.choice(["block", "allow"]), host(), path() or "/"), lambda: url_filter.word_rule("block", r.choice(words_) + str(r.randrange(300))),
+        lambda: url_filter.pattern_rule(f"||{host()}^{r.choice(words_)}"), lambda: url_filter.pattern_rule(f"{path()}/*/{r.choice(words_)}^"), lambda: url_filter.pattern_rule(f"@@||{host()}{path()}"),
+        lambda: url_filter.pattern_rule(f"{path()}/{r.randrange(500)}|"),
+    ]
+    rules = list({x.name: x for x in (r.choice(kinds)() for _ in range(3000 if not inline else 700))}.values())
+    urls = [f"http://{host().upper() if i % 9 == 0 else host()}{path()}{r.choice(['', '?q=1', '/' + str(r.randrange(500))])}" for i in range(250)] + URLS
+    got = {x["page_id"]: (x["reason"], x["verdict"]) for x in url_filter.filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), "page_id", "url", rules, inline_rules=inline).collect()}
+    hits = 0
+    for i, u in enumerate(urls):
+        h, p, _, _ = url_truth(u)
+        fit = [(x.tier, len(x.name), -k, x.name, x.verdict) for k, x in enumerate(rules) if re.search(x.pattern, h + p)]
+        assert got[i] == (max(fit)[3:] if fit else (None, "allow")), u
+        hits += bool(fit)
+    assert hits > 60
+
+
 # ---- 2 secrets
 
 def secret_truth(t):
