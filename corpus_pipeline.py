@@ -2,6 +2,12 @@
 
 Every stage but the last takes and returns the columns of documents; its decisions take effect on what the next one reads.
 The last returns the mixing table: which documents the mix takes, and how many of their words.
+
+Defined cases, by stage. 1: documents without letters, null texts among them, go; so do those whose language is unsure, and texts untypical of every
+learned language. 2: one row of each component stays, the least id (null ids last), then the least text hash; rows that repeat id and text are one
+document; texts without words link with nothing and stay. 3: texts without words match no item. 4: every document stays; null texts stay null. 5: texts without words
+take nothing. Texts of any length are read whole; an empty table gives an empty one; columns beside those of documents pass through stages 1 to 4,
+whatever their names.
 """
 
 from __future__ import annotations
@@ -16,7 +22,7 @@ from mergewise.llm.common import held_out, shared_dir
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language is undetermined or unsure go."""
+    """Documents whose language is undetermined, unsure, or not one of those learned go."""
     model = language_id.train(docs.where(~held_out("doc_id", 4, 2)), "doc_id", "text", "lang")
     return language_id.keep_recognised(docs, "text", model)
 
