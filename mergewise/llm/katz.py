@@ -6,8 +6,8 @@ seen and alpha(u v) p(w | v) elsewhere, p(w | v) likewise from bigrams and singl
 context's own continuations, so that every distribution sums to one. Mass that discounting frees among single words goes to one
 class of unknown words.
 
-1. Counting, over two shares of the documents one after the other. A chunk of texts sends each of its distinct trigrams once, with its training count, to the bucket of its middle word: there
-   the trigrams, their bigrams (v, w) and both contexts meet. Buckets merge their chunks and store the counts, and then both shares' counts.
+1. Counting. A chunk of texts sends each of its distinct trigrams once, with its training count, to the bucket of its middle word: there
+   the trigrams, their bigrams (v, w) and both contexts meet. Buckets merge their chunks and store the counts.
 2. Word totals. Buckets send partial word counts to the words' own buckets, which answer with totals.
 3. Tables. Each bucket stores, for its middle words, single words, bigrams and trigrams with their counts and each context's alpha.
 4. Scoring, WAVES times over a share of the documents so that less waits on disk: chunks ask each bucket for their distinct trigrams, buckets look
@@ -41,6 +41,8 @@ HOT, HOT_DOCS = 1024, 4000
 CHUNK_TEXT = 8 << 20
 #: Passes of the scoring step, each over the documents of one share of a hash.
 WAVES = 3
+#: Units of a logarithm in an answer.
+UNIT = float(1 << 19)
 #: Words of the sample that messages name by their rank instead of their hash (this changes the messages' size only).
 COMMON = 1 << 16
 #: Bytes of input for each bucket.
@@ -368,7 +370,7 @@ def _merged(blobs: list, common: np.ndarray) -> tuple[np.ndarray, ...]:
     del keys, counts
     if apart is None:
         key, apart = _keys(*key, len(words))
-    by = np.argsort(key, kind="stable")
+    by = np.argsort(key)
     key = key[by]
     heads = _runs(key)
     count = _add(count[by].astype(np.int64), heads)
@@ -380,16 +382,16 @@ def _merged(blobs: list, common: np.ndarray) -> tuple[np.ndarray, ...]:
     return words[used], rank[v], rank[u], rank[w], count
 
 
-def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, sums: _Sums) -> list[tuple]:
-    """From the shares' merged counts, rows (bucket, kind, dest, data): 5 the bucket's counts; 0 words with partial counts and, for hot middle words before them, partial bigram counts; 2 sums."""
-    words, v, u, w, c = _merged(blobs, np.zeros(0, np.uint64))
+def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, hot_pairs: np.ndarray, common: np.ndarray, sums: _Sums) -> list[tuple]:
+    """From all chunks' messages, rows (bucket, kind, dest, data): 5 the bucket's counts; 0 words with partial counts and, for hot middle words before them, partial bigram counts; 2 sums."""
+    words, v, u, w, c = _merged(blobs, common)
     n = len(words)
     is_hot, hot_at = _among(hot, words)
     asked = np.flatnonzero(np.bincount(w, minlength=n))
     local = np.bincount(w, c, n).astype(np.int64)[asked]
     t = np.flatnonzero(is_hot[v])
     link = w[t] * len(hot) + hot_at[v[t]]
-    by = np.argsort(link, kind="stable")
+    by = np.argsort(link)
     heads = _runs(link[by])
     link_count = _add(c[t][by], heads)
     link = link[by][heads]
@@ -402,7 +404,7 @@ def _stored_counts(bucket: int, blobs: list, n_buckets: int, hot: np.ndarray, ho
         pick = np.repeat(start[at] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
         rows.append((bucket, 0, k, pack(_steps(words[asked[at]]), _small(local[at]), _small(m), _small(link[pick] % len(hot)), _small(link_count[pick]))))
     cold = ~is_hot[v] & seen
-    by = np.argsort(v[cold] * n + w[cold], kind="stable")
+    by = np.argsort(v[cold] * n + w[cold])
     key = (v[cold] * n + w[cold])[by]
     bigram = _add(c[cold][by], _runs(key))
     t = np.flatnonzero(is_hot[v] & seen)
@@ -477,13 +479,13 @@ def _table(data: bytes, replies: list[tuple], m: dict, n_buckets: int) -> tuple[
     is_hot, hot_at = _among(m["hot"], words)
     cold = ~is_hot[v]
     key = v[cold] * n + w[cold]
-    by = np.argsort(key, kind="stable")
+    by = np.argsort(key)
     first = _runs(key[by])
     live = link_total > 0
     own = np.searchsorted(words, m["hot"])
     hot_key = own[link_hot[live]] * n + np.repeat(asked, links)[live]
     key, count = np.concatenate([key[by][first], hot_key]), np.concatenate([_add(c[cold][by], first), link_total[live]])
-    by = np.argsort(key, kind="stable")
+    by = np.argsort(key)
     key, count = key[by], count[by]
     bv, bw = key // n, key % n
     top = _runs(bv)
@@ -519,36 +521,42 @@ class _Lookup:
         self.v, run, bw, self.bc = a[9].astype(np.int64), a[10].astype(np.int64), a[11].astype(np.int64), a[12].astype(np.int64)
         self.bi = np.repeat(self.v, run) * self.n + bw
         self.norm2, self.alpha2 = a[14] / np.maximum(a[13].astype(np.int64), 1), a[15]
-        self.common = (common, *self._placed(common))
-
-    def _placed(self, words: np.ndarray) -> tuple[np.ndarray, ...]:
-        """Of other words: whether and where the table has them, their training counts and probabilities, whether and where they are hot."""
-        known, at = _among(self.words, words)
-        at = np.where(known, at, self.n)
-        cw = np.append(self.cw, 0)[at]
-        return known, at, cw, _single(cw, self.m), *_among(self.m["hot"], words)
-
-    def evaluate(self, rare: np.ndarray, v: np.ndarray, u: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """log10 p(w | u v) and the training count of w for trigrams over the common words and others."""
-        m = self.m
-        words, known, at, cw, p1, is_hot, hot_at = (np.concatenate(x) for x in zip(self.common, (rare, *self._placed(rare))))
-        p1 = p1[w]
-        has_v, iv = _among(self.v, at[v])
-        alpha2 = np.where(is_hot[v], m["hot_alpha"][hot_at[v]], np.where(has_v, self.alpha2[iv] if len(self.v) else 1.0, 1.0))
-        two, ib = _among(self.bi, np.where(known[v] & known[w], at[v] * self.n + at[w], -1))
-        norm2 = np.where(is_hot[v], (m["hot_keep"] / np.maximum(m["hot_total"], 1))[hot_at[v]], self.norm2[iv] if len(self.v) else 1.0)
-        p2 = np.where(two, _discounted(self.bc[ib], m["d2"]) * norm2, alpha2 * p1) if len(self.bi) else alpha2 * p1
-        has, ic = _among(self.context, np.where(known[v] & known[u], at[v] * self.n + at[u], -1))
-        alpha3 = np.where(has, self.alpha3[ic] if len(self.alpha3) else 1.0, 1.0)
-        norm3 = self.norm3[ic] if len(self.norm3) else np.ones(len(v))
-        t = np.flatnonzero(is_hot[v])
+        self.common = common
+
+    def evaluate(self, messages: list[bytes]) -> list[bytes]:
+        """For each message of trigrams, -log10 p(w | u v) in units of UNIT and the training count of w."""
+        lists = [trigrams_of(unpack(x)) for x in messages]
+        size = [len(x[1]) for x in lists]
+        common = np.searchsorted(self.words, self.common)
+        places = [np.concatenate([common, np.searchsorted(self.words, x[0])]) for x in lists]
+        v, u, w = (np.concatenate([p[x[i]] for p, x in zip(places, lists)]) for i in (1, 2, 3))
+        m, n = self.m, self.n
+        del lists, places
+        is_hot, hot_at = _among(m["hot"], self.words)
+        p1 = _single(self.cw, m)[w]
+        has_v, iv = _among(self.v, v)
+        two, ib = _among(self.bi, v * n + w)
+        hot_v, hot_v_at = is_hot[v], hot_at[v]
+        alpha2, norm2 = (np.where(hot_v, m["hot_alpha"][hot_v_at], 1.0), np.where(hot_v, (m["hot_keep"] / np.maximum(m["hot_total"], 1))[hot_v_at], 1.0))
+        own = has_v & ~hot_v
+        alpha2[own], norm2[own] = self.alpha2[iv[own]], self.norm2[iv[own]]
+        p2 = alpha2 * p1
+        p2[two] = _discounted(self.bc[ib[two]], m["d2"]) * norm2[two]
+        has, ic = _among(self.context, v * n + u)
+        alpha3, norm3 = np.ones(len(v)), np.ones(len(v))
+        alpha3[has], norm3[has] = self.alpha3[ic[has]], self.norm3[ic[has]]
+        t = np.flatnonzero(hot_v)
         if len(t):
-            inside, pair = _among(m["hot_pairs"], fold([words[u[t]], words[v[t]]], 2))
+            inside, pair = _among(m["hot_pairs"], fold([self.words[u[t]], self.words[v[t]]], 2))
             t, pair = t[inside], pair[inside]
             alpha3[t], norm3[t] = m["pair_alpha"][pair], (m["pair_keep"] / np.maximum(m["pair_total"], 1))[pair]
-        three, it = _among(self.tri, np.where(has & known[w], ic * self.n + at[w], -1))
-        p = np.where(three, _discounted(self.c[it], m["d3"]) * norm3, alpha3 * p2) if len(self.tri) else alpha3 * p2
-        return np.log10(np.maximum(p, 1e-300)), cw[w]
+        p = alpha3 * p2
+        at = np.flatnonzero(has)
+        three, it = _among(self.tri, ic[at] * n + w[at])
+        p[at[three]] = _discounted(self.c[it[three]], m["d3"]) * norm3[at[three]]
+        fixed, cw = np.rint(-np.log10(np.maximum(p, 1e-300)) * UNIT).astype(np.int64), self.cw[w]
+        ends = np.cumsum(size)
+        return [pack(_small(fixed[z - k : z]), _small(cw[z - k : z])) for z, k in zip(ends, size)]
 
 
 def _bucketed(df: DataFrame, parts: int) -> tuple[DataFrame, str]:
@@ -577,26 +585,15 @@ def build_tables(src: DataFrame, parts: int, names: np.ndarray, hot: np.ndarray,
     sums = _Sums(len(hot), len(hot_pairs))
     ranks = spark.sparkContext.broadcast(common)  # at most COMMON words
 
-    def merge(key, table):
-        words, v, u, w, c = _merged(_blobs(table), ranks.value)
-        return _table_of([(key[0].as_py(), pack(*trigram_arrays(words, v, u, w), _small(c)))], _COUNTED, pa.int32(), pa.binary())
-
-    shares = []
-    for k in range(2):
-        share = src.where(_share(k, 2))
-        counted = share.mapInArrow(lambda it: _counted(it, names, hot, hot_pairs, ranks.value), "bucket int, data binary").repartition(parts, "bucket")
-        shares.append(_bucketed(counted.groupBy("bucket").applyInArrow(merge, "bucket int, data binary"), parts))
-        del counted
-        release(spark)
+    counted = src.mapInArrow(lambda it: _counted(it, names, hot, hot_pairs, ranks.value), "bucket int, data binary").repartition(parts, "bucket")
 
-    def both(key, left, right):
-        rows = _stored_counts(key[0].as_py(), _blobs(left) + _blobs(right), n_buckets, hot, hot_pairs, sums)
+    def merge(key, table):
+        rows = _stored_counts(key[0].as_py(), _blobs(table), n_buckets, hot, hot_pairs, ranks.value, sums)
         return _table_of(rows, _ASKED, pa.int32(), pa.int32(), pa.int32(), pa.binary())
 
-    (one, one_path), (two, two_path) = shares
-    counts, counts_path = _bucketed(one.groupBy("bucket").cogroup(two.groupBy("bucket")).applyInArrow(both, "bucket int, kind int, dest int, data binary"), parts)
-    for path in (one_path, two_path):
-        discard(spark, path)
+    counts, counts_path = _bucketed(counted.groupBy("bucket").applyInArrow(merge, "bucket int, kind int, dest int, data binary"), parts)
+    del counted
+    release(spark)
 
     def reply(key, table):
         rows = [(b, key[0].as_py(), k, x) for b, k, x in _word_totals(list(zip(table.column("bucket").to_pylist(), _blobs(table))), len(hot), sums)]
@@ -651,7 +648,7 @@ def _scored(kinds: list, buckets: list, blobs: list, m: dict) -> list[pa.Array]:
     raw, train, size, many, doc, times = unpack(blobs[kinds.index(1)])
     ids = pa.ipc.open_stream(raw.tobytes()).read_all().column(0).combine_chunks()
     answers = [unpack(x) for _, k, x in sorted(zip(buckets, kinds, blobs)) if k == 0]
-    logp, cw = np.concatenate([a[0] for a in answers]).astype(float), np.concatenate([a[1] for a in answers]).astype(np.int64)
+    logp, cw = np.concatenate([a[0] for a in answers]) / -UNIT, np.concatenate([a[1] for a in answers]).astype(np.int64)
     base = np.log10((cw + 1.0) / (m["tokens"] + m["types"] + 1.0))
     many, doc, times, n = many.astype(np.int64), doc.astype(np.int64), times.astype(float), len(size)
     add = lambda x: np.bincount(doc, times * np.repeat(x, many), n)
@@ -676,13 +673,8 @@ def score_texts(df: DataFrame, id_col: str, text_col: str, train, hot_share: flo
 
     def answer(key, left, right):
         kinds, chunks, blobs = left.column("kind").to_pylist(), left.column("chunk").to_pylist(), _blobs(left)
-        look = [_Lookup(x, sent.value, ranks.value) for x in _blobs(right)]
-        rows = []
-        for kind, chunk, x in zip(kinds, chunks, blobs):
-            if kind == 0:
-                logp, cw = look[0].evaluate(*trigrams_of(unpack(x))[:4])
-                x = pack(logp.astype(np.float32), _small(cw))
-            rows.append((chunk, key[0].as_py(), kind, x))
+        found = iter(_Lookup(_blobs(right)[0], sent.value, ranks.value).evaluate([x for k, x in zip(kinds, blobs) if k == 0]) if 0 in kinds else ())
+        rows = [(chunk, key[0].as_py(), kind, x if kind else next(found)) for kind, chunk, x in zip(kinds, chunks, blobs)]
         return _table_of(rows, ("chunk", "bucket", "kind", "data"), pa.int64(), pa.int32(), pa.int32(), pa.binary())
 
     cols = ("_id", "trained", "n_tokens", "n_known", "train_tokens", "base_score", "score")
