@@ -148,3 +148,15 @@ def test_smaller_side_is_replicated(spark):
         assert {(q["a"], q["b"]) for q in out.collect()} == {(i, j) for i in range(5000) for j in range(20) if abs(i - 10 * j) <= 2}
     plan = nj.band_join(big, small, "x", "y", 2.0)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.index("Generate explode") > plan.index("Range (0, 5000")
+
+
+def test_views_of_the_localized_relations_and_the_answers(spark):
+    from mergewise.sources import workloads as wl
+
+    a, b = wl.fixture(spark, "teachers")
+    q = EntityQuery().join(a, b, wl.TEACHERS).where(*wl.TEACHERS_QUERY).localize()
+    q.views("local_left", "local_right", "answers")
+    assert [spark.sql(f"SELECT count(*) FROM {v}").first()[0] for v in ("local_left", "local_right", "answers")] == [3, 3, 2]
+    assert spark.sql("SELECT round(max(poss), 2) FROM answers").first()[0] == 0.75
+    plan = q.shipping()
+    assert plan.cost > 0 and plan.plan in ("left_to_right", "right_to_left", "keys_of_left_then_right_rows", "keys_of_right_then_left_rows")
