@@ -33,6 +33,13 @@ _NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
 _CHARSET = re.compile(r"\bcharset\s*=\s*[\"']?([\w-]+)", re.I)
 _HREF = re.compile(r"\shref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _LOWER = {i: i + 32 for i in range(65, 91)}
+# the same reading as Page._parts by expressions, for pages in which everything that opens is closed (only there do they take linear time)
+_HIDE = re.compile(rf"<!--.*?-->|<({'|'.join(sorted(HIDDEN))})(?=[\s/>])[^>]*>.*?</\1[^>]*>|<!\[cdata\[|<!doctype[^>]*>", re.S | re.I)
+_LINE = re.compile(rf"</?(?:{'|'.join(sorted(LINES))})(?=[\s/>])[^>]*>", re.I)
+_TAG = re.compile(r"<[a-zA-Z/!?][^>]*>")
+_ANCHOR, _META = re.compile(r"<a(?=[\s/>])[^>]*>", re.I), re.compile(r"<meta(?=[\s/>])[^>]*>", re.I)
+_TITLE = re.compile(r"<title(?=[\s/>])[^>]*>(.*?)</title", re.S | re.I)
+_OPENED = re.compile(r"<[a-zA-Z/!?]")
 SCHEMA = "record_type string, record_id string, refers_to string, concurrent_to string, linked_to string, target_uri string, content_type string, content_length long, block_digest string, source_digest string, block string, record binary"
 
 
@@ -54,9 +61,27 @@ class Page:
     def __init__(self, page: str):
         self.title = self.titled = self.charset = None
         self.links: list[str] = []
-        lines = (re.sub(r"[^\S\n]+", " ", x).strip() for x in html.unescape("".join(self._parts(page))).split("\n"))
+        text = self._closed(page) if self._all_closed(page) else "".join(self._parts(page))
+        lines = (re.sub(r"[^\S\n]+", " ", x).strip() for x in html.unescape(text).split("\n"))
         self.text = "\n".join(x for x in lines if x)
 
+    @staticmethod
+    def _all_closed(page: str) -> bool:
+        lowered = page.lower()
+        if _OPENED.search(page, page.rfind(">") + 1) or page.rfind("<!--") > page.rfind("-->") - 4 and "<!--" in page:
+            return False
+        return all(lowered.rfind(f"<{n}") < lowered.rfind(f"</{n}") or f"<{n}" not in lowered for n in (*HIDDEN, "title"))
+
+    def _closed(self, page: str) -> str:
+        shown = _HIDE.sub(" ", page)
+        for tag in _ANCHOR.findall(shown):
+            if found := _HREF.search(tag):
+                self.links.append(html.unescape(next(x for x in found.groups() if x is not None)))
+        self.charset = next((found[1] for tag in _META.findall(shown) if (found := _CHARSET.search(tag))), None)
+        if title := _TITLE.search(shown):
+            self.title = " ".join(Page(title[1]).text.split())
+        return _TAG.sub("", _LINE.sub("\n", shown))
+
     def _parts(self, page: str):
         lowered = page.translate(_LOWER)
         at, size, ended = 0, len(page), False  # ended: no > follows

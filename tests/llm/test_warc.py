@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import html
 import html.parser
 import random
 import re
@@ -124,3 +125,20 @@ def test_unclosed_tags_take_linear_time_and_hide_scripts():
     assert warc.page_text("<title>" * n) == ""
     assert warc.page_text("<a href='" * n + ">x").startswith("x")
     assert time.perf_counter() - began < 5
+
+
+def test_both_readings_agree_where_everything_is_closed(spark):
+    r = random.Random(9)
+    bits = ["<p>", "</p >", "<B class='x'>", "</b>", "<br/>", "a &amp; b ", "x < y ", "1 > 0 ", "<!-- c <p> -->", "<SCRIPT src=x>var x = '<p>';</Script >", "<style>p {}</style>", "<a title=t href = '/u?a=1'>", "<a/href=x>", "</a>", "<![CDATA[ d ]]>", "<!x>", "<?php y ?>", "</>", "<p-x>", "<abc>", "é", "\n"]
+    pages = [x["html"] for x in spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select("html").collect()]
+    pages += ["<meta charset=utf-8><title>T<!-- c --> &lt;</title>" + "".join(r.choice(bits) for _ in range(r.randrange(40))) + "<p>" for _ in range(400)]
+    closed = 0
+    for page in pages:
+        fast, slow = warc.Page(page), warc.Page.__new__(warc.Page)
+        slow.title = slow.titled = slow.charset = None
+        slow.links = []
+        text = "".join(slow._parts(page))
+        lines = (re.sub(r"[^\S\n]+", " ", x).strip() for x in html.unescape(text).split("\n"))
+        assert (fast.text, fast.title, fast.charset, fast.links) == ("\n".join(x for x in lines if x), slow.title, slow.charset, slow.links), page
+        closed += warc.Page._all_closed(page)
+    assert closed > 0.9 * len(pages)
