@@ -464,7 +464,7 @@ def _single(c: np.ndarray, m: dict) -> np.ndarray:
 def _table(data: bytes, replies: list[tuple], m: dict, n_buckets: int) -> tuple[bytes, np.ndarray]:
     """A bucket's n-gram table, and its part of the lower-order mass seen after each hot pair.
 
-    Arrays: words, trigrams and their counts as in trigram_arrays; alpha of each context (u, v); word counts; bigrams as runs of v with w and count; total, factor and alpha of each v.
+    Arrays: words, trigrams as in trigram_arrays (but w by its place in the run of v's bigrams) and their counts; alpha of each context (u, v); word counts; bigrams as runs of v with w and count; total, factor and alpha of each v.
     """
     arrays = unpack(data)
     words, v, u, w, heads = trigrams_of(arrays[:6])
@@ -495,14 +495,15 @@ def _table(data: bytes, replies: list[tuple], m: dict, n_buckets: int) -> tuple[
     spread = is_hot[names]
     total[spread], keep[spread], alpha[spread] = m["hot_total"][hot_at[names[spread]]], m["hot_keep"][hot_at[names[spread]]], m["hot_alpha"][hot_at[names[spread]]]
     p2 = _discounted(count, m["d2"]) * np.repeat(keep / np.maximum(total, 1), _lengths(top, len(bv)))
-    lower = p2[np.searchsorted(key, v * n + w)] if len(v) else np.zeros(0)
+    at = np.searchsorted(key, v * n + w) if len(v) else np.zeros(0, np.int64)
+    lower, place = p2[at], at - np.repeat(top, _lengths(top, len(bv)))[at]
     mass = _add(lower, heads)
     _, alpha3 = backoff(_add(c, heads), _add(_discounted(c, m["d3"]), heads), mass)
     pair_low = np.zeros(len(m["hot_pairs"]))
     inside, pair = _among(m["hot_pairs"], fold([words[u[heads]], words[v[heads]]], 2)) if len(heads) else (np.zeros(0, bool), None)
     if inside.any():
         pair_low += np.bincount(pair[inside], mass[inside], len(pair_low))
-    return pack(*arrays[:7], alpha3.astype(np.float32), _small(cw), _small(names), _small(_lengths(top, len(bv))), _small(bw), _small(count), _small(total), keep, alpha), pair_low
+    return pack(*arrays[:5], _small(place), arrays[6], alpha3.astype(np.float32), _small(cw), _small(names), _small(_lengths(top, len(bv))), _small(bw), _small(count), _small(total), keep, alpha.astype(np.float32)), pair_low
 
 
 class _Lookup:
@@ -511,16 +512,16 @@ class _Lookup:
     def __init__(self, data: bytes, m: dict, common: np.ndarray):
         a = unpack(data)
         self.m = m
-        self.words, v, u, self.w, self.heads = trigrams_of(a[:6])
+        self.words, v, u, place, self.heads = trigrams_of(a[:6])
         self.n, self.c, self.cw = len(self.words), a[6].astype(np.int64), a[8].astype(np.int64)
         self.context = (v * self.n + u)[self.heads]
-        size = _lengths(self.heads, len(self.c))
-        self.tri = np.repeat(np.arange(len(self.heads)), size) * self.n + self.w
-        total, used = _add(self.c, self.heads), _add(_discounted(self.c, m["d3"]), self.heads)
-        self.alpha3, self.norm3 = a[7].astype(float), backoff(total, used, np.zeros(len(total)))[0] / np.maximum(total, 1)
         self.v, run, bw, self.bc = a[9].astype(np.int64), a[10].astype(np.int64), a[11].astype(np.int64), a[12].astype(np.int64)
         self.bi = np.repeat(self.v, run) * self.n + bw
-        self.norm2, self.alpha2 = a[14] / np.maximum(a[13].astype(np.int64), 1), a[15]
+        w = bw[(np.cumsum(run) - run)[np.searchsorted(self.v, v)] + place] if len(v) else place
+        self.tri = np.repeat(np.arange(len(self.heads)), _lengths(self.heads, len(self.c))) * self.n + w
+        total, used = _add(self.c, self.heads), _add(_discounted(self.c, m["d3"]), self.heads)
+        self.alpha3, self.norm3 = a[7].astype(float), backoff(total, used, np.zeros(len(total)))[0] / np.maximum(total, 1)
+        self.norm2, self.alpha2 = a[14] / np.maximum(a[13].astype(np.int64), 1), a[15].astype(float)
         self.common = common
 
     def evaluate(self, messages: list[bytes]) -> list[bytes]:
