@@ -1,8 +1,8 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Words of the benchmark span the latent space: document frequencies are counted over all documents, and a randomised SVD of TF-IDF passages (the
-benchmark's and a bounded sample of the corpus; products are summed over tasks) gives a whitened latent basis. Other words of the corpus enter it by
-their company: words are hashed to SLOTS, the latent vectors of their neighbours in the sample are summed (less the mean of all words), and a slot whose sum points where that
+benchmark's and the whole corpus's; products are summed over tasks) gives a whitened latent basis. Other words of the corpus enter it by
+their company: words are hashed to SLOTS, the latent vectors of their neighbours in the whole corpus are summed (less the mean of all words), and a slot whose sum points where that
 of a benchmark word points (cosine SYNONYM or more, after SEEN occurrences) stands for that word from then on, in retrieval and in the
 checks. Every passage of every whole document (WINDOW words, half overlapping) is
 projected and compared by cosine with the item passages, in blocks of items. Candidates are then checked on words: the longest common
@@ -23,13 +23,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import U64, bounded_batches, stage, sum_arrays, text_slices, word_hashes, words_of
+from mergewise.llm.common import U64, bounded_batches, release, stage, sum_arrays, text_slices, word_hashes, words_of
 
 WINDOW = 32
 RANK = 64
 #: Items that one pass over the documents holds; more items take more passes.
 BLOCK_ITEMS = 20_000
-#: Bound on the distinct corpus texts that the basis is fitted on; indexing and search cover every row.
+#: Texts that fit_sample takes.
 FIT_DOCS = 2_000
 #: Bytes of text taken at a time (a row of the basis is held for each word).
 SLICE = 1 << 18
@@ -58,51 +58,54 @@ def _ids(texts: pa.Array, vocab: np.ndarray, stands: np.ndarray | None = None) -
 def company(ids: np.ndarray, off: np.ndarray, weight: np.ndarray, into: np.ndarray, total: np.ndarray) -> None:
     """Add the unit latent vector of each word's neighbours to its row of total. ids: vocabulary ids or -1; into: rows of total."""
     table = np.vstack([weight, np.zeros((1, weight.shape[1]), weight.dtype)])
-    for a, b in zip(off[:-1], off[1:]):
-        for lo in range(a, b, 1 << 16):
-            hi = min(lo + (1 << 16), b)
-            left, right = max(a, lo - REACH), min(b, hi + REACH)
-            own = table[np.where(ids[left:right] < 0, len(weight), ids[left:right])].astype(np.float64)
-            sums = np.zeros((hi - lo, weight.shape[1]))
-            for d in (*range(-REACH, 0), *range(1, REACH + 1)):
-                x0, x1 = max(lo + d, left), min(hi + d, right)
-                if x0 < x1:
-                    sums[x0 - d - lo : x1 - d - lo] += own[x0 - left : x1 - left]
-            norm = np.sqrt((sums * sums).sum(axis=1))
-            live = norm > 0
-            rows, vec = into[lo:hi][live], sums[live] / norm[live, None]
-            by = np.argsort(rows, kind="stable")
-            head = np.flatnonzero(np.concatenate([[True], np.diff(rows[by]) > 0])) if len(by) else np.zeros(0, np.int64)
-            if len(head):
-                total[rows[by][head], :-1] += np.add.reduceat(vec[by], head, axis=0)
-                total[rows[by][head], -1] += np.diff(np.append(head, len(by)))
-
-
-def fit_company(sample: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, weight: np.ndarray) -> np.ndarray:
-    """For each slot the benchmark word that its words stand for, or -1."""
+    text = np.repeat(np.arange(len(off) - 1), np.diff(off))
+    for lo in range(0, len(ids), 1 << 16):
+        hi = min(lo + (1 << 16), len(ids))
+        left, right = max(0, lo - REACH), min(len(ids), hi + REACH)
+        own = table[ids[left:right]]  # -1 takes the last row, which is zero
+        sums = np.zeros((hi - lo, weight.shape[1]), weight.dtype)
+        for d in (*range(-REACH, 0), *range(1, REACH + 1)):
+            x0, x1 = max(lo + d, left), min(hi + d, right)
+            if x0 < x1:
+                same = text[x0:x1] == text[x0 - d : x1 - d]
+                sums[x0 - d - lo : x1 - d - lo] += own[x0 - left : x1 - left] * same[:, None]
+        norm = np.sqrt(np.einsum("ij,ij->i", sums, sums))
+        live = np.flatnonzero(norm > 0)
+        by = live[np.argsort(into[lo:hi][live], kind="stable")]
+        rows = into[lo:hi][by]
+        head = np.flatnonzero(np.concatenate([[True], np.diff(rows) > 0])) if len(by) else np.zeros(0, np.int64)
+        if len(head):
+            total[rows[head], :-1] += np.add.reduceat(sums[by] / norm[by, None], head, axis=0)
+            total[rows[head], -1] += np.diff(np.append(head, len(by)))
+
+
+def fit_company(df: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    """For each slot the benchmark word that its words stand for, or -1. Every text of df counts."""
     d, k = weight.shape
-    sent = sample.sparkSession.sparkContext.broadcast((vocab, weight))
+    sent = df.sparkSession.sparkContext.broadcast((vocab, weight))
 
     def part(batches):
         voc, w = sent.value
         out = np.zeros((d + SLOTS, k + 1), np.float32)
         for b in text_slices(batches, text, SLICE):
-            ids, off = _ids(b.column(text), voc)
-            slots, _ = _ids(b.column(text), voc, d + np.arange(SLOTS))
-            company(ids, off, w, slots, out)
+            slots, off = _ids(b.column(text), voc, d + np.arange(SLOTS))
+            company(np.where(slots < d, slots, -1), off, w, slots, out)
         return out.ravel()
 
-    total = sum_arrays(sample.select(text), part, (d + SLOTS) * (k + 1), np.float32, 1 << 18).reshape(d + SLOTS, k + 1).astype(np.float64)
+    total = sum_arrays(df.select(text), part, (d + SLOTS) * (k + 1), np.float32, 1 << 18).reshape(d + SLOTS, k + 1)
+    sent.unpersist()
     company(bench[0], bench[1], weight, bench[0], total)
-    seen = total[:, -1]
-    total = total[:, :-1] - seen[:, None] * (total[:, :-1].sum(axis=0) / max(seen.sum(), 1.0))  # what all words have in common tells nothing
-    unit = total / np.maximum(np.sqrt((total * total).sum(axis=1)), 1e-12)[:, None]
+    seen = total[:, -1].copy()
+    common = total[:, :-1].sum(axis=0, dtype=np.float64) / max(seen.sum(dtype=np.float64), 1.0)  # what all words have in common tells nothing
+    unit = total[:, :-1] - seen[:, None] * common.astype(np.float32)
+    unit /= np.maximum(np.sqrt(np.einsum("ij,ij->i", unit, unit)), 1e-12)[:, None]
     stands = np.full(SLOTS, -1, np.int64)
     live = np.flatnonzero(seen[d:] >= SEEN)
     words = np.where(seen[:d] > 0)[0]
-    for a in range(0, len(live) if len(words) else 0, 4096):
-        at = live[a : a + 4096]
-        close = unit[d + at] @ unit[words].T
+    known = unit[words].T.copy()
+    for a in range(0, len(live) if len(words) else 0, 256):
+        at = live[a : a + 256]
+        close = unit[d + at] @ known
         best = close.argmax(axis=1)
         good = close[np.arange(len(at)), best] >= SYNONYM
         stands[at[good]] = words[best[good]]
@@ -137,56 +140,71 @@ def passage_vectors(ids: np.ndarray, off: np.ndarray, weight: np.ndarray) -> tup
     return vec, doc, lead
 
 
-def _tfidf_rows(ids: np.ndarray, off: np.ndarray, idf: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
-    half = WINDOW // 2
-    out = []
-    for a, b in zip(off[:-1], off[1:]):
-        for s in range(a, max(b - half, a + 1), half) if b > a else ():
-            w = ids[s : min(s + WINDOW, b)]
-            u, c = np.unique(w[w >= 0], return_counts=True)
-            if len(u):
-                x = c * idf[u]
-                out.append((u, x / np.sqrt(x @ x)))
-    return out
-
+def gram_product(ids: np.ndarray, off: np.ndarray, idf: np.ndarray, basis: np.ndarray) -> np.ndarray:
+    """Transposed TF-IDF matrix of the passages (rows of unit length) times the matrix times basis.
 
-def _gram(rows: list, basis: np.ndarray) -> np.ndarray:
-    """Transposed matrix times matrix times basis for sparse rows."""
-    out = np.zeros_like(basis)
-    for u, x in rows:
-        out[u] += np.outer(x, x @ basis[u])
+    A passage is one or two blocks, so words are added up by block and passages by their blocks, in both directions.
+    """
+    out = np.zeros(basis.shape)
+    starts, lead, doc = _windows(off)
+    at = np.flatnonzero(ids >= 0)
+    if not len(at):
+        return out
+    word, block = ids[at], np.searchsorted(starts, at, side="right") - 1
+    blocks = -(-np.diff(off) // (WINDOW // 2))
+    two = np.flatnonzero(blocks[doc] > 1)
+    first, second = np.full(len(starts), -1), np.full(len(starts), -1)
+    first[lead] = np.arange(len(lead))
+    second[lead[two] + 1] = two
+    key = np.concatenate([p[block][p[block] >= 0] * len(idf) + word[p[block] >= 0] for p in (first, second)])
+    key, times = np.unique(key, return_counts=True)
+    square = np.bincount(key // len(idf), weights=(times * idf[key % len(idf)]) ** 2, minlength=len(lead))
+    head = np.flatnonzero(np.concatenate([[True], np.diff(block) > 0]))
+    sums = np.zeros((len(starts), basis.shape[1]), np.float32)
+    sums[block[head]] = np.add.reduceat((idf[:, None] * basis).astype(np.float32)[word], head, axis=0)
+    passage = sums[lead]
+    passage[two] += sums[lead[two] + 1]
+    passage /= np.where(square > 0, square, 1.0).astype(np.float32)[:, None]
+    back = np.zeros_like(sums)
+    back[lead] += passage
+    back[lead[two] + 1] += passage[two]
+    by = np.argsort(word, kind="stable")
+    head = np.flatnonzero(np.concatenate([[True], np.diff(word[by]) > 0]))
+    rows = word[by][head]
+    out[rows] = idf[rows, None] * np.add.reduceat(back[block[by]], head, axis=0)
     return out
 
 
-def fit_basis(sample: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, idf: np.ndarray, rank: int = RANK, passes: int = 2) -> np.ndarray:
-    """Whitened right singular vectors (vocabulary x rank) of the passages' TF-IDF matrix, by randomised subspace iteration; products are summed over tasks."""
+def fit_basis(df: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, idf: np.ndarray, rank: int = RANK, passes: int = 2) -> np.ndarray:
+    """Whitened right singular vectors (vocabulary x rank) of the TF-IDF matrix of all passages, df's and the benchmark's.
+
+    A subspace found on the benchmark is multiplied once by the whole Gram matrix, summed over tasks; its singular vectors follow from that product (Nystrom).
+    """
     d = len(vocab)
     k = min(rank + 16, d)
-    own = _tfidf_rows(*bench, idf)
     q = np.linalg.qr(np.random.default_rng(11).standard_normal((d, k)))[0]
-    sc = sample.sparkSession.sparkContext
-    prod = q
-    for i in range(passes + 1):
-        sent = sc.broadcast((vocab, idf, q))
-
-        def part(batches):
-            voc, w, basis = sent.value
-            out = np.zeros_like(basis)
-            for b in text_slices(batches, text, SLICE):
-                out += _gram(_tfidf_rows(*_ids(b.column(text), voc), w), basis)
-            return out.ravel()
-
-        prod = sum_arrays(sample.select(text), part, d * k, np.float64, 1 << 15).reshape(d, k) + _gram(own, q)
-        if i < passes:
-            q = np.linalg.qr(prod)[0]
-    values, vectors = np.linalg.eigh(q.T @ prod)
-    top = np.argsort(-values)[: min(rank, k)]
-    values = np.maximum(values[top], 1e-12)
-    return (idf[:, None] * (q @ vectors[:, top]) / np.sqrt(values)).astype(np.float32)
+    for _ in range(passes):
+        q = np.linalg.qr(gram_product(*bench, idf, q))[0]
+    sent = df.sparkSession.sparkContext.broadcast((vocab, idf, q))
+
+    def part(batches):
+        voc, w, start = sent.value
+        out = np.zeros_like(start)
+        for b in text_slices(batches, text, SLICE):
+            out += gram_product(*_ids(b.column(text), voc), w, start)
+        return out.ravel()
+
+    prod = sum_arrays(df.select(text), part, d * k, np.float64, 1 << 15).reshape(d, k) + gram_product(*bench, idf, q)
+    sent.unpersist()
+    inner = q.T @ prod
+    values, vectors = np.linalg.eigh((inner + inner.T) / 2)
+    sure = values > 1e-6 * values.max()
+    left, root, _ = np.linalg.svd(prod @ (vectors[:, sure] / np.sqrt(values[sure])), full_matrices=False)
+    return (idf[:, None] * left[:, :rank] / np.maximum(root[:rank], 1e-6)).astype(np.float32)
 
 
 def fit_sample(df: DataFrame, text: str) -> DataFrame:
-    """The FIT_DOCS distinct texts of least hash, whatever their copies and partitions."""
+    """The FIT_DOCS distinct texts of least hash, whatever their copies and partitions. For trials on less; find_leaks and drop_leaks fit on every text."""
     h = F.xxhash64(text)
     last = df.where(F.col(text).isNotNull()).select(h.alias("h")).distinct().orderBy("h").limit(FIT_DOCS).agg(F.max("h")).first()[0]
     return stage(df.where(F.col(text).isNotNull() & (h <= F.lit(last).cast("long"))).select(text).distinct(), "fit")
@@ -228,9 +246,9 @@ def _item_model(items: list, answers: list | None, df: DataFrame, text: str) ->
     n = sum_arrays(df.select(text), count, len(vocab) + 1)
     idf = np.log((1.0 + n[-1]) / (1.0 + n[:-1])) + 0.1
     ids = np.searchsorted(vocab, hashes)[codes]
-    sample = fit_sample(df, text)
-    weight = fit_basis(sample, text, (ids, off), vocab, idf)
-    stands = fit_company(sample, text, (ids, off), vocab, weight)
+    weight = fit_basis(df, text, (ids, off), vocab, idf)
+    stands = fit_company(df, text, (ids, off), vocab, weight)
+    release(df.sparkSession)
     vec, owner, lead = passage_vectors(ids, off, weight)
     norm = np.sqrt((vec * vec).sum(axis=1))
     good = norm > 0
