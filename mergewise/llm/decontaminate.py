@@ -36,6 +36,8 @@ SLICE = 1 << 18
 #: Hash slots of words outside the benchmark, neighbours on each side that make a word's company, and what it takes to stand for a benchmark word.
 SLOTS = 1 << 15
 REACH = 2
+#: Words whose company is added up at a time, so that their vectors stay in the cache.
+COMPANY_ROWS = 1 << 13
 SYNONYM, SEEN = 0.9, 8
 COSINE = 0.4
 LCS_SHARE = 0.6
@@ -58,25 +60,28 @@ def _ids(texts: pa.Array, vocab: np.ndarray, stands: np.ndarray | None = None) -
 def company(ids: np.ndarray, off: np.ndarray, weight: np.ndarray, into: np.ndarray, total: np.ndarray) -> None:
     """Add the unit latent vector of each word's neighbours to its row of total. ids: vocabulary ids or -1; into: rows of total."""
     table = np.vstack([weight, np.zeros((1, weight.shape[1]), weight.dtype)])
-    text = np.repeat(np.arange(len(off) - 1), np.diff(off))
-    for lo in range(0, len(ids), 1 << 16):
-        hi = min(lo + (1 << 16), len(ids))
-        left, right = max(0, lo - REACH), min(len(ids), hi + REACH)
-        own = table[ids[left:right]]  # -1 takes the last row, which is zero
-        sums = np.zeros((hi - lo, weight.shape[1]), weight.dtype)
-        for d in (*range(-REACH, 0), *range(1, REACH + 1)):
-            x0, x1 = max(lo + d, left), min(hi + d, right)
-            if x0 < x1:
-                same = text[x0:x1] == text[x0 - d : x1 - d]
-                sums[x0 - d - lo : x1 - d - lo] += own[x0 - left : x1 - left] * same[:, None]
+    # REACH places without a word (-1, the last row of table) around each text keep texts apart
+    place = np.arange(len(ids)) + REACH * (1 + np.repeat(np.arange(len(off) - 1), np.diff(off)))
+    spaced = np.full(len(ids) + REACH * len(off), -1, np.int64)
+    spaced[place] = ids
+    target = np.full(len(spaced), -1, np.int64)
+    target[place] = into
+    for lo in range(REACH, len(spaced) - REACH, COMPANY_ROWS):
+        hi = min(lo + COMPANY_ROWS, len(spaced) - REACH)
+        own = table.take(spaced[lo - REACH : hi + REACH], axis=0, mode="wrap")
+        pairs = own[:-1] + own[1:]  # the two words before and the two after, each pair added once
+        sums = pairs[: hi - lo] + pairs[REACH + 1 : REACH + 1 + hi - lo]
         norm = np.sqrt(np.einsum("ij,ij->i", sums, sums))
-        live = np.flatnonzero(norm > 0)
-        by = live[np.argsort(into[lo:hi][live], kind="stable")]
-        rows = into[lo:hi][by]
-        head = np.flatnonzero(np.concatenate([[True], np.diff(rows) > 0])) if len(by) else np.zeros(0, np.int64)
-        if len(head):
-            total[rows[head], :-1] += np.add.reduceat(sums[by] / norm[by, None], head, axis=0)
-            total[rows[head], -1] += np.diff(np.append(head, len(by)))
+        rows = target[lo:hi]
+        live = np.flatnonzero((norm > 0) & (rows >= 0))
+        if not len(live):
+            continue
+        sums /= np.where(norm > 0, norm, 1)[:, None]
+        by = live[np.argsort(rows[live], kind="stable")]
+        rows = rows[by]
+        head = np.flatnonzero(np.concatenate([[True], np.diff(rows) > 0]))
+        total[rows[head], :-1] += np.add.reduceat(sums.take(by, axis=0), head, axis=0)
+        total[rows[head], -1] += np.diff(np.append(head, len(by)))
 
 
 def fit_company(df: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, weight: np.ndarray) -> np.ndarray:
