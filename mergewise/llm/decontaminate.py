@@ -4,7 +4,8 @@ Words of the benchmark span the latent space: document frequencies are counted o
 benchmark's and the whole corpus's; products are summed over tasks) gives a whitened latent basis. Other words of the corpus enter it by
 their company: words are hashed to SLOTS, the latent vectors of their neighbours in the whole corpus are summed (less the mean of all words), and a slot whose sum points where that
 of a benchmark word points (cosine SYNONYM or more, after SEEN occurrences) stands for that word from then on, in retrieval and in the
-checks. Every passage of every whole document (WINDOW words, half overlapping) is
+checks. Texts are taken apart once: their words' numbers (in the benchmark's vocabulary, or
+slots) are staged, and all further passes read those. Every passage of every whole document (WINDOW words, half overlapping) is
 projected and compared by cosine with the item passages, in blocks of items. Candidates are then checked on words: the longest common
 subsequence of the item with the region around the passage, and the share of the item's answer words (its answer, or else its rarest
 words) in that region; so paraphrases that keep the order and the telling words are found and look-alikes are not. Items longer than
@@ -22,8 +23,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from mergewise.llm.common import U64, bounded_batches, release, stage, sum_arrays, text_slices, word_hashes, words_of
+from mergewise.llm.common import CHUNK_BYTES, U64, bounded_batches, release, stage, sum_arrays, text_slices, word_hashes, words_of
 
 WINDOW = 32
 RANK = 64
@@ -31,13 +33,16 @@ RANK = 64
 BLOCK_ITEMS = 20_000
 #: Texts that fit_sample takes.
 FIT_DOCS = 2_000
-#: Bytes of text taken at a time (a row of the basis is held for each word).
+#: Words taken at a time (a row of the basis is held for each), and bytes of text that have about as many.
+WORDS = 40_000
 SLICE = 1 << 18
+#: Rows of one group that grouped_sums adds one after the other.
+RUN = 32
 #: Hash slots of words outside the benchmark, neighbours on each side that make a word's company, and what it takes to stand for a benchmark word.
 SLOTS = 1 << 15
 REACH = 2
-#: Words whose company is added up at a time, so that their vectors stay in the cache.
-COMPANY_ROWS = 1 << 13
+#: Words whose neighbours are added at a time, so that their vectors stay in the cache, and words whose company is then added up together.
+COMPANY_ROWS, COMPANY_WORDS = 1 << 13, 1 << 16
 SYNONYM, SEEN = 0.9, 8
 COSINE = 0.4
 LCS_SHARE = 0.6
@@ -57,6 +62,51 @@ def _ids(texts: pa.Array, vocab: np.ndarray, stands: np.ndarray | None = None) -
     return np.where(vocab[at] == hashes, at, other)[codes], off
 
 
+def coded_texts(df: DataFrame, text: str, vocab: np.ndarray, keep: list[str]) -> DataFrame:
+    """Staged: the columns keep, and _ids, the 32-bit numbers of the text's words: places in vocab, or len(vocab) and the slot of any other word."""
+    sent = df.sparkSession.sparkContext.broadcast(vocab)
+
+    def run(batches):
+        slots = len(sent.value) + np.arange(SLOTS)
+        for b in text_slices(batches, text, CHUNK_BYTES):
+            ids, off = _ids(b.column(text), sent.value, slots)
+            numbers = pa.Array.from_buffers(pa.binary(), b.num_rows, [None, pa.py_buffer((off * 4).astype(np.int32)), pa.py_buffer(ids.astype(np.int32))])
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in keep), numbers], names=[*keep, "_ids"])
+
+    slim = df.select(*keep, text)
+    return stage(slim.mapInArrow(run, T.StructType([*(T.StructField(c, slim.schema[c].dataType) for c in keep), T.StructField("_ids", T.BinaryType())])), "words")
+
+
+def coded_slices(batches):
+    """(batch, numbers of all words, offsets of the texts) of about WORDS words each."""
+    for b in text_slices(batches, "_ids", 4 * WORDS):
+        col = b.column("_ids").cast(pa.binary())
+        off = np.frombuffer(col.buffers()[1], np.int32)[col.offset : col.offset + len(col) + 1].astype(np.int64) // 4
+        data = col.buffers()[2]
+        flat = np.frombuffer(data, np.int32)[off[0] : off[-1]] if data is not None and data.size else np.zeros(0, np.int32)
+        yield b, flat.astype(np.int64), off - off[0]
+
+
+def grouped_sums(table: np.ndarray, pick: np.ndarray, head: np.ndarray) -> np.ndarray:
+    """Sum of table[pick] over each group of consecutive picks; head: where groups begin, none empty. All groups' first rows are added, then all second ones."""
+    n = np.diff(head, append=len(pick))
+    if n.max(initial=0) > RUN:
+        parts = -(-n // RUN)
+        first = np.cumsum(parts) - parts
+        runs = np.repeat(head - first * RUN, parts) + np.arange(int(parts.sum())) * RUN
+        part = grouped_sums(table, pick, runs)
+        return grouped_sums(part, np.arange(len(part)), first)
+    by = np.argsort(-n, kind="stable")
+    start = head[by]
+    longer = len(n) - np.cumsum(np.bincount(n, minlength=1))  # groups of more than r rows
+    acc = table.take(pick[start], axis=0)
+    for r in range(1, int(n.max(initial=0))):
+        acc[: longer[r]] += table.take(pick[start[: longer[r]] + r], axis=0)
+    out = np.empty_like(acc)
+    out[by] = acc
+    return out
+
+
 def company(ids: np.ndarray, off: np.ndarray, weight: np.ndarray, into: np.ndarray, total: np.ndarray) -> None:
     """Add the unit latent vector of each word's neighbours to its row of total. ids: vocabulary ids or -1; into: rows of total."""
     table = np.vstack([weight, np.zeros((1, weight.shape[1]), weight.dtype)])
@@ -66,38 +116,38 @@ def company(ids: np.ndarray, off: np.ndarray, weight: np.ndarray, into: np.ndarr
     spaced[place] = ids
     target = np.full(len(spaced), -1, np.int64)
     target[place] = into
-    for lo in range(REACH, len(spaced) - REACH, COMPANY_ROWS):
-        hi = min(lo + COMPANY_ROWS, len(spaced) - REACH)
-        own = table.take(spaced[lo - REACH : hi + REACH], axis=0, mode="wrap")
-        pairs = own[:-1] + own[1:]  # the two words before and the two after, each pair added once
-        sums = pairs[: hi - lo] + pairs[REACH + 1 : REACH + 1 + hi - lo]
-        norm = np.sqrt(np.einsum("ij,ij->i", sums, sums))
-        rows = target[lo:hi]
+    end = len(spaced) - REACH
+    for a in range(REACH, end, COMPANY_WORDS):
+        b = min(a + COMPANY_WORDS, end)
+        unit, norm = np.empty((b - a, weight.shape[1]), weight.dtype), np.empty(b - a, weight.dtype)
+        for lo in range(a, b, COMPANY_ROWS):
+            hi = min(lo + COMPANY_ROWS, b)
+            own = table.take(spaced[lo - REACH : hi + REACH], axis=0, mode="wrap")
+            pairs = own[:-1] + own[1:]  # the two words before and the two after, each pair added once
+            sums = np.add(pairs[: hi - lo], pairs[REACH + 1 : REACH + 1 + hi - lo], out=unit[lo - a : hi - a])
+            size = norm[lo - a : hi - a] = np.sqrt(np.einsum("ij,ij->i", sums, sums))
+            sums *= (1 / np.where(size > 0, size, 1))[:, None]
+        rows = target[a:b]
         live = np.flatnonzero((norm > 0) & (rows >= 0))
-        if not len(live):
-            continue
-        sums /= np.where(norm > 0, norm, 1)[:, None]
         by = live[np.argsort(rows[live], kind="stable")]
         rows = rows[by]
-        head = np.flatnonzero(np.concatenate([[True], np.diff(rows) > 0]))
-        total[rows[head], :-1] += np.add.reduceat(sums.take(by, axis=0), head, axis=0)
-        total[rows[head], -1] += np.diff(np.append(head, len(by)))
+        head = np.flatnonzero(np.diff(rows, prepend=-1))
+        total[rows[head], :-1] += grouped_sums(unit, by, head)
+        total[rows[head], -1] += np.diff(head, append=len(by))
 
 
-def fit_company(df: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, weight: np.ndarray) -> np.ndarray:
-    """For each slot the benchmark word that its words stand for, or -1. Every text of df counts."""
+def fit_company(coded: DataFrame, bench: tuple[np.ndarray, np.ndarray], weight: np.ndarray) -> np.ndarray:
+    """For each slot the benchmark word that its words stand for, or -1. Every text of coded counts."""
     d, k = weight.shape
-    sent = df.sparkSession.sparkContext.broadcast((vocab, weight))
+    sent = coded.sparkSession.sparkContext.broadcast(weight)
 
     def part(batches):
-        voc, w = sent.value
         out = np.zeros((d + SLOTS, k + 1), np.float32)
-        for b in text_slices(batches, text, SLICE):
-            slots, off = _ids(b.column(text), voc, d + np.arange(SLOTS))
-            company(np.where(slots < d, slots, -1), off, w, slots, out)
+        for _, slots, off in coded_slices(batches):
+            company(np.where(slots < d, slots, -1), off, sent.value, slots, out)
         return out.ravel()
 
-    total = sum_arrays(df.select(text), part, (d + SLOTS) * (k + 1), np.float32, 1 << 18).reshape(d + SLOTS, k + 1)
+    total = sum_arrays(coded.select("_ids"), part, (d + SLOTS) * (k + 1), np.float32, 1 << 18).reshape(d + SLOTS, k + 1)
     sent.unpersist()
     company(bench[0], bench[1], weight, bench[0], total)
     seen = total[:, -1].copy()
@@ -135,9 +185,11 @@ def passage_vectors(ids: np.ndarray, off: np.ndarray, weight: np.ndarray) -> tup
     starts, lead, doc = _windows(off)
     if not len(lead):
         return np.zeros((0, weight.shape[1]), weight.dtype), doc, lead
-    padded = np.where(ids < 0, len(weight), ids)
-    table = np.vstack([weight, np.zeros((1, weight.shape[1]), weight.dtype)])
-    sums = np.add.reduceat(table[padded], starts, axis=0)
+    known = np.flatnonzero(ids >= 0)
+    first = np.searchsorted(known, starts)
+    some = np.diff(first, append=len(known)) > 0
+    sums = np.zeros((len(starts), weight.shape[1]), weight.dtype)
+    sums[some] = grouped_sums(weight, ids[known], first[some])
     blocks = -(-np.diff(off) // (WINDOW // 2))
     single = np.repeat(blocks == 1, np.where(np.diff(off) > 0, np.maximum(blocks - 1, 1), 0))
     vec = sums[lead].copy()
@@ -166,7 +218,7 @@ def gram_product(ids: np.ndarray, off: np.ndarray, idf: np.ndarray, basis: np.nd
     square = np.bincount(key // len(idf), weights=(times * idf[key % len(idf)]) ** 2, minlength=len(lead))
     head = np.flatnonzero(np.concatenate([[True], np.diff(block) > 0]))
     sums = np.zeros((len(starts), basis.shape[1]), np.float32)
-    sums[block[head]] = np.add.reduceat((idf[:, None] * basis).astype(np.float32)[word], head, axis=0)
+    sums[block[head]] = grouped_sums((idf[:, None] * basis).astype(np.float32), word, head)
     passage = sums[lead]
     passage[two] += sums[lead[two] + 1]
     passage /= np.where(square > 0, square, 1.0).astype(np.float32)[:, None]
@@ -176,30 +228,30 @@ def gram_product(ids: np.ndarray, off: np.ndarray, idf: np.ndarray, basis: np.nd
     by = np.argsort(word, kind="stable")
     head = np.flatnonzero(np.concatenate([[True], np.diff(word[by]) > 0]))
     rows = word[by][head]
-    out[rows] = idf[rows, None] * np.add.reduceat(back[block[by]], head, axis=0)
+    out[rows] = idf[rows, None] * grouped_sums(back, block[by], head)
     return out
 
 
-def fit_basis(df: DataFrame, text: str, bench: tuple[np.ndarray, np.ndarray], vocab: np.ndarray, idf: np.ndarray, rank: int = RANK, passes: int = 2) -> np.ndarray:
-    """Whitened right singular vectors (vocabulary x rank) of the TF-IDF matrix of all passages, df's and the benchmark's.
+def fit_basis(coded: DataFrame, bench: tuple[np.ndarray, np.ndarray], idf: np.ndarray, rank: int = RANK, passes: int = 2) -> np.ndarray:
+    """Whitened right singular vectors (vocabulary x rank) of the TF-IDF matrix of all passages, coded's and the benchmark's.
 
     A subspace found on the benchmark is multiplied once by the whole Gram matrix, summed over tasks; its singular vectors follow from that product (Nystrom).
     """
-    d = len(vocab)
+    d = len(idf)
     k = min(rank + 16, d)
     q = np.linalg.qr(np.random.default_rng(11).standard_normal((d, k)))[0]
     for _ in range(passes):
         q = np.linalg.qr(gram_product(*bench, idf, q))[0]
-    sent = df.sparkSession.sparkContext.broadcast((vocab, idf, q))
+    sent = coded.sparkSession.sparkContext.broadcast((idf, q))
 
     def part(batches):
-        voc, w, start = sent.value
+        w, start = sent.value
         out = np.zeros_like(start)
-        for b in text_slices(batches, text, SLICE):
-            out += gram_product(*_ids(b.column(text), voc), w, start)
+        for _, ids, off in coded_slices(batches):
+            out += gram_product(np.where(ids < d, ids, -1), off, w, start)
         return out.ravel()
 
-    prod = sum_arrays(df.select(text), part, d * k, np.float64, 1 << 15).reshape(d, k) + gram_product(*bench, idf, q)
+    prod = sum_arrays(coded.select("_ids"), part, d * k, np.float64, 1 << 15).reshape(d, k) + gram_product(*bench, idf, q)
     sent.unpersist()
     inner = q.T @ prod
     values, vectors = np.linalg.eigh((inner + inner.T) / 2)
@@ -227,32 +279,30 @@ def lcs_length(item: dict[int, int], length: int, region: np.ndarray) -> int:
     return length - v.bit_count()
 
 
-def _item_model(items: list, answers: list | None, df: DataFrame, text: str) -> dict | None:
-    """Everything a pass needs about one block of items."""
+def _item_model(items: list, answers: list | None, df: DataFrame, text: str, keep: tuple[str, ...] = ()) -> tuple[dict, DataFrame] | None:
+    """Everything a pass needs about one block of items, and df's coded texts with the columns keep."""
     texts = pa.array([r[1] for r in items], pa.string())
     flat, off = words_of(texts)
     codes, _, hashes = word_hashes(flat)
     vocab = np.unique(hashes)
     if not len(vocab):
         return None
-    sent = df.sparkSession.sparkContext.broadcast(vocab)
+    coded = coded_texts(df, text, vocab, list(keep))
 
     def count(batches):
-        voc = sent.value
-        out = np.zeros(len(voc) + 1, np.int64)
-        for b in text_slices(batches, text, SLICE):
-            ids, o = _ids(b.column(text), voc)
+        out = np.zeros(len(vocab) + 1, np.int64)
+        for b, ids, o in coded_slices(batches):
             doc = np.repeat(np.arange(b.num_rows), np.diff(o))
-            once = np.unique((doc * len(voc) + ids)[ids >= 0])
-            out[:-1] += np.bincount(once % len(voc), minlength=len(voc))
+            once = np.unique((doc * len(vocab) + ids)[ids < len(vocab)])
+            out[:-1] += np.bincount(once % len(vocab), minlength=len(vocab))
             out[-1] += b.num_rows
         return out
 
-    n = sum_arrays(df.select(text), count, len(vocab) + 1)
+    n = sum_arrays(coded.select("_ids"), count, len(vocab) + 1)
     idf = np.log((1.0 + n[-1]) / (1.0 + n[:-1])) + 0.1
     ids = np.searchsorted(vocab, hashes)[codes]
-    weight = fit_basis(df, text, (ids, off), vocab, idf)
-    stands = fit_company(df, text, (ids, off), vocab, weight)
+    weight = fit_basis(coded, (ids, off), idf)
+    stands = fit_company(coded, (ids, off), weight)
     release(df.sparkSession)
     vec, owner, lead = passage_vectors(ids, off, weight)
     norm = np.sqrt((vec * vec).sum(axis=1))
@@ -293,7 +343,8 @@ def _item_model(items: list, answers: list | None, df: DataFrame, text: str) ->
         spec.append((items[i][0], positions(words), WINDOW, rarest(words)))
     told = sorted((w, i) for i, (_, _, _, telling) in enumerate(spec) for w in telling if w >= 0)
     told_at = np.searchsorted(np.array([w for w, _ in told], np.int64), np.arange(len(vocab) + 1))
-    return {"told_at": told_at, "told": np.array([i for _, i in told], np.int64), "telling": np.array([max(1, len(x[3])) for x in spec]), "vocab": vocab, "stands": stands, "weight": weight, "vec": (vec[good] / norm[good, None]).T.copy(), "owner": owner[good], "unit": unit[good], "whole": whole, "items": spec}
+    model = {"told_at": told_at, "told": np.array([i for _, i in told], np.int64), "telling": np.array([max(1, len(x[3])) for x in spec]), "vocab": vocab, "stands": stands, "weight": weight, "vec": (vec[good] / norm[good, None]).T.copy(), "owner": owner[good], "unit": unit[good], "whole": whole, "items": spec}
+    return model, coded
 
 
 def _answered(ids: np.ndarray, off: np.ndarray, m: dict, answer_share: float) -> np.ndarray:
@@ -309,9 +360,8 @@ def _answered(ids: np.ndarray, off: np.ndarray, m: dict, answer_share: float) ->
     return key[hits >= answer_share * m["telling"][key % len(m["items"])]]
 
 
-def _search(texts: pa.Array, m: dict, cosine: float, lcs_share: float, answer_share: float) -> list[tuple]:
-    """(row, item id, cosine, lcs share, answer share, start word, end word) of the hits in texts, best region for each row and item."""
-    ids, off = _ids(texts, m["vocab"], m["stands"])
+def _search(ids: np.ndarray, off: np.ndarray, m: dict, cosine: float, lcs_share: float, answer_share: float) -> list[tuple]:
+    """(row, item id, cosine, lcs share, answer share, start word, end word) of the hits in texts, best region for each row and item. ids: what the texts' words are or stand for."""
     vec, doc, lead = passage_vectors(ids, off, m["weight"])
     if not len(vec):
         return []
@@ -375,21 +425,23 @@ def find_leaks(df: DataFrame, bench: DataFrame, id_col: str, text_col: str, item
     kinds = f"`{id_col}` {src.schema['_id'].dataType.simpleString()}, `{item_col}` {bench.schema[item_col].dataType.simpleString()}, cosine double, lcs_share double, answer_share double, start_word long, end_word long"
     out = None
     for block in _blocks(bench, item_col, bench_text, answer_col):
-        model = _item_model([(r["i"], r["t"]) for r in block], [r["a"] for r in block], src, "_text")
+        model = _item_model([(r["i"], r["t"]) for r in block], [r["a"] for r in block], src, "_text", ("_id",))
         if model is None:
             continue
-        sent = spark.sparkContext.broadcast(model)  # bounded by BLOCK_ITEMS
+        sent = spark.sparkContext.broadcast(model[0])  # bounded by BLOCK_ITEMS
 
         def run(batches, sent=sent):
             names = [id_col, item_col, "cosine", "lcs_share", "answer_share", "start_word", "end_word"]
-            for b in text_slices(batches, "_text", SLICE):
-                hits = _search(b.column("_text"), sent.value, cosine, lcs_share, answer_share)
+            m = sent.value
+            meant = np.concatenate([np.arange(len(m["vocab"])), m["stands"]])
+            for b, ids, off in coded_slices(batches):
+                hits = _search(meant[ids], off, m, cosine, lcs_share, answer_share)
                 at = pa.array([h[0] for h in hits], pa.int64())
                 cols = [pa.array([h[i] for h in hits]) for i in range(1, 7)] if hits else None
                 if cols:
                     yield pa.RecordBatch.from_arrays([b.column("_id").take(at), cols[0], *(c.cast(pa.float64()) for c in cols[1:4]), *(c.cast(pa.int64()) for c in cols[4:])], names=names)
 
-        hits = src.mapInArrow(run, kinds)
+        hits = model[1].mapInArrow(run, kinds)
         out = hits if out is None else out.unionByName(hits)
     return out if out is not None else spark.createDataFrame([], kinds)
 
@@ -401,12 +453,13 @@ def drop_leaks(df: DataFrame, bench: DataFrame, text_col: str, item_col: str = "
         model = _item_model([(r["i"], r["t"]) for r in block], [r["a"] for r in block], df.select(F.col(text_col).alias("_text")), "_text")
         if model is None:
             continue
-        sent = df.sparkSession.sparkContext.broadcast(model)
+        sent = df.sparkSession.sparkContext.broadcast(model[0])
 
         def run(batches, sent=sent):
+            m = sent.value
             for b in text_slices(batches, text_col, SLICE):
                 keep = np.ones(b.num_rows, bool)
-                keep[[h[0] for h in _search(b.column(text_col), sent.value, cosine, lcs_share, answer_share)]] = False
+                keep[[h[0] for h in _search(*_ids(b.column(text_col), m["vocab"], m["stands"]), m, cosine, lcs_share, answer_share)]] = False
                 yield b.filter(pa.array(keep))
 
         out = out.mapInArrow(run, df.schema)
