@@ -6,7 +6,7 @@ the corpus, so that favouring a source does not change how long the mix's docume
 quadratic price on the multipliers gives the nearest ones.
 
 The convex dual is solved by Newton steps. For given class multipliers every source's own multiplier has a closed form, so the steps are taken on
-the class multipliers alone: Spark sums the dual's value, gradient and Hessian (with the sources' block eliminated; tokens whose rate stands at the cap
+the class multipliers alone (where caps leave a class's goal out of reach only the price bounds its multiplier, which then is large): Spark sums the dual's value, gradient and Hessian (with the sources' block eliminated; tokens whose rate stands at the cap
 do not move) over the sources for several step lengths at once, and the largest step that lowers the dual enough is kept. Only those
 sums reach the driver.
 
@@ -65,12 +65,12 @@ def source_multipliers(tokens: np.ndarray, goal: np.ndarray, mu: np.ndarray, cap
     by = np.argsort(-mu, kind="stable")
     t, m, top = tokens[:, by], mu[by], np.log(cap)
     out = np.full(len(t), top - mu.min() if len(mu) else 0.0)
-    free = np.ones(len(t), bool)
+    free = goal < cap * t.sum(axis=1) * (1 - 1e-12)  # the others have all classes at the cap
     for j in range(len(m)):
         left = goal - cap * t[:, :j].sum(axis=1)
-        weight = t[:, j:] @ np.exp(m[j:])
-        with np.errstate(divide="ignore", invalid="ignore"):
-            lam = np.log(left / weight)
+        weight = t[:, j:] @ np.exp(m[j:] - m[j])  # multipliers may be in the thousands
+        with np.errstate(divide="ignore", invalid="ignore", over="ignore"):
+            lam = np.log(left / weight) - m[j]
         fits = free & (weight > 0) & (left > 0) & (lam + m[j] <= top)
         out[fits] = lam[fits]
         free &= ~fits
@@ -84,8 +84,9 @@ def dual_sums(tokens: np.ndarray, goal: np.ndarray, mu: np.ndarray, cap: float)
     eta = lam[:, None] + mu
     rate = np.exp(np.minimum(eta, top))
     mass = tokens * rate
-    moving = mass * (eta < top)
-    value = (tokens * np.where(eta < top, rate, cap * (1 + eta - top))).sum() - (lam * goal).sum()
+    free = eta < top - 1e-12  # rounding makes no class at the cap move
+    moving = mass * free
+    value = (tokens * np.where(free, rate, cap * (1 + eta - top))).sum() - (lam * goal).sum()
     own = moving.sum(axis=1)
     scaled = moving / np.where(own > 0, own, 1.0)[:, None]
     hessian = np.diag(moving.sum(axis=0)) - scaled.T @ moving
@@ -119,7 +120,6 @@ def balance(sources: DataFrame, class_goals: np.ndarray, cap: float, price: floa
         if np.abs(slope).max(initial=0.0) <= tol * max(total, 1.0):
             return mu
         way = np.linalg.solve(curve, -slope)
-        way *= min(1.0, 5.0 / np.abs(way).max())
         tried = [mu + t * way for t in _STEPS]
         found = at(tried)
         better = [i for i, (v, _, _) in enumerate(found) if v <= value + 1e-4 * _STEPS[i] * (slope @ way)]
