@@ -12,7 +12,9 @@ whatever their names.
 
 from __future__ import annotations
 
+import functools
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -21,28 +23,46 @@ from mergewise.llm import decontaminate, language_id, mixing, ngram_join, secret
 from mergewise.llm.common import held_out, release, shared_dir
 
 
+def lean(stage: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """The stage, with the driver's free memory given back before it plans and again before its result is written."""
+
+    @functools.wraps(stage)
+    def run_lean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        release(spark)
+        out = stage(spark, docs, sf_dir)
+        release(spark)
+        return out
+
+    return run_lean
+
+
+@lean
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is undetermined, unsure, or not one of those learned go."""
     model = language_id.train(docs.where(~held_out("doc_id", 4, 2)), "doc_id", "text", "lang")
     return language_id.keep_recognised(docs, "text", model)
 
 
+@lean
 def remove_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies stays."""
     return ngram_join.keep_one_of_each(docs, "doc_id", "text")
 
 
+@lean
 def remove_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that repeat or paraphrase a benchmark item go."""
     return decontaminate.drop_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), "text")
 
 
+@lean
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Secrets are replaced in the texts; every document stays."""
     masked = secrets.mask_secrets(docs, "doc_id", "text", owner_col="source", repo_col="doc_id")
     return masked.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
+@lean
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document with its source's token target and the words that the mix takes of it."""
     return mixing.mix_sources(docs, "doc_id", "source", "text")
@@ -64,5 +84,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, stage in STAGES:
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{name}")
         docs = spark.read.parquet(f"{base}/{name}")
-        release(spark)
+    release(spark)
     return docs

@@ -25,9 +25,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mergewise.llm.common import binary, bounded_batches, sum_arrays, text_slices
+from mergewise.llm.common import binary, bounded_batches, release, sum_arrays, text_slices
 
 DIMS = 1 << 15
+#: Slots as the sample sends them to the driver.
+_SLOT = np.uint16
 ORDERS = (1, 2, 3)
 #: Bound on the documents that the weights are fitted on.
 FIT_DOCS = 3000
@@ -70,6 +72,10 @@ def gram_counts(lowered: list[str]):
         start = end
 
 
+def _wide(slots) -> np.ndarray:
+    return np.frombuffer(slots, _SLOT).astype(np.int32)
+
+
 def features(used: np.ndarray, count: np.ndarray, idf: np.ndarray) -> np.ndarray:
     x = (1.0 + np.log(count)) * idf[used]
     return x / max(1e-12, float(np.sqrt(x @ x)))
@@ -182,14 +188,14 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
     def sparse(batches):
         for b in text_slices(batches, "_text", SLICE):
             got = list(gram_counts(plain(b.column("_text"))))
-            yield pa.RecordBatch.from_arrays([b.column("_lang"), *(binary([g[i].astype(np.int32) for g in got]) for i in range(3))], names=["lang", "used", "count", "tri"])
+            yield pa.RecordBatch.from_arrays([b.column("_lang"), *(binary([g[i].astype(t) for g in got]) for i, t in enumerate((_SLOT, np.int32, _SLOT)))], names=["lang", "used", "count", "tri"])
 
     # the order of collection must not matter
-    sample = sorted(picked.mapInArrow(sparse, "lang string, used binary, count binary, tri binary").orderBy(F.xxhash64("used", "count"), "used").limit(2 * fit_docs).collect(), key=lambda r: (bytes(r["used"]), bytes(r["count"]), r["lang"]))
+    sample = sorted(picked.mapInArrow(sparse, "lang string, used binary, count binary, tri binary").orderBy(F.xxhash64("used", "count"), "used").limit(2 * fit_docs).collect(), key=lambda r: (_wide(r["used"]).tobytes(), bytes(r["count"]), r["lang"]))
     y = np.array([langs.index(r["lang"]) for r in sample])
     xs = []
     for r in sample:
-        used = np.frombuffer(r["used"], np.int32)
+        used = _wide(r["used"])
         xs.append((used, features(used, np.frombuffer(r["count"], np.int32), idf)))
     keep = np.array([i % 5 != 4 for i in range(len(xs))], bool)
     w = fit_ftrl([x for x, k in zip(xs, keep) if k], y[keep], len(langs))
@@ -197,7 +203,9 @@ def train(df: DataFrame, id_col: str, text_col: str, lang_col: str, fit_docs: in
     scores = np.array([x @ w[u] + w[DIMS] for u, x in (xs[i] for i in rest)]).reshape(len(rest), len(langs))
     right = keep.copy()
     right[rest] = scores.argmax(axis=1) == y[rest] if rest else False
-    known = typical([np.frombuffer(r["tri"], np.int32) for r in sample], y, keep, right, len(langs))
+    known = typical([np.frombuffer(r["tri"], _SLOT) for r in sample], y, keep, right, len(langs))
+    del sample, xs
+    release(df.sparkSession)
     return {"langs": langs, "idf": idf.astype(np.float32), "w": w.astype(np.float32), "temperature": fit_temperature(scores, y[rest]), "typical": known}
 
 

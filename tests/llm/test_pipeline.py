@@ -1,9 +1,10 @@
 """The pipeline: stage contracts on a small size, and the result against the stages' brute force."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from mergewise.llm import decontaminate
+from mergewise.llm import common, decontaminate, language_id
 
 SF = "/root/testdata/sf0.001"
 
@@ -70,3 +71,26 @@ def test_odd_rows_have_defined_results(spark):
     empty = docs.limit(0)
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, SF).count() == 0
+
+
+def test_driver_gives_memory_back(spark, monkeypatch):
+    assert "rim native heap" in common.trim_jvm(spark)
+    calls = []
+    monkeypatch.setattr(common, "release", lambda s: calls.append(s))
+    common.stage(spark.range(3), "little")
+    monkeypatch.setattr(common, "HEAP_HELD", 0.0)
+    assert common.stage(spark.range(3), "much").count() == 3 and len(calls) <= 2 and calls
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    released = []
+    monkeypatch.setattr(corpus_pipeline, "release", lambda s: released.append(s))
+    assert corpus_pipeline.mix(spark, docs, SF).count() == docs.count() and len(released) == 2
+
+
+def test_sample_of_languages_is_sent_in_two_bytes_a_slot(spark, monkeypatch):
+    """Slots fit, and the model is the one that four bytes a slot give."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    assert language_id.DIMS - 1 <= np.iinfo(language_id._SLOT).max and np.dtype(language_id._SLOT).itemsize == 2
+    small = language_id.train(docs, "doc_id", "text", "lang")
+    monkeypatch.setattr(language_id, "_SLOT", np.int32)
+    wide = language_id.train(docs, "doc_id", "text", "lang")
+    assert (small["w"] == wide["w"]).all() and (small["typical"]["seen"] == wide["typical"]["seen"]).all() and small["temperature"] == wide["temperature"]
