@@ -697,3 +697,28 @@ def test_near_duplicates_with_string_and_null_ids(spark):
     assert sorted(((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out), key=str) == sorted([(None, want[0][0], 0), (0, want[0][0], 0), (None, 6, None), (None, 6, None), (None, 0, None), (None, 0, None)], key=str)
     kept = ngram_join.keep_one_of_each(null, "doc_id", "text").collect()
     assert sorted(((r["doc_id"], r["text"], r["lang"]) for r in kept), key=str) == sorted([(0, rows[0][1], "en"), (None, "a text of its own without any id at all", "en"), (None, None, "en"), (None, None, "en")], key=str)
+
+
+def test_katz_lists_without_hashing_arrays(monkeypatch):
+    """A chunk's trigrams by document equal a plain count, whatever the width of their keys; sorted values are found by sorting, which costs less than np.unique."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(3)
+    texts = [" ".join(f"w{i}" for i in rng.integers(0, 40, n)) for n in rng.integers(0, 60, 30)]
+    none = np.zeros(0, np.uint64)
+    monkeypatch.setattr(np, "unique", None)
+    for wide in (False, True):
+        if wide:  # keys and documents do not fit into one number
+            texts = texts + [f"x{i} y{i}" for i in range(50_000)]
+        listed = katz._Listed(pa.array(texts), 7, none, none, (none, np.zeros(0, np.int64)))
+        ids = np.repeat(np.arange(len(listed.many)), listed.many)
+        name = listed.name
+        got = collections.Counter()
+        for i, d, t in zip(ids, listed.doc, listed.times):
+            got[name[listed.u[i]], name[listed.v[i]], name[listed.w[i]], d] += t
+        spelt = {w: h for w, h in zip(*(lambda c: (c[1].to_pylist(), c[2]))(katz.word_hashes(katz.words_of(pa.array(texts))[0])))}
+        want = collections.Counter()
+        for d, text in enumerate(texts):
+            all_ = [katz._START, katz._START, *(spelt[w] for w in text.split()), katz._END]
+            want.update((*all_[i : i + 3], d) for i in range(len(all_) - 2))
+        assert got == want and sum(len(at) for _, at, _ in listed.messages()) == len(listed.v)
